@@ -6,10 +6,14 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from durable_rank.llm.decontaminate import op3_decontamination
 from durable_rank.llm.packing import op6_packing
 from durable_rank.llm.token_counts import op4_token_counts
+from durable_rank.llm.toxicity import op1_toxicity
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_toxicity": op1_toxicity,
+    "op3_decontamination": op3_decontamination,
     "op4_token_counts": op4_token_counts,
     "op6_packing": op6_packing,
 }
