@@ -7,6 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from durable_rank.llm.decontaminate import op3_decontamination
+from durable_rank.llm.licenses import op7_licenses
 from durable_rank.llm.packing import op6_packing
 from durable_rank.llm.token_counts import op4_token_counts
 from durable_rank.llm.toxicity import op1_toxicity
@@ -16,5 +17,6 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op3_decontamination": op3_decontamination,
     "op4_token_counts": op4_token_counts,
     "op6_packing": op6_packing,
+    "op7_licenses": op7_licenses,
 }
 SQL: dict[str, str] = {}
