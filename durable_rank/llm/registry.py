@@ -9,6 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from durable_rank.llm.decontaminate import op3_decontamination
 from durable_rank.llm.licenses import op7_licenses
 from durable_rank.llm.packing import op6_packing
+from durable_rank.llm.simhash import op8_simhash
 from durable_rank.llm.token_counts import op4_token_counts
 from durable_rank.llm.toxicity import op1_toxicity
 
@@ -18,5 +19,6 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op4_token_counts": op4_token_counts,
     "op6_packing": op6_packing,
     "op7_licenses": op7_licenses,
+    "op8_simhash": op8_simhash,
 }
 SQL: dict[str, str] = {}
