@@ -92,17 +92,19 @@ def decontaminate(docs: DataFrame, items: DataFrame, span: int = SPAN, block_win
     """The columns keep (default doc_id) and n_words, n_hit, n_items, items_sha256, contaminated of every row, prefixed by two underscores."""
     keep = ["doc_id"] if keep is None else keep
     sc = docs.sparkSession.sparkContext
-    cur = docs.select(*keep, F.col("text").cast("string").alias("__text"), F.lit(None).cast("binary").alias("__mask"), F.array().cast("array<string>").alias("__items"))
+    text_col = "text" if "text" in keep else "__text"  # not sent twice
+    own = [text_col] if text_col not in keep else []
+    cur = docs.select(*keep, *(F.col("text").cast("string").alias(c) for c in own), F.lit(None).cast("binary").alias("__mask"), F.array().cast("array<string>").alias("__items"))
     text_only = docs.select("text")
     carried = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in cur.schema if f.name in keep)
-    state = [*([carried] if carried else []), "__text string, __mask binary, __items array<string>"]
+    state = [*([carried] if carried else []), *(f"{c} string" for c in own), "__mask binary, __items array<string>"]
 
     def one(shared):
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             index = shared.value
             for batch in small_batches(batches):
                 masks, owners = [], []
-                for text, mask, had in zip(text_bytes(batch, "__text"), batch.column("__mask").to_pylist(), batch.column("__items").to_pylist(), strict=True):
+                for text, mask, had in zip(text_bytes(batch, text_col), batch.column("__mask").to_pylist(), batch.column("__items").to_pylist(), strict=True):
                     words = words_of(text)
                     spans, found = hits(words, index)
                     if spans:
@@ -112,13 +114,13 @@ def decontaminate(docs: DataFrame, items: DataFrame, span: int = SPAN, block_win
                         mask = np.packbits(bits).tobytes()
                     masks.append(mask)
                     owners.append(sorted({*had, *found}))
-                yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in keep), batch.column("__text"), pa.array(masks, pa.binary()), pa.array(owners, pa.list_(pa.string()))], [*keep, "__text", "__mask", "__items"])
+                yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in [*keep, *own]), pa.array(masks, pa.binary()), pa.array(owners, pa.list_(pa.string()))], [*keep, *own, "__mask", "__items"])
 
         return run
 
     def last(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in small_batches(batches):
-            n = [len(words_of(x)) for x in text_bytes(batch, "__text")]
+            n = [len(words_of(x)) for x in text_bytes(batch, text_col)]
             hit = [int(np.bitwise_count(np.frombuffer(m, np.uint8)).sum()) if m else 0 for m in batch.column("__mask").to_pylist()]
             owners = batch.column("__items").to_pylist()
             made = [pa.array(n, pa.int64()), pa.array(hit, pa.int64()), pa.array([len(o) for o in owners], pa.int64()), pa.array([hashlib.sha256(",".join(sorted(o)).encode()).hexdigest() for o in owners]), pa.array([h > 0 for h in hit])]

@@ -9,6 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from durable_rank.llm.decontaminate import op3_decontamination
 from durable_rank.llm.licenses import op7_licenses
 from durable_rank.llm.packing import op6_packing
+from durable_rank.llm.secrets import op5_secrets
 from durable_rank.llm.simhash import op8_simhash
 from durable_rank.llm.token_counts import op4_token_counts
 from durable_rank.llm import topk
@@ -18,6 +19,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_toxicity": op1_toxicity,
     "op3_decontamination": op3_decontamination,
     "op4_token_counts": op4_token_counts,
+    "op5_secrets": op5_secrets,
     "op6_packing": op6_packing,
     "op7_licenses": op7_licenses,
     "op8_simhash": op8_simhash,

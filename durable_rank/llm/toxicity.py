@@ -142,17 +142,18 @@ def score(docs: DataFrame, model: Model, keep: list[str] | None = None) -> DataF
     """score and predicted for every row of docs. One scan; keep: columns to carry along, by default doc_id only."""
     keep = ["doc_id"] if keep is None else keep
     shared = docs.sparkSession.sparkContext.broadcast(model)  # at most max_features n-grams
-    source = docs.select(*keep, F.col("text").cast("string").alias("__text"))
+    text = "text" if "text" in keep else "__text"  # not sent twice
+    source = docs.select(*keep, *([] if text in keep else [F.col("text").cast("string").alias(text)]))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model = shared.value
         reader, weight = Reader(model.number), model.weight
         for batch in small_batches(batches):
-            z = np.array([model.bias + sum(weight[i] for i in sorted(reader.features(x))) if x else model.bias for x in text_strs(batch, "__text")])
+            z = np.array([model.bias + sum(weight[i] for i in sorted(reader.features(x))) if x else model.bias for x in text_strs(batch, text)])
             p = 1 / (1 + np.exp(-np.clip(z, -700, 700)))
             yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in keep), pa.array(p, pa.float64()), pa.array((p >= 0.5).astype(np.int32), pa.int32())], [*keep, "__score", "__predicted"])
 
-    fields = [f"`{f.name}` {f.dataType.simpleString()}" for f in source.schema if f.name != "__text"]
+    fields = [f"`{f.name}` {f.dataType.simpleString()}" for f in source.schema if f.name in keep]
     return source.mapInArrow(run, ", ".join([*fields, "__score double", "__predicted int"]))
 
 

@@ -1,0 +1,46 @@
+import numpy as np
+
+from durable_rank.llm.secrets import Finding, candidates, covered, generated_findings, labelled, op5_secrets, scan, train
+
+HEX = "24be64439e3e49cf46b2d7c90f3602a3d0b907ff"
+
+
+def test_held_out_findings():
+    made = generated_findings(3000)
+    model = train(made[:2400])
+    score = model.scores([f for f, _ in made[2400:]])
+    assert np.mean((score >= 0.5) == np.array([y for _, y in made[2400:]])) > 0.97
+
+
+def test_candidates_and_words():
+    found = candidates(f'of token = "{HEX}" then password: hunter2x and plainwordsthatareverylongindeed', "p")
+    assert [f.value for f in found] == [HEX, "hunter2x"]
+    assert covered("secretkey") == 1 and covered("zqzq") == 0
+
+
+def test_rows(spark):
+    docs = [(1, f'x token = "{HEX}" y'), (2, f"see commit {HEX} there"), (3, None), (4, ""), (4, ""), (5, "word " * 9000 + f'api_key = "{HEX}"'), (None, f"token = '{HEX}' token = '{HEX}'")]
+    df = spark.createDataFrame([(d, t, "src1", 7) for d, t in docs], "doc_id long, text string, source string, n_chars int")
+    got = {(r.doc_id, r.n_secrets) for r in scan(df).collect()}
+    assert got == {(1, 1), (2, 0), (3, 0), (4, 0), (5, 1), (None, 2)}
+    clean = {r.doc_id: r for r in scan(df, redact="[secret]").collect()}
+    assert clean[1].text == 'x token = "[secret]" y' and clean[1].n_chars == 22
+    assert clean[2].text == docs[1][1] and clean[3].text is None and clean[3].n_chars == 7
+    assert HEX not in clean[5].text and HEX not in clean[None].text
+    assert scan(df.limit(0)).count() == 0
+    assert scan(df.drop("source")).count() == 7
+
+
+def test_labelled_table(spark):
+    made = generated_findings(1000, seed=3)
+    table = spark.createDataFrame([(f.value, f.before, f.after, f.path, y) for f, y in made] + [(None, "", "", "", 1), ("x", None, None, None, None)], "value string, before string, after string, path string, secret int")
+    rows = labelled(table, 600)
+    assert len(rows) == 600 and isinstance(rows[0][0], Finding)
+    assert train(rows).scores([Finding(HEX, 'token = "', '"', "src")])[0] > 0.5
+
+
+def test_planted_tokens_are_found(spark):
+    sf = "/root/testdata/sf0.01"
+    want = {r.doc_id for r in spark.read.parquet(f"{sf}/documents.parquet").where("text rlike 'token = \"[0-9a-f]{40}\"'").collect()}
+    got = {r.doc_id for r in op5_secrets(spark, sf).where("n_secrets > 0").collect()}
+    assert want and want <= got and len(got - want) <= 5
