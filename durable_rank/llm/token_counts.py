@@ -92,6 +92,19 @@ class ByteMerges:
                     heapq.heappush(heap, (r, x, parts[x], parts[y]))
         return left
 
+    def fast_merger(self):
+        """Merges a pre-token in native code where ids follow the order of merges, as ranks; else as above."""
+        import tiktoken
+
+        back = {c: b for b, c in enumerate(self.letters)}
+        ranks = {bytes(back[c] for c in t): i for t, i in self.vocab.items() if t not in self.special and all(c in back for c in t)}
+        made = sorted(self.ranks, key=self.ranks.__getitem__)
+        ids = [self.vocab[a + b] for a, b in made]
+        if ids != sorted(ids) or ids and ids[0] < 256 or len(ids) + 256 != len(ranks):
+            return lambda piece: self.merged(self.symbols(piece))
+        own = tiktoken.Encoding("own", pat_str=PRE_TOKEN, mergeable_ranks=ranks, special_tokens={})
+        return lambda piece: len(own._encode_single_piece(piece))
+
     def prove_whole(self) -> frozenset[str]:
         """Texts of the vocabulary strings that alone are one pre-token and merge to one token."""
         back, cut, found = {c: b for b, c in enumerate(self.letters)}, regex.compile(PRE_TOKEN), []
@@ -109,7 +122,7 @@ class ByteMerges:
 
 
 class Counter:
-    """Counts tokens of texts; looked-up pieces are kept up to a bound, so memory doesn't grow with the data."""
+    """Counts tokens of texts. Two generations of looked-up pieces are kept: frequent ones stay, and memory is bounded."""
 
     def __init__(self, path: str, whole: frozenset[str]):
         self.merges, self.whole = ByteMerges(path), whole
@@ -117,14 +130,21 @@ class Counter:
         self.at_special = regex.compile("|".join(map(regex.escape, self.merges.special))) if self.merges.special else None
         self.near_blank = regex.compile(r" [\s\x1c-\x1f]|[\s\x1c-\x1f] ")
         self.blank = regex.compile(r"(?<=[^\s\x1c-\x1f]) (?=[^\s\x1c-\x1f])")
+        self.merged = self.merges.fast_merger()
         outer = self
 
         class Memo(dict):
+            def __init__(self):
+                self.old: dict[str, int] = {}
+
             def __missing__(self, piece: str) -> int:
-                if len(self) >= MEMO:
-                    self.clear()
-                n = outer.exact(piece)
+                n = self.old.get(piece)
+                if n is None:
+                    n = outer.exact(piece)
                 if len(piece) <= 64:
+                    if len(self) >= MEMO:
+                        self.old = dict(self)
+                        self.clear()
                     self[piece] = n
                 return n
 
@@ -132,14 +152,18 @@ class Counter:
         self.rest: dict[str, int] = {}
 
     def exact(self, text: str) -> int:
-        n, whole, rest = 0, self.whole, self.rest
-        for piece in self.cut.findall(text):
+        """Whole tokens count one; the rest is merged."""
+        whole, rest = self.whole, self.rest
+        if text in whole:
+            return 1
+        n = 0
+        for piece in [text] if text[:1] == " " and text[1:].isalpha() else self.cut.findall(text):
             if piece in whole:
                 n += 1
             elif piece in rest:
                 n += rest[piece]
             else:
-                n += (k := self.merges.merged(self.merges.symbols(piece)))
+                n += (k := self.merged(piece))
                 if len(piece) <= 64:
                     if len(rest) >= MEMO:
                         rest.clear()
