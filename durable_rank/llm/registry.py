@@ -11,6 +11,7 @@ from durable_rank.llm.licenses import op7_licenses
 from durable_rank.llm.packing import op6_packing
 from durable_rank.llm.secrets import op5_secrets
 from durable_rank.llm.simhash import op8_simhash
+from durable_rank.llm.suffix_dedup import op9_suffix_dedup
 from durable_rank.llm.token_counts import op4_token_counts
 from durable_rank.llm import topk
 from durable_rank.llm.toxicity import op1_toxicity
@@ -23,6 +24,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op6_packing": op6_packing,
     "op7_licenses": op7_licenses,
     "op8_simhash": op8_simhash,
+    "op9_suffix_dedup": op9_suffix_dedup,
     "op10_topk": topk.op10_topk,
 }
 SQL: dict[str, str] = {"op10_topk": topk.SQL}
