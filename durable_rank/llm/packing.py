@@ -14,18 +14,24 @@ plus a counter.
 
 from __future__ import annotations
 
+import json
+import re
 import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import regex
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 
 from durable_rank.llm.common import documents, small_batches
+from durable_rank.llm.token_counts import byte_alphabet
 
-MEMO = 300_000
+MEMO = 500_000
+#: Fixed value: the pre-token pattern of the vocabulary with word ends.
+PRE_TOKEN = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 SCHEMA = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
 
 
@@ -140,32 +146,95 @@ class DotPacker:
 
 
 class WordIds:
-    """Token ids of texts by the tokenizers library, words looked up at once; words between white space are independent."""
+    """Token ids of texts by the tokenizers library; words between white space are independent and looked up at once.
+
+    New words of Latin letters are cut into pre-tokens here, and new pre-tokens are merged many at a time with the library's own
+    merges, each ending at its end-of-word token; all other words go to the library as they are. Two generations of each table are kept, so that frequent
+    words stay while memory is bounded.
+    """
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
         self.lib = Tokenizer.from_file(path)
+        self.native = self._word_merges(path)
+        self.cut = regex.compile(PRE_TOKEN)
         self.memo: dict[str, bytes] = {}
+        self.old: dict[str, bytes] = {}
+        self.pieces: dict[str, bytes] = {}
+        self.old_pieces: dict[str, bytes] = {}
 
     def _encode(self, texts: list[str]) -> list[bytes]:
         return [np.array(e.ids, "<u4").tobytes() for e in self.lib.encode_batch(texts, add_special_tokens=False)]
 
-    def learn(self, texts: list[str]) -> None:
-        new = list(set().union(*(x.split() for x in texts)).difference(self.memo))
-        if len(self.memo) + len(new) > MEMO:
-            self.memo.clear()
-            new = list(set().union(*(x.split() for x in texts)))
-        self.memo.update(zip(new, self._encode(new), strict=True))
+    def _word_merges(self, path: str):
+        """The same merges over bytes, the end of a word being a zero byte that joins its last byte before all else; ids by rank."""
+        import tiktoken
+
+        with open(path, encoding="utf-8") as f:
+            spec = json.load(f)["model"]
+        back = {c: bytes([b]) for b, c in enumerate(byte_alphabet())}
+        raw = lambda t: b"".join(back[c] for c in t.removesuffix("</w>")) + (b"\0" if t.endswith("</w>") else b"")
+        tokens = [*back, *(c + "</w>" for c, b in back.items() if b != b"\0")]
+        for m in spec["merges"]:
+            a, b = m if isinstance(m, list) else m.split(" ")
+            tokens.append(a + b)
+        ranks: dict[bytes, int] = {}
+        ids = []
+        for t in tokens:
+            if (r := raw(t)) not in ranks:
+                ranks[r] = len(ids)
+                ids.append(spec["vocab"][t])
+        self.by_rank = np.array(ids, "<u4")
+        self.ends = np.array([len(r) > 1 and r.endswith(b"\0") for r in ranks])
+        return tiktoken.Encoding("words", pat_str="[^\0]+\0", mergeable_ranks=ranks, special_tokens={})
+
+    def _learn_pieces(self, new: list[str]) -> None:
+        for at in range(0, len(new), 4096):
+            part = new[at : at + 4096]
+            rank = np.array(self.native.encode_ordinary("\0".join(part) + "\0"), np.int64)
+            stop = np.flatnonzero(self.ends[rank]) + 1
+            raw, cuts = self.by_rank[rank].tobytes(), [0, *(4 * stop).tolist()]
+            self.pieces.update(zip(part, [raw[a:b] for a, b in zip(cuts, cuts[1:], strict=False)], strict=True))
+
+    def learn(self, words: set[str]) -> None:
+        if len(self.memo) > MEMO:
+            self.old, self.memo = self.memo, {}
+        if len(self.pieces) > MEMO:
+            self.old_pieces, self.pieces = self.pieces, {}
+        memo, old, pieces, old_pieces, cut = self.memo, self.old, self.pieces, self.old_pieces, self.cut.findall
+        plain, other, need = [], [], set()
+        for w in words.difference(memo):
+            if (had := old.get(w)) is not None:
+                memo[w] = had
+            elif (w.isascii() or max(w) < "\u0180" and "\u0130" not in w) and "<" not in w and "\0" not in w:
+                low = w.lower()
+                own = (low,) if low.isalpha() else cut(low)
+                plain.append((w, own))
+                for p in own:
+                    if p not in pieces:
+                        if (had := old_pieces.get(p)) is not None:
+                            pieces[p] = had
+                        else:
+                            need.add(p)
+            else:
+                other.append(w)
+        self._learn_pieces(list(need))
+        for w, own in plain:
+            memo[w] = pieces[own[0]] if len(own) == 1 else b"".join([pieces[p] for p in own])
+        if other:
+            memo.update(zip(other, self._encode(other), strict=True))
 
     def ids(self, texts: list[str], end: int) -> list[bytes]:
         """Ids of each text and then end, as little-endian unsigned 32-bit."""
         tail = end.to_bytes(4, "little")
         # str.split() cuts at four control characters that are no white space to the library
-        odd = [any(c in x for c in "\x1c\x1d\x1e\x1f") for x in texts]
-        self.learn([x for x, o in zip(texts, odd, strict=True) if not o])
+        split = [None if self.control.search(x) else x.split() for x in texts]
+        self.learn(set().union(*(s for s in split if s)))
         get = self.memo.__getitem__
-        return [(self._encode([x])[0] if o else b"".join(map(get, x.split()))) + tail for x, o in zip(texts, odd, strict=True)]
+        return [(self._encode([x])[0] if s is None else b"".join(map(get, s))) + tail for x, s in zip(texts, split, strict=True)]
+
+    control = re.compile("[\x1c-\x1f]")
 
 
 _LOADED: dict[str, WordIds] = {}
