@@ -7,6 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from durable_rank.llm.decontaminate import op3_decontamination
+from durable_rank.llm.language_model import op2_language_model
 from durable_rank.llm.licenses import op7_licenses
 from durable_rank.llm.packing import op6_packing
 from durable_rank.llm.secrets import op5_secrets
@@ -18,6 +19,7 @@ from durable_rank.llm.toxicity import op1_toxicity
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_toxicity": op1_toxicity,
+    "op2_language_model": op2_language_model,
     "op3_decontamination": op3_decontamination,
     "op4_token_counts": op4_token_counts,
     "op5_secrets": op5_secrets,
