@@ -5,6 +5,7 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import Column
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType
 
 #: The usual constants, and the pair as the experiments print it.
 BM25 = {"usual": (1.2, 0.75), "as_printed": (0.75, 1.2)}
@@ -41,7 +42,7 @@ def attribute_score(value: Column, scale: float = 1.0) -> Column:
     return F.greatest(F.round(value * scale).cast("bigint"), F.lit(0).cast("bigint"))
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def cosine(a: pd.Series, b: pd.Series) -> pd.Series:
     """Cosine of two vectors; 0 where either is null or zero."""
     import numpy as np

@@ -80,7 +80,7 @@ def expert_archive(spark: SparkSession, sf_dir: str, keywords: list[str]) -> Dat
 
 def host_archive(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Hosts as objects, pages in order as versions; hosts are numbered by a hash of their name (kept positive)."""
-    bare = F.regexp_replace(F.regexp_replace("html", "(?is)<(script|style)[^>]*>.*?</\\1>", " "), "<[^>]*>", " ")
+    bare = F.regexp_replace(F.regexp_replace("html", "(?is)<script[^>]*>.*?</script>|<style[^>]*>.*?</style>", " "), "<[^>]*>", " ")
     pages = table(spark, sf_dir, "pages").select(F.conv(F.substring(F.md5(F.regexp_extract("url", "^[a-z]+://([^/?#]+)", 1)), 1, 12), 16, 10).cast("bigint").alias("object_id"), F.col("page_id").alias("t_begin"), bare.alias("text"))
     end = F.lead("t_begin").over(Window.partitionBy("object_id").orderBy("t_begin"))
     horizon = pages.agg((F.max("t_begin") + 1).alias("horizon"))
