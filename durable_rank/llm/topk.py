@@ -27,7 +27,9 @@ from pyspark.sql import functions as F
 from durable_rank.llm.common import written
 
 SCALE = 1024
-LEAF = 96
+LEAF = 1024
+QUERY_LEAF = 128
+FAN = 12
 BLOCK = 4096
 PAIRS = "query_id long, vec_id long, score long"
 
@@ -49,27 +51,29 @@ class Node:
     children: list[Node] = field(default_factory=list)
 
 
-def cover_tree(points: np.ndarray, leaf: int = LEAF) -> Node:
-    """Every level covers its points by centres within half the radius of the level above."""
+def cover_tree(points: np.ndarray, leaf: int = LEAF, fan: int = FAN) -> Node:
+    """Every level covers its points by centres, farthest first, until all are within half the radius of the level above.
+
+    Where that would take more than `fan` centres, as it does for vectors that are far apart, the centres found take what is nearest to them
+    and go on with the radius they have, so that leaves stay full.
+    """
 
     def grow(rows: np.ndarray, centre: np.ndarray, away: np.ndarray) -> Node:
         node = Node(centre, float(away.max()), rows)
         if len(rows) <= leaf or node.radius == 0:
             return node
-        reach, left, dist = node.radius / 2, rows, away
-        at = 0  # the first child keeps the centre's own point
-        first = True
-        while len(left):
-            at = int(np.argmin(dist)) if first else int(np.argmax(dist))
-            first = False
-            c = points[left[at]]
-            d = np.sqrt(np.maximum(((points[left] - c) ** 2).sum(1), 0))
-            mine = d <= reach
-            mine[at] = True
-            if len(node.children) > 64:  # far apart: the rest goes to its nearest centre so far or stays here
-                mine[:] = True
-            node.children.append(grow(left[mine], c, d[mine]) if mine.sum() < len(rows) else Node(c, float(d[mine].max()), left[mine]))
-            left, dist = left[~mine], dist[~mine]
+        own = points[rows]
+        near, owner, centres = away.copy(), np.zeros(len(rows), np.int64), [centre]
+        while len(centres) < fan and near.max() > node.radius / 2:
+            c = own[int(np.argmax(near))]
+            d = np.sqrt(np.maximum(((own - c) ** 2).sum(1), 0))
+            closer = d < near
+            near[closer], owner[closer] = d[closer], len(centres)
+            centres.append(c)
+        for i, c in enumerate(centres):
+            mine = owner == i
+            if mine.any():
+                node.children.append(grow(rows[mine], c, near[mine]) if mine.sum() < len(rows) else Node(c, float(near[mine].max()), rows[mine]))
         return node
 
     centre = points[0]
@@ -94,7 +98,7 @@ class Search:
         self.products = 0
 
     def run(self) -> list[list[tuple[int, int]]]:
-        qt, pt = cover_tree(self.q, 32), cover_tree(self.p)
+        qt, pt = cover_tree(self.q, QUERY_LEAF), cover_tree(self.p)
         heap, turn = [(-np.inf, 0, qt, pt)], 0
         while heap:
             bound, _, a, b = heapq.heappop(heap)
@@ -120,21 +124,26 @@ class Search:
         made = exact_products(self.q[qs], self.p[ps])
         self.products += made.size
         ids, k = self.ids, self.k
-        for row, i in zip(made, qs.tolist(), strict=True):
+        # only what reaches a query's kth score, and the kth of this leaf, can be among its best; k + 1, as one may be its own
+        least = self.kth[qs]
+        if made.shape[1] > k + 1:
+            least = np.maximum(least, np.partition(made, made.shape[1] - k - 1, axis=1)[:, made.shape[1] - k - 1])
+        rows, cols = np.nonzero(made >= least[:, None])
+        for i, j, s in zip(qs[rows].tolist(), ps[cols].tolist(), made[rows, cols].tolist(), strict=True):
             best, own = self.best[i], self.qid[i]
-            for j in np.flatnonzero(row >= self.kth[i]).tolist():
-                for v in ids[ps[j]]:
-                    if v == own:
-                        continue
-                    item = (int(row[j]), -v)
-                    if len(best) < k:
-                        heapq.heappush(best, item)
-                    elif item > best[0]:
-                        heapq.heapreplace(best, item)
-                    else:
-                        break  # ids of a point are in order
-            if len(best) == k:
-                self.kth[i] = best[0][0]
+            for v in ids[j]:
+                if v == own:
+                    continue
+                item = (s, -v)
+                if len(best) < k:
+                    heapq.heappush(best, item)
+                elif item > best[0]:
+                    heapq.heapreplace(best, item)
+                else:
+                    break  # ids of a point are in order
+        for i in qs.tolist():
+            if len(self.best[i]) == k:
+                self.kth[i] = self.best[i][0][0]
 
 
 def merge_points(ids: np.ndarray, vectors: np.ndarray, k: int) -> tuple[np.ndarray, list[list[int]]]:
