@@ -52,7 +52,7 @@ class Shape:
     lanes: int = 512
     train_lanes: int = 64
     rounds: int = 2
-    train_every: int = 8
+    train_every: int = 16
     rate: float = 4e-3
     table_words: int = 1 << 17
     buffer_tokens: int = 1_500_000
@@ -69,10 +69,11 @@ def tail_class(word: bytes, tails: int) -> int:
 
 @dataclass
 class Lexicon:
-    """Frequent words: symbol of each (head words by rank, then tail classes), log of count + 1/2; sizes of the corpus and tail classes."""
+    """Frequent words: number of each, and by number symbol (head words by rank, then tail classes) and log of count + 1/2; sizes of the corpus and tail classes."""
 
-    symbol: dict[bytes, int]
-    log_count: dict[bytes, float]
+    number: dict[bytes, int]
+    symbol: np.ndarray
+    log_count: np.ndarray
     tokens: int
     types: int
     tail_log_size: np.ndarray
@@ -102,20 +103,31 @@ def count_words(docs: DataFrame) -> DataFrame:
 
 
 def lexicon(counts: DataFrame, shape: Shape) -> Lexicon:
+    """The table holds all words from the least count on that leaves at most table_words of them; counts are told apart by eighths of their log."""
     total = counts.agg(F.sum("n").alias("n"), F.count("*").alias("v")).first()
-    frequent = [(bytes(r.word), r.n) for r in counts.where("n > 0").orderBy(F.desc("n"), "word").limit(shape.table_words).collect()]
+    step = F.floor(8 * F.log2("n")).cast("int")
+    room, least = shape.table_words, None
+    for r in sorted(counts.groupBy(step.alias("step")).count().collect(), key=lambda r: -r.step):  # at most 8 * 63 rows
+        room -= r["count"]
+        if room < 0:
+            break
+        least = r.step
+    kept = counts.where(step >= least).collect() if least is not None else []
+    frequent = sorted(((bytes(r.word), r.n) for r in kept), key=lambda x: (-x[1], x[0]))
+    known = dict(frequent)
     head = [END, *[w for w, _ in frequent if w != END][: shape.heads - 1]]
-    symbol = {w: i for i, w in enumerate(head)} | {w: shape.heads + tail_class(w, shape.tails) for w, _ in frequent if w not in set(head)}
+    rank = {w: i for i, w in enumerate(head)}
+    number = {w: i for i, (w, _) in enumerate(frequent)}
+    symbol = np.array([rank[w] if w in rank else shape.heads + tail_class(w, shape.tails) for w, _ in frequent], np.int32)
     tail_n, tail_v = np.zeros(shape.tails), np.zeros(shape.tails)
     for r in counts.groupBy((F.crc32(F.substring("word", -2, 2)) % shape.tails).alias("tail")).agg(F.sum("n").alias("n"), F.count("*").alias("v")).collect():
         tail_n[r.tail], tail_v[r.tail] = r.n or 0, r.v
-    known = dict(frequent)
     for w in head:
         if w in known:
             tail_n[tail_class(w, shape.tails)] -= known[w]
             tail_v[tail_class(w, shape.tails)] -= 1
     head_counts = np.array([known.get(w, 0) for w in head] + [0] * (shape.heads - len(head)), float)
-    return Lexicon(symbol, {w: math.log(n + 0.5) for w, n in frequent}, int(total.n or 0), int(total.v or 0), np.log(tail_n + 0.5 * (tail_v + 1)), head_counts, tail_n)
+    return Lexicon(number, symbol, np.log(np.array([n for _, n in frequent]) + 0.5), int(total.n or 0), int(total.v or 0), np.log(tail_n + 0.5 * (tail_v + 1)), head_counts, tail_n)
 
 
 def start_weights(words: Lexicon, shape: Shape) -> dict[str, np.ndarray]:
@@ -231,32 +243,28 @@ def laid_out(sizes: np.ndarray, lanes: int) -> list[list[int]]:
     return sorted((x for x in out if x), key=lambda x: -sum(int(sizes[d]) for d in x))
 
 
-def windows(symbols: list[np.ndarray], shape: Shape, lanes: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
-    """inputs, targets, fresh (0 where a document begins) and document of each token, window by window; finished lanes (-1) go."""
+def windows(symbols: list[np.ndarray], shape: Shape, lanes: int) -> Iterator[Iterator[np.ndarray]]:
+    """inputs, targets, fresh (0 where a document begins) and document of each token, window by window; finished lanes go."""
     sizes = np.array([len(x) for x in symbols], np.int64)
     lay = laid_out(sizes, lanes)
-    longest = int(sum(sizes[d] for d in lay[0])) if lay else 0
-    lengths = np.array([int(sum(sizes[d] for d in x)) for x in lay])
-    streams = [np.concatenate([symbols[d] for d in x]) for x in lay]
-    owners = [np.repeat(x, sizes[x]) for x in lay]
-    starts = [np.cumsum([0, *sizes[x][:-1]]) for x in lay]
-    first = []
-    for s, st in zip(streams, starts, strict=True):
-        f = np.zeros(len(s), bool)
-        f[st] = True
-        first.append(f)
+    lengths = np.array([int(sizes[x].sum()) for x in lay])
+    longest = int(lengths[0]) if lay else 0
+    # a document begins after an end token; an idle place has document -1
+    all_targets, all_owners, all_inputs = np.zeros((len(lay), longest), np.int32), np.full((len(lay), longest), -1, np.int32), np.zeros((len(lay), longest), np.int32)
+    all_fresh = np.zeros((len(lay), longest), np.float32)
+    for i, x in enumerate(lay):
+        z = int(lengths[i])
+        all_targets[i, :z] = np.concatenate([symbols[d] for d in x])
+        all_owners[i, :z] = np.repeat(x, sizes[x])
+        all_inputs[i, 1:z] = all_targets[i, : z - 1]
+        all_fresh[i, :z] = 1
+        begin = np.cumsum([0, *sizes[x][:-1]])
+        all_fresh[i, begin] = 0
+        all_inputs[i, begin] = 0
     for at in range(0, longest, shape.window):
         n = int((lengths > at).sum())
-        steps = min(shape.window, longest - at)
-        target, owner, fresh, inputs = np.zeros((steps, n), np.int32), np.full((steps, n), -1), np.zeros((steps, n), np.float32), np.zeros((steps, n), np.int32)
-        for i in range(n):
-            s, f = streams[i], first[i]
-            z = min(len(s), at + steps)
-            k = z - at
-            target[:k, i], owner[:k, i], fresh[:k, i] = s[at:z], owners[i][at:z], ~f[at:z]
-            before = s[at - 1 : z - 1] if at else np.concatenate([[0], s[: z - 1]])
-            inputs[:k, i] = np.where(f[at:z], 0, before)  # a document begins after an end token
-        yield inputs, target, fresh, owner
+        cut = (slice(0, n), slice(at, min(longest, at + shape.window)))
+        yield (np.ascontiguousarray(x[cut].T) for x in (all_inputs, all_targets, all_fresh, all_owners))
 
 
 def document_logs(symbols: list[np.ndarray], network: Network) -> np.ndarray:
@@ -292,11 +300,17 @@ def train_on(symbols: list[np.ndarray], network: Network) -> None:
             w[k] -= shape.rate * (m[k] / (1 - 0.9**step)) / (np.sqrt(v[k] / (1 - 0.99**step)) + 1e-6)
 
 
-def symbols_of(words: list[bytes], symbol: dict[bytes, int], shape: Shape) -> np.ndarray:
-    heads, tails, get = shape.heads, shape.tails, symbol.get
-    out = [s if (s := get(w)) is not None else heads + zlib.crc32(w[-2:]) % tails for w in words]
-    out.append(0)
-    return np.array(out, np.int32)
+def read_words(words: list[bytes], lex: Lexicon, shape: Shape) -> tuple[np.ndarray, np.ndarray]:
+    """Table numbers of the words (-1: none), and symbols with the end token's behind them."""
+    get = lex.number.get
+    number = np.array([get(w, -1) for w in words], np.int64)
+    out = np.zeros(len(words) + 1, np.int32)
+    if len(words):
+        out[:-1] = lex.symbol[number] if len(lex.symbol) else 0
+        none = np.flatnonzero(number < 0)
+        heads, tails, crc = shape.heads, shape.tails, zlib.crc32
+        out[none] = [heads + crc(words[i][-2:]) % tails for i in none.tolist()]
+    return number, out
 
 
 def fit(train: DataFrame, words, weights: dict[str, np.ndarray], shape: Shape) -> dict[str, np.ndarray]:
@@ -311,7 +325,7 @@ def fit(train: DataFrame, words, weights: dict[str, np.ndarray], shape: Shape) -
             network, seen, held, tokens = None, 0, [], 0
             for batch in small_batches(batches):
                 for text in text_bytes(batch):
-                    held.append(symbols_of(text.translate(LOWER).split(), words.value.symbol, shape))
+                    held.append(read_words(text.translate(LOWER).split(), words.value, shape)[1])
                     tokens += len(held[-1])
                 if tokens >= shape.buffer_tokens:
                     network = network or Network({k: x.copy() for k, x in shared.value.items()}, shape)
@@ -348,7 +362,7 @@ def score_blocks(docs: DataFrame, words, weights, shape: Shape, buckets: int) ->
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         lex, network = words.value, Network(weights.value, shape)
         base_block, made = TaskContext.get().partitionId() << 33, 0
-        digest, log_count, symbol, log_tail = xxhash.xxh64_intdigest, lex.log_count, lex.symbol, lex.tail_log_size
+        digest, log_count, log_tail = xxhash.xxh64_intdigest, lex.log_count, lex.tail_log_size
         ids: list = []
         held: list = []
         rows: list[tuple] = []
@@ -370,18 +384,19 @@ def score_blocks(docs: DataFrame, words, weights, shape: Shape, buckets: int) ->
             kinds = [pa.int64(), pa.int64(), *[pa.binary()] * 9]
             return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out, strict=True), kinds, strict=True)], [f.split()[0] for f in BLOCKS.split(", ")])
 
-        end_log = log_count.get(END, math.log(0.5))
+        end = lex.number.get(END)
+        end_log = math.log(0.5) if end is None else float(log_count[end])
         for batch in small_batches(batches):
             for i, h, text in zip(batch.column("doc_id").to_pylist(), batch.column("held_out").to_pylist(), text_bytes(batch), strict=True):
                 own = text.translate(LOWER).split()
-                s = symbols_of(own, symbol, shape)
-                logs = list(map(log_count.get, own))
-                tail_sum = sum(x for x in logs if x is not None)
-                unknown = [w for w, x in zip(own, logs, strict=True) if x is None]
-                tails = s[s >= shape.heads] - shape.heads
-                # tail words of the table give their count's log to both; those outside get it from the buckets
-                inner = sum(log_count[w] for w, k in zip(own, s.tolist(), strict=False) if k >= shape.heads and w in log_count) if len(tails) else 0.0
-                rows.append((len(s), len(own) - len(unknown) + (END in log_count), tail_sum + end_log, inner - float(log_tail[tails].sum())))
+                number, s = read_words(own, lex, shape)
+                there = number >= 0
+                logs = log_count[number[there]]
+                is_tail = s[:-1] >= shape.heads
+                # tail words of the table give their count's log to both sums; those outside get it from the buckets
+                inner = float(logs[is_tail[there]].sum()) - float(log_tail[s[:-1][is_tail] - shape.heads].sum())
+                rows.append((len(s), len(logs) + (end is not None), float(logs.sum()) + end_log, inner))
+                unknown = [own[k] for k in np.flatnonzero(~there).tolist()]
                 for w, n in Counter(unknown).items():
                     rare[0].append(digest(w, 42)), rare[1].append(len(ids)), rare[2].append(n)
                 ids.append(i), held.append(bool(h)), symbols.append(s)

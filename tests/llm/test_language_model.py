@@ -11,7 +11,7 @@ from durable_rank.llm.language_model import Lexicon, Network, Shape, document_lo
 
 def tiny(**more):
     shape = Shape(classes=2, per_class=3, tails=2, embed=4, hidden=5, window=6, lanes=3, train_lanes=2, **more)
-    lex = Lexicon({}, {}, 10, 5, np.zeros(2), np.array([3, 2, 1, 1, 1, 1.0]), np.array([2.0, 1.0]))
+    lex = Lexicon({}, np.zeros(0, int), np.zeros(0), 10, 5, np.zeros(2), np.array([3, 2, 1, 1, 1, 1.0]), np.array([2.0, 1.0]))
     return shape, Network({k: v.astype(np.float64) + np.random.default_rng(1).normal(0, 0.1, v.shape) for k, v in start_weights(lex, shape).items()}, shape)
 
 
