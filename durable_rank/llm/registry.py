@@ -6,6 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from durable_rank.llm import oracles, topk
 from durable_rank.llm.decontaminate import op3_decontamination
 from durable_rank.llm.language_model import op2_language_model
 from durable_rank.llm.licenses import op7_licenses
@@ -14,7 +15,6 @@ from durable_rank.llm.secrets import op5_secrets
 from durable_rank.llm.simhash import op8_simhash
 from durable_rank.llm.suffix_dedup import op9_suffix_dedup
 from durable_rank.llm.token_counts import op4_token_counts
-from durable_rank.llm import topk
 from durable_rank.llm.toxicity import op1_toxicity
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
@@ -29,4 +29,4 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op9_suffix_dedup": op9_suffix_dedup,
     "op10_topk": topk.op10_topk,
 }
-SQL: dict[str, str] = {"op10_topk": topk.SQL}
+SQL: dict[str, str] = {"op3_decontamination": oracles.DECONTAMINATION, "op9_suffix_dedup": oracles.REPEATS, "op10_topk": topk.SQL}
