@@ -22,10 +22,13 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Rows without id stay unless they are copies of a row with one; rows repeated under one id stay once."""
+    """Rows without id stay unless they are copies of a row with one; rows repeated under one id stay once.
+
+    The kept ids grow with the table, so they are never broadcast, whatever their size.
+    """
     found = simhash.near_duplicates(docs.select("doc_id", "text"))
     first = simhash.written(found.where("doc_id <=> component_id").groupBy("doc_id").count(), "first")
-    kept = docs.join(first.select("doc_id").withColumnRenamed("doc_id", "__id"), F.col("doc_id").eqNullSafe(F.col("__id")), "left_semi")
+    kept = docs.join(first.select("doc_id").withColumnRenamed("doc_id", "__id").hint("merge"), F.col("doc_id").eqNullSafe(F.col("__id")), "left_semi")
     if first.where("doc_id is not null and count > 1").limit(1).count():
         named, bare = kept.where("doc_id is not null"), kept.where("doc_id is null")
         kept = named.dropDuplicates(["doc_id"]).union(bare)
