@@ -26,6 +26,7 @@ from pyspark.sql import functions as F
 from durable_rank.llm.common import documents, fold, small_batches, text_strs
 
 SIZES = (2, 3, 4, 5)
+HASH_BITS = 12
 MEMO = 500_000
 SCHEMA = "doc_id long, held_out boolean, score double, predicted int"
 
@@ -70,11 +71,19 @@ class Reader:
 def labelled_sample(docs: DataFrame, labels: DataFrame, max_rows: int) -> DataFrame:
     """text and toxic of the training rows; the sample of ids is bounded, so it may be broadcast."""
     ids = labels.where("toxic is not null and doc_id is not null").where(fold() != 0).groupBy("doc_id").agg(F.max("toxic").cast("int").alias("toxic"))
-    ids = ids.orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_rows)
+    # whole ranges of the hash, the lowest first, as many as the bound allows: nothing is sorted, and one count a range is read
+    part = F.shiftrightunsigned(F.xxhash64("doc_id"), 64 - HASH_BITS).cast("int")
+    room, last = max_rows, -1
+    for r in sorted(ids.groupBy(part.alias("part")).count().collect()):
+        room -= r["count"]
+        if room < 0:
+            break
+        last = r.part
+    ids = ids.where(part <= last)
     return docs.selectExpr("doc_id", "cast(text as string) text").join(F.broadcast(ids), "doc_id").select("text", "toxic")
 
 
-def fit(docs: DataFrame, labels: DataFrame, max_rows: int = 20_000, max_features: int = 8192, ridge: float = 1e-3, steps: int = 400) -> Model:
+def fit(docs: DataFrame, labels: DataFrame, max_rows: int = 20_000, max_features: int = 4096, ridge: float = 1e-3, steps: int = 250) -> Model:
     sample = labelled_sample(docs, labels, max_rows)
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -97,7 +106,8 @@ def fit(docs: DataFrame, labels: DataFrame, max_rows: int = 20_000, max_features
         # the empty string carries the numbers of rows
         yield pa.RecordBatch.from_arrays([pa.array(["", *grams]), pa.array([totals[0], *grams_neg], pa.int64()), pa.array([totals[1], *grams_pos], pa.int64())], ["gram", "neg", "pos"])
 
-    counts = sample.mapInArrow(count, "gram string, neg long, pos long").groupBy("gram").agg(F.sum("neg").alias("neg"), F.sum("pos").alias("pos"))
+    # the sample is bounded, so few partitions do
+    counts = sample.mapInArrow(count, "gram string, neg long, pos long").repartition(12, "gram").groupBy("gram").agg(F.sum("neg").alias("neg"), F.sum("pos").alias("pos"))
     rows = counts.where("gram = ''").collect()
     neg, pos = (rows[0].neg, rows[0].pos) if rows else (0, 0)
     if not neg or not pos:
@@ -116,23 +126,31 @@ def fit(docs: DataFrame, labels: DataFrame, max_rows: int = 20_000, max_features
 
     data = sample.mapInArrow(rows_of, "found array<int>, toxic int").toArrow()
     found, label = data.column("found").combine_chunks(), data.column("toxic").to_numpy().astype(float)
-    column = found.flatten().to_numpy()
-    row = np.repeat(np.arange(len(label)), found.value_lengths().to_numpy())
-    order = np.lexsort((column, row))
-    weight, bias = logistic(row[order], column[order], ratios[column[order]], label, len(ratios), ridge, steps)
+    weight, bias = logistic(found.value_lengths().to_numpy(), found.flatten().to_numpy(), ratios, label, ridge, steps)
     return Model(number, (weight * ratios).tolist(), bias)
 
 
-def logistic(row: np.ndarray, column: np.ndarray, value: np.ndarray, label: np.ndarray, width: int, ridge: float, steps: int) -> tuple[np.ndarray, float]:
-    """Full-batch logistic regression on sparse rows with adaptive moments; the bias starts at the prior."""
-    n = len(label)
+def logistic(sizes: np.ndarray, column: np.ndarray, ratio: np.ndarray, label: np.ndarray, ridge: float, steps: int, at_once: int = 1024) -> tuple[np.ndarray, float]:
+    """Full-batch logistic regression with adaptive moments; rows are runs of feature numbers, and the bias starts at the prior.
+
+    Rows are gone through in parts, so that nothing but the feature numbers themselves is held for all of them.
+    """
+    n, width = len(label), len(ratio)
     w = np.zeros(width + 1)
     w[-1] = np.log((label.sum() + 0.5) / (n - label.sum() + 0.5))
     m, v = np.zeros_like(w), np.zeros_like(w)
+    ends = np.concatenate([[0], np.cumsum(sizes)])
     for t in range(1, steps + 1):
-        z = np.bincount(row, value * w[column], n) + w[-1]
-        gap = (1 / (1 + np.exp(-np.clip(z, -40, 40))) - label) / n
-        grad = np.append(np.bincount(column, value * gap[row], width) + ridge * w[:-1], gap.sum())
+        each, grad = w[:-1] * ratio, np.zeros(width + 1)
+        for a in range(0, n, at_once):
+            z = min(a + at_once, n)
+            own = column[ends[a] : ends[z]]
+            row = np.repeat(np.arange(z - a), sizes[a:z])
+            margin = np.bincount(row, each[own], z - a) + w[-1]
+            gap = (1 / (1 + np.exp(-np.clip(margin, -40, 40))) - label[a:z]) / n
+            grad[:-1] += np.bincount(own, gap[row], width)
+            grad[-1] += gap.sum()
+        grad[:-1] = grad[:-1] * ratio + ridge * w[:-1]
         m, v = 0.9 * m + 0.1 * grad, 0.99 * v + 0.01 * grad**2
         w -= 0.05 / np.sqrt(1 + t / 40) * (m / (1 - 0.9**t)) / (np.sqrt(v / (1 - 0.99**t)) + 1e-9)
     return w[:-1], float(w[-1])
