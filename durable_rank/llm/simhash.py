@@ -13,6 +13,7 @@ each give a row; extra columns are ignored; an empty table gives no rows.
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 from dataclasses import dataclass
 from itertools import islice
@@ -164,10 +165,10 @@ def shard_links(shard: pd.DataFrame, radius: int) -> pd.DataFrame:
 
 
 def link_fingerprints(fps: DataFrame, radius: int = RADIUS, per_shard: int = 20_000, sample: int = 8192) -> DataFrame:
-    """Links (a, b) that join all of the distinct fingerprints fps (fp) within radius. The driver sees a bounded sample of them."""
+    """Links (a, b) that join all of the distinct fingerprints fps (fp) within radius. The driver sees about `sample` of them."""
     n = fps.count()
-    some = np.array([r.fp for r in fps.orderBy(F.xxhash64("fp"), "fp").limit(sample).collect()], np.int64).view(np.uint64)
-    tree, _ = top_tree(some, min(max(n // per_shard, 12), max(sample // 8, 1)))
+    some = np.array([r.fp for r in fps.where(F.pmod(F.xxhash64("fp"), F.lit(1 << 31)) < F.lit(math.ceil(sample / max(n, 1) * (1 << 31)))).select("fp").collect()], np.int64).view(np.uint64)
+    tree, _ = top_tree(np.sort(some), min(max(n // per_shard, 12), max(sample // 8, 1)))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
