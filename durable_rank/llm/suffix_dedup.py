@@ -13,8 +13,8 @@ whole documents:
 3. Blocks remove what windows with a smaller document cover.
 
 The recursion stops once names span `length` bytes, as no more is compared. Pieces are pre-aggregated by block, so that a
-passage in very many documents sends one row a block. The number of buckets follows the amount of text; no task holds more
-than its share of it.
+passage in very many documents sends one row a block. The number of buckets follows the amount of text, and a bucket is sorted in parts, so
+that memory stays bounded.
 
 Cases: null and empty texts lose nothing; texts shorter than `length` lose nothing; a document's repeats of itself stay; rows with equal
 ids don't remove each other; a row without id loses nothing and removes nothing; extra columns are ignored; empty tables give no rows.
@@ -36,7 +36,8 @@ from durable_rank.llm.common import documents, small_batches, text_bytes, writte
 
 LENGTH, GRAM = 50, 16
 BLOCK_BYTES = 4 << 20
-BUCKET_BYTES = 8 << 20
+BUCKET_BYTES = 16 << 20
+SUBS = 16
 PART_BYTES = 256 << 10
 NEVER = np.iinfo(np.int64).max
 NO_ID = np.iinfo(np.int64).min
@@ -48,7 +49,9 @@ SCHEMA = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 s
 
 def prefix_order(text: np.ndarray, depth: int) -> np.ndarray:
     """Start positions of all suffixes, ordered by (at least) their first depth symbols; the end counts as zeros."""
-    return _cover_sort(text.astype(np.int64), 1, depth)
+    n = len(text)
+    order = _cover_sort(np.concatenate([text.astype(np.int64), np.zeros(3 * depth, np.int64)]), 1, depth)
+    return order[order < n]
 
 
 def _packed(*columns: np.ndarray) -> np.ndarray:
@@ -74,7 +77,7 @@ def _cover_sort(s: np.ndarray, span: int, depth: int) -> np.ndarray:
     sample = np.concatenate([one, two])
     long = np.concatenate([s, np.zeros(4, np.int64)])
     key = _packed(long[sample], long[sample + 1], long[sample + 2])
-    order = np.argsort(key, kind="stable")
+    order = np.argsort(key)
     new = np.empty(len(order), np.int64)
     new[0], new[1:] = 1, key[order[1:]] != key[order[:-1]]
     name = np.empty_like(new)
@@ -88,13 +91,15 @@ def _cover_sort(s: np.ndarray, span: int, depth: int) -> np.ndarray:
     wide = int(rank.max()) + 1
     first = lambda i: long[i] * wide + rank[i + 1]
     key0 = first(zero) if int(s.max()) * wide < 2**62 else _packed(long[zero], rank[zero + 1])
-    zero = zero[np.argsort(key0, kind="stable")]
+    zero = zero[np.argsort(key0)]
     sampled = sample[order]
     ones, twos = sampled[sampled % 3 == 1], sampled[sampled % 3 == 2]
     keys = _packed(*(np.concatenate([x[zero], x[ones]]) for x in (long, rank[1:])))
     before = np.searchsorted(keys[len(zero) :], keys[: len(zero)])
     keys = _packed(*(np.concatenate([x[zero], x[twos]]) for x in (long, long[1:], rank[2:])))
     before += np.searchsorted(keys[len(zero) :], keys[: len(zero)])
+    # names stop at depth, so suffixes alike that far may stand in either order; the others' counts never fall
+    before = np.maximum.accumulate(before)
     out = np.empty(n, np.int64)
     place = before + np.arange(len(zero))
     out[place] = zero
@@ -320,7 +325,7 @@ class Pieces:
             begin, end, place = p.runs(hot)
             doc = np.searchsorted(p.ends, begin, "right")
             off = begin - np.concatenate([[0], p.ends])[doc]
-            bucket = (p.keys[place] % np.uint64(buckets)).astype(np.int64) if len(place) else place
+            bucket = (p.keys[place] % np.uint64(buckets * SUBS)).astype(np.int64) if len(place) else place
             for a, z, b, d, o in zip(begin.tolist(), (end + length).tolist(), bucket.tolist(), (doc + first).tolist(), off.tolist(), strict=True):
                 key = (b, p.raw[a:z])
                 k = known.setdefault(key, len(known))
@@ -332,11 +337,16 @@ class Pieces:
                 self.uses.append((k, d, o))
         self.pieces = list(known)
 
-    def by_bucket(self) -> dict[int, list[int]]:
-        out: dict[int, list[int]] = {}
-        for k, (b, _) in enumerate(self.pieces):
-            out.setdefault(b, []).append(k)
-        return out
+        self.buckets = buckets
+
+    def by_bucket(self) -> dict[int, tuple[list[int], np.ndarray]]:
+        """Numbers of a bucket's pieces, ordered by part of the bucket, and how many each part has."""
+        n = self.buckets
+        part = np.array([b for b, _ in self.pieces], np.int64)
+        bucket, sub = part % n, part // n
+        order = np.lexsort((sub, bucket))
+        cuts = np.flatnonzero(np.diff(bucket[order], prepend=-1, append=-1))
+        return {int(bucket[own[0]]): (own.tolist(), np.bincount(sub[own], minlength=SUBS)) for own in (order[a:z] for a, z in zip(cuts, cuts[1:], strict=False)) if len(own)}
 
 
 def block_pieces(row: dict, buckets: int, length: int):
@@ -352,30 +362,47 @@ def send_pieces(flagged: DataFrame, buckets: int, length: int) -> DataFrame:
         for batch in batches:
             for row in batch.to_pylist():
                 _, _, _, made = block_pieces(row, buckets, length)
-                out = [(row["block"], b, bytes(len(made.pieces[k][1]) - length for k in own), numbers(np.array([made.first[k] for k in own]), "<i8"), packed(b"".join(made.pieces[k][1] for k in own))) for b, own in made.by_bucket().items()]
+                out = [(row["block"], b, bytes(len(made.pieces[k][1]) - length for k in own), numbers(subs, "<u4"), numbers(np.array([made.first[k] for k in own]), "<i8"), packed(b"".join(made.pieces[k][1] for k in own))) for b, (own, subs) in made.by_bucket().items()]
                 if out:
-                    yield pa.RecordBatch.from_arrays([pa.array(c) for c in zip(*out, strict=True)], ["block", "bucket", "sizes", "firsts", "texts"])
+                    yield pa.RecordBatch.from_arrays([pa.array(c) for c in zip(*out, strict=True)], ["block", "bucket", "sizes", "subs", "firsts", "texts"])
 
-    return flagged.mapInArrow(run, "block long, bucket long, sizes binary, firsts binary, texts binary")
+    return flagged.mapInArrow(run, "block long, bucket long, sizes binary, subs binary, firsts binary, texts binary")
 
 
 def settle(table: pa.Table, length: int) -> pa.Table:
-    """Of one bucket: for each block's pieces, runs of windows with their smallest document."""
+    """Of one bucket: for each block's pieces, runs of windows with their smallest document. Parts of a bucket are sorted one by one."""
     rows = table.sort_by("block").to_pylist()
+    pieces, firsts, subs = [], [], []
+    for r in rows:
+        raw, ends = unpacked(r["texts"]), np.cumsum(np.frombuffer(r["sizes"], np.uint8).astype(np.int64) + length).tolist()
+        pieces.append([raw[a:z] for a, z in zip([0, *ends], ends, strict=False)])
+        firsts.append(read_numbers(r["firsts"], "<i8").tolist())
+        subs.append(np.concatenate([[0], np.cumsum(read_numbers(r["subs"], "<u4"), dtype=np.int64)]).tolist())
+    made: list[list[tuple]] = [[] for _ in rows]
+    for s in range(SUBS):
+        own = [(i, x[s], x[s + 1]) for i, x in enumerate(subs) if x[s + 1] > x[s]]
+        if own:
+            for (i, _, _), found in zip(own, settle_part([pieces[i][a:z] for i, a, z in own], [firsts[i][a:z] for i, a, z in own], length), strict=True):
+                made[i].append(found)
+    out = [(r["block"], r["bucket"], *(packed(np.concatenate([m[c] for m in own]).astype(kind).tobytes()) for c, kind in enumerate(("u1", "u1", "<i8")))) for r, own in zip(rows, made, strict=True)]
+    return pa.table(dict(zip(["block", "bucket", "counts", "starts", "firsts"], zip(*out, strict=True), strict=True)), schema=pa.schema([("block", pa.int64()), ("bucket", pa.int64()), ("counts", pa.binary()), ("starts", pa.binary()), ("firsts", pa.binary())]))
+
+
+def settle_part(pieces: list[list[bytes]], firsts: list[list[int]], length: int) -> list[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """Of each block: number of runs of each piece, and first window and smallest document of every run."""
     known: dict[bytes, int] = {}
     first: list[int] = []
     uses = []
-    for r in rows:
-        raw, at, own = unpacked(r["texts"]), 0, []
-        for extra, f in zip(r["sizes"], read_numbers(r["firsts"], "<i8").tolist(), strict=True):
-            piece = raw[at : (at := at + length + extra)]
-            k = known.setdefault(piece, len(known))
+    for own, least in zip(pieces, firsts, strict=True):
+        at = []
+        for piece, f in zip(own, least, strict=True):
+            k = known.setdefault(piece, len(first))
             if k == len(first):
                 first.append(f)
             elif f < first[k]:
                 first[k] = f
-            own.append(k)
-        uses.append(own)
+            at.append(k)
+        uses.append(np.array(at))
     sizes = np.array([len(p) for p in known])
     text = np.frombuffer(b"\0".join(known) + b"\0", np.uint8)
     begin = np.concatenate([[0], np.cumsum(sizes + 1)])[:-1]
@@ -386,23 +413,21 @@ def settle(table: pa.Table, length: int) -> pa.Table:
     order, group = equal_windows(text, starts, length)
     window = np.empty(len(text), np.int64)
     window[starts] = np.arange(len(starts))
-    least = np.full(int(group[-1]) + 1, NEVER)
     found = window[order]
-    np.minimum.at(least, group, np.array(first)[piece[found]])
+    least = np.minimum.reduceat(np.array(first)[piece[found]], np.flatnonzero(np.diff(group, prepend=-1)))
     value = np.empty(len(starts), np.int64)
     value[found] = least[group]
     cut = np.ones(len(value), bool)
     cut[1:] = (value[1:] != value[:-1]) | (piece[1:] != piece[:-1])
     run = np.flatnonzero(cut)
-    run_from, run_value, run_piece = (run - base[piece[run]]).tolist(), value[run], piece[run]
-    low = np.searchsorted(run_piece, np.arange(len(sizes) + 1))
+    run_from, run_value = run - base[piece[run]], value[run]
+    low = np.searchsorted(piece[run], np.arange(len(sizes) + 1))
     out = []
-    for r, own in zip(rows, uses, strict=True):
-        k = np.array(own)
+    for k in uses:
         n = low[k + 1] - low[k]
         at = np.repeat(low[k] - np.cumsum(n) + n, n) + np.arange(int(n.sum()))
-        out.append((r["block"], r["bucket"], packed(n.astype(np.uint8).tobytes()), packed(np.array(run_from, np.uint8)[at].tobytes()), numbers(run_value[at], "<i8")))
-    return pa.table(dict(zip(["block", "bucket", "counts", "starts", "firsts"], zip(*out, strict=True), strict=True)), schema=pa.schema([("block", pa.int64()), ("bucket", pa.int64()), ("counts", pa.binary()), ("starts", pa.binary()), ("firsts", pa.binary())]))
+        out.append((n, run_from[at], run_value[at]))
+    return out
 
 
 def removed_spans(row: dict, buckets: int, length: int) -> tuple[np.ndarray, list[int], bytes, list[list[tuple[int, int]]]]:
@@ -412,7 +437,7 @@ def removed_spans(row: dict, buckets: int, length: int) -> tuple[np.ndarray, lis
     own = made.by_bucket()
     for b, counts, starts, firsts in zip(row["b2"] or [], row["counts"] or [], row["starts"] or [], row["firsts"] or [], strict=True):
         from_, value, at = list(unpacked(starts)), read_numbers(firsts, "<i8").tolist(), 0
-        for k, n in zip(own[b], unpacked(counts), strict=True):
+        for k, n in zip(own[b][0], unpacked(counts), strict=True):
             runs[k] = [*zip(from_[at : at + n], value[at : at + n], strict=True)]
             at += n
     spans: list[list[tuple[int, int]]] = [[] for _ in sizes]

@@ -39,6 +39,17 @@ def test_prefix_order(seed):
     assert cut == sorted(cut)
 
 
+@pytest.mark.parametrize("seed", range(30))
+def test_prefix_order_with_long_repeats(seed):
+    rng = random.Random(seed)
+    part = bytes(rng.choice(b"ab") for _ in range(rng.randint(60, 400)))
+    raw = b"".join(part[rng.randint(0, 50) : rng.randint(50, len(part))] + bytes(rng.randint(0, 1)) for _ in range(rng.randint(3, 60))) + b"a" * rng.randint(0, 300)
+    order = prefix_order(np.frombuffer(raw, np.uint8), 50)
+    assert sorted(order) == list(range(len(raw)))
+    cut = [raw[i : i + 50].ljust(50, b"\0") for i in order]
+    assert cut == sorted(cut)
+
+
 def test_equal_windows():
     rng = np.random.default_rng(1)
     part = rng.integers(1, 5, 200).astype(np.uint8)
