@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from durable_rank.model import DurableQuery
-from durable_rank.operators import aggregate_rank, exact, extensions, index, layouts, measures, regions, search
+from durable_rank.operators import aggregate_rank, exact, extensions, index, joins, layouts, measures, regions, search
 from durable_rank.operators.rounds import rounds_trace
 from durable_rank.operators.timeline import split_points, version_scores
 from durable_rank.plans import oracles as sql
@@ -192,6 +192,40 @@ add("layout_pages_attribute", lambda s, d: workloads.layout_pages(_attribute(s,
 add("layout_sizes_attribute", lambda s, d: workloads.layout_sizes(_attribute(s, d)))
 add("interval_tree_pages_attribute", lambda s, d: layouts.interval_tree_pages(p := _attribute(s, d), ATTRIBUTE).unionByName(layouts.interval_tree_pages(p, ATTRIBUTE, "segment_tree")))
 
+
+
+def region_pages(s: SparkSession, d: str) -> DataFrame:
+    built = layouts.build(p := _attribute(s, d), "endpoint")
+    return layouts.region_pages(built, layouts.boxes(built), ATTRIBUTE, workloads.stop_scores(p, ATTRIBUTE))
+
+
+add("region_pages_attribute", region_pages)
+
+
+# joins over time
+def overlapping_orders(s: SparkSession, d: str) -> DataFrame:
+    """Pairs of versions of a customer and a part with equal number whose intervals overlap, counted by number."""
+    part = _attribute(s, d).where("keyword = 'price'").select(F.col("object_id").alias("part"), F.col("t_begin").alias("a"), F.col("t_end").alias("b"))
+    customer = fixtures.customer_archive(s, d).where("keyword = '1-URGENT'").select(F.col("object_id").alias("customer"), F.col("t_begin").alias("c"), F.col("t_end").alias("d"))
+    return joins.interval_join(part.where("part % 50 = 0"), customer.where("customer % 50 = 0"), 80).groupBy("part", "customer").agg(F.count("*").alias("pairs"), F.sum(F.least("b", "d") - F.greatest("a", "c")).alias("units"))
+
+
+add("interval_join_versions", overlapping_orders,
+    f"""WITH {_attribute_sql}, pa AS (SELECT object_id AS part, t_begin AS a, t_end AS b FROM postings WHERE keyword = 'price' AND object_id % 50 = 0),
+    cu AS (SELECT object_id AS customer, t_begin AS c, t_end AS d FROM (WITH {sql.customers()} SELECT * FROM postings) WHERE keyword = '1-URGENT' AND object_id % 50 = 0)
+    SELECT part, customer, count(*) AS pairs, CAST(sum(least(b, d) - greatest(a, c)) AS BIGINT) AS units FROM pa JOIN cu ON a < d AND c < b GROUP BY 1, 2""")
+
+
+def price_as_of_order(s: SparkSession, d: str) -> DataFrame:
+    p = _activity(s, d)
+    click, view = (p.where(F.col("keyword") == w) for w in ("click", "view"))
+    return joins.as_of(click.select("object_id", F.col("t_begin").alias("t"), "score"), view.select("object_id", "t_begin", F.col("score").alias("view_score")), "object_id", "t", "t_begin", "view_score")
+
+
+add("as_of_activity", price_as_of_order,
+    f"""WITH {_activity_sql}, c AS (SELECT object_id, t_begin AS t, score FROM postings WHERE keyword = 'click'), w AS (SELECT object_id, t_begin, score AS view_score FROM postings WHERE keyword = 'view')
+    SELECT c.object_id, c.t, c.score, w.view_score FROM c ASOF LEFT JOIN w ON c.object_id = w.object_id AND c.t >= w.t_begin""")
+
 # applications
 add("experts_text", lambda s, d: search.durable_topk(fixtures.expert_archive(s, d, list(EXPERT.keywords)), EXPERT), sql.durable(sql.experts(EXPERT.keywords), EXPERT))
 add("hosts_pages", lambda s, d: search.durable_topk(fixtures.host_archive(s, d), HOST), sql.durable(sql.hosts(HOST.keywords), HOST))
