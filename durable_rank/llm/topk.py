@@ -9,7 +9,7 @@ rows for each query, which one ranking by query merges. Equal vectors are one po
 Cases: vectors that are null, empty or hold null or non-finite components take no part; only vectors of the query's own length are
 its candidates; vectors without id take no part; equal scores go to the smaller id; rows repeated with one id count
 once each as candidates, and each query id is searched once, with its first vector. Scores stay exact: products use doubles while
-every sum stays below 2^53, and whole numbers of any size else.
+every sum stays below 2^53, and whole numbers of any size else; a score beyond a long's range is returned as its end.
 """
 
 from __future__ import annotations
@@ -37,8 +37,10 @@ PAIRS = "query_id long, vec_id long, score long"
 def whole_components(vector: Column | str = "embedding") -> Column:
     """floor(1024 x) of each component, x as double; null where the vector takes no part."""
     v = F.col(vector) if isinstance(vector, str) else vector
-    good = F.forall(v, lambda x: x.isNotNull() & ~F.isnan(x.cast("double")) & (F.abs(x.cast("double")) < float("inf"))) & (F.size(v) > 0)
-    return F.when(good, F.transform(v, lambda x: F.floor(x.cast("double") * SCALE).cast("double")))
+    scaled = lambda x: x.cast("double") * SCALE
+    good = F.forall(v, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(scaled(x)) < float("inf"))) & (F.size(v) > 0)
+    # beyond 2^52 doubles are whole, and floor() would not fit a long
+    return F.when(good, F.transform(v, lambda x: F.when(F.abs(scaled(x)) < 2.0**52, F.floor(scaled(x)).cast("double")).otherwise(scaled(x))))
 
 
 @dataclass
@@ -187,7 +189,7 @@ def top_k(vectors: DataFrame, queries: DataFrame, k: int = 10, block: int = BLOC
                     continue
                 points, names = merge_points(own[here], np.array([got[i] for i in here], float), k)
                 for i, best in zip(qid.tolist(), Search(q, qid, points, names, k).run(), strict=True):
-                    out += [(i, -v, s) for s, v in best]
+                    out += [(i, -v, max(-(2**63), min(2**63 - 1, s))) for s, v in best]
             columns = list(zip(*out, strict=True)) or [(), (), ()]
             return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], ["query_id", "vec_id", "score"])
 

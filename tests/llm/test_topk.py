@@ -48,6 +48,13 @@ def test_large_components():
     assert exact_products(a, a)[0, 0] == 2**80 + 1
 
 
+def test_huge_components_do_not_crash(spark):
+    df = spark.createDataFrame([(0, [1e30, 2.0]), (1, [1e30, 1.0]), (2, [-1e30, 0.0]), (3, [1e308, 1.0])], "vec_id long, embedding array<double>")
+    table = df.select("vec_id", whole_components().alias("whole")).where("whole is not null")
+    rows = top_k(table, table.where("vec_id = 0"), 3).orderBy("rank").collect()
+    assert [(r.vec_id, r.score) for r in rows] == [(1, 2**63 - 1), (2, -(2**63))]
+
+
 def test_table(spark, sf):
     rows = spark.read.parquet(f"{sf}/embeddings.parquet").select("vec_id", F.col("embedding").cast("array<double>")).collect()
     good = [(r[0], [math.floor(1024 * x) for x in r[1]]) for r in rows]
