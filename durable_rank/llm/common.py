@@ -25,11 +25,19 @@ def shared_dir(spark: SparkSession) -> str:
     return place.rstrip("/")
 
 
+def gone_at_exit(spark: SparkSession, path: str) -> None:
+    """Lets the file system remove a written step when the driver ends."""
+    jvm = spark.sparkContext._jvm
+    place = jvm.org.apache.hadoop.fs.Path(path)
+    place.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(place)
+
+
 def written(df: DataFrame, name: str) -> DataFrame:
     """Write df as a zstd Parquet table in the shared folder and read it back: cuts lineage, survives lost executors."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
     df.write.option("compression", "zstd").parquet(path)
+    gone_at_exit(df.sparkSession, path)
     return spark.read.schema(df.schema).parquet(path)
 
 
