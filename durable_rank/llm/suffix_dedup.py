@@ -9,7 +9,7 @@ whole documents:
 2. Runs of windows that share a flagged hash are cut out with the text they span; each block sends its distinct pieces
    with their smallest document to the hash's bucket, so that equal windows meet. The bucket joins its distinct pieces to
    one text and sorts its suffixes by the difference cover of period three: sampled triples are sorted and named, the names are sorted recursively,
-   the other suffixes are merged in. Neighbours are compared over `length` bytes; the group's smallest document goes back for every window.
+   the other suffixes are merged in. Pieces that are alone with their hash are left out, as nothing can equal their windows. Neighbours are compared over `length` bytes; the group's smallest document goes back for every window.
 3. Blocks remove what windows with a smaller document cover.
 
 The recursion stops once names span `length` bytes, as no more is compared. Pieces are pre-aggregated by block, so that a
@@ -141,6 +141,18 @@ def _mixed(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(29))
 
 
+def gram_hashes(b: np.ndarray) -> np.ndarray:
+    """A hash, never 0, of every GRAM bytes."""
+    h, step = b.astype(np.uint32) + np.uint32(1), 1
+    while step < GRAM:
+        h = h[:-step] * np.uint32(pow(0x9E3779B1, step, 1 << 32)) + h[step:]
+        step *= 2
+    h ^= h >> np.uint32(15)
+    h *= np.uint32(0x2C1B3C6D)
+    h ^= h >> np.uint32(13)
+    return h | np.uint32(1)
+
+
 class Part:
     """Some whole documents of a block, end to end: least hashes of all windows, and the places that hold one."""
 
@@ -152,14 +164,7 @@ class Part:
         if not self.windows:
             self.places = self.keys = np.zeros(0, np.int64)
             return
-        h, step = b.astype(np.uint32) + np.uint32(1), 1
-        while step < GRAM:
-            h = h[:-step] * np.uint32(pow(0x9E3779B1, step, 1 << 32)) + h[step:]
-            step *= 2
-        h ^= h >> np.uint32(15)
-        h *= np.uint32(0x2C1B3C6D)
-        h ^= h >> np.uint32(13)
-        h |= np.uint32(1)
+        h = gram_hashes(b)
         self.least = _slide(h, self.width, np.minimum)[: self.windows]
         # windows over the end of a document don't count
         valid = np.ones(self.windows + length, bool)
@@ -311,42 +316,43 @@ def flag_keys(table: pa.Table) -> pa.Table:
 
 
 class Pieces:
-    """Distinct pieces of a block under flagged keys, bucket by bucket, and where they occur."""
+    """Distinct pieces of a block under flagged keys, part by part of the buckets, and where they occur.
+
+    texts, bucket (part of a bucket) and first (smallest id) by piece; piece, document and first window in it by use.
+    """
 
     def __init__(self, parts: list[tuple[int, Part]], flagged: np.ndarray, ids: np.ndarray, buckets: int, length: int):
-        known: dict[tuple[int, bytes], int] = {}
-        self.first: list[int] = []
-        self.uses: list[tuple[int, int, int]] = []  # piece, document, first window within the document
+        known: dict[bytes, int] = {}
+        number, size = known.setdefault, known.__len__
+        piece, doc, off, bucket = ([np.zeros(0, np.int64)] for _ in range(4))
         for first, p in parts:
-            if not p.windows:
+            if not p.windows or not len(flagged):
                 continue
             at = np.searchsorted(flagged, p.keys)
-            hot = flagged[np.minimum(at, len(flagged) - 1)] == p.keys if len(flagged) else np.zeros(len(p.keys), bool)
-            begin, end, place = p.runs(hot)
-            doc = np.searchsorted(p.ends, begin, "right")
-            off = begin - np.concatenate([[0], p.ends])[doc]
-            bucket = (p.keys[place] % np.uint64(buckets * SUBS)).astype(np.int64) if len(place) else place
-            for a, z, b, d, o in zip(begin.tolist(), (end + length).tolist(), bucket.tolist(), (doc + first).tolist(), off.tolist(), strict=True):
-                key = (b, p.raw[a:z])
-                k = known.setdefault(key, len(known))
-                if k == len(self.first):
-                    self.first.append(NEVER)
-                i = int(ids[d])
-                if i != NO_ID and i < self.first[k]:
-                    self.first[k] = i
-                self.uses.append((k, d, o))
-        self.pieces = list(known)
-
-        self.buckets = buckets
-
-    def by_bucket(self) -> dict[int, tuple[list[int], np.ndarray]]:
+            begin, end, place = p.runs(flagged[np.minimum(at, len(flagged) - 1)] == p.keys)
+            if not len(begin):
+                continue
+            raw = p.raw
+            piece.append(np.array([number(raw[a:z], size()) for a, z in zip(begin.tolist(), (end + length).tolist(), strict=True)]))
+            d = np.searchsorted(p.ends, begin, "right")
+            doc.append(d + first)
+            off.append(begin - np.concatenate([[0], p.ends])[d])
+            bucket.append((p.keys[place] % np.uint64(buckets * SUBS)).astype(np.int64))
+        self.piece, self.doc, self.off = np.concatenate(piece), np.concatenate(doc), np.concatenate(off)
+        self.texts, self.buckets = list(known), buckets
+        self.part = np.zeros(len(known), np.int64)
+        self.part[self.piece] = np.concatenate(bucket)
+        self.first = np.full(len(known), NEVER)
+        named = ids[self.doc] != NO_ID
+        np.minimum.at(self.first, self.piece[named], ids[self.doc[named]])
+
+    def by_bucket(self) -> dict[int, tuple[np.ndarray, np.ndarray]]:
         """Numbers of a bucket's pieces, ordered by part of the bucket, and how many each part has."""
         n = self.buckets
-        part = np.array([b for b, _ in self.pieces], np.int64)
-        bucket, sub = part % n, part // n
+        bucket, sub = self.part % n, self.part // n
         order = np.lexsort((sub, bucket))
         cuts = np.flatnonzero(np.diff(bucket[order], prepend=-1, append=-1))
-        return {int(bucket[own[0]]): (own.tolist(), np.bincount(sub[own], minlength=SUBS)) for own in (order[a:z] for a, z in zip(cuts, cuts[1:], strict=False)) if len(own)}
+        return {int(bucket[own[0]]): (own, np.bincount(sub[own], minlength=SUBS)) for own in (order[a:z] for a, z in zip(cuts, cuts[1:], strict=False)) if len(own)}
 
 
 def block_pieces(row: dict, buckets: int, length: int):
@@ -362,7 +368,10 @@ def send_pieces(flagged: DataFrame, buckets: int, length: int) -> DataFrame:
         for batch in batches:
             for row in batch.to_pylist():
                 _, _, _, made = block_pieces(row, buckets, length)
-                out = [(row["block"], b, bytes(len(made.pieces[k][1]) - length for k in own), numbers(subs, "<u4"), numbers(np.array([made.first[k] for k in own]), "<i8"), packed(b"".join(made.pieces[k][1] for k in own))) for b, (own, subs) in made.by_bucket().items()]
+                out = []
+                for b, (own, subs) in made.by_bucket().items():
+                    texts = [made.texts[k] for k in own.tolist()]
+                    out.append((row["block"], b, bytes(len(t) - length for t in texts), numbers(subs, "<u4"), numbers(made.first[own], "<i8"), packed(b"".join(texts))))
                 if out:
                     yield pa.RecordBatch.from_arrays([pa.array(c) for c in zip(*out, strict=True)], ["block", "bucket", "sizes", "subs", "firsts", "texts"])
 
@@ -388,6 +397,14 @@ def settle(table: pa.Table, length: int) -> pa.Table:
     return pa.table(dict(zip(["block", "bucket", "counts", "starts", "firsts"], zip(*out, strict=True), strict=True)), schema=pa.schema([("block", pa.int64()), ("bucket", pa.int64()), ("counts", pa.binary()), ("starts", pa.binary()), ("firsts", pa.binary())]))
 
 
+def least_hashes(texts: list[bytes], sizes: np.ndarray) -> np.ndarray:
+    """The least hash of the 16-byte strings of each text."""
+    h = gram_hashes(np.frombuffer(b"".join(texts), np.uint8))
+    begin = np.cumsum(sizes) - sizes
+    bounds = np.stack([begin, begin + sizes - GRAM + 1], 1).reshape(-1)
+    return np.minimum.reduceat(np.append(h, np.uint32(0)), np.minimum(bounds, len(h)))[::2]
+
+
 def settle_part(pieces: list[list[bytes]], firsts: list[list[int]], length: int) -> list[tuple[np.ndarray, np.ndarray, np.ndarray]]:
     """Of each block: number of runs of each piece, and first window and smallest document of every run."""
     known: dict[bytes, int] = {}
@@ -403,20 +420,27 @@ def settle_part(pieces: list[list[bytes]], firsts: list[list[int]], length: int)
                 first[k] = f
             at.append(k)
         uses.append(np.array(at))
-    sizes = np.array([len(p) for p in known])
-    text = np.frombuffer(b"\0".join(known) + b"\0", np.uint8)
-    begin = np.concatenate([[0], np.cumsum(sizes + 1)])[:-1]
+    texts = list(known)
+    sizes = np.array([len(p) for p in texts])
     count = sizes - length + 1
     piece = np.repeat(np.arange(len(sizes)), count)
     base = np.cumsum(count) - count
-    starts = begin[piece] + np.arange(len(piece)) - base[piece]
-    order, group = equal_windows(text, starts, length)
-    window = np.empty(len(text), np.int64)
-    window[starts] = np.arange(len(starts))
-    found = window[order]
-    least = np.minimum.reduceat(np.array(first)[piece[found]], np.flatnonzero(np.diff(group, prepend=-1)))
-    value = np.empty(len(starts), np.int64)
-    value[found] = least[group]
+    value = np.array(first)[piece]
+    # all windows of a piece share its least hash, so a piece that is alone with it equals no other anywhere
+    _, group, times = np.unique(least_hashes(texts, sizes), return_inverse=True, return_counts=True)
+    shared = np.flatnonzero(times[group] > 1)
+    if len(shared):
+        text = np.frombuffer(b"\0".join([texts[i] for i in shared.tolist()]) + b"\0", np.uint8)
+        begin = np.concatenate([[0], np.cumsum(sizes[shared] + 1)])[:-1]
+        own = np.repeat(np.arange(len(shared)), count[shared])
+        within = np.arange(len(own)) - (np.cumsum(count[shared]) - count[shared])[own]
+        starts = begin[own] + within
+        order, group = equal_windows(text, starts, length)
+        window = np.empty(len(text), np.int64)
+        window[starts] = base[shared[own]] + within
+        found = window[order]
+        lowest = np.minimum.reduceat(value[found], np.flatnonzero(np.diff(group, prepend=-1)))
+        value[found] = lowest[group]
     cut = np.ones(len(value), bool)
     cut[1:] = (value[1:] != value[:-1]) | (piece[1:] != piece[:-1])
     run = np.flatnonzero(cut)
@@ -433,30 +457,38 @@ def settle_part(pieces: list[list[bytes]], firsts: list[list[int]], length: int)
 def removed_spans(row: dict, buckets: int, length: int) -> tuple[np.ndarray, list[int], bytes, list[list[tuple[int, int]]]]:
     """ids, sizes, text and maximal removed spans of a block's documents."""
     ids, sizes, parts, made = block_pieces(row, buckets, length)
-    runs: list = [()] * len(made.pieces)
     own = made.by_bucket()
+    n_runs, chunks, value, order = np.zeros(len(made.texts), np.int64), [np.zeros(0, np.int64)], [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
     for b, counts, starts, firsts in zip(row["b2"] or [], row["counts"] or [], row["starts"] or [], row["firsts"] or [], strict=True):
-        from_, value, at = list(unpacked(starts)), read_numbers(firsts, "<i8").tolist(), 0
-        for k, n in zip(own[b][0], unpacked(counts), strict=True):
-            runs[k] = [*zip(from_[at : at + n], value[at : at + n], strict=True)]
-            at += n
-    spans: list[list[tuple[int, int]]] = [[] for _ in sizes]
-    for k, d, o in made.uses:
-        i, last = int(ids[d]), len(made.pieces[k][1]) - length + 1
-        if i == NO_ID:
-            continue
-        for (a, v), z in zip(runs[k], [*(r[0] for r in runs[k][1:]), last], strict=True):
-            if v < i:
-                spans[d].append((o + a, o + z - 1 + length))
-    merged = []
-    for own_spans in spans:
-        out: list[tuple[int, int]] = []
-        for a, z in sorted(own_spans):
-            if out and a <= out[-1][1]:
-                out[-1] = (out[-1][0], max(out[-1][1], z))
-            else:
-                out.append((a, z))
-        merged.append(out)
+        n = np.frombuffer(unpacked(counts), np.uint8).astype(np.int64)
+        n_runs[own[b][0]] = n
+        order.append(np.repeat(own[b][0], n))
+        chunks.append(np.frombuffer(unpacked(starts), np.uint8).astype(np.int64))
+        value.append(read_numbers(firsts, "<i8"))
+    order, run_from, value = np.concatenate(order), np.concatenate(chunks), np.concatenate(value)
+    by_piece = np.argsort(order, kind="stable")
+    run_from, value, order = run_from[by_piece], value[by_piece], order[by_piece]
+    windows = np.array([len(t) for t in made.texts], np.int64) - length + 1
+    run_to = np.append(run_from[1:], 0)
+    ends_piece = np.append(order[1:] != order[:-1], True) if len(order) else np.zeros(0, bool)
+    run_to = np.where(ends_piece, windows[order], run_to[: len(order)])
+    low = np.cumsum(n_runs) - n_runs
+    # every use with the runs of its piece
+    n = n_runs[made.piece]
+    use = np.repeat(np.arange(len(n)), n)
+    run = np.arange(len(use)) - np.repeat(np.cumsum(n) - n, n) + low[made.piece[use]]
+    doc = made.doc[use]
+    goes = (ids[doc] != NO_ID) & (value[run] < ids[doc])
+    doc, run, off = doc[goes], run[goes], made.off[use[goes]]
+    # places count one more between documents, so that spans of two never touch
+    shift = np.cumsum(np.concatenate([[0], np.array(sizes[:-1], np.int64) + 1])) if sizes else np.zeros(0, np.int64)
+    a, z = shift[doc] + off + run_from[run], shift[doc] + off + run_to[run] - 1 + length
+    at = np.argsort(a, kind="stable")
+    a, z, doc = a[at], np.maximum.accumulate(z[at]) if len(at) else z, doc[at]
+    fresh = np.flatnonzero(np.append(True, a[1:] > z[:-1])) if len(a) else np.zeros(0, np.int64)
+    merged: list[list[tuple[int, int]]] = [[] for _ in sizes]
+    for d, s, e in zip(doc[fresh].tolist(), (a[fresh] - shift[doc[fresh]]).tolist(), (z[np.append(fresh[1:] - 1, len(a) - 1)] - shift[doc[fresh]]).tolist() if len(a) else [], strict=True):
+        merged[d].append((s, e))
     return ids, sizes, b"".join(p.raw for _, p in parts), merged
 
 
