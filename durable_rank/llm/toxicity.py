@@ -27,10 +27,15 @@ from durable_rank.llm.common import documents, fold, small_batches, text_strs
 
 SIZES = (2, 3, 4, 5)
 HASH_BITS = 12
-MEMO = 500_000
+MEMO = 200_000
 SCHEMA = "doc_id long, held_out boolean, score double, predicted int"
 
 
+def words_of(text: str) -> set[str]:
+    """Distinct lower-cased words without full stops and commas, which would only make more of them."""
+    return set(text.lower().replace(".", " ").replace(",", " ").split())
+
+
 def word_grams(word: str) -> list[str]:
     marked = f"<{word}>"
     return [marked[i : i + n] for n in SIZES for i in range(len(marked) - n + 1)]
@@ -46,14 +51,22 @@ class Model:
 
 
 class Reader:
-    """Numbers of the kept n-grams that a text has."""
+    """Numbers of the kept n-grams that a text has. Two generations of words are kept: frequent ones stay, and memory is bounded."""
 
     def __init__(self, number: dict[str, int]):
+        get = number.get
+
         class Memo(dict):
+            def __init__(self):
+                self.old: dict[str, tuple[int, ...]] = {}
+
             def __missing__(self, word: str) -> tuple[int, ...]:
-                got = tuple({number[g] for g in word_grams(word) if g in number})
+                got = self.old.get(word)
+                if got is None:
+                    got = tuple({i for i in map(get, word_grams(word)) if i is not None})
                 if len(word) <= 64:
                     if len(self) >= MEMO:
+                        self.old = dict(self)
                         self.clear()
                     self[word] = got
                 return got
@@ -62,12 +75,22 @@ class Reader:
 
     def features(self, text: str) -> set[int]:
         found: set[int] = set()
-        for got in map(self.memo.__getitem__, set(text.lower().split())):
+        for got in map(self.memo.__getitem__, words_of(text)):
             if got:
                 found.update(got)
         return found
 
 
+_LAST: list = []
+
+
+def reader_of(model: Model) -> Reader:
+    """The reader of the model that this worker used last stays from task to task, with its words."""
+    if not _LAST or _LAST[0] is not model:
+        _LAST[:] = [model, Reader(model.number)]
+    return _LAST[1]
+
+
 def labelled_sample(docs: DataFrame, labels: DataFrame, max_rows: int) -> DataFrame:
     """text and toxic of the training rows; the sample of ids is bounded, so it may be broadcast."""
     ids = labels.where("toxic is not null and doc_id is not null").where(fold() != 0).groupBy("doc_id").agg(F.max("toxic").cast("int").alias("toxic"))
@@ -83,7 +106,7 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, max_rows: int) -> DataFr
     return docs.selectExpr("doc_id", "cast(text as string) text").join(F.broadcast(ids), "doc_id").select("text", "toxic")
 
 
-def fit(docs: DataFrame, labels: DataFrame, max_rows: int = 20_000, max_features: int = 4096, ridge: float = 1e-3, steps: int = 250) -> Model:
+def fit(docs: DataFrame, labels: DataFrame, max_rows: int = 20_000, max_features: int = 2048, ridge: float = 1e-3, steps: int = 250) -> Model:
     sample = labelled_sample(docs, labels, max_rows)
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -93,7 +116,7 @@ def fit(docs: DataFrame, labels: DataFrame, max_rows: int = 20_000, max_features
         for batch in small_batches(batches):
             for text, toxic in zip(text_strs(batch), batch.column("toxic").to_pylist(), strict=True):
                 own: set[str] = set()
-                for w in set(text.lower().split()):
+                for w in words_of(text):
                     if (g := memo.get(w)) is None:
                         if len(memo) > 50_000:
                             memo.clear()
@@ -165,7 +188,7 @@ def score(docs: DataFrame, model: Model, keep: list[str] | None = None) -> DataF
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model = shared.value
-        reader, weight = Reader(model.number), model.weight
+        reader, weight = reader_of(model), model.weight
         for batch in small_batches(batches):
             z = np.array([model.bias + sum(weight[i] for i in sorted(reader.features(x))) if x else model.bias for x in text_strs(batch, text)])
             p = 1 / (1 + np.exp(-np.clip(z, -700, 700)))
