@@ -5,8 +5,7 @@ within the classes of the most frequent words, the word. All other words fall in
 tail word's probability within its class is its smoothed share there, so that every string has a probability. The network is a
 gated recurrent unit in numpy; the state is carried across windows from a document's first token to its end.
 
-Training is truncated backpropagation on every train_every-th training document (by hash of its id; the share, not the number, is fixed, so what is
-learnt from grows with the corpus): partitions train copies side by side, and their weighted mean starts the next round. Biases start at the
+Training is truncated backpropagation on all training documents: partitions train copies side by side, and their weighted mean starts the next round. Biases start at the
 counts' log shares, so that an untrained network equals a class-wise unigram model.
 
 The most frequent table_words words are broadcast with their counts. Occurrences of all others go, packed by block of documents, to
@@ -52,7 +51,6 @@ class Shape:
     lanes: int = 512
     train_lanes: int = 64
     rounds: int = 2
-    train_every: int = 16
     rate: float = 4e-3
     table_words: int = 1 << 17
     buffer_tokens: int = 1_500_000
@@ -202,8 +200,10 @@ class Network:
         d[np.arange(len(d)), classes] -= 1
         d *= (mask * scale)[:, None]
         g["wc"], g["bc"], dh = flat.T @ d, d.sum(0), d @ w["wc"].T
+        order = np.argsort(at := np.where(mask, classes, s.classes + s.tails), kind="stable")
+        cuts = np.searchsorted(at[order], np.arange(s.classes + 1))
         for c in range(s.classes):
-            rows = np.flatnonzero((classes == c) & mask)
+            rows = order[cuts[c] : cuts[c + 1]]
             if len(rows):
                 d = np.exp(log_softmax(flat[rows] @ w["ww"][c] + w["bw"][c]))
                 d[np.arange(len(rows)), t_flat[rows] - c * s.per_class] -= 1
@@ -211,17 +211,21 @@ class Network:
                 g["ww"][c], g["bw"][c] = flat[rows].T @ d, d.sum(0)
                 dh[rows] += d @ w["ww"][c].T
         dh = dh.reshape(hs.shape)
-        carry, dx = np.zeros_like(h0), np.empty((*inputs.shape, 3 * n), np.float32)
+        h, y, r, z, m = (np.stack(x) for x in zip(*kept, strict=True))
+        # what a step's gradient is multiplied by, for all steps at once
+        by_m, by_z, by_r = (1 - z) * (1 - m * m), (h - m) * z * (1 - z), y * r * (1 - r)
+        carry, back = np.zeros_like(h0), np.ascontiguousarray(w["wh"].T)
+        dx, dy = (np.empty((*inputs.shape, 3 * n), h.dtype) for _ in range(2))
         for t in range(len(inputs) - 1, -1, -1):
-            h, y, r, z, m = kept[t]
             dt = dh[t] + carry
-            dm = dt * (1 - z) * (1 - m * m)
-            dz = dt * (h - m) * z * (1 - z)
-            dr = dm * y * r * (1 - r)
-            dy = np.concatenate([dr, dz, dm * r], 1)
-            dx[t] = np.concatenate([dr, dz, dm], 1)
-            g["wh"] += h.T @ dy
-            carry = (dt * z + dy @ w["wh"].T) * fresh[t][:, None]
+            dm = dt * by_m[t]
+            dx[t, :, 2 * n :] = dm
+            dx[t, :, n : 2 * n] = dt * by_z[t]
+            dx[t, :, :n] = dm * by_r[t]
+            dy[t, :, : 2 * n] = dx[t, :, : 2 * n]
+            dy[t, :, 2 * n :] = dm * r[t]
+            carry = (dt * z[t] + dy[t] @ back) * fresh[t][:, None]
+        g["wh"] = h.reshape(-1, n).T @ dy.reshape(-1, 3 * n)
         rows = dx.reshape(-1, 3 * n)
         g["b"] = rows.sum(0)
         seen = w["embed"][inputs.reshape(-1)]
@@ -314,10 +318,10 @@ def read_words(words: list[bytes], lex: Lexicon, shape: Shape) -> tuple[np.ndarr
 
 
 def fit(train: DataFrame, words, weights: dict[str, np.ndarray], shape: Shape) -> dict[str, np.ndarray]:
-    """train: doc_id, text. Rounds of side-by-side training; weights are averaged by the tokens each copy has seen."""
+    """train: text. Rounds of side-by-side training; weights are averaged by the tokens each copy has seen."""
     sc = train.sparkSession.sparkContext
     names, sizes = list(weights), [weights[k].size for k in weights]
-    own = train.where(F.pmod(F.xxhash64(F.lit("train"), "doc_id"), F.lit(shape.train_every)) == 0).select(F.col("text").cast("string").alias("text"))
+    own = train.select(F.col("text").cast("string").alias("text"))
     for _ in range(shape.rounds):
         shared = sc.broadcast(weights)
 

@@ -6,7 +6,7 @@ from collections import Counter
 import numpy as np
 import pytest
 
-from durable_rank.llm.language_model import Lexicon, Network, Shape, document_logs, op2_language_model, score_documents, start_weights, train_on, windows
+from durable_rank.llm.language_model import Lexicon, Network, Shape, document_logs, fit, op2_language_model, read_words, score_documents, start_weights, train_on, windows
 
 
 def tiny(**more):
@@ -63,6 +63,17 @@ def test_probabilities_sum_to_one_and_training_helps():
     assert document_logs(docs, net).sum() > 0.7 * before
 
 
+def test_every_training_document_is_learnt_from(spark):
+    shape = Shape(classes=2, per_class=3, tails=2, embed=4, hidden=5, window=6, lanes=3, train_lanes=2, rounds=1)
+    lex = Lexicon({}, np.zeros(0, int), np.zeros(0), 10, 5, np.zeros(2), np.array([3, 2, 1, 1, 1, 1.0]), np.array([2.0, 1.0]))
+    texts = [f"some words {i} of text {i * 7}" for i in range(40)]
+    net = Network(start_weights(lex, shape), shape)
+    train_on([read_words(t.encode().split(), lex, shape)[1] for t in texts], net)
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").coalesce(1)
+    got = fit(df, spark.sparkContext.broadcast(lex), start_weights(lex, shape), shape)
+    assert all(np.allclose(got[k], net.w[k], atol=1e-5) for k in net.w)
+
+
 def brute(docs):
     lower = lambda t: re.sub("[A-Z]+", lambda m: m[0].lower(), t or "")
     words = [[*re.findall(r"[^\x20\x09-\x0D]+", lower(t)), "\n"] for _, t in docs]
