@@ -1,8 +1,8 @@
 """License scans by ordered signature rules, in DataFrame functions only.
 
 A rule is a regex over a text's normalised words (A-Z lower-cased, everything but words turned into single blanks), a keyword that
-must occur before the regex is tried, a label and a priority. One regex over the raw text gates all: only texts with a word
-that every rule needs are normalised. Detections are ordered by start, longest first; one inside the interval of a
+must occur before the regex is tried, a label and a priority. One regex over the raw text gates all: only texts with a string
+that some rule needs are normalised. Keywords and gate are derived from the rules, so that they never lose a place. Detections are ordered by start, longest first; one inside the interval of a
 detection of the same or a better priority is suppressed. The labels of the base phrases always stay.
 
 Rules come from a table of license names and the forms in which a license is named: an identifier tag, a grant
@@ -15,6 +15,8 @@ from __future__ import annotations
 
 import json
 from itertools import count
+from re import _constants as constants
+from re import _parser as parser
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -24,129 +26,168 @@ from durable_rank.llm.common import documents
 #: Phrases and labels of the base count.
 BASE = {"gnu general public license": "gpl", "apache license": "apache", "cc by": "cc-by", "mit license": "mit"}
 
-#: Label, identifier words, regex of the name as words (LIC: license or licence), keyword of that name.
+#: Label, identifier words, regex of the name as words (LIC: license or licence).
 NAMES = [
-    ("gpl-1.0", "gpl 1 0", "(?:gnu )?(?:general public LIC|gpl)(?: v| version)? ?1(?: 0)?", ""),
-    ("gpl-2.0", "gpl 2 0", "(?:gnu )?(?:general public LIC|gpl)(?: v| version)? ?2(?: 0)?", ""),
-    ("gpl-3.0", "gpl 3 0", "(?:gnu )?(?:general public LIC|gpl)(?: v| version)? ?3(?: 0)?", ""),
-    ("gpl", "gpl", "gnu (?:general public LIC|gpl)", "gnu"),
-    ("lgpl-2.0", "lgpl 2 0", "(?:gnu )?(?:library|lesser) general public LIC(?: v| version)? ?2(?: 0)?", "general public"),
-    ("lgpl-2.1", "lgpl 2 1", "(?:gnu )?lesser general public LIC(?: v| version)? ?2 1", "lesser"),
-    ("lgpl-3.0", "lgpl 3 0", "(?:gnu )?lesser general public LIC(?: v| version)? ?3(?: 0)?", "lesser"),
-    ("lgpl", "lgpl", "(?:gnu )?(?:lesser|library) general public LIC", "general public"),
-    ("agpl-3.0", "agpl 3 0", "(?:gnu )?affero general public LIC(?: v| version)? ?3(?: 0)?", "affero"),
-    ("agpl", "agpl", "(?:gnu )?affero general public LIC", "affero"),
-    ("gfdl", "gfdl 1 3", "gnu free documentation LIC", "free documentation"),
-    ("apache-1.0", "apache 1 0", "apache (?:software )?LIC(?: version)? 1 0", "apache"),
-    ("apache-1.1", "apache 1 1", "apache (?:software )?LIC(?: version)? 1 1", "apache"),
-    ("apache-2.0", "apache 2 0", "apache (?:software )?LIC(?: v| version)? ?2(?: 0)?", "apache"),
-    ("apache", "apache", "apache (?:software )?LIC", "apache"),
-    ("mit", "mit", "(?:mit|expat) LIC", ""),
-    ("mit-0", "mit 0", "mit no attribution LIC", "attribution"),
-    ("x11", "x11", "x11 LIC", "x11"),
-    ("isc", "isc", "isc LIC", "isc"),
-    ("0bsd", "0bsd", "(?:zero clause|0 clause) bsd LIC", "bsd"),
-    ("bsd-1-clause", "bsd 1 clause", "(?:bsd )?(?:1|one) clause (?:bsd )?LIC", "clause"),
-    ("bsd-2-clause", "bsd 2 clause", "(?:(?:2|two) clause bsd|(?:simplified|freebsd)(?: bsd)?|bsd (?:2|two) clause) LIC", "bsd"),
-    ("bsd-3-clause", "bsd 3 clause", "(?:(?:3|three) clause bsd|(?:new|modified|revised) bsd|bsd (?:3|three) clause) LIC", "bsd"),
-    ("bsd-4-clause", "bsd 4 clause", "(?:(?:4|four) clause bsd|original bsd|bsd (?:4|four) clause) LIC", "bsd"),
-    ("bsd", "bsd", "bsd (?:style )?LIC", "bsd"),
-    ("mpl-1.0", "mpl 1 0", "mozilla public LIC(?: v| version)? ?1 0", "mozilla"),
-    ("mpl-1.1", "mpl 1 1", "mozilla public LIC(?: v| version)? ?1 1", "mozilla"),
-    ("mpl-2.0", "mpl 2 0", "mozilla public LIC(?: v| version)? ?2(?: 0)?", "mozilla"),
-    ("mpl", "mpl", "mozilla public LIC", "mozilla"),
-    ("epl-1.0", "epl 1 0", "eclipse public LIC(?: v| version)? ?1(?: 0)?", "eclipse"),
-    ("epl-2.0", "epl 2 0", "eclipse public LIC(?: v| version)? ?2(?: 0)?", "eclipse"),
-    ("epl", "epl", "eclipse public LIC", "eclipse"),
-    ("cddl-1.0", "cddl 1 0", "common development and distribution LIC", "common development"),
-    ("cpl-1.0", "cpl 1 0", "common public LIC", "common public"),
-    ("ipl-1.0", "ipl 1 0", "ibm public LIC", "ibm"),
-    ("eupl-1.2", "eupl 1 2", "european union public LIC", "european union"),
-    ("artistic-1.0", "artistic 1 0", "artistic LIC(?: version)? 1(?: 0)?", "artistic"),
-    ("artistic-2.0", "artistic 2 0", "artistic LIC(?: version)? 2(?: 0)?", "artistic"),
-    ("artistic", "artistic", "artistic LIC", "artistic"),
-    ("bsl-1.0", "bsl 1 0", "boost software LIC", "boost"),
-    ("zlib", "zlib", "zlib(?: libpng)? LIC", "zlib"),
-    ("libpng", "libpng", "libpng LIC", "libpng"),
-    ("wtfpl", "wtfpl", "do what the fuck you want to public LIC", "do what"),
-    ("unlicense", "unlicense", "the unlicense", "unlicense"),
-    ("python-2.0", "python 2 0", "(?:python software foundation|psf) LIC", ""),
-    ("php-3.01", "php 3 01", "php LIC", "php"),
-    ("ruby", "ruby", "ruby LIC", "ruby"),
-    ("openssl", "openssl", "openssl LIC", "openssl"),
-    ("postgresql", "postgresql", "postgresql LIC", "postgresql"),
-    ("ncsa", "ncsa", "(?:university of illinois )?ncsa open source LIC", "ncsa"),
-    ("afl-3.0", "afl 3 0", "academic free LIC", "academic free"),
-    ("osl-3.0", "osl 3 0", "open software LIC", "open software"),
-    ("ms-pl", "ms pl", "microsoft public LIC", "microsoft"),
-    ("ms-rl", "ms rl", "microsoft reciprocal LIC", "microsoft"),
-    ("ofl-1.1", "ofl 1 1", "sil open font LIC", "open font"),
-    ("odbl-1.0", "odbl 1 0", "open database LIC", "open database"),
-    ("odc-by-1.0", "odc by 1 0", "open data commons attribution LIC", "open data"),
-    ("pddl-1.0", "pddl 1 0", "public domain dedication and LIC", "public domain"),
-    ("cecill-2.1", "cecill 2 1", "cecill(?: free software)? LIC", "cecill"),
-    ("mulanpsl-2.0", "mulanpsl 2 0", "mulan (?:permissive software|psl) LIC", "mulan"),
-    ("sspl-1.0", "sspl 1 0", "server side public LIC", "server side"),
-    ("busl-1.1", "busl 1 1", "business source LIC", "business source"),
-    ("elastic-2.0", "elastic 2 0", "elastic LIC", "elastic"),
-    ("cc0-1.0", "cc0 1 0", "(?:cc0|creative commons zero)(?: 1 0)?", ""),
-    *((f"cc-by{s}-{v}.0", f"cc by{s.replace('-', ' ')} {v} 0", f"(?:cc by{s.replace('-', ' ')}|creative commons attribution{long}(?: LIC)?)(?: {v} 0| version {v})", "")
+    ("gpl-1.0", "gpl 1 0", "(?:gnu )?(?:general public LIC|gpl)(?: v| version)? ?1(?: 0)?"),
+    ("gpl-2.0", "gpl 2 0", "(?:gnu )?(?:general public LIC|gpl)(?: v| version)? ?2(?: 0)?"),
+    ("gpl-3.0", "gpl 3 0", "(?:gnu )?(?:general public LIC|gpl)(?: v| version)? ?3(?: 0)?"),
+    ("gpl", "gpl", "gnu (?:general public LIC|gpl)"),
+    ("lgpl-2.0", "lgpl 2 0", "(?:gnu )?(?:library|lesser) general public LIC(?: v| version)? ?2(?: 0)?"),
+    ("lgpl-2.1", "lgpl 2 1", "(?:gnu )?lesser general public LIC(?: v| version)? ?2 1"),
+    ("lgpl-3.0", "lgpl 3 0", "(?:gnu )?lesser general public LIC(?: v| version)? ?3(?: 0)?"),
+    ("lgpl", "lgpl", "(?:gnu )?(?:lesser|library) general public LIC"),
+    ("agpl-3.0", "agpl 3 0", "(?:gnu )?affero general public LIC(?: v| version)? ?3(?: 0)?"),
+    ("agpl", "agpl", "(?:gnu )?affero general public LIC"),
+    ("gfdl", "gfdl 1 3", "gnu free documentation LIC"),
+    ("apache-1.0", "apache 1 0", "apache (?:software )?LIC(?: version)? 1 0"),
+    ("apache-1.1", "apache 1 1", "apache (?:software )?LIC(?: version)? 1 1"),
+    ("apache-2.0", "apache 2 0", "apache (?:software )?LIC(?: v| version)? ?2(?: 0)?"),
+    ("apache", "apache", "apache (?:software )?LIC"),
+    ("mit", "mit", "(?:mit|expat) LIC"),
+    ("mit-0", "mit 0", "mit no attribution LIC"),
+    ("x11", "x11", "x11 LIC"),
+    ("isc", "isc", "isc LIC"),
+    ("0bsd", "0bsd", "(?:zero clause|0 clause) bsd LIC"),
+    ("bsd-1-clause", "bsd 1 clause", "(?:bsd )?(?:1|one) clause (?:bsd )?LIC"),
+    ("bsd-2-clause", "bsd 2 clause", "(?:(?:2|two) clause bsd|(?:simplified|freebsd)(?: bsd)?|bsd (?:2|two) clause) LIC"),
+    ("bsd-3-clause", "bsd 3 clause", "(?:(?:3|three) clause bsd|(?:new|modified|revised) bsd|bsd (?:3|three) clause) LIC"),
+    ("bsd-4-clause", "bsd 4 clause", "(?:(?:4|four) clause bsd|original bsd|bsd (?:4|four) clause) LIC"),
+    ("bsd", "bsd", "bsd (?:style )?LIC"),
+    ("mpl-1.0", "mpl 1 0", "mozilla public LIC(?: v| version)? ?1 0"),
+    ("mpl-1.1", "mpl 1 1", "mozilla public LIC(?: v| version)? ?1 1"),
+    ("mpl-2.0", "mpl 2 0", "mozilla public LIC(?: v| version)? ?2(?: 0)?"),
+    ("mpl", "mpl", "mozilla public LIC"),
+    ("epl-1.0", "epl 1 0", "eclipse public LIC(?: v| version)? ?1(?: 0)?"),
+    ("epl-2.0", "epl 2 0", "eclipse public LIC(?: v| version)? ?2(?: 0)?"),
+    ("epl", "epl", "eclipse public LIC"),
+    ("cddl-1.0", "cddl 1 0", "common development and distribution LIC"),
+    ("cpl-1.0", "cpl 1 0", "common public LIC"),
+    ("ipl-1.0", "ipl 1 0", "ibm public LIC"),
+    ("eupl-1.2", "eupl 1 2", "european union public LIC"),
+    ("artistic-1.0", "artistic 1 0", "artistic LIC(?: version)? 1(?: 0)?"),
+    ("artistic-2.0", "artistic 2 0", "artistic LIC(?: version)? 2(?: 0)?"),
+    ("artistic", "artistic", "artistic LIC"),
+    ("bsl-1.0", "bsl 1 0", "boost software LIC"),
+    ("zlib", "zlib", "zlib(?: libpng)? LIC"),
+    ("libpng", "libpng", "libpng LIC"),
+    ("wtfpl", "wtfpl", "do what the fuck you want to public LIC"),
+    ("unlicense", "unlicense", "the unlicense"),
+    ("python-2.0", "python 2 0", "(?:python software foundation|psf) LIC"),
+    ("php-3.01", "php 3 01", "php LIC"),
+    ("ruby", "ruby", "ruby LIC"),
+    ("openssl", "openssl", "openssl LIC"),
+    ("postgresql", "postgresql", "postgresql LIC"),
+    ("ncsa", "ncsa", "(?:university of illinois )?ncsa open source LIC"),
+    ("afl-3.0", "afl 3 0", "academic free LIC"),
+    ("osl-3.0", "osl 3 0", "open software LIC"),
+    ("ms-pl", "ms pl", "microsoft public LIC"),
+    ("ms-rl", "ms rl", "microsoft reciprocal LIC"),
+    ("ofl-1.1", "ofl 1 1", "sil open font LIC"),
+    ("odbl-1.0", "odbl 1 0", "open database LIC"),
+    ("odc-by-1.0", "odc by 1 0", "open data commons attribution LIC"),
+    ("pddl-1.0", "pddl 1 0", "public domain dedication and LIC"),
+    ("cecill-2.1", "cecill 2 1", "cecill(?: free software)? LIC"),
+    ("mulanpsl-2.0", "mulanpsl 2 0", "mulan (?:permissive software|psl) LIC"),
+    ("sspl-1.0", "sspl 1 0", "server side public LIC"),
+    ("busl-1.1", "busl 1 1", "business source LIC"),
+    ("elastic-2.0", "elastic 2 0", "elastic LIC"),
+    ("cc0-1.0", "cc0 1 0", "(?:cc0|creative commons zero)(?: 1 0)?"),
+    *((f"cc-by{s}-{v}.0", f"cc by{s.replace('-', ' ')} {v} 0", f"(?:cc by{s.replace('-', ' ')}|creative commons attribution{long}(?: LIC)?)(?: {v} 0| version {v})")
       for s, long in (("", ""), ("-sa", " share ?alike"), ("-nc", " non ?commercial"), ("-nd", " no ?deriv(?:ative)?s"), ("-nc-sa", " non ?commercial share ?alike"), ("-nc-nd", " non ?commercial no ?deriv(?:ative)?s")) for v in (2, 3, 4)),
 ]
 
-#: Label, sentence of the license text as words, keyword.
+#: Label, sentence of the license text as words.
 SENTENCES = [
-    ("mit", "permission is hereby granted free of charge to any person obtaining a copy", "hereby granted"),
-    ("isc", "permission to use copy modify and or distribute this software for any purpose with or without fee is hereby granted", "hereby granted"),
-    ("bsd", "redistribution and use in source and binary forms with or without modification are permitted", "redistribution and use"),
-    ("apache-2.0", "you may not use this file except in compliance with the license", "except in compliance"),
-    ("gpl", "this program is free software you can redistribute it and or modify it under the terms of the gnu general public license", "redistribute it"),
-    ("lgpl", "this library is free software you can redistribute it and or modify it under the terms of the gnu (?:lesser|library) general public license", "redistribute it"),
-    ("mpl-2.0", "this source code form is subject to the terms of the mozilla public license", "source code form"),
-    ("bsl-1.0", "permission is hereby granted free of charge to any person or organization obtaining a copy of the software", "hereby granted"),
-    ("proprietary", "copyright(?: c)?(?: [0-9]+)*(?: \\S+){1,6} all rights reserved", "all rights reserved"),
+    ("mit", "permission is hereby granted free of charge to any person obtaining a copy"),
+    ("isc", "permission to use copy modify and or distribute this software for any purpose with or without fee is hereby granted"),
+    ("bsd", "redistribution and use in source and binary forms with or without modification are permitted"),
+    ("apache-2.0", "you may not use this file except in compliance with the license"),
+    ("gpl", "this program is free software you can redistribute it and or modify it under the terms of the gnu general public license"),
+    ("lgpl", "this library is free software you can redistribute it and or modify it under the terms of the gnu (?:lesser|library) general public license"),
+    ("mpl-2.0", "this source code form is subject to the terms of the mozilla public license"),
+    ("bsl-1.0", "permission is hereby granted free of charge to any person or organization obtaining a copy of the software"),
+    ("proprietary", "copyright(?: c)?(?: [0-9]+)*(?: \\S+){1,6} all rights reserved"),
 ]
 
 #: Web addresses of license texts as words.
 ADDRESSES = [
-    ("apache-2.0", "apache org licenses license 2 0", "apache org"),
-    ("gpl", "gnu org licenses(?: gpl(?: [0-9] 0)?)?", "gnu org"),
-    ("mit", "opensource org licenses? mit", "opensource org"),
-    ("bsd-3-clause", "opensource org licenses? bsd 3 clause", "opensource org"),
-    ("mpl-2.0", "mozilla org (?:en us )?mpl 2 0", "mozilla org"),
-    *((f"cc-{k.replace(' ', '-')}-{v}.0", f"creativecommons org licenses {k} {v} 0", "creativecommons org") for k in ("by", "by sa", "by nc", "by nd", "by nc sa", "by nc nd") for v in (2, 3, 4)),
+    ("apache-2.0", "apache org licenses license 2 0"),
+    ("gpl", "gnu org licenses(?: gpl(?: [0-9] 0)?)?"),
+    ("mit", "opensource org licenses? mit"),
+    ("bsd-3-clause", "opensource org licenses? bsd 3 clause"),
+    ("mpl-2.0", "mozilla org (?:en us )?mpl 2 0"),
+    *((f"cc-{k.replace(' ', '-')}-{v}.0", f"creativecommons org licenses {k} {v} 0") for k in ("by", "by sa", "by nc", "by nd", "by nc sa", "by nc nd") for v in (2, 3, 4)),
 ]
 
-#: What any text with a detection or a base phrase holds; tried on the raw text, A-Z and a-z alike.
-GATE = r"(?i)licen[sc]|copyright|spdx|permission|redistribution|creativecommons|creative.{1,3}commons|cc0|\bgpl|mozilla.org|cc[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+by"
 #: Fixed value: a word, before A-Z is lower-cased.
 WORD = r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
+#: Fixed value: what lies between words, before A-Z is lower-cased.
+GAP = r"[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
 APART = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 FORMS = {1: 0.99, 2: 0.95, 3: 0.9, 4: 0.8, 5: 0.6}
 
 
+def ways(regex: str) -> list[list[str]]:
+    """Ways through a regex, each as the literal strings that all of its matches hold."""
+
+    def walk(items) -> list[list[str]]:
+        open_ends = [[""]]  # the last string of a way may still grow
+        for op, arg in items:
+            if op is constants.LITERAL:
+                open_ends = [[*w[:-1], w[-1] + chr(arg)] for w in open_ends]
+            elif op is constants.SUBPATTERN or op is constants.BRANCH:
+                more = walk(arg[3]) if op is constants.SUBPATTERN else [w for part in arg[1] for w in walk(part)]
+                open_ends = [[*w[:-1], w[-1] + m[0], *m[1:]] for w in open_ends for m in more]
+            else:
+                open_ends = [[*w, ""] for w in open_ends]
+        return open_ends
+
+    return walk(parser.parse(regex))
+
+
+def keyword(regex: str) -> str:
+    """The longest string that all ways hold; most words of three letters are rarer than that of license."""
+    first, *others = ways(regex)
+    parts = {x[i:j] for x in first for i in range(len(x)) for j in range(i + 1, len(x) + 1)} if others else set(first)
+    return max((x for x in parts if all(any(x in y for y in w) for w in others)), key=lambda x: (len(x.strip()) > 2 and x.strip() not in "licen", len(x.strip()), len(x), x), default="")
+
+
 def rules() -> list[dict]:
-    """All rules in order: number, keyword, regex, label and priority (1 best)."""
+    """All rules in order: number, keyword (what every match holds), regex, label and priority (1 best)."""
     number, made = count(), []
 
-    def rule(label: str, regex: str, keyword: str, priority: int) -> None:
-        made.append({"n": next(number), "kw": f" {keyword}" if keyword else " ", "re": f" (?:{regex.replace('LIC', 'licen[sc]e')})(?= )", "label": label, "prio": priority})
-
-    for label, tag, _, _ in NAMES:
-        rule(label, f"spdx licen[sc]e identifier {tag}(?: only| or later)?", "spdx license identifier", 1)
-    for label, sentence, keyword in SENTENCES:
-        rule(label, sentence, keyword, 2)
-    for label, address, keyword in ADDRESSES:
-        rule(label, f"(?:www )?{address}", keyword, 2)
-    for label, _, name, keyword in NAMES:
-        rule(label, f"(?:licensed|released|distributed|published|available|provided|covered)(?: by| under| subject to)(?: the)?(?: terms of)?(?: the| an| a)? {name}", keyword, 3)
-    for label, _, name, keyword in NAMES:
-        rule(label, f"{name}(?: or(?: at your option)?(?: any)? later(?: version)?| only)", keyword, 4)
-    for label, _, name, keyword in NAMES:
-        rule(label, name, keyword, 5)
+    def rule(label: str, regex: str, priority: int) -> None:
+        whole = f" (?:{regex.replace('LIC', 'licen[sc]e')})(?= )"
+        made.append({"n": next(number), "kw": keyword(whole), "re": whole, "label": label, "prio": priority})
+
+    for label, tag, _ in NAMES:
+        rule(label, f"spdx licen[sc]e identifier {tag}(?: only| or later)?", 1)
+    for label, sentence in SENTENCES:
+        rule(label, sentence, 2)
+    for label, address in ADDRESSES:
+        rule(label, f"(?:www )?{address}", 2)
+    for label, _, name in NAMES:
+        rule(label, f"(?:licensed|released|distributed|published|available|provided|covered)(?: by| under| subject to)(?: the)?(?: terms of)?(?: the| an| a)? {name}", 3)
+    for label, _, name in NAMES:
+        rule(label, f"{name}(?: or(?: at your option)?(?: any)? later(?: version)?| only)", 4)
+    for label, _, name in NAMES:
+        rule(label, name, 5)
     return made
 
 
+def gate() -> str:
+    """Regex for what any text with a detection or a base phrase holds; tried on the raw text, A-Z and a-z alike, with any gap between words."""
+    terms = ["licen"]
+    for regex in [*BASE, *(r["re"] for r in reversed(rules()))]:
+        for way in ways(regex):
+            if not any(t in x for t in terms for x in way):
+                terms.append(max(way, key=len).strip())
+    return "(?i)" + "|".join(t.replace(" ", GAP) for t in terms)
+
+
+GATE = gate()
+
+
 def blanks(text: str) -> str:
     return f"(length({text}) - length(replace({text}, ' ', '')))"
 

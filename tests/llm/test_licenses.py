@@ -50,6 +50,25 @@ def test_against_brute_force(spark):
     assert scan(df.limit(0)).count() == 0
 
 
+def test_gate_and_keywords_lose_nothing(spark):
+    """All rules are tried on all texts here, without gate and keyword."""
+    texts = [
+        "Released under the FreeBSD License", "the simplified licence", "Creative\nCommons Attribution 4.0", "Creative -- \n -- Commons Attribution Share Alike 3.0", "see _GPL2 there", "_gpl_3", "mozilla -- org / MPL 2.0",
+        "SPDX-Licence-Identifier: MIT", "CC0", "creative\t\t\t\tcommons zero", "GPL version 2 or later", "published under a GPL 3", "mit permission", "all rights\nreserved", "Copyright 1999 A B\n\nAll - rights - reserved", *CASES,
+    ]
+    made = rules()
+    for t, got in zip(texts, scan(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").coalesce(1)).orderBy("doc_id").collect(), strict=True):
+        norm = f" {' '.join(WORD.findall(re.sub('[A-Z]+', lambda m: m[0].lower(), t or '')))} "
+        spans = [(m.start(), -m.end(), m.end(), r["prio"], r["n"], r["label"]) for r in made for m in re.finditer(r["re"], norm)]
+        kept, labels = [], {label for phrase, label in BASE.items() if f" {phrase} " in norm}
+        for s in sorted(spans):
+            if not any(k[0] <= s[0] and k[2] >= s[2] and k[3] <= s[3] for k in kept):
+                kept.append(s)
+                labels.add(s[5])
+        assert got.labels == ",".join(sorted(labels)), t
+        assert all(r["kw"] in m[0] + " " for r in made for m in re.finditer(r["re"], norm))
+
+
 def test_documents(spark, sf):
     docs = spark.read.parquet(f"{sf}/documents.parquet").collect()
     got = sorted(tuple(r)[:7] for r in op7_licenses(spark, sf).collect())
