@@ -6,8 +6,8 @@ transitions learnt from words and from random strings), how much of it dictionar
 Findings to learn from may be passed as a table; by default they are generated from the forms below with a fixed
 seed, since no table here labels secrets. The forest is trained on the driver from at most max_rows findings.
 
-Cases: null and empty texts have no candidates; whole texts of any length are read; repeated rows each give a row; overlapping
-candidates keep the longer one; extra columns are ignored or carried along; a missing path counts as the empty path.
+Cases: null and empty texts have no candidates; whole texts of any length are read; repeated rows each give a row; of overlapping
+values of assignments and known shapes the longer one is kept, and long strings are what these leave of them; extra columns are ignored or carried along; a missing path counts as the empty path.
 """
 
 from __future__ import annotations
@@ -33,7 +33,7 @@ DIGESTS = "commit sha sha1 sha256 md5 digest checksum hash revision uuid guid et
 SAMPLES = "example sample test dummy placeholder changeme your fake mock todo xxxx".split()
 DICTIONARY = frozenset("about access account action admin after again api app array auth back base before block body build button call case change char check child class clean click client cloud code color column command commit common config connect console const content control core count create current custom data date debug default delete demo dev document done down edit else email enable end entry error event example exit export false feature field file filter find first fix flag font form format from function game get global group handle hash head header help home host http image import index info init inner input insert int invalid item java join json key kind label last layout left length level lib library license line link list load local lock log login main make map mark match max memory menu merge message meta method min mode model module more move name net new next node not null number object off old online open option order org origin other out output package page param parent parse part pass password path pattern person place plain point port post prefix print private process project prop property public push query queue random range raw read ready record ref remote remove render replace report request require reset resource response result return right role root route row rule run safe sample save schema scope screen script search secret section select self send server service session set shell show side simple size sort source space spec split stack start state static status step stop store stream string style success sum super switch sync system table tag task team template temp test text theme this thread time title token tool top total track tree true type under unit update upload url user util valid value var version video view wait warn web when width window with word work world write zero".split())
 
-ASSIGNED = re.compile(r"(?i)\b[\w.\-]{0,40}(?:key|token|secret|passw(?:or)?d|pwd|auth|credential|bearer)[\w.\-]{0,20}[\"']?\s{0,4}(?:=>|:=|=|:)\s{0,4}[\"']?([^\s\"'`,;<>(){}\[\]]{6,512})")
+ASSIGNED = re.compile(r"(?i)\b[\w.\-]{0,40}(?:key|token|secret|passw(?:or)?d|pwd|auth|credential|bearer)[\w.\-]{0,20}[\"']?\s{0,4}(?:=>|:=|=|:)\s{0,4}[\"']?([^\s\"'`,;<>(){}\[\]]{6,})")
 KNOWN = re.compile(r"\b(?:AKIA[0-9A-Z]{16}|gh[pousr]_[A-Za-z0-9]{30,}|xox[abprs]-[A-Za-z0-9\-]{10,}|[sr]k_(?:live|test)_[A-Za-z0-9]{16,}|AIza[0-9A-Za-z_\-]{35}|eyJ[A-Za-z0-9_\-]{8,}\.[A-Za-z0-9_\-]{8,}\.[A-Za-z0-9_\-]{8,}|glpat-[A-Za-z0-9_\-]{20})")
 LONG = re.compile(r"(?<!\S)\S{20,}")
 RUN = re.compile(r"[A-Za-z0-9+/=_\-]{20,}")
@@ -55,19 +55,34 @@ class Finding:
 
 
 def candidates(text: str, path: str) -> list[Finding]:
-    spans: list[tuple[int, int]] = []
+    named = [m.span() for m in KNOWN.finditer(text)]
+    taken = list(named)
     if "=" in text or ":" in text:
-        spans += [m.span(1) for m in ASSIGNED.finditer(text)]
+        for m in ASSIGNED.finditer(text):
+            named.append(m.span(1))
+            taken.append((m.start(), m.end(1)))
+    spans: list[tuple[int, int]] = []
+    for a, b in sorted(named):
+        if not spans or a >= spans[-1][1]:
+            spans.append((a, b))
+        elif b - a > spans[-1][1] - spans[-1][0]:
+            spans[-1] = (a, b)
+    taken.sort()
+    at = 0
     for m in LONG.finditer(text):
-        if DIGIT.search(m[0]):
-            spans += [(m.start() + r.start(), m.start() + r.end()) for r in RUN.finditer(m[0]) if DIGIT.search(r[0])]
-            spans += [(m.start() + r.start(), m.start() + r.end()) for r in KNOWN.finditer(m[0])]
-    kept, reached = [], -1
-    for a, b in sorted(spans, key=lambda s: (s[0], -s[1])):
-        if a >= reached:
-            kept.append(Finding(text[a:b], text[max(0, a - NEAR) : a], text[b : b + NEAR], path, a, b))
-            reached = b
-    return kept
+        if not DIGIT.search(m[0]):
+            continue
+        for r in RUN.finditer(m[0]):
+            a, end = m.start() + r.start(), m.start() + r.end()
+            parts = []
+            while at < len(taken) and taken[at][0] < end:
+                parts.append((a, taken[at][0]))
+                a = max(a, taken[at][1])
+                if taken[at][1] > end:
+                    break  # reaches into the next run
+                at += 1
+            spans += [(x, y) for x, y in [*parts, (a, end)] if y - x >= 20 and DIGIT.search(text, x, y)]
+    return [Finding(text[a:b], text[max(0, a - NEAR) : a], text[b : b + NEAR], path, a, b) for a, b in sorted(spans)]
 
 
 def covered(value: str) -> float:
@@ -96,7 +111,7 @@ class Transitions:
         self.tables = tables
 
     def gap(self, value: str) -> float:
-        pairs = list(zip(value.lower(), value.lower()[1:], strict=False))[:256]
+        pairs = list(zip(value.lower(), value.lower()[1:], strict=False))
         (a, na), (b, nb) = self.tables
         return sum(math.log((a[p] + 1) / (b[p] + 1)) - na + nb for p in pairs) / max(1, len(pairs))
 
