@@ -6,6 +6,7 @@ import tempfile
 import uuid
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -62,5 +63,23 @@ def small_batches(batches: Iterator[pa.RecordBatch], rows: int = 512) -> Iterato
             yield batch.slice(at, rows)
 
 
+def text_buffer(texts: pa.StringArray) -> tuple[np.ndarray, np.ndarray]:
+    """Bounds of the texts in their bytes, and the bytes; no text may be null."""
+    ends = np.frombuffer(texts.buffers()[1] or bytes(4), np.int32)[texts.offset : texts.offset + len(texts) + 1].astype(np.int64)
+    return ends - ends[0], np.frombuffer(texts.buffers()[2] or b"", np.uint8)[ends[0] : ends[-1]]
+
+
+def byte_batches(batches: Iterator[pa.RecordBatch], name: str = "text", most: int = 8 << 20) -> Iterator[pa.RecordBatch]:
+    """Slices without copying whose texts have about `most` bytes; a longer text is a slice of its own."""
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        bounds, at = text_buffer(batch.column(name))[0], 0
+        while at < batch.num_rows:
+            stop = max(at + 1, int(np.searchsorted(bounds, bounds[at] + most, "right")) - 1)
+            yield batch.slice(at, stop - at)
+            at = stop
+
+
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")

@@ -15,23 +15,31 @@ plus a counter.
 from __future__ import annotations
 
 import json
-import re
 import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-import regex
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 
-from durable_rank.llm.common import documents, small_batches
+from durable_rank.llm.common import byte_batches, documents, text_buffer
 from durable_rank.llm.token_counts import byte_alphabet
 
-MEMO = 500_000
-#: Fixed value: the pre-token pattern of the vocabulary with word ends.
-PRE_TOKEN = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
+MEMO = 200_000
+LONG = 256
+#: Fixed value: white space in ASCII, as the library cuts at it.
+BLANKS = b" \t\n\v\f\r"
+SPACE = np.array([b in BLANKS for b in range(256)])
+#: What the arithmetic on bytes leaves to the library: marks of special tokens and contractions, control characters, and all letters beyond Latin Extended-A ...
+ODD = np.array([b < 32 and b not in BLANKS or b in b"<'\x7f" or b == 0xC2 or b >= 0xC6 for b in range(256)])
+#: ... and, among its two-byte characters, the two signs and the one capital that isn't lower-cased to one character.
+PAIR = np.zeros((256, 256), bool)
+PAIR[0xC3, [0x97, 0xB7]] = PAIR[0xC4, 0xB0] = True
+#: Kinds of bytes, as the vocabulary's pre-tokens tell them apart: line ends, letters, digits (each alone), marks.
+LETTER, DIGIT, MARK = 1, 2, 3
+KIND = np.array([0 if b == 10 else DIGIT if 48 <= b <= 57 else LETTER if 65 <= b <= 90 or 97 <= b <= 122 or b >= 128 else MARK for b in range(256)], np.uint8)
 SCHEMA = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
 
 
@@ -99,10 +107,7 @@ class DotPacker:
             if rest[0] < 1 or rest[1] < 1:
                 self._close()
                 continue
-            fits = alive & (size <= rest[0]) & (loss <= rest[2])
-            if fits.any():
-                gain = size * (rest[0] / self.caps[0] ** 2) + rest[1] / self.caps[1] ** 2 + loss * (rest[2] / max(self.caps[2], 1) ** 2)
-                i = int(np.argmax(np.where(fits, gain, -1.0)))
+            if (i := self.choose(size, loss, alive, rest)) is not None:
                 self._take(self.keys[i], int(at[i]), int(size[i]), int(loss[i]))
                 alive[i], left = False, left - 1
                 continue
@@ -120,6 +125,15 @@ class DotPacker:
             setattr(self, name, [x for x, a in zip(getattr(self, name), alive, strict=True) if a])
         self.at, self.size = at[alive].tolist(), size[alive].tolist()
 
+    def choose(self, size: np.ndarray, loss: np.ndarray, alive: np.ndarray, rest: np.ndarray) -> int | None:
+        """Of the examples that fit in all dimensions, the first whose vector has the largest dot product with what is left."""
+        fits = alive & (size <= rest[0]) & (loss <= rest[2])
+        if not fits.any():
+            return None
+        caps = np.maximum(self.caps, 1)
+        gain = size * (rest[0] / caps[0] ** 2) + rest[1] / caps[1] ** 2 + loss * (rest[2] / caps[2] ** 2)
+        return int(np.argmax(np.where(fits, gain, -1.0)))
+
     def _take(self, key, start: int, length: int, loss: int) -> None:
         self.open.append((key, start, length))
         self.used += (length, 1, loss)
@@ -146,11 +160,10 @@ class DotPacker:
 
 
 class WordIds:
-    """Token ids of texts by the tokenizers library; words between white space are independent and looked up at once.
+    """Token ids of texts by the tokenizers library; words between white space are independent, so each distinct one of a batch is merged once.
 
-    New words of Latin letters are cut into pre-tokens here, and new pre-tokens are merged many at a time with the library's own
-    merges, each ending at its end-of-word token; all other words go to the library as they are. Two generations of each table are kept, so that frequent
-    words stay while memory is bounded.
+    Plain words, of Latin letters, digits and marks, are lower-cased and cut into pre-tokens by arithmetic on their bytes, and merged all at once with
+    the library's own merges, each pre-token ending at its end-of-word token. All others go to the library as they are; a bounded table keeps them.
     """
 
     def __init__(self, path: str):
@@ -158,14 +171,7 @@ class WordIds:
 
         self.lib = Tokenizer.from_file(path)
         self.native = self._word_merges(path)
-        self.cut = regex.compile(PRE_TOKEN)
-        self.memo: dict[str, bytes] = {}
-        self.old: dict[str, bytes] = {}
-        self.pieces: dict[str, bytes] = {}
-        self.old_pieces: dict[str, bytes] = {}
-
-    def _encode(self, texts: list[str]) -> list[bytes]:
-        return [np.array(e.ids, "<u4").tobytes() for e in self.lib.encode_batch(texts, add_special_tokens=False)]
+        self.memo: dict[bytes, bytes] = {}
 
     def _word_merges(self, path: str):
         """The same merges over bytes, the end of a word being a zero byte that joins its last byte before all else; ids by rank."""
@@ -185,88 +191,108 @@ class WordIds:
             if (r := raw(t)) not in ranks:
                 ranks[r] = len(ids)
                 ids.append(spec["vocab"][t])
-        self.by_rank = np.array(ids, "<u4")
-        self.ends = np.array([len(r) > 1 and r.endswith(b"\0") for r in ranks])
-        return tiktoken.Encoding("words", pat_str="[^\0]+\0", mergeable_ranks=ranks, special_tokens={})
-
-    def _learn_pieces(self, new: list[str]) -> None:
-        for at in range(0, len(new), 4096):
-            part = new[at : at + 4096]
-            rank = np.array(self.native.encode_ordinary("\0".join(part) + "\0"), np.int64)
-            stop = np.flatnonzero(self.ends[rank]) + 1
-            raw, cuts = self.by_rank[rank].tobytes(), [0, *(4 * stop).tolist()]
-            self.pieces.update(zip(part, [raw[a:b] for a, b in zip(cuts, cuts[1:], strict=False)], strict=True))
-
-    def learn(self, words: set[str]) -> None:
-        if len(self.memo) > MEMO:
-            self.old, self.memo = self.memo, {}
-        if len(self.pieces) > MEMO:
-            self.old_pieces, self.pieces = self.pieces, {}
-        memo, old, pieces, old_pieces, cut = self.memo, self.old, self.pieces, self.old_pieces, self.cut.findall
-        plain, other, need = [], [], set()
-        for w in words.difference(memo):
-            if (had := old.get(w)) is not None:
-                memo[w] = had
-            elif (w.isascii() or max(w) < "\u0180" and "\u0130" not in w) and "<" not in w and "\0" not in w:
-                low = w.lower()
-                own = (low,) if low.isalpha() else cut(low)
-                plain.append((w, own))
-                for p in own:
-                    if p not in pieces:
-                        if (had := old_pieces.get(p)) is not None:
-                            pieces[p] = had
-                        else:
-                            need.add(p)
-            else:
-                other.append(w)
-        self._learn_pieces(list(need))
-        for w, own in plain:
-            memo[w] = pieces[own[0]] if len(own) == 1 else b"".join([pieces[p] for p in own])
+        self.by_rank, self.line = np.array(ids, "<u4"), ranks[b"\n"]
+        return tiktoken.Encoding("words", pat_str="[^\0\n]+\0|\n", mergeable_ranks=ranks, special_tokens={})
+
+    def ids(self, texts: pa.StringArray, end: int) -> list[bytes]:
+        """Ids of each text (null: empty) and then end, as little-endian unsigned 32-bit.
+
+        Words are found in the texts' bytes, each with the white space behind it, and numbered by Arrow.
+        """
+        texts, tail = texts.fill_null(""), end.to_bytes(4, "little")
+        bounds, data = text_buffer(texts)
+        if not len(data):
+            return [tail] * len(texts)
+        begin = ~SPACE[data]
+        begin[1:] &= ~begin[:-1]
+        begin[bounds[:-1][np.diff(bounds) > 0]] = True
+        at = np.flatnonzero(begin)
+        coded = pa.StringArray.from_buffers(len(at), pa.py_buffer(np.append(at, len(data)).astype(np.int32)), pa.py_buffer(data)).dictionary_encode()
+        ids, first, size = self.words(coded.dictionary)
+        number = coded.indices.to_numpy()
+        many = size[number]
+        ends = np.cumsum(many)
+        whole = ids[np.repeat(first[number] - ends + many, many) + np.arange(ends[-1])].tobytes()
+        cuts = (4 * np.append(0, ends)[np.searchsorted(at, bounds)]).tolist()
+        return [whole[a:b] + tail for a, b in zip(cuts, cuts[1:], strict=False)]
+
+    def words(self, words: pa.StringArray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Ids of the words, each of which may end in white space, and of each word its first place in them and their number."""
+        bounds, data = text_buffer(words)
+        keep = ~SPACE[data]
+        far = np.flatnonzero(ODD[data] | np.append(PAIR[data[:-1], data[1:]], False))
+        odd = np.unique(np.append(np.searchsorted(bounds, far, "right") - 1, np.flatnonzero(np.diff(bounds) > LONG)))
+        other = [bytes(data[bounds[i] : bounds[i + 1]]).strip(BLANKS) for i in odd.tolist()]
+        for i in odd.tolist():
+            keep[bounds[i] : bounds[i + 1]] = False
+        # one line a word; odd ones leave theirs empty
+        left = np.append(0, np.cumsum(keep))[bounds[1:]]
+        low = np.frombuffer(np.insert(data[keep], left, 10).tobytes().decode().lower().encode(), np.uint8)
+        kind = KIND[low]
+        last = np.flatnonzero((kind[:-1] > 0) & ((kind[1:] != kind[:-1]) | (kind[:-1] == DIGIT)))
+        rank = self.native.encode_to_numpy(np.insert(low, last + 1, 0).tobytes().decode(), disallowed_special=())
+        ids = self.by_rank[rank]
+        stops = np.flatnonzero(rank == self.line)
+        first = np.append(0, stops[:-1] + 1)
+        size = stops - first
         if other:
-            memo.update(zip(other, self._encode(other), strict=True))
-
-    def ids(self, texts: list[str], end: int) -> list[bytes]:
-        """Ids of each text and then end, as little-endian unsigned 32-bit."""
-        tail = end.to_bytes(4, "little")
-        # str.split() cuts at four control characters that are no white space to the library
-        split = [None if self.control.search(x) else x.split() for x in texts]
-        self.learn(set().union(*(s for s in split if s)))
-        get = self.memo.__getitem__
-        return [(self._encode([x])[0] if s is None else b"".join(map(get, s))) + tail for x, s in zip(texts, split, strict=True)]
+            raw = self.others(other)
+            size[odd] = np.fromiter(map(len, raw), np.int64, len(raw)) // 4
+            first[odd] = len(ids) + np.cumsum(size[odd]) - size[odd]
+            ids = np.append(ids, np.frombuffer(b"".join(raw), "<u4"))
+        return ids, first, size
 
-    control = re.compile("[\x1c-\x1f]")
+    def others(self, words: list[bytes]) -> list[bytes]:
+        if len(self.memo) > MEMO:
+            self.memo = {}
+        new = list(set(words).difference(self.memo))
+        found = self.lib.encode_batch([w.decode() for w in new], add_special_tokens=False)
+        own = dict(zip(new, (np.array(e.ids, "<u4").tobytes() for e in found), strict=True))
+        self.memo.update((w, i) for w, i in own.items() if len(w) <= LONG)
+        return [self.memo[w] if w in self.memo else own[w] for w in words]
 
 
 _LOADED: dict[str, WordIds] = {}
 
 
+def loaded(path: str) -> WordIds:
+    """The words' table of this worker; it stays from task to task."""
+    if path not in _LOADED:
+        _LOADED[path] = WordIds(path)
+    return _LOADED[path]
+
+
+def packed(examples: Iterator[tuple[tuple, bytes, np.ndarray | None]], limits: Limits, names: list[str]) -> Iterator[pa.RecordBatch]:
+    """Pieces of one task's examples (key, ids, prefix sums of loss marks); names: the key's columns, then a piece's."""
+    base, out = TaskContext.get().partitionId() << 33, []
+
+    def place(example, start: int, n: int, sequence: int, offset: int) -> None:
+        key, ids, marks = example
+        own = () if marks is None else (int(marks[start + n] - marks[start]),)
+        out.append((*key, start, n, zlib.crc32(memoryview(ids)[4 * start : 4 * (start + n)]), len(ids) // 4, base + sequence, offset, *own))
+
+    def flush() -> pa.RecordBatch:
+        columns = [pa.array(c, pa.int64()) for c in zip(*out, strict=True)]
+        out.clear()
+        return pa.RecordBatch.from_arrays(columns, names)
+
+    packer = DotPacker(limits, place)
+    for example in examples:
+        packer.add(example, len(example[1]) // 4, example[2])
+        if len(out) > 4096:
+            yield flush()
+    packer.finish()
+    if out:
+        yield flush()
+
+
 def pack_documents(docs: DataFrame, path: str, limits: Limits = Limits(), end_id: int = 2) -> DataFrame:
-    """One row per piece of the documents' ids (doc_id, text), with the place it has in its sequence."""
+    """One row per piece of the documents' ids (doc_id, text), with the place it has in its sequence. Every token bears loss."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        words = _LOADED.setdefault(path, WordIds(path)) if path not in _LOADED else _LOADED[path]
-        base = TaskContext.get().partitionId() << 33
-        out: list[tuple] = []
-
-        def place(key, start: int, n: int, sequence: int, offset: int) -> None:
-            doc, ids = key
-            out.append((doc, start, n, zlib.crc32(memoryview(ids)[4 * start : 4 * (start + n)]), len(ids) // 4, base + sequence, offset))
-
-        def flush():
-            columns = list(zip(*out, strict=True))
-            out.clear()
-            return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset"])
-
-        packer = DotPacker(limits, place)
-        for batch in small_batches(batches, 256):
-            texts = [x or "" for x in batch.column("text").to_pylist()]
-            for doc, ids in zip(batch.column("doc_id").to_pylist(), words.ids(texts, end_id), strict=True):
-                packer.add((doc, ids), len(ids) // 4)
-            if len(out) > 4096:
-                yield flush()
-        packer.finish()
-        if out:
-            yield flush()
+        words = loaded(path)
+        examples = (((doc,), ids, None) for b in byte_batches(batches) for doc, ids in zip(b.column("doc_id").to_pylist(), words.ids(b.column("text"), end_id), strict=True))
+        yield from packed(examples, limits, [f.split()[0] for f in SCHEMA.split(", ")])
 
     return docs.selectExpr("cast(doc_id as long) doc_id", "cast(text as string) text").mapInArrow(run, SCHEMA)
 

@@ -4,10 +4,11 @@ import zlib
 
 import numpy as np
 from durable_rank import _tokenizer_assets as P
+import pyarrow as pa
 import pytest
 from tokenizers import Tokenizer
 
-from durable_rank.llm.packing import Limits, DotPacker, WordIds, pack_documents
+from durable_rank.llm.packing import DotPacker, Limits, WordIds, pack_documents
 from durable_rank.llm.token_counts import ByteMerges, Counter, token_counts
 
 ODD = [None, "", " ", "  ", "a  b", " a", "a ", "a\n b", "a \nb", "x\t y", "it's we'll 've", "A" * 3000, "é" * 500, "a<|endoftext|>b <|endoftext|>", "  x y", "a\x1cb \x1f c", "日本 語 12 3!?", "👍🏽 ok", "<|startoftext|>", "K İ ß", "é ́x", "foo" + " bar" * 2000]
@@ -100,5 +101,30 @@ def test_word_ids_control_characters():
     path = P.path("word_bpe_49k.json")
     lib = Tokenizer.from_file(path)
     texts = [x or "" for x in ODD] + noise(500)
-    got = WordIds(path).ids(texts, 2)
+    texts += ["a\xa0b\x85c x\u2028y", "\u3000 a\u2003b", "", "  lead", "trail  "]
+    got = WordIds(path).ids(pa.array([None, *texts])[1:], 2)
     assert [np.frombuffer(g, "<u4").tolist() for g in got] == [[*lib.encode(x, add_special_tokens=False).ids, 2] for x in texts]
+
+
+@pytest.mark.parametrize("seed", range(3))
+def test_choice_has_the_largest_dot_product(seed):
+    rng = np.random.default_rng(seed)
+    packer, choices = DotPacker(Limits(tokens=256, segments=9, loss=90, pool=64), lambda *x: None), []
+    choose = packer.choose
+
+    def watched(size, loss, alive, rest):
+        got = choose(size, loss, alive, rest)
+        fit = [i for i in range(len(size)) if alive[i] and size[i] <= rest[0] and rest[1] >= 1 and loss[i] <= rest[2]]
+        value = lambda i: sum(x / c * r / c for x, c, r in zip((size[i], 1, loss[i]), (256, 9, 90), rest, strict=True))
+        assert (got is None) == (not fit)
+        if fit:
+            assert got in fit and value(got) >= max(map(value, fit)) - 1e-12
+            choices.append(got)
+        return got
+
+    packer.choose = watched
+    for key in range(400):
+        n = int(rng.integers(1, 120))
+        packer.add(key, n, np.append(0, np.cumsum(rng.random(n) < rng.choice([0, 0.3, 1]))))
+    packer.finish()
+    assert len(choices) > 200
