@@ -7,6 +7,9 @@ a sequence give full sequences first. A task packs the rows it reads; nothing is
 left at the end of a task, or when the segment limit closes a sequence early, is cut into sequences whose lengths are powers of two,
 which need no padding.
 
+For documents every token bears loss, so the loss limit equals the token limit; pack_conversations marks the tokens of one role, and all
+three limits bind.
+
 Cases: a null or empty text is its closing id alone; an example without tokens gets no piece; repeated rows are packed each;
 extra columns are ignored; an empty table gives no rows. Sequence ids are unique in a result: the task's number times 2^33
 plus a counter.
@@ -23,11 +26,13 @@ import numpy as np
 import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from durable_rank.llm.common import byte_batches, documents, text_buffer
 from durable_rank.llm.token_counts import byte_alphabet
 
 MEMO = 200_000
+TURNS = 64
 LONG = 256
 #: Fixed value: white space in ASCII, as the library cuts at it.
 BLANKS = b" \t\n\v\f\r"
@@ -297,6 +302,40 @@ def pack_documents(docs: DataFrame, path: str, limits: Limits = Limits(), end_id
     return docs.selectExpr("cast(doc_id as long) doc_id", "cast(text as string) text").mapInArrow(run, SCHEMA)
 
 
+def pack_conversations(turns: DataFrame, path: str, limits: Limits = Limits(loss=1024), bears: tuple[str, ...] = ("assistant",), end_id: int = 2) -> DataFrame:
+    """Instruction data (conv_id, turn, role, text): pieces of conversations, where only tokens of the roles that bear loss count against the loss limit.
+
+    A conversation's turns follow each other by turn number, each closed by end_id. An example is a run of up to TURNS turns of a conversation, numbered by part,
+    so that a long conversation is dealt to many tasks; a part of more than 16 sequences gives several examples, each with starts of its own.
+    """
+    part = F.coalesce(F.floor(F.col("turn").cast("long") / TURNS), F.lit(-1))
+    rows = turns.select(F.col("conv_id").cast("long").alias("conv_id"), part.alias("part"), F.col("turn").cast("long").alias("turn"), F.coalesce(F.col("role").isin(*bears), F.lit(False)).alias("bears"), F.col("text").cast("string").alias("text"))
+    dealt = rows.repartition("conv_id", "part").sortWithinPartitions("conv_id", "part", "turn", "bears", "text")
+    names = ["conv_id", "part", *(f.split()[0] for f in SCHEMA.split(", ")[1:]), "loss_tokens"]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        words, most = loaded(path), 16 * limits.tokens
+
+        def examples() -> Iterator[tuple[tuple, bytes, np.ndarray]]:
+            own, held, marks = None, [], [0]
+            for b in byte_batches(batches):
+                keys = zip(b.column("conv_id").to_pylist(), b.column("part").to_pylist(), strict=True)
+                for key, lossy, ids in zip(keys, b.column("bears").to_pylist(), words.ids(b.column("text"), end_id), strict=True):
+                    if held and (key != own or len(marks) > most):
+                        yield own, b"".join(held), np.array(marks)
+                        held, marks = [], [0]
+                    own = key
+                    held.append(ids)
+                    n = len(ids) // 4
+                    marks.extend(range(marks[-1] + 1, marks[-1] + n + 1) if lossy else [marks[-1]] * n)
+            if held:
+                yield own, b"".join(held), np.array(marks)
+
+        yield from packed(examples(), limits, names)
+
+    return dealt.mapInArrow(run, ", ".join(f"{n} long" for n in names))
+
+
 def op6_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     from durable_rank import _tokenizer_assets
 

@@ -8,7 +8,7 @@ import pyarrow as pa
 import pytest
 from tokenizers import Tokenizer
 
-from durable_rank.llm.packing import DotPacker, Limits, WordIds, pack_documents
+from durable_rank.llm.packing import DotPacker, Limits, WordIds, pack_conversations, pack_documents
 from durable_rank.llm.token_counts import ByteMerges, Counter, token_counts
 
 ODD = [None, "", " ", "  ", "a  b", " a", "a ", "a\n b", "a \nb", "x\t y", "it's we'll 've", "A" * 3000, "é" * 500, "a<|endoftext|>b <|endoftext|>", "  x y", "a\x1cb \x1f c", "日本 語 12 3!?", "👍🏽 ok", "<|startoftext|>", "K İ ß", "é ́x", "foo" + " bar" * 2000]
@@ -128,3 +128,37 @@ def test_choice_has_the_largest_dot_product(seed):
         packer.add(key, n, np.append(0, np.cumsum(rng.random(n) < rng.choice([0, 0.3, 1]))))
     packer.finish()
     assert len(choices) > 200
+
+
+@pytest.mark.parametrize("most", [(128, 64, 100), (512, 3, 512), (512, 64, 40)])
+def test_conversations_bind_all_limits(spark, sf, most):
+    path, lim = P.path("word_bpe_49k.json"), Limits(*most, pool=256)
+    turns = spark.read.parquet(f"{sf}/conversations.parquet")
+    rows = pack_conversations(turns, path, lim).collect()
+    lib, want = Tokenizer.from_file(path), collections.defaultdict(list)
+    for r in sorted(turns.collect(), key=lambda r: (r.conv_id, r.turn, r.role == "assistant", r.text or "")):
+        ids = [*lib.encode(r.text or "", add_special_tokens=False).ids, 2]
+        want[r.conv_id] += [(i, r.role == "assistant") for i in ids]
+    seqs, by = collections.defaultdict(list), collections.defaultdict(list)
+    for r in rows:
+        own = want[r.conv_id][r.start : r.start + r.length]
+        assert r.ids_crc32 == zlib.crc32(np.array([i for i, _ in own], "<u4").tobytes()) and r.loss_tokens == sum(b for _, b in own)
+        seqs[r.sequence_id].append(r)
+        by[r.conv_id].append(r)
+    for c, pieces in by.items():
+        assert sum(r.length for r in pieces) == len(want[c])
+    used = [(sum(r.length for r in s), len(s), sum(r.loss_tokens for r in s)) for s in seqs.values()]
+    assert all(x <= y for u in used for x, y in zip(u, most, strict=True))
+    binds = {(128, 64, 100): 0, (512, 3, 512): 1, (512, 64, 40): 2}[most]
+    assert any(u[binds] == most[binds] for u in used)
+    assert all(t & (t - 1) == 0 for t, _, _ in used)  # full or a power of two: no padding
+
+
+def test_odd_conversations(spark):
+    path = P.path("word_bpe_49k.json")
+    kind = "conv_id long, turn int, role string, text string, start long"
+    rows = [(1, 0, "user", "hello there", 5), (1, 1, "assistant", None, 5), (1, None, None, "no turn", 5), (None, 0, "assistant", "no id", 5), (1, 0, "user", "hello there", 5), (2, 3, "assistant", "word " * 9000, 5)]
+    got = pack_conversations(spark.createDataFrame(rows, kind), path).collect()
+    lib = Tokenizer.from_file(path)
+    assert sum(r.length for r in got) == sum(len(lib.encode(x[3] or "").ids) + 1 for x in rows)
+    assert pack_conversations(spark.createDataFrame([], kind), path).count() == 0
