@@ -1,8 +1,9 @@
 """License scans by ordered signature rules, in DataFrame functions only.
 
-A rule is a regex over a text's normalised words (A-Z lower-cased, everything but words turned into single blanks), a keyword that
-must occur before the regex is tried, a label and a priority. One regex over the raw text gates all: only texts with a string
-that some rule needs are normalised. Keywords and gate are derived from the rules, so that they never lose a place. Detections are ordered by start, longest first; one inside the interval of a
+A rule is a regex over a text's normalised words (A-Z lower-cased, each with its number in the text), a keyword that must occur
+before the regex is tried, a label and a priority. Only texts that hold one of a few letter strings, of which every match of every rule holds one,
+are normalised. Keywords and those strings are derived from the rules, so that they never lose a place. Words carry their numbers, so a match says itself
+where it stands, and the work is linear in a text's length. Detections are ordered by start, longest first; one inside the interval of a
 detection of the same or a better priority is suppressed. The labels of the base phrases always stay.
 
 Rules come from a table of license names and the forms in which a license is named: an identifier tag, a grant
@@ -14,6 +15,8 @@ Cases: null and empty texts have no words, no labels and score 0; repeated rows
 from __future__ import annotations
 
 import json
+import re
+from functools import reduce
 from itertools import count
 from re import _constants as constants
 from re import _parser as parser
@@ -96,17 +99,93 @@ NAMES = [
       for s, long in (("", ""), ("-sa", " share ?alike"), ("-nc", " non ?commercial"), ("-nd", " no ?deriv(?:ative)?s"), ("-nc-sa", " non ?commercial share ?alike"), ("-nc-nd", " non ?commercial no ?deriv(?:ative)?s")) for v in (2, 3, 4)),
 ]
 
-#: Label, sentence of the license text as words.
+#: Label, sentence of the license text or of its notice as words.
 SENTENCES = [
     ("mit", "permission is hereby granted free of charge to any person obtaining a copy"),
+    ("mit", "the above copyright notice and this permission notice shall be included in all copies or substantial portions of the software"),
+    ("mit", "use of this source code is governed by an mit style license"),
+    ("x11", "except as contained in this notice the name of(?: \\S+){1,6} shall not be used in advertising or otherwise to promote the sale use or other dealings in this software"),
     ("isc", "permission to use copy modify and or distribute this software for any purpose with or without fee is hereby granted"),
+    ("isc", "the software is provided as is and the author disclaims all warranties with regard to this software"),
+    ("hpnd", "permission to use copy modify distribute and sell this software and its documentation for any purpose is hereby granted without fee"),
+    ("postgresql", "permission to use copy modify and distribute this software and its documentation for any purpose without fee and without a written agreement is hereby granted"),
+    ("ncsa", "to deal with the software without restriction including without limitation the rights to use copy modify merge publish distribute"),
+    ("icu", "permission is hereby granted free of charge to any person obtaining a copy of this software and associated documentation files the software to deal in the software without restriction provided that"),
     ("bsd", "redistribution and use in source and binary forms with or without modification are permitted"),
+    ("bsd", "redistributions of source code must retain the above copyright notice this list of conditions and the following disclaimer"),
+    ("bsd", "redistributions in binary form must reproduce the above copyright notice this list of conditions and the following disclaimer"),
+    ("bsd", "use of this source code is governed by a bsd style license"),
+    ("bsd-3-clause", "neither the names? of(?: \\S+){1,8} nor the names of (?:its|their) contributors may be used to endorse or promote products derived from this software"),
+    ("bsd-4-clause", "all advertising materials mentioning features or use of this software must display the following acknowledge?ment"),
+    ("bsd-3-clause-clear", "no express or implied licenses to any party s patent rights are granted by this license"),
+    ("0bsd", "permission to use copy modify and or distribute this software for any purpose with or without fee is hereby granted the software is provided as is"),
     ("apache-2.0", "you may not use this file except in compliance with the license"),
+    ("apache-2.0", "unless required by applicable law or agreed to in writing software distributed under the license is distributed on an as is basis"),
+    ("apache-2.0", "see the license for the specific language governing permissions and limitations under the license"),
+    ("apache-2.0", "each contributor hereby grants to you a perpetual worldwide non exclusive no charge royalty free irrevocable copyright license"),
+    ("apache-1.1", "the end user documentation included with the redistribution if any must include the following acknowledgment"),
     ("gpl", "this program is free software you can redistribute it and or modify it under the terms of the gnu general public license"),
+    ("gpl", "you should have received a copy of the gnu general public license along with"),
+    ("gpl", "the licenses for most software are designed to take away your freedom to share and change it"),
+    ("gpl", "everyone is permitted to copy and distribute verbatim copies of this license document but changing it is not allowed"),
+    ("gpl-2.0", "published by the free software foundation either version 2 of the license or at your option any later version"),
+    ("gpl-3.0", "published by the free software foundation either version 3 of the license or at your option any later version"),
+    ("gpl-exception", "as a special exception the copyright holders of this library give you permission to link this library with independent modules"),
     ("lgpl", "this library is free software you can redistribute it and or modify it under the terms of the gnu (?:lesser|library) general public license"),
+    ("lgpl", "you should have received a copy of the gnu (?:lesser|library) general public license along with"),
+    ("agpl", "you should have received a copy of the gnu affero general public license along with"),
+    ("agpl-3.0", "your modified version must prominently offer all users interacting with it remotely through a computer network"),
+    ("gfdl", "permission is granted to copy distribute and or modify this document under the terms of the gnu free documentation license"),
     ("mpl-2.0", "this source code form is subject to the terms of the mozilla public license"),
+    ("mpl-2.0", "if a copy of the mpl was not distributed with this file you can obtain one at"),
+    ("mpl-1.1", "the contents of this file are subject to the mozilla public license version 1 1"),
+    ("epl", "this program and the accompanying materials are made available under the terms of the eclipse public license"),
+    ("cddl-1.0", "the contents of this file are subject to the terms of the common development and distribution license"),
+    ("cpl-1.0", "the accompanying program is provided under the terms of this common public license"),
+    ("eupl-1.2", "licensed under the eupl(?: version)?(?: v)? ?1 2"),
+    ("cecill-2.1", "this software is governed by the cecill(?: \\S+)? license under french law"),
+    ("artistic", "you may copy or redistribute it only under the terms of the artistic license"),
+    ("artistic", "you can redistribute it and or modify it under the same terms as perl itself"),
     ("bsl-1.0", "permission is hereby granted free of charge to any person or organization obtaining a copy of the software"),
+    ("zlib", "in no event will the authors be held liable for any damages arising from the use of this software"),
+    ("zlib", "altered source versions must be plainly marked as such and must not be misrepresented as being the original software"),
+    ("zlib", "the origin of this software must not be misrepresented you must not claim that you wrote the original software"),
+    ("libpng", "the png reference library is supplied as is"),
+    ("ijg", "this software is based in part on the work of the independent jpeg group"),
+    ("ftl", "portions of this software are copyright(?: c)?(?: [0-9]+)* the freetype project"),
+    ("unlicense", "this is free and unencumbered software released into the public domain"),
+    ("unlicense", "anyone is free to copy modify publish use compile sell or distribute this software"),
+    ("cc0-1.0", "the person who associated a work with this deed has dedicated the work to the public domain"),
+    ("cc0-1.0", "to the extent possible under law(?: \\S+){1,8} waived all copyright and related or neighboring rights"),
+    ("cc", "this work is licensed under (?:a|the) creative commons"),
+    ("cc", "you are free to share copy and redistribute the material in any medium or format"),
+    ("public-domain", "this (?:file|work|software|code) is in the public domain"),
+    ("public-domain", "(?:is|are|been) (?:hereby )?placed in the public domain"),
+    ("public-domain", "the author disclaims copyright to this source code"),
+    ("public-domain", "this is a work of the u ?s government and is not subject to copyright protection"),
+    ("wtfpl", "you just do what the fuck you want to"),
+    ("beerware", "if we meet some day and you think this stuff is worth it you can buy me a beer in return"),
+    ("json", "the software shall be used for good not evil"),
+    ("ofl-1.1", "this font software is licensed under the sil open font license"),
+    ("ofl-1.1", "the font software may be modified altered or added to and in particular the designs of glyphs"),
+    ("python-2.0", "psf is making python available to licensee on an as is basis"),
+    ("php-3.01", "this product includes php software freely available from"),
+    ("openssl", "this product includes software developed by the openssl project for use in the openssl toolkit"),
+    ("ruby", "you may distribute the software in object code or binary form provided that you do at least one of the following"),
+    ("vim", "vim is charityware you can use and copy it as much as you like"),
+    ("lppl", "this work may be distributed and or modified under the conditions of the latex project public license"),
+    ("zpl", "this software is subject to the provisions of the zope public license"),
+    ("qpl", "permission is granted to use copy modify and distribute this software under the q public license"),
+    ("ms-pl", "this license governs use of the accompanying software if you use the software you accept this license"),
+    ("odbl-1.0", "this(?: \\S+){0,4} is made available under the open database license"),
+    ("afl-3.0", "licensed under the academic free license"),
+    ("sspl-1.0", "make the functionality of the program or a modified version available to third parties as a service"),
+    ("elastic-2.0", "you may not provide the software to third parties as a hosted or managed service"),
+    ("busl-1.1", "the licensor hereby grants you the right to copy modify create derivative works redistribute and make non production use of the licensed work"),
+    ("commons-clause", "the license does not grant to you the right to sell the software"),
     ("proprietary", "copyright(?: c)?(?: [0-9]+)*(?: \\S+){1,6} all rights reserved"),
+    ("proprietary", "unauthorized copying of this file via any medium is strictly prohibited"),
+    ("proprietary", "this software is the confidential and proprietary information of"),
 ]
 
 #: Web addresses of license texts as words.
@@ -175,19 +254,27 @@ def rules() -> list[dict]:
     return made
 
 
-def gate() -> str:
-    """Regex for what any text with a detection or a base phrase holds; tried on the raw text, A-Z and a-z alike, with any gap between words."""
-    terms = ["licen"]
-    for regex in [*BASE, *(r["re"] for r in reversed(rules()))]:
-        for way in ways(regex):
-            if not any(t in x for t in terms for x in way):
-                terms.append(max(way, key=len).strip())
-    return "(?i)" + "|".join(t.replace(" ", GAP) for t in terms)
+def gate() -> list[str]:
+    """Letter strings, one of which is in every detection and base phrase. The words of the trade come first, then a way's longest word."""
+    left = [w for regex in [*BASE, *(r["re"] for r in rules())] for w in ways(regex)]
+    terms = [t for t in TRADE if any(t in x for way in left for x in way)]
+    left = [way for way in left if not any(t in x for t in terms for x in way)]
+    while left:
+        terms.append(max(" ".join(left[0]).split(), key=lambda t: (len(t), t)))
+        left = [way for way in left if not any(terms[-1] in x for x in way)]
+    return terms
 
 
+TRADE = ["licen", "gpl", "creative", "cc0", "cc by", "mozilla", "copyright", "permission", "redistribut", "reserved", "domain", "software", "fuck", "beer"]
 GATE = gate()
 
 
+def numbered(regex: str) -> str:
+    """The rule over words that are followed by # and their numbers."""
+    body = regex.removeprefix(" ").removesuffix("(?= )").replace("\\S", "[^ #]")
+    return " " + re.sub(r" (\??)", lambda m: "(?:#[0-9]+ )?" if m[1] else "#[0-9]+ ", body) + "#[0-9]+"
+
+
 def blanks(text: str) -> str:
     return f"(length({text}) - length(replace({text}, ' ', '')))"
 
@@ -197,7 +284,10 @@ def scan(docs: DataFrame) -> DataFrame:
     upper, lower = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
     text = F.coalesce(F.col("text").cast("string"), F.lit(""))
     normal = F.concat(F.lit(" "), F.trim(F.regexp_replace(F.translate(text, upper, lower), APART, " ")), F.lit(" "))
-    cur = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.regexp_count(text, F.lit(WORD)).cast("long").alias("n_words"), F.when(text.rlike(GATE), normal).alias("norm"))
+    low = F.lower(text)  # changes other letters too, but leaves none of a-z out
+    # cc is in many words, so the next one is looked for as well
+    may = reduce(lambda a, b: a | b, (low.contains(t.split()[0]) & text.rlike(f"(?i){t.replace(' ', GAP)}") if " " in t else low.contains(t) for t in GATE))
+    cur = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.regexp_count(text, F.lit(WORD)).cast("long").alias("n_words"), F.when(may, normal).alias("norm"))
     # base phrases: what lies between their places, and the word numbers of the first and last place
     cur = cur.withColumns({f"p{i}": F.when(F.col("norm").contains(f" {phrase} "), F.split("norm", f" {phrase}(?= )", -1)) for i, phrase in enumerate(BASE)})
     places, first, last, own = [], [], [], []
@@ -206,7 +296,7 @@ def scan(docs: DataFrame) -> DataFrame:
         first.append(F.expr(f"cast({blanks(f'p{i}[0]')} as long)"))
         last.append(F.expr(f"cast(n_words - ({blanks(f'element_at(p{i}, -1)')} - 1) - {len(phrase.split())} as long)"))
         own.append(F.when(F.col(f"p{i}").isNotNull(), F.lit(label)))
-    table = json.dumps(rules())
+    table = json.dumps([r | {"re": numbered(r["re"])} for r in rules()])
     cur = cur.withColumn("spans", F.when(F.col("norm").isNotNull(), detections(table)))
     found = F.expr("""
         aggregate(array_sort(spans), struct(0 as e1, 0 as e2, 0 as e3, 0 as e4, 0 as e5, cast(array() as array<string>) as labels, 6 as best), (a, d) ->
@@ -224,15 +314,15 @@ def scan(docs: DataFrame) -> DataFrame:
 
 
 def detections(table: str) -> Column:
-    """Array of (s, -length order, e, prio, label) of every place of every rule whose keyword occurs."""
+    """Array of (first word, -end, end, priority, number, label) of every place of every rule whose keyword occurs; words from 0, ends exclusive."""
     kind = "array<struct<n:int,kw:string,re:string,label:string,prio:int>>"
     quoted = table.replace("\\", "\\\\").replace("'", "\\'")
+    words = "concat(' ', array_join(transform(split(trim(norm), ' '), (w, i) -> concat(w, '#', i)), ' '), ' ')"
     return F.expr(f"""
-        flatten(transform(filter(from_json('{quoted}', '{kind}'), r -> contains(norm, r.kw) and rlike(norm, r.re)), r ->
-            transform(aggregate(regexp_extract_all(norm, r.re, 0), struct(0 as at, cast(array() as array<struct<s:int,e:int>>) as got), (a, m) ->
-                struct(a.at + length(split(norm, r.re, -1)[size(a.got)]) + length(m) as at,
-                       concat(a.got, array(struct(a.at + length(split(norm, r.re, -1)[size(a.got)]) as s, a.at + length(split(norm, r.re, -1)[size(a.got)]) + length(m) as e))) as got)).got,
-                x -> struct(x.s as s, -x.e as down, x.e as e, r.prio as prio, r.n as n, r.label as label))))
+        transform(array({words}), text -> flatten(transform(filter(from_json('{quoted}', '{kind}'), r -> contains(norm, r.kw)), r ->
+            transform(regexp_extract_all(text, r.re, 0), m -> struct(
+                cast(regexp_extract(m, '#([0-9]+)', 1) as int) as s, -1 - cast(regexp_extract(m, '#([0-9]+)$', 1) as int) as down,
+                1 + cast(regexp_extract(m, '#([0-9]+)$', 1) as int) as e, r.prio as prio, r.n as n, r.label as label)))))[0]
     """)
 
 

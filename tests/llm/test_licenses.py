@@ -1,7 +1,8 @@
 import re
 
-from durable_rank.llm.licenses import BASE, GATE, op7_licenses, rules, scan
+from durable_rank.llm.licenses import BASE, SENTENCES, numbered, op7_licenses, rules, scan
 
+RULES = [r | {"compiled": re.compile(r["re"])} for r in rules()]
 WORD = re.compile(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
 
 
@@ -15,10 +16,8 @@ def brute(text):
         base |= {label} if found else set()
     spans = []
     norm = f" {' '.join(words)} "
-    if re.search(GATE, text or "", re.A):
-        for r in rules():
-            if r["kw"] in norm:
-                spans += [(m.start(), -m.end(), m.end(), r["prio"], r["n"], r["label"]) for m in re.finditer(r["re"], norm)]
+    for r in RULES:  # all of them, without gate and keyword
+        spans += [(m.start(), -m.end(), m.end(), r["prio"], r["n"], r["label"]) for m in r["compiled"].finditer(norm)]
     kept, labels = [], set()
     for s in sorted(spans):
         if not any(k[0] <= s[0] and k[2] >= s[2] and k[3] <= s[3] for k in kept):
@@ -69,6 +68,30 @@ def test_gate_and_keywords_lose_nothing(spark):
         assert all(r["kw"] in m[0] + " " for r in made for m in re.finditer(r["re"], norm))
 
 
+def test_sentences_are_found(spark):
+    """Each sentence as a license prints it, with capitals, commas and line ends."""
+    plain = [(label, re.sub(r"\(\?:([^()|]*)(?:\|[^()]*)?\)(?:\{[^}]*\}|[?*])?", lambda m: m[1].replace("\\S+", "Some").replace("[0-9]+", "1999"), x)) for label, x in SENTENCES]
+    texts = [f"## {x.replace(' of ', ',\n OF ').replace(' is ', ' -- is ')}." for _, x in plain]
+    got = scan(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").coalesce(1)).orderBy("doc_id").collect()
+    for (label, x), r in zip(plain, got, strict=True):
+        assert r.labels == brute(texts[r.doc_id])[5], x
+    assert sum(label in r.labels.split(",") for (label, _), r in zip(plain, got, strict=True)) > 0.9 * len(plain)
+
+
+def test_long_text_takes_linear_time(spark):
+    import time
+
+    notice = "This file is under the MIT License, see the Apache License 2.0 and the GNU General Public License version 3; Copyright 2020 A B, All rights reserved.\n"
+    took = []
+    for n in (1_000, 8_000):
+        df = spark.createDataFrame([(1, notice * n)], "doc_id long, text string").coalesce(1)
+        began = time.time()
+        row = scan(df).collect()[0]
+        took.append(time.time() - began)
+        assert row.n_base == 3 * n and "gpl-3.0" in row.labels
+    assert took[1] < 10, took  # 1.2 MB
+
+
 def test_documents(spark, sf):
     docs = spark.read.parquet(f"{sf}/documents.parquet").collect()
     got = sorted(tuple(r)[:7] for r in op7_licenses(spark, sf).collect())
