@@ -147,8 +147,10 @@ def generated_findings(n: int = 4000, seed: int = 17) -> list[tuple[Finding, int
 
     def secret() -> tuple[str, str, str]:
         form, quote = rng.randrange(7), rng.choice(['"', "'", ""])
-        value = [draw(hexes, rng.choice((32, 40, 40, 64))), "AKIA" + draw(string.ascii_uppercase + string.digits, 16), "ghp_" + draw(alnum, 36), "sk_live_" + draw(alnum, 24), draw(base, rng.randint(24, 64)), draw(alnum + "!@#$%^&*", rng.randint(10, 20)), "eyJ" + draw(alnum, 20) + "." + draw(alnum, 40) + "." + draw(alnum, 30)][form]
+        value = [draw(hexes, rng.choice((32, 40, 40, 64))), "AKIA" + draw(string.ascii_uppercase + rng.choice((string.digits, "")), 16), "ghp_" + draw(alnum, 36), "sk_live_" + draw(alnum, 24), draw(base, rng.randint(24, 64)), draw(alnum + "!@#$%^&*", rng.randint(10, 20)), "eyJ" + draw(alnum, 20) + "." + draw(alnum, 40) + "." + draw(alnum, 30)][form]
         name = rng.choice(["token", "api_key", "secret", "password", "AUTH_TOKEN", "access_key", "client_secret", "apikey"])
+        if KNOWN.match(value) and rng.random() < 0.4:  # a known shape says enough by itself
+            return value, f"{say(3)} {rng.choice(('', '(', quote))}", f"{quote} {say(3)}"
         return value, f"{say(3)} {name}{rng.choice((' = ', '=', ': ', ' := '))}{quote}", f"{quote} {say(3)}"
 
     def harmless() -> tuple[str, str, str]:
