@@ -7,7 +7,7 @@ Region search adds sources that give whole scores of versions that cover the int
 
 from __future__ import annotations
 
-from bisect import insort
+from bisect import bisect_left, insort
 
 from durable_rank.kernels.bands import Bands, item
 from durable_rank.kernels.bounded import Stream
@@ -67,7 +67,7 @@ class Grid:
         stripe = it[0] // self.height
         cells = self.stripes[stripe]
         for c in self._cells(a, b):
-            cells[c].remove((a, b, it))
+            del cells[c][bisect_left(cells[c], (a, b, it))]
             if not cells[c]:
                 del cells[c]
         if not cells:

@@ -5,6 +5,14 @@ from __future__ import annotations
 from durable_rank.kernels.lists import Line
 
 
+def joined(segments: list[tuple[int, int, tuple]], a: int, b: int, item: tuple) -> None:
+    """Appends a segment, or lengthens the last one if it goes on with the same item."""
+    if segments and segments[-1][1] == a and segments[-1][2] == item:
+        segments[-1] = (segments[-1][0], b, item)
+    else:
+        segments.append((a, b, item))
+
+
 class Bands:
     """Items are (score, -object, object, version): higher scores first, then smaller objects."""
 
@@ -15,15 +23,23 @@ class Bands:
         return sum(map(len, self.lines))
 
     def insert(self, segments: list[tuple[int, int, tuple]]) -> list[tuple[int, int, tuple]]:
-        """Each line keeps the better of what it holds and what comes; the rest goes down a line, and out at the end."""
+        """Each line keeps the better of what it holds and what comes; the rest goes down a line, and out at the end.
+
+        Where a segment loses against the last line it loses against all, so those parts go out at once, in one piece as long as they touch.
+        """
+        out, rest = [], []
+        for a, b, new in segments:
+            for s, e, kth in self.lines[-1].over(a, b):
+                joined(out if kth is not None and kth > new else rest, s, e, new)
         for line in self.lines:
-            lost = []
-            for s in segments:
-                lost += line.put(*s)
-            if not lost:
-                return []
-            segments = lost
-        return segments
+            if not rest:
+                break
+            lost: list[tuple[int, int, tuple]] = []
+            for segment in rest:
+                for x in line.put(*segment):
+                    joined(lost, *x)
+            rest = lost
+        return out + rest
 
     def remove(self, a: int, b: int, key: tuple[int, int]) -> int:
         return sum(len(line.take(a, b, key)) for line in self.lines)
