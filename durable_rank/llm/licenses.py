@@ -231,13 +231,19 @@ def keyword(regex: str) -> str:
     return max((x for x in parts if all(any(x in y for y in w) for w in others)), key=lambda x: (len(x.strip()) > 2 and x.strip() not in "licen", len(x.strip()), len(x), x), default="")
 
 
+def needed_words(regex: str) -> list[str]:
+    """Whole words, one of which is in every match: the longest of each way. Empty if some way has none for certain."""
+    found = [max((t for x in way for t in x.split(" ")[1:-1]), key=lambda t: (len(t), t), default="") for way in ways(regex)]
+    return sorted(set(found)) if all(found) else []
+
+
 def rules() -> list[dict]:
-    """All rules in order: number, keyword (what every match holds), regex, label and priority (1 best)."""
+    """All rules in order: number, words (see needed_words), keyword (what every match holds), regex, label and priority (1 best)."""
     number, made = count(), []
 
     def rule(label: str, regex: str, priority: int) -> None:
         whole = f" (?:{regex.replace('LIC', 'licen[sc]e')})(?= )"
-        made.append({"n": next(number), "kw": keyword(whole), "re": whole, "label": label, "prio": priority})
+        made.append({"n": next(number), "words": needed_words(whole), "kw": keyword(whole), "re": whole, "label": label, "prio": priority})
 
     for label, tag, _ in NAMES:
         rule(label, f"spdx licen[sc]e identifier {tag}(?: only| or later)?", 1)
@@ -282,12 +288,15 @@ def blanks(text: str) -> str:
 def scan(docs: DataFrame) -> DataFrame:
     """doc_id and the base and method results for every row of docs (doc_id, text). One scan, no shuffle, no Python."""
     upper, lower = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
-    text = F.coalesce(F.col("text").cast("string"), F.lit(""))
-    normal = F.concat(F.lit(" "), F.trim(F.regexp_replace(F.translate(text, upper, lower), APART, " ")), F.lit(" "))
-    low = F.lower(text)  # changes other letters too, but leaves none of a-z out
+    # lower() changes other letters too, but leaves none of a-z out; a column of its own, it is made once for all strings of the gate
+    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
+    docs = docs.select("doc_id", "text", F.lower("text").alias("low"))
+    # of what lower() makes into ASCII letters, the Kelvin sign alone may make a word that rules know
+    small = F.when(F.col("text").contains("\u212a"), F.translate("text", upper, lower)).otherwise(F.col("low"))
+    normal = F.concat(F.lit(" "), F.trim(F.regexp_replace(small, APART, " ")), F.lit(" "))
     # cc is in many words, so the next one is looked for as well
-    may = reduce(lambda a, b: a | b, (low.contains(t.split()[0]) & text.rlike(f"(?i){t.replace(' ', GAP)}") if " " in t else low.contains(t) for t in GATE))
-    cur = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.regexp_count(text, F.lit(WORD)).cast("long").alias("n_words"), F.when(may, normal).alias("norm"))
+    may = reduce(lambda a, b: a | b, (F.col("low").contains(t.split()[0]) & F.col("low").rlike(t.replace(" ", GAP)) if " " in t else F.col("low").contains(t) for t in GATE))
+    cur = docs.select("doc_id", F.regexp_count("text", F.lit(WORD)).cast("long").alias("n_words"), F.when(may, normal).alias("norm"))
     # base phrases: what lies between their places, and the word numbers of the first and last place
     cur = cur.withColumns({f"p{i}": F.when(F.col("norm").contains(f" {phrase} "), F.split("norm", f" {phrase}(?= )", -1)) for i, phrase in enumerate(BASE)})
     places, first, last, own = [], [], [], []
@@ -315,12 +324,15 @@ def scan(docs: DataFrame) -> DataFrame:
 
 def detections(table: str) -> Column:
     """Array of (first word, -end, end, priority, number, label) of every place of every rule whose keyword occurs; words from 0, ends exclusive."""
-    kind = "array<struct<n:int,kw:string,re:string,label:string,prio:int>>"
+    kind = "array<struct<n:int,words:array<string>,kw:string,re:string,label:string,prio:int>>"
     quoted = table.replace("\\", "\\\\").replace("'", "\\'")
+    asked = ", ".join(f"'{w}'" for w in sorted({w for r in json.loads(table) for w in r["words"]}))
+    there = f"array_intersect(split(trim(norm), ' '), array({asked}))"
     words = "concat(' ', array_join(transform(split(trim(norm), ' '), (w, i) -> concat(w, '#', i)), ' '), ' ')"
     return F.expr(f"""
-        transform(array({words}), text -> flatten(transform(filter(from_json('{quoted}', '{kind}'), r -> contains(norm, r.kw)), r ->
-            transform(regexp_extract_all(text, r.re, 0), m -> struct(
+        transform(array(struct({words} as text, {there} as there)), x -> flatten(transform(filter(from_json('{quoted}', '{kind}'), r ->
+            (size(r.words) = 0 or arrays_overlap(r.words, x.there)) and contains(norm, r.kw)), r ->
+            transform(regexp_extract_all(x.text, r.re, 0), m -> struct(
                 cast(regexp_extract(m, '#([0-9]+)', 1) as int) as s, -1 - cast(regexp_extract(m, '#([0-9]+)$', 1) as int) as down,
                 1 + cast(regexp_extract(m, '#([0-9]+)$', 1) as int) as e, r.prio as prio, r.n as n, r.label as label)))))[0]
     """)

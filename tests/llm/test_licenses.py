@@ -30,7 +30,7 @@ CASES = [
     None, "", "   ...", "MIT License", "mit  LICENSE mit license; the mit-license", "Released under the MIT license. Apache License, Version 2.0.",
     "SPDX-License-Identifier: GPL-2.0-or-later", "Licensed under CC BY-NC 4.0.", "CC BY\nCC, BY ccby", "see http://www.apache.org/licenses/LICENSE-2.0 for it",
     "This work is licensed under the GNU General Public License, version 3.", "Copyright 2020 Some One. All rights reserved", "é gnu General Public licenseé gnu general public license é",
-    "Permission is hereby granted, free of charge, to any person obtaining a copy", "word " * 3000 + "mit license " * 30, "modified bsd license or later; three-clause BSD licence", "GNU Lesser General Public License version 2.1 only", "the mit\x00license",
+    "Permission is hereby granted, free of charge, to any person obtaining a copy", "word " * 3000 + "mit license " * 30, "modified bsd license or later; three-clause BSD licence", "GNU Lesser General Public License version 2.1 only", "the mit\x00license", "apache \u212a license, \u212a", "LİCENSE mit lİcense MIT LICENSE É",
 ]
 
 
@@ -65,6 +65,7 @@ def test_gate_and_keywords_lose_nothing(spark):
                 kept.append(s)
                 labels.add(s[5])
         assert got.labels == ",".join(sorted(labels)), t
+        assert all(not r["words"] or set(r["words"]) & set(m[0].split()) for r in made for m in re.finditer(r["re"], norm))
         assert all(r["kw"] in m[0] + " " for r in made for m in re.finditer(r["re"], norm))
 
 
