@@ -1,7 +1,8 @@
 """SimHash near-duplicates, linked exactly with vantage-point trees.
 
 A text's fingerprint has a bit set where over half of its shingle hashes have it. Distinct fingerprints are dealt to shards by
-the top of a vantage-point tree, built on the driver from a bounded sample: at each node, those within the node's median
+the top of a vantage-point tree, built on the driver from a bounded sample; a shard that gets too many goes on being split by a tree of its own, built and
+applied on the cluster, until none is too large: at each node, those within the node's median
 distance of its vantage point go one way, the others the other way. A fingerprint is also sent to every shard of a higher number that
 its radius reaches over a boundary (triangle bounds), so that each close pair meets exactly once. Within a shard, the
 tree is continued on its points and queried in batches; branches are pruned by the same bounds. A shard returns at most one link per
@@ -14,6 +15,7 @@ each give a row; extra columns are ignored; an empty table gives no rows.
 from __future__ import annotations
 
 import math
+import pickle
 from collections.abc import Iterator
 from dataclasses import dataclass
 from itertools import islice
@@ -30,6 +32,7 @@ from durable_rank.llm.components import components
 
 SEED, SHINGLE, RADIUS = 42, 3, 2
 LEAF = 64
+WAYS = 256  # parts of one shard at most
 CHUNK = 1 << 16
 
 
@@ -164,25 +167,70 @@ def shard_links(shard: pd.DataFrame, radius: int) -> pd.DataFrame:
     return pd.DataFrame({"a": fps[linked].view(np.int64), "b": fps[union.label[linked]].view(np.int64)})
 
 
-def link_fingerprints(fps: DataFrame, radius: int = RADIUS, per_shard: int = 20_000, sample: int = 8192) -> DataFrame:
-    """Links (a, b) that join all of the distinct fingerprints fps (fp) within radius. The driver sees about `sample` of them."""
+def deal_out(tree: Vantage | int, fps: np.ndarray, guest: np.ndarray, radius: int) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+    """(shard, numbers of the fingerprints sent there, whether it is their home). Guests, whose home is elsewhere, go wherever they reach, others beyond their home only to higher numbers."""
+    places = list(deal(tree, fps, radius))
+    home = np.full(len(fps), -1)
+    for shard, at, own in places:
+        home[at[own & ~guest[at]]] = shard
+    for shard, at, own in places:
+        own = own & ~guest[at]
+        keep = own | (home[at] < shard)
+        yield shard, at[keep], own[keep]
+
+
+def split_further(dealt: DataFrame, radius: int, most: int, sample: int = 2048, rounds: int = 5) -> DataFrame:
+    """Shards (shard, fp, own) of more than `most` rows, each split by a tree over about `sample` of its home's fingerprints, until none is left. No shard passes through one task.
+
+    Each of the rounds may make 256 parts of a shard; what is still large after all of them is so dense that all its points reach each other's parts, and is linked as one shard.
+    """
+    for _ in range(rounds):
+        sizes = written(dealt.groupBy("shard").agg(F.count("*").alias("n"), F.count(F.when(F.col("own"), 1)).alias("n_own")), "sizes")
+        large = sizes.where((F.col("n") > most) & (F.col("n_own") > 1)).withColumn("salts", F.ceil(F.col("n") / most))
+        if not large.limit(1).count():
+            return dealt
+        mix = F.pmod(F.xxhash64("fp", F.lit("sample")), F.lit(1 << 31))
+        some = dealt.where("own").join(large, "shard").where(mix < F.ceil(F.lit(sample) / F.col("n_own") * (1 << 31))).select("shard", "fp", "salts")
+
+        def grow(points: pd.DataFrame) -> pd.DataFrame:
+            salts = int(points.salts.iloc[0])
+            tree, _ = top_tree(np.sort(points.fp.to_numpy().view(np.uint64)), min(WAYS, 2 * salts))
+            return pd.DataFrame({"shard": points.shard.iloc[:1], "tree": [pickle.dumps(tree)], "salts": [salts]})
+
+        trees = some.groupBy("shard").applyInPandas(grow, "shard long, tree binary, salts long")
+        trees = written(trees.select("shard", "tree", F.explode(F.sequence(F.lit(0).cast("long"), F.col("salts") - 1)).alias("salt"), "salts"), "trees")
+        # a shard whose sample can't be told apart would come back as it is
+        grown = trees.select("shard", "salts").distinct()
+        rows = dealt.join(grown, "shard").withColumn("salt", F.pmod(F.xxhash64("fp"), F.col("salts"))).select("shard", "salt", "fp", "own")
+
+        def part(own: pd.DataFrame, tree: pd.DataFrame) -> pd.DataFrame:
+            if own.empty or tree.empty:
+                return pd.DataFrame({"shard": [], "fp": [], "own": []}).astype({"shard": "int64", "fp": "int64", "own": "bool"})
+            fps = own.fp.to_numpy().view(np.uint64)
+            got = [(np.full(len(at), int(own.shard.iloc[0]) * WAYS + shard), fps[at].view(np.int64), home) for shard, at, home in deal_out(pickle.loads(tree.tree.iloc[0]), fps, ~own.own.to_numpy(), radius)]
+            return pd.DataFrame(dict(zip(("shard", "fp", "own"), map(np.concatenate, zip(*got, strict=True)), strict=True)))
+
+        new = rows.groupBy("shard", "salt").cogroup(trees.groupBy("shard", "salt")).applyInPandas(part, "shard long, fp long, own boolean")
+        # numbers of one shard's parts begin beyond all others
+        dealt = written(dealt.join(grown.select("shard"), "shard", "left_anti").select((F.col("shard") * WAYS).alias("shard"), "fp", "own").union(new), "dealt")
+    return dealt
+
+
+def link_fingerprints(fps: DataFrame, radius: int = RADIUS, per_shard: int = 20_000, sample: int = 8192, most: int = 1 << 18, largest: int | None = None) -> DataFrame:
+    """Links (a, b) that join all of the distinct fingerprints fps (fp) within radius. The driver sees about eight for each shard, at most about `most`."""
     n = fps.count()
+    shards = max(n // per_shard, 12)
+    sample = min(most, max(sample, 8 * shards))
     some = np.array([r.fp for r in fps.where(F.pmod(F.xxhash64("fp"), F.lit(1 << 31)) < F.lit(math.ceil(sample / max(n, 1) * (1 << 31)))).select("fp").collect()], np.int64).view(np.uint64)
-    tree, _ = top_tree(np.sort(some), min(max(n // per_shard, 12), max(sample // 8, 1)))
+    tree, _ = top_tree(np.sort(some), min(shards, max(sample // 8, 1)))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             got = np.asarray(batch.column("fp")).view(np.uint64)
-            places = list(deal(tree, got, radius))
-            home = np.zeros(len(got), int)
-            for shard, at, own in places:
-                home[at[own]] = shard
-            for shard, at, own in places:
-                keep = own | (home[at] < shard)
-                at, own = at[keep], own[keep]
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(at), shard, np.int32)), pa.array(got[at].view(np.int64)), pa.array(own)], ["shard", "fp", "own"])
-
-    dealt = fps.select("fp").mapInArrow(run, "shard int, fp long, own boolean")
+            for shard, at, own in deal_out(tree, got, np.zeros(len(got), bool), radius):
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(at), shard, np.int64)), pa.array(got[at].view(np.int64)), pa.array(own)], ["shard", "fp", "own"])
+
+    dealt = split_further(written(fps.select("fp").mapInArrow(run, "shard long, fp long, own boolean"), "dealt"), radius, largest or 16 * per_shard)
     return dealt.groupBy("shard").applyInPandas(lambda x: shard_links(x, radius), "a long, b long")
 
 

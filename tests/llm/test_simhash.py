@@ -67,7 +67,8 @@ def test_dealt_pairs_meet_once(shards):
         assert home[j] in reach[i]
 
 
-def test_links_give_all_components(spark):
+@pytest.mark.parametrize("largest", [None, 90])
+def test_links_give_all_components(spark, largest):
     rng = np.random.default_rng(6)
     base = rng.integers(0, 1 << 63, 300, dtype=np.uint64)
     walk = [base[0]]
@@ -75,13 +76,38 @@ def test_links_give_all_components(spark):
         walk.append(walk[-1] ^ np.uint64(1 << int(rng.integers(0, 64))))
     fps = np.unique(np.concatenate([base, np.array(walk, np.uint64), base[:100] ^ np.uint64(5)]))
     df = spark.createDataFrame([(int(x),) for x in fps.view(np.int64)], "fp long")
-    names = {r.v: r.root for r in components(link_fingerprints(df, 2, per_shard=60)).collect()}
+    names = {r.v: r.root for r in components(link_fingerprints(df, 2, per_shard=60, largest=largest)).collect()}
     got = [names.get(int(x), int(x)) for x in fps.view(np.int64)]
     want = slow_components([(i, x) for i, x in enumerate(fps.tolist())])
     pairs = set(zip(got, want, strict=True))
     assert len(pairs) == len({a for a, _ in pairs}) == len({b for _, b in pairs})
 
 
+def test_large_shards_are_split(spark):
+    """Of one shard, parts that are none too large, with every fingerprint at home once and every close pair met once."""
+    rng = np.random.default_rng(8)
+    base = rng.integers(0, 1 << 63, 500, dtype=np.uint64)
+    fps = np.unique(np.concatenate([base, base ^ np.uint64(3), base ^ np.uint64(1 << 40)]))
+    guests = rng.random(len(fps)) < 0.1
+    df = spark.createDataFrame([(0, int(x), bool(not g)) for x, g in zip(fps.view(np.int64), guests, strict=True)], "shard long, fp long, own boolean")
+    rows = simhash.split_further(df, 2, 500, sample=200).collect()
+    parts = {}
+    for r in rows:
+        parts.setdefault(r.shard, []).append((r.fp, r.own))
+    assert len(parts) > 2 and max(map(len, parts.values())) <= 500
+    assert sorted(r.fp for r in rows if r.own) == sorted(fps[~guests].view(np.int64).tolist())
+    where = {}
+    for s, own in parts.items():
+        for f, o in own:
+            where.setdefault(f, []).append((s, o))
+    signed = fps.view(np.int64).tolist()
+    for i in range(len(fps)):
+        for j in np.flatnonzero(np.bitwise_count(fps ^ fps[i]) <= 2).tolist():
+            if i < j and not (guests[i] and guests[j]):
+                both = [(a, b) for s, a in where[signed[i]] for t, b in where[signed[j]] if s == t and (a or b)]
+                assert len(both) == 1
+
+
 def test_components_of_paths_and_stars(spark):
     links = [(i, i + 1) for i in range(50)] + [(100, i) for i in range(101, 160)] + [(7, 7), (300, 200), (200, 250), (200, 300)]
     got = {r.v: r.root for r in components(spark.createDataFrame(links, "a long, b long")).collect()}
