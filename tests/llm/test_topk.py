@@ -4,7 +4,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from durable_rank.llm.topk import cover_tree, exact_products, op10_topk, top_k, whole_components
+from durable_rank.llm.topk import QUERY_LEAF, Search, cover_tree, exact_products, merge_points, op10_topk, top_k, whole_components
 
 
 def brute(rows, is_query, k):
@@ -17,16 +17,47 @@ def brute(rows, is_query, k):
     return sorted(out)
 
 
-def test_tree_covers_its_points():
-    x = np.random.default_rng(1).normal(size=(900, 5))
-    stack, leaves = [cover_tree(x, 10)], []
+def clustered(seed, n=6000, d=16, k=60, width=0.02):
+    rng = np.random.default_rng(seed)
+    return np.floor(1024 * (rng.normal(size=(k, d))[rng.integers(0, k, n)] + rng.normal(scale=width, size=(n, d))))
+
+
+@pytest.mark.parametrize("x", [np.random.default_rng(1).normal(size=(900, 5)), clustered(4), np.zeros((200, 3)), np.arange(700.0)[:, None] ** 3])
+def test_tree_covers_and_separates(x):
+    stack, leaves, inner = [cover_tree(x, 10)], [], 0
     while stack:
         n = stack.pop()
-        assert np.sqrt(((x[n.rows] - n.centre) ** 2).sum(1)).max() <= n.radius + 1e-9
-        assert not n.children or sorted(i for c in n.children for i in c.rows) == sorted(n.rows)
+        assert np.sqrt(((x[n.rows] - n.centre) ** 2).sum(1)).max() <= n.radius * (1 + 1e-12)
+        if n.children:
+            inner += 1
+            assert sorted(i for c in n.children for i in c.rows) == sorted(n.rows) and (n.children[0].centre == n.centre).all()
+            assert all(c.radius <= n.radius / 2 for c in n.children)
+            centres = np.array([c.centre for c in n.children])
+            gaps = np.sqrt(((centres[:, None] - centres[None]) ** 2).sum(-1))[~np.eye(len(centres), dtype=bool)]
+            assert gaps.min() > n.radius / 2
         stack += n.children
         leaves += [] if n.children else n.rows.tolist()
-    assert sorted(leaves) == list(range(900))
+    assert sorted(leaves) == list(range(len(x))) and (inner > 3 or not x.any())
+
+
+def searched(x, ids):
+    points, names = merge_points(ids, x, 10)
+    q = ids[::50]
+    s = Search(x[::50], q, cover_tree(x[::50], QUERY_LEAF), points, names, cover_tree(points), 10)
+    return s, {i: sorted((-a, -v) for a, v in b) for i, b in zip(q.tolist(), s.run(), strict=True)}
+
+
+@pytest.mark.parametrize("seed", range(4))
+def test_bounds_prune_clustered_vectors(seed):
+    """Most products are never made, and what is found is the whole truth."""
+    x = clustered(seed)
+    ids = np.arange(len(x)) * 3
+    s, got = searched(x, ids)
+    for i, q in enumerate(range(0, len(x), 50)):
+        score = x @ x[q]
+        want = sorted((-int(score[j]), int(ids[j])) for j in range(len(x)) if j != q)[:10]
+        assert got[int(ids[q])] == want, i
+    assert s.products < 0.2 * len(x) * len(s.q), s.products / (len(x) * len(s.q))
 
 
 @pytest.mark.parametrize("block", [3, 4096])
@@ -43,6 +74,15 @@ def test_against_brute_force(spark, block):
     assert top_k(table.limit(0), table.limit(0)).count() == 0
 
 
+def test_repeated_rows_and_ids(spark):
+    rows = [(1, [1.0, 2.0])] * 5 + [(1, [0.0, 9.0])] + [(i, [float(i), 1.0]) for i in range(2, 9)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>").select("vec_id", whole_components().alias("whole"))
+    got = [(r.query_id, r.vec_id, r.score) for r in top_k(df, df.where("vec_id in (1, 4)"), 3, per_shard=4).orderBy("query_id", "rank").collect()]
+    one = 1024 * 1024
+    assert [g[:2] for g in got if g[0] == 4] == [(4, 8), (4, 7), (4, 6)]
+    assert [g for g in got if g[0] == 1] == [(1, 2, 9 * one), (1, 3, 9 * one), (1, 4, 9 * one)]
+
+
 def test_large_components():
     a = np.array([[2.0**40, 1.0], [3.0, -(2.0**45)]])
     assert exact_products(a, a)[0, 0] == 2**80 + 1
