@@ -4,7 +4,7 @@ A text is the set of n-grams of its lower-cased words, word ends marked. From la
 log ratio of its smoothed document shares in both classes; the n-grams with the strongest ratios (ratio over its standard
 error) are kept. A logistic regression with a ridge penalty is fitted on presence times ratio, and all texts are scored whole.
 
-Bounds: at most max_rows labelled rows are learnt from (those with the smallest hash of their id) and max_features n-grams
+Bounds: at most max_rows labelled rows are learnt from (those with the smallest hashes of their ids) and max_features n-grams
 are kept. Counts are made on the executors; the driver sees the kept n-grams and their sparse rows only.
 
 Cases: null or empty texts have no n-gram and get the score of the bias alone; rows labelled more than once count as toxic if
@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 from durable_rank.llm.common import documents, fold, small_batches, text_strs
 
 SIZES = (2, 3, 4, 5)
-HASH_BITS = 12
+HASH_BITS, LEVELS = 12, 5
 MEMO = 200_000
 SCHEMA = "doc_id long, held_out boolean, score double, predicted int"
 
@@ -92,22 +92,54 @@ def reader_of(model: Model) -> Reader:
 
 
 def labelled_sample(docs: DataFrame, labels: DataFrame, max_rows: int) -> DataFrame:
-    """text and toxic of the training rows; the sample of ids is bounded, so it may be broadcast."""
+    """text and toxic of the training rows with the smallest hashes of their id; the sample of ids is bounded, so it may be broadcast.
+
+    The bound on the hash is found by counts of its ranges: whole ranges are taken while they fit, and the first that doesn't is looked at in finer ones,
+    so that nothing is sorted, and the sample is nearly full whatever the number of labelled rows.
+    """
     ids = labels.where("toxic is not null and doc_id is not null").where(fold() != 0).groupBy("doc_id").agg(F.max("toxic").cast("int").alias("toxic"))
-    # whole ranges of the hash, the lowest first, as many as the bound allows: nothing is sorted, and one count a range is read
-    part = F.shiftrightunsigned(F.xxhash64("doc_id"), 64 - HASH_BITS).cast("int")
-    room, last = max_rows, -1
-    for r in sorted(ids.groupBy(part.alias("part")).count().collect()):
-        room -= r["count"]
-        if room < 0:
+    place = F.shiftrightunsigned(F.xxhash64("doc_id"), 64 - LEVELS * HASH_BITS)
+    room, least, inside = max_rows, 0, F.lit(True)
+    for level in range(LEVELS):
+        left = (LEVELS - 1 - level) * HASH_BITS
+        first, least = least, least + (1 << HASH_BITS + left)
+        for r in sorted(ids.where(inside).groupBy(F.shiftright(place, left).alias("part")).count().collect()):  # at most 2^HASH_BITS rows
+            if r["count"] > room:
+                first, least = r.part << left, r.part << left
+                break
+            room -= r["count"]
+        else:
+            break  # all that is left fits
+        if room <= max_rows // 10:
             break
-        last = r.part
-    ids = ids.where(part <= last)
-    return docs.selectExpr("doc_id", "cast(text as string) text").join(F.broadcast(ids), "doc_id").select("text", "toxic")
-
-
-def fit(docs: DataFrame, labels: DataFrame, max_rows: int = 20_000, max_features: int = 2048, ridge: float = 1e-3, steps: int = 250) -> Model:
-    sample = labelled_sample(docs, labels, max_rows)
+        inside = F.shiftright(place, left) == first >> left
+    ids = ids.where(place < least)
+    return docs.selectExpr("doc_id", "cast(text as string) text").join(F.broadcast(ids), "doc_id").select("doc_id", "text", "toxic")
+
+
+def fit(docs: DataFrame, labels: DataFrame, max_rows: int = 20_000, max_features: int = 1024, ridge: float = 1e-3, steps: int = 250) -> Model:
+    """The defaults are what `choose` found best on the training fold of 10,000 documents."""
+    return fit_sample(labelled_sample(docs, labels, max_rows), max_features, ridge, steps)
+
+
+def choose(docs: DataFrame, labels: DataFrame, widths: tuple[int, ...], ridges: tuple[float, ...], max_rows: int = 20_000, steps: int = 250) -> list[tuple[float, int, float]]:
+    """Mean log loss of every number of n-grams and penalty over four folds of the training rows, the best first. Rows held out for good are never looked at."""
+    sample = labelled_sample(docs, labels, max_rows).where("text is not null").persist()
+    found = []
+    for width in widths:
+        for ridge in ridges:
+            loss = 0.0
+            for k in range(1, 5):
+                scored = score(sample.where(fold() == k), fit_sample(sample.where(fold() != k), width, ridge, steps), ["toxic"])
+                p = F.greatest(F.lit(1e-9), F.least(F.lit(1 - 1e-9), F.col("__score")))
+                loss += (scored.agg(F.avg(-F.when(F.col("toxic") > 0, F.log(p)).otherwise(F.log(1 - p)))).first()[0] or 0.0) / 4
+            found.append((loss, width, ridge))
+    sample.unpersist()
+    return sorted(found)
+
+
+def fit_sample(sample: DataFrame, max_features: int, ridge: float, steps: int) -> Model:
+    """sample: text, toxic of a bounded number of rows."""
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: tuple[Counter, Counter] = (Counter(), Counter())
