@@ -11,6 +11,7 @@ from bisect import bisect_left, insort
 
 from durable_rank.kernels.bands import Bands, item
 from durable_rank.kernels.bounded import Stream
+from durable_rank.kernels.boxes import REGIONS
 from durable_rank.kernels.lists import Cursor, Line, Trace
 
 
@@ -145,9 +146,9 @@ class Lattice:
 class BandSearch:
     """Search over one slab [qb, qe)."""
 
-    def __init__(self, lists: list[list[tuple]], qb: int, qe: int, k: int, match_all: bool = False, tie: str = "total", lattice: bool = True, grid: str = "stripes", stop: bool = True, access: str = "round_robin", start_bound: int | None = None):
+    def __init__(self, lists: list[list[tuple]], qb: int, qe: int, k: int, match_all: bool = False, tie: str = "total", lattice: bool = True, grid: str = "stripes", stop: bool = True, access: str = "round_robin", start_bound: int | None = None, cursor=None):
         self.qb, self.qe, self.tie, self.stop = qb, qe, tie, stop
-        self.cursor = Cursor(lists, access, start_bound)
+        self.cursor = cursor or Cursor(lists, access, start_bound)
         self.full = (1 << len(lists)) - 1
         self.match_all = match_all
         self.seen: dict[tuple, list] = {}
@@ -226,8 +227,16 @@ class BandSearch:
                 break
         return self.finish()
 
+    def sources(self) -> list:
+        return [self.cursor]
+
     def finish(self) -> tuple[dict[int, int], Trace]:
         self.trace.pieces = len(self.bands)
+        for i in range(len(getattr(self.cursor, "scans", ()))):  # of trees of boxes
+            read = [s.scans[i] for s in self.sources()]
+            self.trace.pages += sum(len(x.pages) for x in read)
+            self.trace.repeated_pages += sum(len(x.pages) for x in read) - len(set().union(*(x.pages for x in read)))
+            self.trace.false_hits += sum(x.false_hits for x in read)
         return self.bands.units(), self.trace
 
 
@@ -235,10 +244,11 @@ class RegionSearch(BandSearch):
     """Versions of the named regions come from streams of full scores, each inserted once; the rest is read by the bands' cursor.
 
     psi: 'max' takes each list's highest last-seen score over all sources, 'per_region' the bands' own cursor only (streams
-    have their own bound). order: 'best_bound' serves the source with the higher bound, 'alternate' takes turns.
+    have their own bound). order: 'best_bound' serves the source with the higher bound, 'alternate' takes turns. cursors: of some regions of trees of boxes, in place of lists;
+    the constrained searches then scan the same trees as the rest. aggregator: 'lattice' or 'plain', that of the constrained searches.
     """
 
-    def __init__(self, lists, qb, qe, k, regions: str = "I", psi: str = "max", order: str = "best_bound", mode: str = "merged", match_all: bool = False, **options):
+    def __init__(self, lists, qb, qe, k, regions: str = "I", psi: str = "max", order: str = "best_bound", mode: str = "merged", match_all: bool = False, cursors=None, aggregator: str = "lattice", **options):
         names = regions.split(",")
 
         def where(p) -> str:
@@ -247,13 +257,16 @@ class RegionSearch(BandSearch):
 
         apart = {n: [[p for p in x if where(p) == n] for x in lists] for n in names}
         rest = [[p for p in x if where(p) not in names] for x in lists]
-        super().__init__(rest, qb, qe, k, match_all, **options)
+        others = tuple(r for r in REGIONS if r not in names)
+        super().__init__(rest, qb, qe, k, match_all, cursor=cursors(others) if cursors else None, **options)
         if match_all:  # a stream's version without all keywords isn't ranked
             for n, own in apart.items():
                 ok = set.intersection(*({(p[1], p[2]) for p in x} for x in own))
                 apart[n] = [[p for p in x if (p[1], p[2]) in ok] for x in own]
         # only region I may be cut at k: its versions cover every moment
-        self.streams = [Stream(apart[n], options.get("access", "round_robin"), k if n == "I" else None) for n in names]
+        need = self.full if match_all and cursors else 0
+        self.streams = [Stream(apart[n], options.get("access", "round_robin"), k if n == "I" else None, cursors((n,)) if cursors else None, need, aggregator == "lattice") for n in names]
+        self.all_streams = list(self.streams)
         self.trace.overlapping = sum(map(len, lists))
         self.mode, self.psi_mode, self.order, self.turn = mode, psi, order, 0
 
@@ -263,6 +276,9 @@ class RegionSearch(BandSearch):
             return self.cursor.psi
         return sum(max(own, *(s.cursor.last[i] for s in self.streams)) for i, own in enumerate(self.cursor.last)) if not self.cursor.done else 0
 
+    def sources(self) -> list:
+        return [self.cursor, *(s.cursor for s in self.all_streams)]
+
     def serve(self, s: Stream) -> bool:
         before = s.accesses
         got = s.advance()

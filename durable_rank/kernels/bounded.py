@@ -68,14 +68,19 @@ class Bounded:
 
 
 class Stream:
-    """Keys with their full scores, best first, on demand; bound is what no key still to come exceeds."""
+    """Keys with their full scores, best first, on demand; bound is what no key still to come exceeds.
 
-    def __init__(self, lists: list[list[tuple]], access: str = "round_robin", limit: int | None = None):
-        self.cursor = Cursor(lists, access)
-        self.spans = {(p[1], p[2]): (p[3], p[4]) for x in lists for p in x}
+    need: lists that a key must be in, others are passed over. lattice: the best of each set of lists seen is kept apart, so that upper bounds, which
+    change with every posting read, are worked out for one key of a set only.
+    """
+
+    def __init__(self, lists: list[list[tuple]], access: str = "round_robin", limit: int | None = None, cursor=None, need: int = 0, lattice: bool = False):
+        self.cursor = cursor or Cursor(lists, access)
+        self.spans: dict[tuple[int, int], tuple[int, int]] = {}
         self.seen: dict[tuple[int, int], list] = {}
-        self.heap: list[tuple[int, int, int]] = []
+        self.heaps: dict[int, list[tuple[int, int, int]]] = {}
         self.given: set = set()
+        self.served, self.need, self.lattice = 0, need, lattice
         self.limit, self.accesses = limit, 0
 
     def _upper(self, key) -> int:
@@ -83,29 +88,38 @@ class Stream:
         return lb + self.cursor.missing(mask)
 
     def _settle(self) -> tuple[int, tuple] | None:
-        """Brings the heap's top up to date: (upper bound, key)."""
-        while self.heap:
-            ub, o, v = self.heap[0]
-            key = (o, v)
-            if key in self.given:
-                heapq.heappop(self.heap)
-                continue
-            now = self._upper(key)
-            if now == -ub:
-                return now, key
-            heapq.heapreplace(self.heap, (-now, o, v))
-        return None
+        """Brings the heaps' tops up to date: (upper bound, key). Plain: one heap by upper bound. Lattice: a heap by lower bound for each set of lists."""
+        best = None
+        for mask, heap in self.heaps.items():
+            while heap:
+                low, o, v = heap[0]
+                key = (o, v)
+                if key in self.given or self.lattice and self.seen[key] != [mask, -low]:
+                    heapq.heappop(heap)
+                    continue
+                now = self._upper(key)
+                if not self.lattice and now != -low:
+                    heapq.heapreplace(heap, (-now, o, v))
+                    continue
+                if best is None or (-now, key) < best:
+                    best = (-now, key)
+                break
+        return (-best[0], best[1]) if best else None
+
+    def _keep(self, key: tuple[int, int]) -> None:
+        mask, lb = self.seen[key]
+        heapq.heappush(self.heaps.setdefault(mask if self.lattice else 0, []), (-(lb if self.lattice else self._upper(key)), *key))
 
     @property
     def bound(self) -> int:
-        if self.limit is not None and len(self.given) >= self.limit:
+        if self.limit is not None and self.served >= self.limit:
             return 0
         top = self._settle()
         return max(self.cursor.psi, top[0] if top else 0)
 
     def advance(self) -> tuple[int, tuple[int, int], tuple[int, int]] | None:
         """Reads until the next key is certain: (score, key, span); None at the end."""
-        if self.limit is not None and len(self.given) >= self.limit:
+        if self.limit is not None and self.served >= self.limit:
             return None
         while True:
             top = self._settle()
@@ -113,6 +127,9 @@ class Stream:
                 ties = [key for key, (_, lb) in self.seen.items() if key not in self.given and key != top[1] and self._upper(key) == top[0] and lb < top[0] and key < top[1]] if not self.cursor.done else []
                 if not ties:
                     self.given.add(top[1])
+                    if self.seen[top[1]][0] & self.need != self.need:
+                        continue
+                    self.served += 1
                     return top[0], top[1], self.spans[top[1]]
             got = self.cursor.next()
             if got is None:
@@ -120,11 +137,12 @@ class Stream:
                     return None
                 continue
             self.accesses += 1
-            i, (s, o, v, *_) = got
+            i, (s, o, v, a, b) = got
+            self.spans[o, v] = (a, b)
             state = self.seen.setdefault((o, v), [0, 0])
             state[0] |= 1 << i
             state[1] += s
-            heapq.heappush(self.heap, (-self._upper((o, v)), o, v))
+            self._keep((o, v))
 
     def __iter__(self) -> Iterator:
         while (got := self.advance()) is not None:

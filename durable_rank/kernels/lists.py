@@ -3,13 +3,16 @@
 from __future__ import annotations
 
 from bisect import bisect_right
-from collections.abc import Iterable, Iterator
+from collections.abc import Iterator
 from dataclasses import dataclass, fields
 
 
 @dataclass
 class Trace:
-    """What a search did. entries counts live bookkeeping; pieces are parts of the interval kept apart."""
+    """What a search did. entries counts live bookkeeping; pieces are parts of the interval kept apart.
+
+    pages, repeated_pages and false_hits count what was read of a tree of boxes: nodes, those of them read before by another source, and postings outside the query.
+    """
 
     accesses: int = 0
     overlapping: int = 0
@@ -17,6 +20,9 @@ class Trace:
     peak_entries: int = 0
     inserts: int = 0
     removals: int = 0
+    pages: int = 0
+    repeated_pages: int = 0
+    false_hits: int = 0
 
     def entries(self, n: int) -> None:
         self.peak_entries = max(self.peak_entries, n)
@@ -96,7 +102,14 @@ class Line:
             yield t, z, item
             t, i = z, i + 1
 
-    def _replace(self, lo: int, hi: int, rows: Iterable[tuple[int, int, tuple]]) -> None:
+    def _replace(self, lo: int, hi: int, rows: list[tuple[int, int, tuple]]) -> None:
+        """Rows take the place of segments lo to hi; touching segments of one item become one, neighbours included."""
+        if lo > 0 and rows and self.rows[lo - 1][1] == rows[0][0] and self.rows[lo - 1][2] == rows[0][2]:
+            lo -= 1
+            rows.insert(0, self.rows[lo])
+        if hi < len(self.rows) and rows and self.rows[hi][0] == rows[-1][1] and self.rows[hi][2] == rows[-1][2]:
+            rows.append(self.rows[hi])
+            hi += 1
         made: list[tuple[int, int, tuple]] = []
         for s, e, item in rows:
             if made and made[-1][1] == s and made[-1][2] == item:

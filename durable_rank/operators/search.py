@@ -104,7 +104,7 @@ def bounded_topk(postings: DataFrame, q: DurableQuery, lattice: bool = False, on
 
     def run(rows: pd.DataFrame) -> pd.DataFrame:
         lists = lists_of(rows, n)
-        found = [(o, v, s, s) for s, (o, v), _ in Stream(lists, limit=k)] if incremental else Bounded(lists, lattice).topk(k)
+        found = [(o, v, s, s) for s, (o, v), _ in Stream(lists, limit=k, lattice=lattice)] if incremental else Bounded(lists, lattice).topk(k)
         return pd.DataFrame(found, columns=["object_id", "version_id", "lower", "upper"])
 
     return rows.groupBy("slab").applyInPandas(run, "object_id bigint, version_id bigint, lower bigint, upper bigint")
