@@ -64,9 +64,9 @@ class Piece:
         return self.blocker is None
 
 
-def adaptive_search(lists: list[list[tuple]], qb: int, qe: int, k: int, match_all: bool = False, tie: str = "total", freeze: bool = True, aggregator: str = "plain", access: str = "round_robin", start_bound: int | None = None) -> tuple[dict[int, int], Trace]:
+def adaptive_search(lists: list[list[tuple]], qb: int, qe: int, k: int, match_all: bool = False, tie: str = "total", freeze: bool = True, aggregator: str = "plain", access: str = "round_robin", start_bound: int | None = None, cursor=None) -> tuple[dict[int, int], Trace]:
     """Units in the top k of each object, and the trace. Pieces that are frozen are neither split nor fed unless freeze is off."""
-    cursor, trace = Cursor(lists, access, start_bound), Trace(overlapping=sum(map(len, lists)))
+    cursor, trace = cursor or Cursor(lists, access, start_bound), Trace(overlapping=sum(map(len, lists)))
     full = (1 << len(lists)) - 1 if match_all else 0
     pieces, starts, waiting = [Piece(qb, qe)], [qb], 1
     while waiting:

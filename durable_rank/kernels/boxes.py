@@ -28,30 +28,32 @@ def may_hold(region: str, box: tuple[int, int, int, int], qb: int, qe: int) -> b
 
 @dataclass
 class Box:
-    """bounds, best score, and what is below: other boxes, or at a leaf postings (score, object, version, begin, end)."""
+    """number (level, node), bounds, best score, and what is below: other boxes, or at level 0 postings (score, object, version, begin, end)."""
 
-    number: int
+    number: tuple[int, int]
     bounds: tuple[int, int, int, int]
     best: int
     below: list
-    leaf: bool
 
 
 class BoxTree:
-    """Leaves in the order of their tiles, FANOUT of them to a node, and so on up."""
+    """Leaves are the tiles that have postings; a node of a level is numbered by its first tile's number divided by FANOUT once for each level."""
 
-    def __init__(self, tiles: list[list[tuple]], fanout: int = FANOUT):
-        self.size = 0
-        level = [self._box([(p[3], p[3], p[4], p[4]) for p in t], max(p[0] for p in t), t, True) for t in tiles if t]
-        self.leaves = len(level)
-        while len(level) > 1:
-            level = [self._box([b.bounds for b in part], max(b.best for b in part), part, False) for part in (level[i : i + fanout] for i in range(0, len(level), fanout))]
-        self.root = level[0] if level else None
+    def __init__(self, tiles: dict[int, list[tuple]], fanout: int = FANOUT):
+        boxes = [_box((0, n), [(p[3], p[3], p[4], p[4]) for p in t], max(p[0] for p in t), t) for n, t in sorted(tiles.items()) if t]
+        self.leaves = self.size = len(boxes)
+        while len(boxes) > 1:
+            groups: dict[int, list[Box]] = {}
+            for b in boxes:
+                groups.setdefault(b.number[1] // fanout, []).append(b)
+            boxes = [_box((own[0].number[0] + 1, n), [b.bounds for b in own], max(b.best for b in own), own) for n, own in groups.items()]
+            self.size += len(boxes)
+        self.root = boxes[0] if boxes else None
 
-    def _box(self, bounds: list[tuple], best: int, below: list, leaf: bool) -> Box:
-        self.size += 1
-        low, high = [min(x) for x in zip(*bounds, strict=True)], [max(x) for x in zip(*bounds, strict=True)]
-        return Box(self.size - 1, (low[0], high[1], low[2], high[3]), best, below, leaf)
+
+def _box(number: tuple[int, int], bounds: list[tuple], best: int, below: list) -> Box:
+    low, high = [min(x) for x in zip(*bounds, strict=True)], [max(x) for x in zip(*bounds, strict=True)]
+    return Box(number, (low[0], high[1], low[2], high[3]), best, below)
 
 
 class BoxScan:
@@ -59,7 +61,7 @@ class BoxScan:
 
     def __init__(self, tree: BoxTree, qb: int, qe: int, regions: tuple[str, ...] = REGIONS):
         self.qb, self.qe, self.regions = qb, qe, regions
-        self.pages: list[int] = []
+        self.pages: list[tuple[int, int]] = []
         self.false_hits = 0
         self.heap: list[tuple] = []
         if tree.root is not None:
@@ -82,7 +84,7 @@ class BoxScan:
                 return (-low, *rest[0])
             box = rest[0]
             self.pages.append(box.number)
-            if not box.leaf:
+            if box.number[0]:
                 for b in box.below:
                     self._offer(b)
                 continue

@@ -15,35 +15,34 @@ from durable_rank.operators.timeline import overlapping
 PAGE, FANOUT, POSTING_BYTES, BOX_BYTES = 256, 128, 16, 44
 
 
-def _grid(n: int) -> int:
-    return max(1, min(64, round((n / PAGE) ** 0.5)))
-
-
-def _cut(rows: DataFrame, by: list[str], x: Column, parts: int, name: str) -> DataFrame:
-    """Adds the number of the quantile range of x, within the groups `by`."""
-    fractions = [i / parts for i in range(1, parts)]
-    if not fractions:
+def _cut(rows: DataFrame, by: list[str], x: Column, most: int, name: str) -> DataFrame:
+    """Adds the number of the quantile range of x within the groups `by`: __side ranges, made of `most` finer ones."""
+    if most == 1:
         return rows.withColumn(name, F.lit(0))
-    bounds = rows.groupBy(*by).agg(F.percentile_approx(x, fractions, 1000).alias("__cuts"))
-    return rows.join(bounds, by).withColumn(name, F.size(F.filter("__cuts", lambda c: c < x))).drop("__cuts")
+    bounds = rows.groupBy(*by).agg(F.percentile_approx(x, [i / most for i in range(1, most)], max(1000, 10 * most)).alias("__cuts"))
+    return rows.join(bounds, by).withColumn(name, F.floor(F.size(F.filter("__cuts", lambda c: c < x)) * F.col("__side") / most).cast("int")).drop("__cuts")
 
 
 def build(postings: DataFrame, layout: str, slices: int = 8) -> DataFrame:
     """Postings with `tile`; layout: flat, sliced (postings that span slices are copied), segment or endpoint."""
     if layout == "flat":
         return postings.withColumn("tile", F.lit(0))
+    if layout == "sliced" and slices == 1:
+        ends = postings.groupBy("keyword").agg(F.min("t_begin").alias("s"), F.max("t_end").alias("e"))
+        return postings.join(ends, "keyword").withColumn("tile", F.lit(0))
     if layout == "sliced":
         cuts = postings.groupBy("keyword").agg(F.percentile_approx("t_begin", [i / slices for i in range(1, slices)], 1000).alias("cuts"), F.min("t_begin").alias("lo"), F.max("t_end").alias("hi"))
         cuts = cuts.select("keyword", F.array_distinct(F.concat(F.array("lo"), "cuts")).alias("from"), "hi")
         ranges = cuts.select("keyword", F.posexplode("from").alias("tile", "s"), F.element_at("from", -1).alias("last"), "from", "hi")
         ranges = ranges.select("keyword", "tile", "s", F.when(F.col("tile") + 1 < F.size("from"), F.col("from")[F.col("tile") + 1]).otherwise(F.col("hi")).alias("e"))
         return postings.join(F.broadcast(ranges), "keyword").where("t_begin < e and t_end > s")  # at most `slices` rows a keyword
-    n = postings.groupBy("keyword").count().agg(F.max("count")).first()[0] or 1
-    side = _grid(n)
+    # as many tiles as the list has pages, a square of them
+    sides = postings.groupBy("keyword").agg(F.greatest(F.lit(1), F.round(F.sqrt(F.count("*") / PAGE)).cast("int")).alias("__side"))
+    most = sides.agg(F.max("__side")).first()[0] or 1
     x, y = (F.col("t_begin"), F.col("t_end")) if layout == "endpoint" else ((F.col("t_begin") + F.col("t_end")) / 2, F.col("score"))
-    rows = _cut(postings, ["keyword"], x, side, "__x")
-    rows = _cut(rows, ["keyword", "__x"], y, side, "__y")
-    return rows.withColumn("tile", F.col("__x") * side + F.col("__y")).drop("__x", "__y")
+    rows = _cut(postings.join(sides, "keyword"), ["keyword"], x, most, "__x")
+    rows = _cut(rows, ["keyword", "__x"], y, most, "__y")
+    return rows.withColumn("tile", F.col("__x") * F.col("__side") + F.col("__y")).drop("__x", "__y", "__side")
 
 
 def boxes(built: DataFrame) -> DataFrame:
@@ -98,13 +97,19 @@ def index_size(built: DataFrame, meta: DataFrame, layout: str) -> DataFrame:
     return n.join(m).select(F.lit(layout).alias("layout"), "postings", "boxes", (F.col("postings") * POSTING_BYTES + F.col("boxes") * BOX_BYTES).alias("bytes"))
 
 
-def slices_for(postings: DataFrame, budget: float = 1.25, options: tuple[int, ...] = (64, 32, 16, 8, 4, 2)) -> int:
-    """The most slices whose copies stay within budget times the postings; one where none does."""
-    n = postings.count()
-    for slices in options:
-        if build(postings, "sliced", slices).count() <= budget * n:
-            return slices
-    return 1
+def slices_for(postings: DataFrame, budget: float | None = None, options: tuple[int, ...] = (64, 32, 16, 8, 4, 2)) -> int:
+    """The most slices whose copies stay within the budget, times the postings; one where none does. By default the budget is the size of the tree of boxes.
+
+    Copies are counted from quantiles: a posting is in one slice more for each bound that lies inside it. One pass and one row, whatever the options.
+    """
+    cuts = postings.groupBy("keyword").agg(*(F.percentile_approx("t_begin", [i / n for i in range(1, n)], 1000).alias(f"cuts{n}") for n in options), F.min("t_begin").alias("lo"))
+    inside = lambda n: 1 + F.size(F.filter(F.array_distinct(F.concat(F.array("lo"), f"cuts{n}")), lambda c: (c > F.col("t_begin")) & (c < F.col("t_end"))))
+    row = postings.join(cuts, "keyword").agg(F.count("*").alias("n"), *(F.sum(inside(n)).alias(f"n{n}") for n in options)).first()
+    if not row.n:
+        return 1
+    if budget is None:
+        budget = 1 + BOX_BYTES * (1 + 1 / FANOUT) / (PAGE * POSTING_BYTES)
+    return max((n for n in options if row[f"n{n}"] <= budget * row.n), default=1)
 
 
 def region_pages(built: DataFrame, meta: DataFrame, q: DurableQuery, stops: DataFrame) -> DataFrame:
