@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 
 #: Bytes that are no part of a word once A-Z is lower-cased, mapped to a blank; A-Z to a-z.
 LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
+BLANKED = np.array([32 if b in b"\t\n\v\f\r" else b for b in range(256)], np.uint8)
 WORDS = bytes(LOWER[b] if 48 <= b <= 57 or 65 <= b <= 90 or 97 <= b <= 122 or b >= 128 else 32 for b in range(256))
 
 
@@ -69,6 +70,24 @@ def text_buffer(texts: pa.StringArray) -> tuple[np.ndarray, np.ndarray]:
     return ends - ends[0], np.frombuffer(texts.buffers()[2] or b"", np.uint8)[ends[0] : ends[-1]]
 
 
+def numbered_words(texts: pa.StringArray, table: np.ndarray) -> tuple[pa.BinaryArray, np.ndarray, np.ndarray]:
+    """Distinct words of the texts' bytes (null: empty), the number of each word in them, and each text's bounds in these numbers.
+
+    table maps bytes, white space to a blank. Distinct words may end in blanks, and one may so be there more than once.
+    """
+    bounds, data = text_buffer(texts.fill_null(""))
+    data = table[data]
+    word = data != 32
+    begin = word.copy()
+    begin[1:] &= ~word[:-1]
+    first = bounds[:-1][np.diff(bounds) > 0]
+    begin[first] = word[first]
+    at = np.flatnonzero(begin)
+    ends = np.append(at, len(data)).astype(np.int32)
+    coded = pa.Array.from_buffers(pa.binary(), len(at), [None, pa.py_buffer(ends), pa.py_buffer(np.ascontiguousarray(data))]).dictionary_encode()
+    return coded.dictionary, coded.indices.to_numpy().astype(np.int64), np.searchsorted(at, bounds)
+
+
 def byte_batches(batches: Iterator[pa.RecordBatch], name: str = "text", most: int = 8 << 20) -> Iterator[pa.RecordBatch]:
     """Slices without copying whose texts have about `most` bytes; a longer text is a slice of its own."""
     for batch in batches:

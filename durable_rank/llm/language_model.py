@@ -5,8 +5,9 @@ within the classes of the most frequent words, the word. All other words fall in
 tail word's probability within its class is its smoothed share there, so that every string has a probability. The network is a
 gated recurrent unit in numpy; the state is carried across windows from a document's first token to its end.
 
-Training is truncated backpropagation on all training documents: partitions train copies side by side, and their weighted mean starts the next round. Biases start at the
-counts' log shares, so that an untrained network equals a class-wise unigram model.
+Training is truncated backpropagation on all training documents, the longer ones in pieces of train_piece tokens that begin afresh: partitions train copies side by side,
+and their weighted mean is the network. One task trains the copies' common start on documents of about start_tokens tokens before. Biases start at the counts' log shares, so that an
+untrained network equals a class-wise unigram model. A copy learns from the documents in the order of its partition, so scores depend on how a table is cut into partitions.
 
 The most frequent table_words words are broadcast with their counts. Occurrences of all others go, packed by block of documents, to
 buckets by hash of the word, which count them over all training documents and send back sums per document.
@@ -31,9 +32,10 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from durable_rank.llm.common import LOWER, documents, fold, small_batches, text_bytes, written
+from durable_rank.llm.common import BLANKED, LOWER, byte_batches, documents, fold, numbered_words, written
 
 END = b"\n"  # no word holds white space
+TABLE = BLANKED[np.frombuffer(LOWER, np.uint8)]
 SCHEMA = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
 BLOCKS = "block long, bucket long, docs binary, held binary, tokens binary, known binary, base binary, model binary, words binary, owners binary, times binary"
 
@@ -49,9 +51,11 @@ class Shape:
     hidden: int = 24
     window: int = 24
     lanes: int = 512
-    train_lanes: int = 64
-    rounds: int = 2
-    rate: float = 4e-3
+    train_lanes: int = 128
+    train_piece: int = 2048
+    start_tokens: int = 1 << 20
+    rounds: int = 1
+    rate: float = 1e-2
     table_words: int = 1 << 17
     buffer_tokens: int = 1_500_000
     seed: int = 3
@@ -88,9 +92,10 @@ def count_words(docs: DataFrame) -> DataFrame:
         def flush():
             return pa.RecordBatch.from_arrays([pa.array(seen.keys(), pa.binary()), pa.array(seen.values(), pa.int64())], ["word", "n"])
 
-        for batch in small_batches(batches):
-            for text in text_bytes(batch):
-                seen.update(text.translate(LOWER).split())
+        for batch in byte_batches(batches):
+            distinct, number, _ = numbered_words(batch.column("text"), TABLE)
+            for w, n in zip(distinct.to_pylist(), np.bincount(number, minlength=len(distinct)).tolist(), strict=True):
+                seen[w.rstrip()] += n
             seen[END] += batch.num_rows
             if len(seen) > 600_000:
                 yield flush()
@@ -140,34 +145,43 @@ def start_weights(words: Lexicon, shape: Shape) -> dict[str, np.ndarray]:
     }
 
 
-def sigmoid(x: np.ndarray) -> np.ndarray:
-    return 1 / (1 + np.exp(-x))
-
-
 def log_softmax(x: np.ndarray) -> np.ndarray:
     x = x - x.max(-1, keepdims=True)
     return x - np.log(np.exp(x).sum(-1, keepdims=True))
 
 
+def shares(x: np.ndarray) -> np.ndarray:
+    """Softmax of x, which is overwritten."""
+    x -= x.max(-1, keepdims=True)
+    np.exp(x, out=x)
+    x /= x.sum(-1, keepdims=True)
+    return x
+
+
 class Network:
     """The unit and its factored output. Symbols: head words by class, then one for each tail class."""
 
     def __init__(self, weights: dict[str, np.ndarray], shape: Shape):
         self.w, self.shape = weights, shape
 
-    def states(self, inputs: np.ndarray, fresh: np.ndarray, h: np.ndarray, keep: list | None = None) -> np.ndarray:
-        """Hidden states of a window (steps, lanes); fresh lanes forget before the step."""
+    def states(self, inputs: np.ndarray, fresh: np.ndarray, h: np.ndarray, keep: np.ndarray | None = None) -> np.ndarray:
+        """Hidden states of a window (steps, lanes); fresh lanes forget before the step. keep gets a step's former state, its part of the candidate, both gates, the candidate."""
         w, n = self.w, self.shape.hidden
-        x = w["embed"][inputs] @ w["wx"] + w["b"]
+        x = (w["embed"] @ w["wx"] + w["b"])[inputs]
         out = np.empty((*inputs.shape, n), np.float32)
         for t in range(len(inputs)):
             h = h * fresh[t][:, None]
             y = h @ w["wh"]
-            gates = sigmoid(x[t, :, : 2 * n] + y[:, : 2 * n])
+            gates = x[t, :, : 2 * n] + y[:, : 2 * n]
+            np.negative(gates, out=gates)
+            np.exp(gates, out=gates)
+            gates += 1
+            np.reciprocal(gates, out=gates)
             r, z = gates[:, :n], gates[:, n:]
             m = np.tanh(x[t, :, 2 * n :] + r * y[:, 2 * n :])
             if keep is not None:
-                keep.append((h, y[:, 2 * n :], r, z, m))
+                for i, part in enumerate((h, y[:, 2 * n :], r, z, m)):
+                    keep[i, t] = part
             h = m + z * (h - m)
             out[t] = h
         return out
@@ -190,32 +204,33 @@ class Network:
     def gradient(self, inputs: np.ndarray, target: np.ndarray, fresh: np.ndarray, live: np.ndarray, h0: np.ndarray) -> tuple[dict[str, np.ndarray], np.ndarray]:
         """Gradient of the mean loss of a window's live tokens, and its last states."""
         s, w, n = self.shape, self.w, self.shape.hidden
-        kept: list = []
+        kept = np.empty((5, *inputs.shape, n), np.float32)
         hs = self.states(inputs, fresh, h0, kept)
         flat, t_flat, mask = hs.reshape(-1, n), target.reshape(-1), live.reshape(-1)
-        scale = 1 / max(1, mask.sum())
+        scale = np.float32(1 / max(1, mask.sum()))
         classes = np.where(t_flat < s.heads, t_flat // s.per_class, t_flat - s.heads + s.classes)
         g = {k: np.zeros_like(v) for k, v in w.items()}
-        d = np.exp(log_softmax(flat @ w["wc"] + w["bc"]))
+        d = shares(flat @ w["wc"] + w["bc"])
         d[np.arange(len(d)), classes] -= 1
         d *= (mask * scale)[:, None]
         g["wc"], g["bc"], dh = flat.T @ d, d.sum(0), d @ w["wc"].T
-        order = np.argsort(at := np.where(mask, classes, s.classes + s.tails), kind="stable")
+        order = np.argsort(at := np.where(mask, classes, s.classes + s.tails).astype(np.uint16), kind="stable")
         cuts = np.searchsorted(at[order], np.arange(s.classes + 1))
         for c in range(s.classes):
             rows = order[cuts[c] : cuts[c + 1]]
             if len(rows):
-                d = np.exp(log_softmax(flat[rows] @ w["ww"][c] + w["bw"][c]))
+                own = flat[rows]
+                d = shares(own @ w["ww"][c] + w["bw"][c])
                 d[np.arange(len(rows)), t_flat[rows] - c * s.per_class] -= 1
                 d *= scale
-                g["ww"][c], g["bw"][c] = flat[rows].T @ d, d.sum(0)
+                g["ww"][c], g["bw"][c] = own.T @ d, d.sum(0)
                 dh[rows] += d @ w["ww"][c].T
         dh = dh.reshape(hs.shape)
-        h, y, r, z, m = (np.stack(x) for x in zip(*kept, strict=True))
+        h, y, r, z, m = kept
         # what a step's gradient is multiplied by, for all steps at once
         by_m, by_z, by_r = (1 - z) * (1 - m * m), (h - m) * z * (1 - z), y * r * (1 - r)
         carry, back = np.zeros_like(h0), np.ascontiguousarray(w["wh"].T)
-        dx, dy = (np.empty((*inputs.shape, 3 * n), h.dtype) for _ in range(2))
+        dx, dy = (np.empty((*inputs.shape, 3 * n), np.float32) for _ in range(2))
         for t in range(len(inputs) - 1, -1, -1):
             dt = dh[t] + carry
             dm = dt * by_m[t]
@@ -226,11 +241,14 @@ class Network:
             dy[t, :, 2 * n :] = dm * r[t]
             carry = (dt * z[t] + dy[t] @ back) * fresh[t][:, None]
         g["wh"] = h.reshape(-1, n).T @ dy.reshape(-1, 3 * n)
-        rows = dx.reshape(-1, 3 * n)
-        g["b"] = rows.sum(0)
-        seen = w["embed"][inputs.reshape(-1)]
-        g["wx"] = seen.T @ rows
-        np.add.at(g["embed"], inputs.reshape(-1), rows @ w["wx"].T)
+        # sums by input symbol first: all that comes before the gates is one row a symbol
+        seen = inputs.reshape(-1).astype(np.uint16)
+        order = np.argsort(seen, kind="stable")
+        sorted_seen = seen[order]
+        begin = np.flatnonzero(np.append(True, sorted_seen[1:] != sorted_seen[:-1]))
+        symbols, rows = sorted_seen[begin], np.add.reduceat(dx.reshape(-1, 3 * n)[order], begin, axis=0)
+        g["b"], g["wx"] = rows.sum(0), w["embed"][symbols].T @ rows
+        g["embed"][symbols] = rows @ w["wx"].T
         return g, hs[-1]
 
 
@@ -247,34 +265,37 @@ def laid_out(sizes: np.ndarray, lanes: int) -> list[list[int]]:
     return sorted((x for x in out if x), key=lambda x: -sum(int(sizes[d]) for d in x))
 
 
-def windows(symbols: list[np.ndarray], shape: Shape, lanes: int) -> Iterator[Iterator[np.ndarray]]:
-    """inputs, targets, fresh (0 where a document begins) and document of each token, window by window; finished lanes go."""
+def windows(symbols: list[np.ndarray], shape: Shape, lanes: int, even: bool = False) -> Iterator[tuple[np.ndarray, ...]]:
+    """inputs, targets, fresh (0 where a document begins) and document of each token, window by window; finished lanes go.
+
+    Held are a few numbers a token, in the order of the lanes, and one window, however long the longest document is. even: windows get longer as lanes
+    get fewer, so that each has about as many tokens.
+    """
     sizes = np.array([len(x) for x in symbols], np.int64)
     lay = laid_out(sizes, lanes)
+    if not lay:
+        return
+    order = [d for x in lay for d in x]
     lengths = np.array([int(sizes[x].sum()) for x in lay])
-    longest = int(lengths[0]) if lay else 0
+    starts = np.cumsum(lengths) - lengths
+    targets, owners = np.concatenate([symbols[d] for d in order]).astype(np.int32), np.repeat(np.array(order, np.int32), sizes[order])
+    fresh = np.ones(len(targets), np.float32)
+    fresh[np.cumsum(sizes[order]) - sizes[order]] = 0
     # a document begins after an end token; an idle place has document -1
-    all_targets, all_owners, all_inputs = np.zeros((len(lay), longest), np.int32), np.full((len(lay), longest), -1, np.int32), np.zeros((len(lay), longest), np.int32)
-    all_fresh = np.zeros((len(lay), longest), np.float32)
-    for i, x in enumerate(lay):
-        z = int(lengths[i])
-        all_targets[i, :z] = np.concatenate([symbols[d] for d in x])
-        all_owners[i, :z] = np.repeat(x, sizes[x])
-        all_inputs[i, 1:z] = all_targets[i, : z - 1]
-        all_fresh[i, :z] = 1
-        begin = np.cumsum([0, *sizes[x][:-1]])
-        all_fresh[i, begin] = 0
-        all_inputs[i, begin] = 0
-    for at in range(0, longest, shape.window):
+    inputs = np.append(0, targets[:-1]).astype(np.int32) * (fresh > 0)
+    at, longest = 0, int(lengths[0])
+    while at < longest:
         n = int((lengths > at).sum())
-        cut = (slice(0, n), slice(at, min(longest, at + shape.window)))
-        yield (np.ascontiguousarray(x[cut].T) for x in (all_inputs, all_targets, all_fresh, all_owners))
+        step = np.arange(at, at := min(longest, at + shape.window * (max(1, len(lay) // n) if even else 1)))[:, None]
+        idle = step >= lengths[:n]
+        place = np.where(idle, 0, starts[:n] + step)
+        yield np.where(idle, 0, inputs[place]), np.where(idle, 0, targets[place]), np.where(idle, np.float32(0), fresh[place]), np.where(idle, -1, owners[place])
 
 
 def document_logs(symbols: list[np.ndarray], network: Network) -> np.ndarray:
     """Natural log of each document's classes and head words."""
     total, h = np.zeros(len(symbols)), np.zeros((0, network.shape.hidden), np.float32)
-    for inputs, target, fresh, owner in windows(symbols, network.shape, network.shape.lanes):
+    for inputs, target, fresh, owner in windows(symbols, network.shape, network.shape.lanes, even=True):
         n = inputs.shape[1]
         h = h[:n] if len(h) else np.zeros((n, network.shape.hidden), np.float32)
         hs = network.states(inputs, fresh, h)
@@ -304,52 +325,87 @@ def train_on(symbols: list[np.ndarray], network: Network) -> None:
             w[k] -= shape.rate * (m[k] / (1 - 0.9**step)) / (np.sqrt(v[k] / (1 - 0.99**step)) + 1e-6)
 
 
-def read_words(words: list[bytes], lex: Lexicon, shape: Shape) -> tuple[np.ndarray, np.ndarray]:
-    """Table numbers of the words (-1: none), and symbols with the end token's behind them."""
-    get = lex.number.get
-    number = np.array([get(w, -1) for w in words], np.int64)
-    out = np.zeros(len(words) + 1, np.int32)
-    if len(words):
-        out[:-1] = lex.symbol[number] if len(lex.symbol) else 0
-        none = np.flatnonzero(number < 0)
-        heads, tails, crc = shape.heads, shape.tails, zlib.crc32
-        out[none] = [heads + crc(words[i][-2:]) % tails for i in none.tolist()]
-    return number, out
+@dataclass
+class Words:
+    """A batch's distinct words, of each its table number (-1: none) and symbol, the words' numbers among them, and each text's bounds."""
+
+    distinct: list[bytes]
+    known: np.ndarray
+    symbol: np.ndarray
+    number: np.ndarray
+    bounds: np.ndarray
+
+    def documents(self) -> list[np.ndarray]:
+        """Symbols of each text, with the end token's behind them."""
+        flat = self.symbol[self.number]
+        out = []
+        for a, b in zip(self.bounds[:-1].tolist(), self.bounds[1:].tolist(), strict=True):
+            own = np.zeros(b - a + 1, np.int32)
+            own[:-1] = flat[a:b]
+            out.append(own)
+        return out
+
+
+def read_words(texts: pa.StringArray, lex: Lexicon, shape: Shape) -> Words:
+    distinct, number, bounds = numbered_words(texts, TABLE)
+    distinct = [w.rstrip() for w in distinct.to_pylist()]
+    get, heads, tails, crc = lex.number.get, shape.heads, shape.tails, zlib.crc32
+    known = np.fromiter((get(w, -1) for w in distinct), np.int64, len(distinct))
+    symbol = lex.symbol[known] if len(lex.symbol) else np.zeros(len(distinct), np.int32)
+    none = np.flatnonzero(known < 0)
+    symbol[none] = [heads + crc(distinct[i][-2:]) % tails for i in none.tolist()]
+    return Words(distinct, known, symbol.astype(np.int32), number, bounds)
 
 
 def fit(train: DataFrame, words, weights: dict[str, np.ndarray], shape: Shape) -> dict[str, np.ndarray]:
-    """train: text. Rounds of side-by-side training; weights are averaged by the tokens each copy has seen."""
-    sc = train.sparkSession.sparkContext
-    names, sizes = list(weights), [weights[k].size for k in weights]
-    own = train.select(F.col("text").cast("string").alias("text"))
+    """train: doc_id, text. A start from few documents in one task, so that copies begin close to each other, then rounds over all in all tasks, each a mean of its copies."""
+    share = min(1.0, shape.start_tokens / max(1, words.value.tokens))
+    some = train.where(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 31)) < F.lit(math.ceil(share * (1 << 31)))).select(F.col("text").cast("string").alias("text"))
+    weights = mean_of_copies(some.distinct().repartition(1), words, weights, shape)
     for _ in range(shape.rounds):
-        shared = sc.broadcast(weights)
-
-        def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
-            network, seen, held, tokens = None, 0, [], 0
-            for batch in small_batches(batches):
-                for text in text_bytes(batch):
-                    held.append(read_words(text.translate(LOWER).split(), words.value, shape)[1])
-                    tokens += len(held[-1])
+        weights = mean_of_copies(train.select(F.col("text").cast("string").alias("text")), words, weights, shape)
+    return weights
+
+
+def mean_of_copies(texts: DataFrame, words, weights: dict[str, np.ndarray], shape: Shape, fan: int = 64) -> dict[str, np.ndarray]:
+    """Each partition trains a copy on all its texts; weights are averaged by the tokens that copies have seen, `fan` copies to a task and step, the last few here."""
+    names, sizes = list(weights), [weights[k].size for k in weights]
+    shared = texts.sparkSession.sparkContext.broadcast(weights)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        network, seen, held, tokens = Network({k: x.copy() for k, x in shared.value.items()}, shape), 0, [], 0
+        for batch in byte_batches(batches):
+            for own in read_words(batch.column("text"), words.value, shape).documents():
+                held += [own[at : at + shape.train_piece] for at in range(0, len(own), shape.train_piece)]
+                tokens += len(own)
                 if tokens >= shape.buffer_tokens:
-                    network = network or Network({k: x.copy() for k, x in shared.value.items()}, shape)
                     train_on(held, network)
                     seen, held, tokens = seen + tokens, [], 0
-            if held:
-                network = network or Network({k: x.copy() for k, x in shared.value.items()}, shape)
-                train_on(held, network)
-                seen += tokens
-            if network:
-                flat = np.concatenate([network.w[k].reshape(-1) for k in names]).astype(float)
-                yield pa.RecordBatch.from_arrays([pa.array([seen]), pa.array([flat.tolist()], pa.list_(pa.float64()))], ["seen", "flat"])
-
-        copies = own.mapInArrow(run, "seen long, flat array<double>").select("seen", F.posexplode("flat"))
-        mean = {r.pos: r.x for r in copies.groupBy("pos").agg((F.sum(F.col("seen") * F.col("col")) / F.sum("seen")).alias("x")).collect()}  # one row for each weight
-        if not mean:
-            break
-        flat = np.array([mean[i] for i in range(len(mean))], np.float32)
-        weights = {k: part.reshape(weights[k].shape) for k, part in zip(names, np.split(flat, np.cumsum(sizes)[:-1]), strict=True)}
-    return weights
+        if held:
+            train_on(held, network)
+            seen += tokens
+        if seen:
+            flat = np.concatenate([network.w[k].reshape(-1) for k in names]).astype("<f8")
+            yield pa.RecordBatch.from_arrays([pa.array([seen]), pa.array([(seen * flat).tobytes()], pa.binary())], ["seen", "total"])
+
+    def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        seen, total = 0, np.zeros(sum(sizes))
+        for batch in batches:
+            for n, raw in zip(batch.column("seen").to_pylist(), batch.column("total").to_pylist(), strict=True):
+                seen, total = seen + n, total + np.frombuffer(raw, "<f8")
+        if seen:
+            yield pa.RecordBatch.from_arrays([pa.array([seen]), pa.array([total.tobytes()], pa.binary())], ["seen", "total"])
+
+    kind = "seen long, total binary"
+    copies, n = texts.mapInArrow(run, kind), texts.rdd.getNumPartitions()
+    while n > 16:
+        n = -(-n // fan)
+        copies = copies.repartition(n).mapInArrow(add, kind)
+    rows = copies.collect()  # at most 16, each of the network's size
+    if not rows:
+        return weights
+    flat = (sum(np.frombuffer(r.total, "<f8") for r in sorted(rows)) / sum(r.seen for r in rows)).astype(np.float32)
+    return {k: part.reshape(weights[k].shape) for k, part in zip(names, np.split(flat, np.cumsum(sizes)[:-1]), strict=True)}
 
 
 def put(x: np.ndarray, kind: str) -> bytes:
@@ -371,13 +427,13 @@ def score_blocks(docs: DataFrame, words, weights, shape: Shape, buckets: int) ->
         held: list = []
         rows: list[tuple] = []
         symbols: list[np.ndarray] = []
-        rare: tuple[list, list, list] = ([], [], [])
+        rare: list[tuple[np.ndarray, ...]] = []
         tokens = 0
 
         def flush():
             model = document_logs(symbols, network) + np.array([r[3] for r in rows])
             out = [(base_block + made, None, put([NO_ID if i is None else i for i in ids], "<i8"), bytes(held), put([r[0] for r in rows], "<i8"), put([r[1] for r in rows], "<i8"), put([r[2] for r in rows], "<f8"), put(model, "<f8"), None, None, None)]
-            key, owner, times = np.array(rare[0], np.uint64), np.array(rare[1], np.int64), np.array(rare[2], np.int64)
+            key, owner, times = (np.concatenate(x) for x in zip(*rare, strict=True))
             bucket = (key % np.uint64(buckets)).astype(np.int64)
             order = np.lexsort((owner, key, bucket))
             cuts = np.searchsorted(bucket[order], np.arange(buckets + 1))
@@ -390,25 +446,29 @@ def score_blocks(docs: DataFrame, words, weights, shape: Shape, buckets: int) ->
 
         end = lex.number.get(END)
         end_log = math.log(0.5) if end is None else float(log_count[end])
-        for batch in small_batches(batches):
-            for i, h, text in zip(batch.column("doc_id").to_pylist(), batch.column("held_out").to_pylist(), text_bytes(batch), strict=True):
-                own = text.translate(LOWER).split()
-                number, s = read_words(own, lex, shape)
-                there = number >= 0
-                logs = log_count[number[there]]
-                is_tail = s[:-1] >= shape.heads
-                # tail words of the table give their count's log to both sums; those outside get it from the buckets
-                inner = float(logs[is_tail[there]].sum()) - float(log_tail[s[:-1][is_tail] - shape.heads].sum())
-                rows.append((len(s), len(logs) + (end is not None), float(logs.sum()) + end_log, inner))
-                unknown = [own[k] for k in np.flatnonzero(~there).tolist()]
-                for w, n in Counter(unknown).items():
-                    rare[0].append(digest(w, 42)), rare[1].append(len(ids)), rare[2].append(n)
-                ids.append(i), held.append(bool(h)), symbols.append(s)
-                tokens += len(s)
-                if tokens >= shape.buffer_tokens:
-                    yield flush()
-                    made += 1
-                    ids, held, rows, symbols, rare, tokens = [], [], [], [], ([], [], []), 0
+        for batch in byte_batches(batches, most=4 << 20):
+            own = read_words(batch.column("text"), lex, shape)
+            n, d = np.diff(own.bounds), len(own.bounds) - 1
+            doc, sym, known = np.repeat(np.arange(d), n), own.symbol[own.number], own.known[own.number]
+            there, tail = known >= 0, sym >= shape.heads
+            logs = np.where(there, log_count[known], 0.0) if len(log_count) else np.zeros(len(known))
+            # tail words of the table give their count's log to both sums; those outside get it from the buckets
+            inner = np.bincount(doc, np.where(tail, logs - log_tail[np.where(tail, sym - shape.heads, 0)], 0.0), d)
+            rows += zip((n + 1).tolist(), (np.bincount(doc, there, d).astype(int) + (end is not None)).tolist(), (np.bincount(doc, logs, d) + end_log).tolist(), inner.tolist(), strict=True)
+            pair, times = np.unique(doc[~there] * len(own.distinct) + own.number[~there], return_counts=True)
+            word = pair % max(1, len(own.distinct))
+            digests = np.zeros(len(own.distinct), np.uint64)
+            some = np.unique(word)
+            digests[some] = [digest(own.distinct[i], 42) for i in some.tolist()]
+            rare.append((digests[word], len(ids) + pair // max(1, len(own.distinct)), times))
+            ids += batch.column("doc_id").to_pylist()
+            held += batch.column("held_out").to_pylist()
+            symbols += own.documents()
+            tokens += int(n.sum()) + d
+            if tokens >= shape.buffer_tokens:
+                yield flush()
+                made += 1
+                ids, held, rows, symbols, rare, tokens = [], [], [], [], [], 0
         if ids:
             yield flush()
 

@@ -28,7 +28,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from durable_rank.llm.common import byte_batches, documents, text_buffer
+from durable_rank.llm.common import BLANKED, byte_batches, documents, numbered_words, text_buffer
 from durable_rank.llm.token_counts import byte_alphabet
 
 MEMO = 200_000
@@ -204,24 +204,18 @@ class WordIds:
 
         Words are found in the texts' bytes, each with the white space behind it, and numbered by Arrow.
         """
-        texts, tail = texts.fill_null(""), end.to_bytes(4, "little")
-        bounds, data = text_buffer(texts)
-        if not len(data):
+        tail = end.to_bytes(4, "little")
+        words, number, bounds = numbered_words(texts, BLANKED)
+        if not len(number):
             return [tail] * len(texts)
-        begin = ~SPACE[data]
-        begin[1:] &= ~begin[:-1]
-        begin[bounds[:-1][np.diff(bounds) > 0]] = True
-        at = np.flatnonzero(begin)
-        coded = pa.StringArray.from_buffers(len(at), pa.py_buffer(np.append(at, len(data)).astype(np.int32)), pa.py_buffer(data)).dictionary_encode()
-        ids, first, size = self.words(coded.dictionary)
-        number = coded.indices.to_numpy()
+        ids, first, size = self.words(words)
         many = size[number]
         ends = np.cumsum(many)
         whole = ids[np.repeat(first[number] - ends + many, many) + np.arange(ends[-1])].tobytes()
-        cuts = (4 * np.append(0, ends)[np.searchsorted(at, bounds)]).tolist()
+        cuts = (4 * np.append(0, ends)[bounds]).tolist()
         return [whole[a:b] + tail for a, b in zip(cuts, cuts[1:], strict=False)]
 
-    def words(self, words: pa.StringArray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    def words(self, words: pa.BinaryArray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """Ids of the words, each of which may end in white space, and of each word its first place in them and their number."""
         bounds, data = text_buffer(words)
         keep = ~SPACE[data]

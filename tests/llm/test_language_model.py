@@ -4,9 +4,10 @@ import zlib
 from collections import Counter
 
 import numpy as np
+import pyarrow as pa
 import pytest
 
-from durable_rank.llm.language_model import Lexicon, Network, Shape, document_logs, fit, op2_language_model, read_words, score_documents, start_weights, train_on, windows
+from durable_rank.llm.language_model import Lexicon, Network, Shape, document_logs, fit, mean_of_copies, op2_language_model, read_words, score_documents, start_weights, train_on, windows
 
 
 def tiny(**more):
@@ -64,11 +65,11 @@ def test_probabilities_sum_to_one_and_training_helps():
 
 
 def test_every_training_document_is_learnt_from(spark):
-    shape = Shape(classes=2, per_class=3, tails=2, embed=4, hidden=5, window=6, lanes=3, train_lanes=2, rounds=1)
+    shape = Shape(classes=2, per_class=3, tails=2, embed=4, hidden=5, window=6, lanes=3, train_lanes=2, rounds=1, start_tokens=0)
     lex = Lexicon({}, np.zeros(0, int), np.zeros(0), 10, 5, np.zeros(2), np.array([3, 2, 1, 1, 1, 1.0]), np.array([2.0, 1.0]))
     texts = [f"some words {i} of text {i * 7}" for i in range(40)]
     net = Network(start_weights(lex, shape), shape)
-    train_on([read_words(t.encode().split(), lex, shape)[1] for t in texts], net)
+    train_on(read_words(pa.array(texts), lex, shape).documents(), net)
     df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").coalesce(1)
     got = fit(df, spark.sparkContext.broadcast(lex), start_weights(lex, shape), shape)
     assert all(np.allclose(got[k], net.w[k], atol=1e-5) for k in net.w)
@@ -101,3 +102,48 @@ def test_documents(spark):
     assert sorted(((r.doc_id, r.held_out, r.n_tokens, r.n_known, r.train_tokens, round(r.base_score, 5)) for r in rows), key=str) == brute(docs)
     held = [r for r in rows if r.held_out]
     assert sum(r.score for r in held) > sum(r.base_score for r in held)
+
+
+def test_very_long_texts_take_no_more_memory():
+    """A text of two million tokens beside a thousand short ones: windows hold a few numbers a token."""
+    import tracemalloc
+
+    from durable_rank.llm.language_model import windows
+
+    shape, rng = Shape(), np.random.default_rng(2)
+    symbols = [rng.integers(0, shape.heads, n).astype(np.int32) for n in (2_000_000, *[40] * 1000)]
+    for even, lanes in ((True, shape.lanes), (False, shape.train_lanes)):
+        tracemalloc.start()
+        seen = 0
+        for inputs, target, fresh, owner in windows(symbols, shape, lanes, even):
+            assert inputs.shape == target.shape == fresh.shape == owner.shape and inputs.size <= 2 * shape.window * lanes
+            seen += int((owner >= 0).sum())
+        peak = tracemalloc.get_traced_memory()[1]
+        tracemalloc.stop()
+        assert seen == 2_040_000 and peak < 200 << 20
+
+
+def test_windows_cover_documents_in_order():
+    shape, rng = Shape(window=5), np.random.default_rng(3)
+    from durable_rank.llm.language_model import windows
+
+    symbols = [rng.integers(1, 9, n).astype(np.int32) for n in (17, 3, 1, 9, 30, 2)]
+    for even in (False, True):
+        got = {i: [] for i in range(6)}
+        for inputs, target, fresh, owner in windows(symbols, shape, 3, even):
+            for lane in range(inputs.shape[1]):
+                for x, t, f, o in zip(inputs[:, lane], target[:, lane], fresh[:, lane], owner[:, lane], strict=True):
+                    if o >= 0:
+                        assert (f == 0) == (not got[o]) and x == (got[o][-1] if got[o] else 0)
+                        got[o].append(t)
+        assert all(got[i] == x.tolist() for i, x in enumerate(symbols))
+
+
+def test_mean_of_copies_in_steps(spark):
+    shape = Shape(classes=2, per_class=3, tails=2, embed=4, hidden=5, window=6, train_lanes=2)
+    lex = Lexicon({}, np.zeros(0, int), np.zeros(0), 10, 5, np.zeros(2), np.array([3, 2, 1, 1, 1, 1.0]), np.array([2.0, 1.0]))
+    df = spark.createDataFrame([(f"some words {i} of text {i * 7}",) for i in range(90)], "text string").repartition(30)
+    words, start = spark.sparkContext.broadcast(lex), start_weights(lex, shape)
+    a, b = mean_of_copies(df, words, start, shape, fan=4), mean_of_copies(df, words, start, shape, fan=64)
+    assert all(np.allclose(a[k], b[k], atol=1e-6) for k in a) and any(not np.allclose(a[k], start[k]) for k in a)
+    assert all(np.array_equal(start[k], x) for k, x in mean_of_copies(df.limit(0), words, start, shape).items())
