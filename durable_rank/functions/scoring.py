@@ -42,17 +42,23 @@ def attribute_score(value: Column, scale: float = 1.0) -> Column:
     return F.greatest(F.round(value * scale).cast("bigint"), F.lit(0).cast("bigint"))
 
 
+def cosine_of(a: Column, b: Column) -> Column:
+    """Cosine of two vectors in column functions; 0 where either is null, zero or of another length."""
+    dot = lambda x, y: F.aggregate(F.zip_with(x, y, lambda u, v: u.cast("double") * v.cast("double")), F.lit(0.0), lambda s, u: s + u)
+    n = F.sqrt(dot(a, a)) * F.sqrt(dot(b, b))
+    return F.when((F.size(a) == F.size(b)) & (n > 0), dot(a, b) / n).otherwise(F.lit(0.0))
+
+
 @F.pandas_udf(DoubleType())
 def cosine(a: pd.Series, b: pd.Series) -> pd.Series:
-    """Cosine of two vectors; 0 where either is null or zero."""
+    """The same for SQL users, a batch at a time: vectors of one length are one matrix."""
     import numpy as np
 
-    out = []
-    for x, y in zip(a, b, strict=True):
-        if x is None or y is None:
-            out.append(0.0)
-            continue
-        x, y = np.asarray(x, float), np.asarray(y, float)
-        n = float(np.linalg.norm(x) * np.linalg.norm(y))
-        out.append(float(x @ y) / n if n else 0.0)
+    out = np.zeros(len(a))
+    size = [len(x) if x is not None and y is not None and len(x) == len(y) else 0 for x, y in zip(a, b, strict=True)]
+    for n in {*size} - {0}:
+        at = [i for i, m in enumerate(size) if m == n]
+        x, y = (np.array([v.iloc[i] for i in at], float) for v in (a, b))
+        norm = np.linalg.norm(x, axis=1) * np.linalg.norm(y, axis=1)
+        out[at] = np.divide((x * y).sum(1), norm, out=np.zeros(len(at)), where=norm > 0)
     return pd.Series(out)

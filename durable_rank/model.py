@@ -52,6 +52,10 @@ class DurableQuery:
     def but(self, **changes) -> DurableQuery:
         return replace(self, **changes)
 
+    def combined(self, score: Column) -> Column:
+        """A summed score as it is shown: the mean over the keywords for 'avg', which keeps the order."""
+        return score / F.lit(float(len(self.keywords))) if self.combine == "avg" else score
+
     def bit(self) -> Column:
         """Bit of the row's keyword in this query."""
         out = F.lit(0)

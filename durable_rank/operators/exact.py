@@ -9,16 +9,12 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from durable_rank.model import DurableQuery, answers
-from durable_rank.operators.timeline import best_first, pieces, to_slabs, version_scores
+from durable_rank.operators.timeline import best_first, pieces, query_slabs, to_slabs, version_scores
 
 
-def default_width(q: DurableQuery) -> int:
-    return max(1, -(-q.length // 16))
-
-
-def top_per_piece(postings: DataFrame, q: DurableQuery, width: int | None = None) -> DataFrame:
+def top_per_piece(postings: DataFrame, q: DurableQuery, width: int | list[int] | None = None) -> DataFrame:
     """a, b, rank, object_id, score of the k best in each elementary piece."""
-    width = width or default_width(q)
+    width = width or query_slabs(postings, q)
     versions = version_scores(postings, q)
     cut = to_slabs(versions, q, width).select("slab", F.col("a").alias("va"), F.col("b").alias("vb"), "object_id", "score")
     found = pieces(versions, q, width).join(cut, "slab").where("va <= a and vb >= b")
@@ -26,7 +22,7 @@ def top_per_piece(postings: DataFrame, q: DurableQuery, width: int | None = None
     return found.withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= q.k).select("a", "b", "rank", "object_id", "score")
 
 
-def exact_split(postings: DataFrame, q: DurableQuery, width: int | None = None, threshold: bool = True) -> DataFrame:
+def exact_split(postings: DataFrame, q: DurableQuery, width: int | list[int] | None = None, threshold: bool = True) -> DataFrame:
     """Top k of every piece, lengths added up by object. Pieces meet versions by equality on the slab."""
     return answers(top_per_piece(postings, q, width).select("object_id", (F.col("b") - F.col("a")).alias("units")), q, threshold)
 
@@ -60,8 +56,8 @@ def sweep_slab(rows: pd.DataFrame, k: int) -> pd.DataFrame:
     return pd.DataFrame({"object_id": list(units), "units": list(units.values())}, dtype="int64")
 
 
-def exact_sweep(postings: DataFrame, q: DurableQuery, width: int | None = None, threshold: bool = True) -> DataFrame:
+def exact_sweep(postings: DataFrame, q: DurableQuery, width: int | list[int] | None = None, threshold: bool = True) -> DataFrame:
     """A sweep in each slab; durability adds up over slabs."""
-    cut = to_slabs(version_scores(postings, q), q, width or default_width(q)).select("slab", "a", "b", "object_id", "score")
+    cut = to_slabs(version_scores(postings, q), q, width or query_slabs(postings, q)).select("slab", "a", "b", "object_id", "score")
     k = q.k
     return answers(cut.groupBy("slab").applyInPandas(lambda rows: sweep_slab(rows, k), "object_id bigint, units bigint"), q, threshold)

@@ -50,3 +50,17 @@ def batch(postings: DataFrame, queries: DataFrame) -> DataFrame:
     top = units.withColumn("rank", F.row_number().over(w)).where("rank <= k")
     n = top.groupBy("query_id", "qb", "qe", "r", "object_id").agg(F.count("*").alias("durable_units"))
     return n.where("durable_units * 1000000 >= round(r * 1000000) * (qe - qb)").select("query_id", "object_id", "durable_units")
+
+
+def batch_baselines(postings: DataFrame, queries: DataFrame) -> DataFrame:
+    """query_id, other, object_id: the k best of every query by least, greatest and mean score over its interval; units without version count as zero."""
+    words = queries.select("query_id", "qb", "qe", "k", F.explode("keywords").alias("keyword"))
+    p = postings.join(words, "keyword").where("t_begin < qe and t_end > qb and score > 0")
+    v = p.groupBy("query_id", "qb", "qe", "k", "object_id", "version_id", "t_begin", "t_end").agg(F.sum("score").alias("score"))
+    held = F.least("t_end", "qe") - F.greatest("t_begin", "qb")
+    per = v.groupBy("query_id", "qb", "qe", "k", "object_id").agg(F.max("score").alias("max"), F.min("score").alias("lo"), F.sum(held).alias("held"), F.sum(F.col("score") * held).alias("area"))
+    span = F.col("qe") - F.col("qb")
+    per = per.withColumns({"min": F.when(F.col("held") < span, F.lit(0)).otherwise(F.col("lo")), "avg": F.floor(F.col("area") / span)})
+    long = per.select("query_id", "k", "object_id", F.explode(F.array(*(F.struct(F.lit(h).alias("other"), F.col(h).cast("bigint").alias("value")) for h in ("min", "max", "avg")))).alias("x")).select("query_id", "k", "object_id", "x.*")
+    w = Window.partitionBy("query_id", "other").orderBy(F.desc("value"), "object_id")
+    return long.where("value > 0").withColumn("rank", F.row_number().over(w)).where("rank <= k").select("query_id", "other", "object_id")

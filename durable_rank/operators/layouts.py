@@ -112,15 +112,6 @@ def slices_for(postings: DataFrame, budget: float | None = None, options: tuple[
     return max((n for n in options if row[f"n{n}"] <= budget * row.n), default=1)
 
 
-def region_pages(built: DataFrame, meta: DataFrame, q: DurableQuery, stops: DataFrame) -> DataFrame:
-    """pages, distinct_pages of region search over boxes: a box that holds both region I and other postings is read by both sources."""
-    hit = prioritised(meta, q, stops).withColumn("pages", F.ceil(F.col("n") / PAGE))
-    first = (F.col("tb_lo") <= q.qb) & (F.col("te_hi") >= q.qe)
-    rest = (F.col("tb_hi") > q.qb) | (F.col("te_lo") < q.qe)
-    times = first.cast("int") + rest.cast("int")
-    return hit.agg(F.coalesce(F.sum(F.col("pages") * times), F.lit(0)).alias("pages"), F.coalesce(F.sum(F.when(times > 0, F.col("pages"))), F.lit(0)).alias("distinct_pages"))
-
-
 def interval_tree_pages(postings: DataFrame, q: DurableQuery, layout: str = "interval_tree", depth: int = 12) -> DataFrame:
     """Page model of the two layouts left out as they scale poorly: nodes are halvings of the time range.
 

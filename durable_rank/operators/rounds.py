@@ -1,12 +1,15 @@
-"""Round-synchronous search: each round reads a deeper score range of every list, and slabs whose ranking is certain drop out.
+"""Round-synchronous search: each round reads the next score range of every list, and slabs whose ranking is certain drop out.
 
-Depths double, so re-reading from the top costs at most as much again as the last round, and no state is carried from
-round to round: any lost work is read again. The thresholds of a depth are quantiles of the list's scores; a posting
-not yet read scores less than its list's threshold.
+Carried from round to round is a table of partly seen versions (lower bound and set of lists seen), to which a round adds the postings between its
+thresholds and the former ones, of versions that reach an open slab only. The thresholds of a depth are quantiles of the list's scores; a posting not yet read
+scores less than its list's threshold. A written index sorted by score prunes a round's range by row groups. Of every unit and set of
+lists only the k + 1 best lower bounds can matter, and the window keeps no more before the shuffle.
 """
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -21,38 +24,57 @@ def depth_thresholds(postings: DataFrame, q: DurableQuery, depths: list[float])
     return {r.keyword: r.t for r in rows}
 
 
-def _round(postings: DataFrame, q: DurableQuery, width: int, at: dict[str, int] | None, open_slabs: list[int] | None) -> DataFrame:
-    """slab, t, rank, object_id, kth and proven: the ranking of every unit of the open slabs by what has been read."""
+def _between(postings: DataFrame, q: DurableQuery, low: dict[str, int] | None, high: dict[str, int] | None, width: int, slabs: list[int]) -> DataFrame:
+    """Postings below the former thresholds and down to the new ones that reach one of the open slabs; neighbouring slabs make one range."""
     p = overlapping(postings, q)
-    if at is not None:
-        deep = F.lit(False)
-        for w in q.keywords:
-            deep = deep | ((F.col("keyword") == w) & (F.col("score") >= at.get(w, 0)))
-        p = p.where(deep)
+    wanted = F.lit(False)
+    for w in q.keywords:
+        one = F.col("keyword") == w
+        if low is not None:
+            one = one & (F.col("score") >= low.get(w, 0))
+        if high is not None:
+            one = one & (F.col("score") < high.get(w, 0))
+        wanted = wanted | one
+    runs: list[list[int]] = []
+    for x in sorted(slabs):
+        if runs and runs[-1][1] == x:
+            runs[-1][1] = x + 1
+        else:
+            runs.append([x, x + 1])
+    reach = reduce(lambda x, y: x | y, ((F.col("t_begin") < q.qb + b * width) & (F.col("t_end") > q.qb + a * width) for a, b in runs))
+    return p.where(wanted & reach)
+
+
+def _seen(new: DataFrame, before: DataFrame | None, q: DurableQuery) -> DataFrame:
+    """object_id, version_id, t_begin, t_end, lb, mask of what has been read by now."""
+    key = ["object_id", "version_id", "t_begin", "t_end"]
+    summed = new.groupBy(*key).agg(F.sum("score").alias("lb"), F.bit_or(q.bit()).alias("mask"))
+    return summed if before is None else before.unionByName(summed).groupBy(*key).agg(F.sum("lb").alias("lb"), F.bit_or("mask").alias("mask"))
+
+
+def _ranked(seen: DataFrame, q: DurableQuery, width: int, at: dict[str, int] | None, open_slabs: list[int]) -> DataFrame:
+    """slab, t, object_id, score and proven of the ranking of every unit of the open slabs by what has been read."""
     left = {w: 0 if at is None else max(0, at.get(w, 0) - 1) for w in q.keywords}
     psi = sum(left.values())
-    summed = p.groupBy("object_id", "version_id", "t_begin", "t_end").agg(F.sum("score").alias("lb"), F.bit_or(q.bit()).alias("mask"))
     missing = F.lit(0)
     for i, w in enumerate(q.keywords):
         missing = missing + F.when(F.col("mask").bitwiseAND(F.lit(1 << i)) == 0, F.lit(left[w])).otherwise(F.lit(0))
     ranked = F.when((F.col("mask") == q.full_mask) | F.lit(q.match == "any"), F.col("lb")).otherwise(F.lit(0))
-    cut = summed.select("object_id", F.greatest("t_begin", F.lit(q.qb)).alias("a"), F.least("t_end", F.lit(q.qe)).alias("b"), ranked.alias("score"), (F.col("lb") + missing).alias("ub"))
-    cut = to_slabs(cut, q, width)
-    if open_slabs is not None:
-        cut = cut.where(F.col("slab").isin(*open_slabs))
-    units = cut.select("slab", F.explode(F.sequence("a", F.col("b") - 1)).alias("t"), "object_id", "score", "ub")
+    cut = seen.select("object_id", F.greatest("t_begin", F.lit(q.qb)).alias("a"), F.least("t_end", F.lit(q.qe)).alias("b"), ranked.alias("score"), "mask", "lb", (F.col("lb") + missing).alias("ub"))
+    units = to_slabs(cut, q, width).where(F.col("slab").isin(*open_slabs)).select("slab", F.explode(F.sequence("a", F.col("b") - 1)).alias("t"), "object_id", "score", "mask", "lb", "ub")
+    # of each set of lists the k + 1 best lower bounds hold its part of the ranking and the best of the rest
+    few = units.withColumn("place", F.row_number().over(Window.partitionBy("slab", "t", "mask").orderBy(F.desc("lb"), "object_id"))).where(F.col("place") <= q.k + 1)
     w = Window.partitionBy("slab", "t")
-    order = w.orderBy(F.desc("score"), "object_id")
-    units = units.withColumn("rank", F.row_number().over(order))
+    few = few.withColumn("rank", F.row_number().over(w.orderBy(F.desc("score"), "object_id")))
     kth = F.max(F.when((F.col("rank") == q.k) & (F.col("score") > 0), F.struct("score", (-F.col("object_id")).alias("o")))).over(w)
     # what isn't ranked, and among the k best what has no score yet, may still come in
     other = F.max(F.when((F.col("rank") > q.k) | (F.col("score") == 0), F.struct(F.col("ub").alias("score"), (-F.col("object_id")).alias("o")))).over(w)
-    units = units.withColumns({"kth": kth, "other": other}).where(F.col("rank") <= q.k)
+    few = few.withColumns({"kth": kth, "other": other}).where(F.col("rank") <= q.k)
     sure = F.lit(at is None) | F.coalesce((F.lit(psi) < F.col("kth.score")) & (F.col("other").isNull() | (F.col("other") < F.col("kth"))), F.lit(False))
-    return units.select("slab", "t", "object_id", "score", sure.alias("proven"))
+    return few.select("slab", "t", "object_id", "score", sure.alias("proven"))
 
 
-def round_search(postings: DataFrame, q: DurableQuery, width: int | None = None, first: float = 1 / 64, growth: int = 2, threshold: bool = True) -> DataFrame:
+def round_search(postings: DataFrame, q: DurableQuery, width: int | None = None, first: float = 1 / 64, growth: int = 4, threshold: bool = True) -> DataFrame:
     """Answers; the driver sees one verdict a slab and round, and one threshold a keyword and round."""
     width = width or max(1, -(-q.length // 16))
     depths = []
@@ -63,12 +85,16 @@ def round_search(postings: DataFrame, q: DurableQuery, width: int | None = None,
     at = depth_thresholds(postings, q, depths) if depths else {}
     slabs = list(range(-(-q.length // width)))
     done: list[DataFrame] = []
+    seen, high = None, None
     for i in range(len(depths) + 1):
-        level = {w: t[i] for w, t in at.items()} if i < len(depths) else None
-        ranked = written(_round(postings, q, width, level, slabs), "round")
+        low = {w: t[i] for w, t in at.items()} if i < len(depths) else None
+        seen = _seen(_between(postings, q, low, high, width, slabs), seen, q)
+        if low is not None:
+            seen = written(seen, "seen")
+        ranked, high = written(_ranked(seen, q, width, low, slabs), "round"), low
         size = F.least(F.lit(width), F.lit(q.length) - F.col("slab") * width)
         verdict = ranked.groupBy("slab").agg(F.count_distinct(F.when(F.col("proven"), F.col("t"))).alias("n")).where(F.col("n") == size)
-        sure = [r.slab for r in verdict.collect()] if level is not None else slabs
+        sure = [r.slab for r in verdict.collect()] if low is not None else slabs
         done.append(ranked.where(F.col("slab").isin(*sure) & (F.col("score") > 0)).select("object_id", F.lit(1).alias("units")))
         slabs = [s for s in slabs if s not in set(sure)]
         if not slabs:
@@ -79,7 +105,7 @@ def round_search(postings: DataFrame, q: DurableQuery, width: int | None = None,
     return answers(units, q, threshold)
 
 
-def rounds_trace(postings: DataFrame, q: DurableQuery, width: int | None = None, first: float = 1 / 64, growth: int = 2) -> DataFrame:
+def rounds_trace(postings: DataFrame, q: DurableQuery, width: int | None = None, first: float = 1 / 64, growth: int = 4) -> DataFrame:
     """round, depth, read: postings within each round's thresholds."""
     depths = [first * growth**i for i in range(64) if first * growth**i < 1]
     at = depth_thresholds(postings, q, depths)

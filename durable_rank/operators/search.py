@@ -1,11 +1,13 @@
 """Early-stopping searches on the cluster: postings are dealt to slabs of time, each slab is searched by a kernel, and units add up.
 
-One slab (the default) is the search over the whole interval; narrower slabs run side by side, at the price of versions that are read
-once in every slab they reach. A slab's postings must fit a Python worker: width is the bound on that.
+One slab (the default, as long as the query has at most CAP postings) is the search over the whole interval; narrower slabs run side by side, at the price of versions that
+are read once in every slab they reach. A slab's postings must fit a Python worker, so a query with more gets slabs with about equally many end points.
 """
 
 from __future__ import annotations
 
+import time
+import tracemalloc
 from collections.abc import Callable
 
 import pandas as pd
@@ -20,7 +22,7 @@ from durable_rank.kernels.lists import TRACE
 from durable_rank.model import DurableQuery, answers
 from durable_rank.operators.exact import exact_split, exact_sweep, exact_units
 from durable_rank.operators.regions import region, slab_regions
-from durable_rank.operators.timeline import overlapping, to_slabs, version_scores
+from durable_rank.operators.timeline import clipped, overlapping, query_slabs, to_slabs, version_scores
 
 Kernel = Callable[[list[list[tuple]], int, int, DurableQuery], tuple]
 
@@ -57,7 +59,17 @@ def lists_of(rows: pd.DataFrame, n: int) -> list[list[tuple]]:
     return lists
 
 
-def slab_postings(postings: DataFrame, q: DurableQuery, width: int) -> DataFrame:
+CAP = 2_000_000  # postings of a slab
+LONG = 2_000  # units of a mean posting from which on it is dear to look at every unit
+
+
+def search_slabs(postings: DataFrame, q: DurableQuery, cap: int = CAP) -> int | list[int]:
+    """One slab for the whole interval, or bounds of slabs where the query has more than `cap` postings."""
+    n = overlapping(postings, q).count()
+    return q.length if n <= cap else query_slabs(postings, q, cap, -(-n // cap) + 1)
+
+
+def slab_postings(postings: DataFrame, q: DurableQuery, width: int | list[int]) -> DataFrame:
     """slab, s, e, list, object_id, version_id, a, b, score."""
     number = F.lit(0)
     for i, w in enumerate(q.keywords):
@@ -66,7 +78,7 @@ def slab_postings(postings: DataFrame, q: DurableQuery, width: int) -> DataFrame
     return to_slabs(p, q, width)
 
 
-def searched(postings: DataFrame, q: DurableQuery, method: str, width: int | None = None, **options) -> DataFrame:
+def searched(postings: DataFrame, q: DurableQuery, method: str, width: int | list[int] | None = None, cap: int = CAP, **options) -> DataFrame:
     """slab, object_id and units of every object that ranks, and one row a slab with object_id null and the trace."""
     make, own = KERNELS[method]
     kernel, n = make(own | options), len(q.keywords)
@@ -78,7 +90,7 @@ def searched(postings: DataFrame, q: DurableQuery, method: str, width: int | Non
         out = [(slab, o, u, *[None] * len(TRACE)) for o, u in sorted(units.items())] + [(slab, None, None, *(getattr(trace, c) for c in TRACE))]
         return pd.DataFrame(out, columns=["slab", "object_id", "units", *TRACE]).astype("Int64")
 
-    return slab_postings(postings, q, width or q.length).groupBy("slab").applyInPandas(run, schema)
+    return slab_postings(postings, q, width or search_slabs(postings, q, cap)).groupBy("slab").applyInPandas(run, schema)
 
 
 def search(postings: DataFrame, q: DurableQuery, method: str, width: int | None = None, threshold: bool = True, **options) -> DataFrame:
@@ -92,6 +104,40 @@ def trace(postings: DataFrame, q: DurableQuery, method: str, width: int | None =
     return summed.select(F.lit(method).alias("method"), *TRACE, F.when(F.col("overlapping") > 0, F.col("accesses") / F.col("overlapping")).alias("share_read"))
 
 
+def measured(postings: DataFrame, queries: list[tuple[int, DurableQuery]], methods: tuple[str, ...], memory: bool = True) -> DataFrame:
+    """query_id, method, the trace, share_read, micros (time of the kernel) and peak_bytes (of a second run that counts allocations) for a stated list of queries.
+
+    One plan for all: postings meet the queries by keyword, and a query's lists are one group.
+    """
+    spark, known = postings.sparkSession, dict(queries)
+    words = [(i, j, w, q.qb, q.qe) for i, q in queries for j, w in enumerate(q.keywords)]
+    asked = spark.createDataFrame(words, "query_id bigint, list int, keyword string, qb bigint, qe bigint")
+    rows = postings.join(F.broadcast(asked), "keyword").where("t_begin < qe and t_end > qb and score > 0")  # as many rows as the stated queries have keywords
+    rows = rows.select("query_id", "list", "object_id", "version_id", F.greatest("t_begin", "qb").alias("a"), F.least("t_end", "qe").alias("b"), "score")
+    schema = "query_id bigint, method string, " + ", ".join(f"{c} bigint" for c in TRACE) + ", micros bigint, peak_bytes bigint"
+
+    def run(own: pd.DataFrame) -> pd.DataFrame:
+        i = int(own.query_id.iloc[0])
+        q, lists, out = known[i], None, []
+        lists = lists_of(own, len(q.keywords))
+        for method in methods:
+            make, options = KERNELS[method]
+            kernel = make(options)
+            began = time.perf_counter()
+            trace = kernel(lists, q.qb, q.qe, q)[1]
+            took, peak = round((time.perf_counter() - began) * 1e6), None
+            if memory:
+                tracemalloc.start()
+                kernel(lists, q.qb, q.qe, q)
+                peak = tracemalloc.get_traced_memory()[1]
+                tracemalloc.stop()
+            out.append((i, method, *(getattr(trace, c) for c in TRACE), took, peak))
+        return pd.DataFrame(out, columns=[c.split()[0] for c in schema.split(", ")]).astype({"peak_bytes": "Int64"})
+
+    found = rows.groupBy("query_id").applyInPandas(run, schema)
+    return found.withColumn("share_read", F.when(F.col("overlapping") > 0, F.col("accesses") / F.col("overlapping")))
+
+
 def bounded_topk(postings: DataFrame, q: DurableQuery, lattice: bool = False, only: str | None = None, incremental: bool = False) -> DataFrame:
     """object_id, version_id, lower, upper of the k best versions over the interval, time ignored. only: a region to restrict to.
 
@@ -148,8 +194,15 @@ EXACT = {"exact": exact_split, "units": exact_units, "sweep": exact_sweep, "band
 
 
 def durable_topk(postings: DataFrame, q: DurableQuery, method: str = "auto", width: int | None = None, **options) -> DataFrame:
-    """Answers of a query. auto takes the slab-relative evaluation, which is columns only; all methods agree."""
+    """Answers of a query; all methods agree.
+
+    auto takes the slab-relative evaluation, which is columns only; where a unit would be ranked for many postings each of which covers much of the interval, so that
+    exploding them to units is dearer than cutting the interval at their end points, it takes the exact split. One row of counts decides.
+    """
     if method == "auto":
+        held = overlapping(postings, q).select(*clipped(q)).agg(F.count("*").alias("n"), F.sum(F.col("b") - F.col("a")).alias("units")).first()
+        if q.length > LONG and (held.units or 0) > LONG * (held.n or 0):
+            return exact_split(postings, q)
         return slab_regions(postings, q, width or max(1, q.length // 16))
     if method in EXACT:
         return EXACT[method](postings, q, **options)
@@ -169,5 +222,5 @@ def durability(postings: DataFrame, q: DurableQuery, width: int | None = None) -
 
 def ranked_now(postings: DataFrame, t: int, q: DurableQuery) -> DataFrame:
     """The k best at one moment."""
-    now = version_scores(postings, q.but(qb=t, qe=t + 1))
+    now = version_scores(postings, q.but(qb=t, qe=t + 1)).withColumn("score", q.combined(F.col("score")))
     return now.withColumn("rank", F.row_number().over(Window.orderBy(F.desc("score"), "object_id"))).where(F.col("rank") <= q.k).select("rank", "object_id", "score")

@@ -38,22 +38,40 @@ def slab_of(t: Column, q: DurableQuery, width: int) -> Column:
     return F.floor((t - q.qb) / F.lit(width)).cast("bigint")
 
 
-def to_slabs(versions: DataFrame, q: DurableQuery, width: int) -> DataFrame:
-    """One row for each slab of `width` units that a version touches, cut to it: slab, s, e (the slab) and a, b."""
-    rows = versions.withColumn("slab", F.explode(F.sequence(slab_of(F.col("a"), q, width), slab_of(F.col("b") - 1, q, width))))
-    s = F.lit(q.qb) + F.col("slab") * width
-    rows = rows.withColumns({"s": s, "e": F.least(s + width, F.lit(q.qe))})
+def to_slabs(versions: DataFrame, q: DurableQuery, width: int | list[int]) -> DataFrame:
+    """One row for each slab that a version touches, cut to it: slab, s, e (the slab) and a, b. width: units of a slab, or the bounds of all slabs."""
+    if isinstance(width, list):
+        bounds = F.array(*map(F.lit, width)).cast("array<bigint>")
+        first, last = F.size(F.filter(bounds, lambda x: x <= F.col("a"))) - 1, F.size(F.filter(bounds, lambda x: x < F.col("b"))) - 1
+        rows = versions.withColumn("slab", F.explode(F.sequence(first.cast("bigint"), last.cast("bigint"))))
+        rows = rows.withColumns({"s": F.element_at(bounds, F.col("slab").cast("int") + 1), "e": F.element_at(bounds, F.col("slab").cast("int") + 2)})
+    else:
+        rows = versions.withColumn("slab", F.explode(F.sequence(slab_of(F.col("a"), q, width), slab_of(F.col("b") - 1, q, width))))
+        s = F.lit(q.qb) + F.col("slab") * width
+        rows = rows.withColumns({"s": s, "e": F.least(s + width, F.lit(q.qe))})
     return rows.withColumns({"a": F.greatest("a", "s"), "b": F.least("b", "e")})
 
 
-def slab_bounds(versions: DataFrame, q: DurableQuery, slabs: int) -> list[int]:
-    """Bounds of slabs with about equally many end points: a list of at most slabs + 1 numbers reaches the driver."""
-    ends = versions.select(F.explode(F.array("a", "b")).alias("t"))
-    got = ends.agg(F.percentile_approx("t", [i / slabs for i in range(1, slabs)] or [0.5], 10_000)).first()[0] or []
-    return sorted({q.qb, q.qe, *(t for t in got if q.qb < t < q.qe)})
+FINEST = 1024
 
 
-def pieces(versions: DataFrame, q: DurableQuery, width: int) -> DataFrame:
+def slab_bounds(rows: DataFrame, q: DurableQuery, per_slab: int = 100_000, least: int = 16) -> list[int]:
+    """Bounds of slabs that about `per_slab` of the rows (a, b) begin or end in, but of `least` slabs at least where the interval has so many units.
+
+    One row with the count and FINEST quantiles of the end points reaches the driver.
+    """
+    got = rows.select(F.explode(F.array("a", "b")).alias("t")).agg(F.count("*").alias("n"), F.percentile_approx("t", [i / FINEST for i in range(1, FINEST)], 10_000).alias("cuts")).first()
+    slabs = min(FINEST, q.length, max(least, -(-got.n // (2 * per_slab))))
+    cuts = [got.cuts[i * FINEST // slabs - 1] for i in range(1, slabs)] if got.n else []
+    return sorted({q.qb, q.qe, *(t for t in cuts if q.qb < t < q.qe)})
+
+
+def query_slabs(postings: DataFrame, q: DurableQuery, per_slab: int = 100_000, least: int = 16) -> list[int]:
+    """slab_bounds by the query's postings, without summing them up."""
+    return slab_bounds(overlapping(postings, q).select(*clipped(q)), q, per_slab, least)
+
+
+def pieces(versions: DataFrame, q: DurableQuery, width: int | list[int]) -> DataFrame:
     """Elementary pieces slab, a, b: between neighbouring end points, cut at slabs. No window spans more than a slab."""
     cut = to_slabs(versions, q, width)
     points = cut.select("slab", "s", "e", F.explode(F.array("a", "b", "s")).alias("t")).where("t < e").distinct()

@@ -8,11 +8,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from durable_rank.model import DurableQuery
-from durable_rank.operators import aggregate_rank, exact, extensions, index, joins, layouts, measures, regions, search
+from durable_rank.operators import aggregate_rank, box_tree, exact, extensions, index, joins, layouts, measures, regions, search
 from durable_rank.operators.rounds import rounds_trace
 from durable_rank.operators.timeline import split_points, version_scores
 from durable_rank.plans import oracles as sql
-from durable_rank.plans import workloads
+from durable_rank.plans import supporting, workloads
 from durable_rank.sources import fixtures, tables
 from durable_rank.streaming import versions as streaming
 
@@ -130,12 +130,7 @@ for how in ("min", "max", "avg"):
 
 
 # statistics of queries and archives
-def query_pool(s: SparkSession, d: str) -> DataFrame:
-    """Pairs of neighbouring words of benchmark items, numbered by item: query_id, keywords."""
-    words = fixtures.table(s, d, "benchmark").where("item_id is not null").select("item_id", F.array_sort(F.array_distinct(index.tokens(F.col("text")))).alias("w")).where(F.size("w") >= 2)
-    return words.select(F.col("item_id").alias("query_id"), F.slice("w", 1, 2).alias("keywords"))
-
-
+query_pool = fixtures.query_pool
 POOL_SQL = """bw AS (SELECT item_id AS query_id, list_sort(list_distinct(regexp_extract_all(lower(text), '[a-z]+'))) AS w FROM benchmark WHERE item_id IS NOT NULL),
     pool AS (SELECT query_id, w[1:2] AS keywords FROM bw WHERE len(w) >= 2), kw AS (SELECT query_id, unnest(keywords) AS keyword FROM pool)"""
 ALL_TEXT_SQL = sql.text(["x"]).replace("WHERE keyword IN ('x')", "WHERE keyword IN (SELECT keyword FROM kw)")
@@ -188,34 +183,32 @@ for layout in LAYOUTS:
 add("blocks_attribute", lambda s, d: index.block_metadata(index.with_blocks(_attribute(s, d))),
     f"""WITH {_attribute_sql}, r AS (SELECT *, (row_number() OVER (PARTITION BY keyword ORDER BY score DESC, object_id, version_id) - 1) // 256 AS block FROM postings)
     SELECT keyword, CAST(block AS INTEGER) AS block, count(*) AS n, max(score) AS s_max, min(score) AS s_min, min(t_begin) AS tb_min, max(t_begin) AS tb_max, min(t_end) AS te_min, max(t_end) AS te_max FROM r GROUP BY 1, 2""")
-add("layout_pages_attribute", lambda s, d: workloads.layout_pages(_attribute(s, d), ATTRIBUTE))
+add("layout_pages_attribute", lambda s, d: workloads.layout_pages(_attribute(s, d), [ATTRIBUTE]))
 add("layout_sizes_attribute", lambda s, d: workloads.layout_sizes(_attribute(s, d)))
 add("interval_tree_pages_attribute", lambda s, d: layouts.interval_tree_pages(p := _attribute(s, d), ATTRIBUTE).unionByName(layouts.interval_tree_pages(p, ATTRIBUTE, "segment_tree")))
 
 
 
-def region_pages(s: SparkSession, d: str) -> DataFrame:
-    built = layouts.build(p := _attribute(s, d), "endpoint")
-    return layouts.region_pages(built, layouts.boxes(built), ATTRIBUTE, workloads.stop_scores(p, ATTRIBUTE))
+# trees of boxes
+def endpoint_tree(s: SparkSession, d: str) -> DataFrame:
+    return layouts.build(_attribute(s, d), "endpoint")
 
 
-add("region_pages_attribute", region_pages)
+add("tree_nodes_attribute", lambda s, d: box_tree.nodes(endpoint_tree(s, d), 4).groupBy("keyword").agg(F.sum(F.when(F.col("level") == 0, F.col("n"))).alias("postings"), F.min("tb_lo").alias("tb_lo"), F.max("te_hi").alias("te_hi"), F.max("s_max").alias("s_max")),
+    f"WITH {_attribute_sql} SELECT keyword, count(*) AS postings, min(t_begin) AS tb_lo, max(t_end) AS te_hi, max(score) AS s_max FROM postings GROUP BY 1")
+add("ordered_scan_attribute", lambda s, d: box_tree.ordered_scan(endpoint_tree(s, d), ATTRIBUTE, 300),
+    f"""WITH {_attribute_sql}, r AS (SELECT CAST(row_number() OVER (PARTITION BY keyword ORDER BY score DESC, object_id, version_id, t_begin) AS INTEGER) AS "rank", keyword, object_id, version_id, t_begin, t_end, score FROM postings
+    WHERE keyword IN ({sql.listed(ATTRIBUTE.keywords)}) AND t_begin < {ATTRIBUTE.qe} AND t_end > {ATTRIBUTE.qb} AND score > 0) SELECT * FROM r WHERE "rank" <= 300""")
+for method in ("band", "band_lattice", "adaptive_lattice", "region", "region_separate", "region_three"):
+    add(f"tree_{method}_attribute", lambda s, d, method=method: box_tree.tree_search(endpoint_tree(s, d), ATTRIBUTE, method), sql.durable(_attribute_sql, ATTRIBUTE))
+add("tree_region_plain_attribute", lambda s, d: box_tree.tree_search(endpoint_tree(s, d), ATTRIBUTE, "region", aggregator="plain"), sql.durable(_attribute_sql, ATTRIBUTE))
+add("tree_band_lattice_slabs_attribute", lambda s, d: box_tree.tree_search(endpoint_tree(s, d), ATTRIBUTE, "band_lattice", 15), sql.durable(_attribute_sql, ATTRIBUTE))
+add("tree_segment_attribute", lambda s, d: box_tree.tree_search(layouts.build(_attribute(s, d), "segment"), ATTRIBUTE), sql.durable(_attribute_sql, ATTRIBUTE))
+for method in ("band_lattice", "region", "region_separate"):
+    add(f"tree_trace_{method}_attribute", lambda s, d, method=method: box_tree.tree_trace(endpoint_tree(s, d), ATTRIBUTE, method))
 
 
 # joins over time
-def overlapping_orders(s: SparkSession, d: str) -> DataFrame:
-    """Pairs of versions of a customer and a part with equal number whose intervals overlap, counted by number."""
-    part = _attribute(s, d).where("keyword = 'price'").select(F.col("object_id").alias("part"), F.col("t_begin").alias("a"), F.col("t_end").alias("b"))
-    customer = fixtures.customer_archive(s, d).where("keyword = '1-URGENT'").select(F.col("object_id").alias("customer"), F.col("t_begin").alias("c"), F.col("t_end").alias("d"))
-    return joins.interval_join(part.where("part % 50 = 0"), customer.where("customer % 50 = 0"), 80).groupBy("part", "customer").agg(F.count("*").alias("pairs"), F.sum(F.least("b", "d") - F.greatest("a", "c")).alias("units"))
-
-
-add("interval_join_versions", overlapping_orders,
-    f"""WITH {_attribute_sql}, pa AS (SELECT object_id AS part, t_begin AS a, t_end AS b FROM postings WHERE keyword = 'price' AND object_id % 50 = 0),
-    cu AS (SELECT object_id AS customer, t_begin AS c, t_end AS d FROM (WITH {sql.customers()} SELECT * FROM postings) WHERE keyword = '1-URGENT' AND object_id % 50 = 0)
-    SELECT part, customer, count(*) AS pairs, CAST(sum(least(b, d) - greatest(a, c)) AS BIGINT) AS units FROM pa JOIN cu ON a < d AND c < b GROUP BY 1, 2""")
-
-
 def overlapping_versions(s: SparkSession, d: str) -> DataFrame:
     """All pairs of versions of a part and a customer whose intervals overlap, over the whole tables, counted by part."""
     part = _attribute(s, d).where("keyword = 'price'").select(F.col("object_id").alias("part"), F.col("t_begin").alias("a"), F.col("t_end").alias("b"))
@@ -223,7 +216,10 @@ def overlapping_versions(s: SparkSession, d: str) -> DataFrame:
     return joins.interval_join(part, customer, 80).groupBy("part").agg(F.count("*").alias("pairs"), F.sum(F.least("b", "d") - F.greatest("a", "c")).alias("units"))
 
 
-add("interval_join_all_versions", overlapping_versions)
+add("interval_join_versions", overlapping_versions,
+    f"""WITH {_attribute_sql}, pa AS (SELECT object_id AS part, t_begin AS a, t_end AS b FROM postings WHERE keyword = 'price'),
+    cu AS (SELECT object_id AS customer, t_begin AS c, t_end AS d FROM (WITH {sql.customers()} SELECT * FROM postings) WHERE keyword = '1-URGENT')
+    SELECT part, count(*) AS pairs, CAST(sum(least(b, d) - greatest(a, c)) AS BIGINT) AS units FROM pa JOIN cu ON a < d AND c < b GROUP BY 1""")
 
 
 def price_as_of_order(s: SparkSession, d: str) -> DataFrame:
@@ -241,7 +237,7 @@ add("experts_text", lambda s, d: search.durable_topk(fixtures.expert_archive(s,
 add("hosts_pages", lambda s, d: search.durable_topk(fixtures.host_archive(s, d), HOST), sql.durable(sql.hosts(HOST.keywords), HOST))
 add("stocks_attribute", lambda s, d: search.durable_topk(_attribute(s, d), STOCK), sql.durable(_attribute_sql, STOCK := DurableQuery(("price", "quantity"), 730, 850, k=5)))
 add("customers_orders", lambda s, d: search.durable_topk(fixtures.customer_archive(s, d), CUSTOMER), sql.durable(sql.customers(), CUSTOMER))
-add("similar_embeddings", lambda s, d: search.durable_topk(fixtures.similarity_archive(s, d), SIMILAR))
+add("similar_embeddings", lambda s, d: search.durable_topk(fixtures.similarity_archive(s, d), SIMILAR), sql.durable(sql.similar(), SIMILAR))
 
 # extensions
 add("continuous_attribute", lambda s, d: extensions.continuous(_attribute(s, d), ATTRIBUTE), sql.continuous(_attribute_sql, ATTRIBUTE))
@@ -257,6 +253,11 @@ add("closed_versions_activity", lambda s, d: streaming.closed_versions_batch(fix
     c AS (SELECT *, lead(t) OVER (PARTITION BY keyword, object_id ORDER BY t) AS t_end FROM l)
     SELECT keyword, object_id, version_id, t AS t_begin, t_end, score, false AS late FROM c WHERE t_end IS NOT NULL""")
 
+# around the searches
+for name, (run, oracle) in supporting.QUERIES.items():
+    add(name, run, oracle)
+add("streamed_versions_events", supporting.STREAMED, SQL["closed_versions_activity"])
+
 # traces and workloads
 for method in ("adaptive", "band", "band_lattice", "region", "region_three"):
     add(f"trace_{method}_attribute", lambda s, d, method=method: search.trace(_attribute(s, d), ATTRIBUTE, method))

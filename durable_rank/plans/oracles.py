@@ -81,6 +81,14 @@ def experts(keywords) -> str:
         FROM (SELECT keyword, source, score, unnest(range(t_begin, t_end)) AS t FROM papers) GROUP BY 1, 2, 3)"""
 
 
+def similar(like: int = 0) -> str:
+    dot = "list_sum(list_transform(list_zip({0}, {1}), lambda x: CAST(x[1] AS DOUBLE) * CAST(x[2] AS DOUBLE)))"
+    e, q = "embeddings.embedding", "q.embedding"
+    return f"""q AS (SELECT embedding FROM embeddings WHERE vec_id = {like} LIMIT 1),
+    s AS (SELECT CAST(label AS BIGINT) AS object_id, vec_id AS version_id, vec_id AS t_begin, CAST(round(greatest({dot.format(e, q)} / (sqrt({dot.format(e, e)}) * sqrt({dot.format(q, q)})), 0) * 1000000) AS BIGINT) AS score FROM embeddings, q WHERE vec_id IS NOT NULL),
+    postings AS (SELECT 'similar' AS keyword, object_id, version_id, t_begin, coalesce(lead(t_begin) OVER (PARTITION BY object_id ORDER BY t_begin), t_begin + 1) AS t_end, score FROM s QUALIFY score > 0)"""
+
+
 def versions(q: DurableQuery, where: str = "") -> str:
     every = f"HAVING count(DISTINCT keyword) = {len(q.keywords)}" if q.match == "all" else ""
     return f"""v AS (SELECT object_id, version_id, t_begin, t_end, greatest(t_begin, {q.qb}) AS a, least(t_end, {q.qe}) AS b, CAST(sum(score) AS BIGINT) AS score FROM postings

@@ -5,13 +5,14 @@ from __future__ import annotations
 from functools import reduce
 
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from durable_rank.kernels.band_search import BandSearch
 from durable_rank.model import DurableQuery
-from durable_rank.operators import aggregate_rank, layouts, search
-from durable_rank.sources import fixtures
+from durable_rank.operators import box_tree, extensions, layouts, measures, search
+from durable_rank.sources import fixtures, tables
+from durable_rank.sources.tables import written
 
 #: The parameter grid; defaults are w 3, k 10, 60 units, r 0.5.
 GRID = {"keywords": (2, 3, 4, 5), "k": (2, 5, 10, 20, 40), "length": (15, 30, 60, 120, 240), "begin": (365, 730, 1095, 1460), "r": (1.0, 0.6, 0.5, 0.3)}
@@ -20,6 +21,7 @@ EVENT_WORDS = ("click", "purchase", "view", "error", "signup")
 BASE = DurableQuery(ATTRIBUTE_WORDS[:3], 730, 790)
 THREE = ("adaptive_lattice", "band", "band_lattice")
 PAIR = ("band_lattice", "region")
+PER_SETTING, APART = 5, 21  # queries of a setting, and the units between their begins
 
 
 def settings(axis: str, base: DurableQuery = BASE, words=ATTRIBUTE_WORDS, values=None) -> list[tuple[float, DurableQuery]]:
@@ -29,17 +31,32 @@ def settings(axis: str, base: DurableQuery = BASE, words=ATTRIBUTE_WORDS, values
     return out
 
 
+def repeated(q: DurableQuery) -> list[DurableQuery]:
+    """The queries that a setting's means are over: the same one at later begins."""
+    return [q.but(qb=q.qb + i * APART, qe=q.qe + i * APART) for i in range(PER_SETTING)]
+
+
 def union(parts: list[DataFrame]) -> DataFrame:
     return reduce(DataFrame.unionByName, parts)
 
 
-def traces(postings: DataFrame, axis: str, queries: list[tuple[float, DurableQuery]], methods) -> DataFrame:
-    """axis, value and the trace of every method."""
-    return union([search.trace(postings, q, m).select(F.lit(axis).alias("axis"), F.lit(float(v)).alias("value"), "*") for v, q in queries for m in methods])
+def means(postings: DataFrame, named: list[tuple[tuple, DurableQuery]], schema: str, methods, memory: bool = False) -> DataFrame:
+    """Of every setting (named by the columns of schema) and method, the number of queries and the means of what search.measured says of them."""
+    spark = postings.sparkSession
+    queries = [(i, q) for i, (_, q) in enumerate(named)]
+    names = spark.createDataFrame([(i, *n) for i, (n, _) in enumerate(named)], f"query_id bigint, {schema}")
+    columns = [c.split()[0] for c in schema.split(", ")]
+    found = search.measured(postings, queries, methods, memory).join(F.broadcast(names), "query_id")  # one row a stated query
+    counters = [*search.TRACE, "share_read", "micros", "peak_bytes"]
+    return found.groupBy(*columns, "method").agg(F.count("*").alias("queries"), *(F.avg(c).alias(c) for c in counters if c not in ("pages", "repeated_pages", "false_hits")))
 
 
 def vary(axis: str, methods=THREE, archive=fixtures.attribute_archive, base: DurableQuery = BASE, words=ATTRIBUTE_WORDS, values=None, **options):
-    return lambda s, d: traces(archive(s, d, **options), axis, settings(axis, base, words, values), methods)
+    def run(s: SparkSession, d: str) -> DataFrame:
+        named = [((axis, float(v)), x) for v, q in settings(axis, base, words, values) for x in repeated(q)]
+        return means(archive(s, d, **options), named, "axis string, value double", methods)
+
+    return run
 
 
 def stop_scores(postings: DataFrame, q: DurableQuery) -> DataFrame:
@@ -54,64 +71,105 @@ def stop_scores(postings: DataFrame, q: DurableQuery) -> DataFrame:
     return search.slab_postings(postings, q, q.length).groupBy("slab").applyInPandas(run, "keyword string, stop bigint")
 
 
-def layout_pages(postings: DataFrame, q: DurableQuery) -> DataFrame:
-    stops = stop_scores(postings, q)
+LAYOUTS = ("flat", "sliced", "segment", "endpoint")
+
+
+def layout_table(postings: DataFrame, layout: str) -> DataFrame:
+    """A layout's postings; sliced lists get as many slices as fit the size of the tree of boxes."""
+    return layouts.build(postings, layout, layouts.slices_for(postings)) if layout == "sliced" else layouts.build(postings, layout)
+
+
+def layout_pages(postings: DataFrame, queries: list[DurableQuery], tables: dict[str, DataFrame] | None = None) -> DataFrame:
+    """layout, queries, and means of pages, postings read and false hits of the lattice search: lists down to its stop scores, trees by the nodes it reads."""
+    tables = tables or {x: layout_table(postings, x) for x in LAYOUTS}
     parts = []
-    for layout in ("flat", "sliced", "segment", "endpoint"):
-        built = layouts.build(postings, layout)
-        parts.append(layouts.pages(built, layouts.boxes(built), q, stops, layout))
-    return union(parts)
+    for q in queries:
+        stops = stop_scores(postings, q)
+        for layout, built in tables.items():
+            if layout in ("flat", "sliced"):
+                parts.append(layouts.pages(built, layouts.boxes(built), q, stops, layout))
+            else:
+                parts.append(box_tree.tree_trace(built, q).select(F.lit(layout).alias("layout"), "pages", (F.col("accesses") + F.col("false_hits")).alias("read"), "false_hits"))
+    return union(parts).groupBy("layout").agg(F.count("*").alias("queries"), *(F.avg(c).alias(c) for c in ("pages", "read", "false_hits")))
 
 
 def layout_sizes(postings: DataFrame) -> DataFrame:
-    return union([layouts.index_size(built := layouts.build(postings, x), layouts.boxes(built), x) for x in ("flat", "sliced", "segment", "endpoint")])
+    return union([layouts.index_size(built := layout_table(postings, x), layouts.boxes(built), x) for x in LAYOUTS])
 
 
-def pages_by(axis: str, values):
-    return lambda s, d: union([layout_pages(p, q).select(F.lit(axis).alias("axis"), F.lit(float(v)).alias("value"), "*") for p in [fixtures.attribute_archive(s, d)] for v, q in settings(axis, values=values)])
+def pages_by(axis: str, values=None, archive=fixtures.attribute_archive, base: DurableQuery = BASE, words=ATTRIBUTE_WORDS):
+    def run(s: SparkSession, d: str) -> DataFrame:
+        p = written(archive(s, d), "archive")
+        tables = {x: written(layout_table(p, x), x) for x in LAYOUTS}  # as an index would be
+        return union([layout_pages(p, [q], tables).select(F.lit(axis).alias("axis"), F.lit(float(v)).alias("value"), "*") for v, q in settings(axis, base, words, values)])
 
+    return run
 
-def differences(s: SparkSession, d: str) -> DataFrame:
-    """w, length, other, answers, missing, percent for the three interval rankings."""
-    p = fixtures.attribute_archive(s, d)
-    parts = []
-    for w in GRID["keywords"]:
-        for n in (60, 120):
-            q = BASE.but(keywords=ATTRIBUTE_WORDS[:w], qe=BASE.qb + n)
-            for how in ("min", "max", "avg"):
-                parts.append(aggregate_rank.missing_share(search.durable_topk(p, q), aggregate_rank.interval_topk(p, q, how)).select(F.lit(w).alias("w"), F.lit(n).alias("length"), F.lit(how).alias("other"), "*"))
-    return union(parts)
 
+def tree_regions(axis: str, values=None):
+    """Region search against the lattice search, both over the tree of boxes: pages, repeated pages and insertions."""
+
+    def run(s: SparkSession, d: str) -> DataFrame:
+        built = written(layouts.build(fixtures.attribute_archive(s, d), "endpoint"), "endpoint")
+        return union([box_tree.tree_trace(built, q, m).select(F.lit(axis).alias("axis"), F.lit(float(v)).alias("value"), "*") for v, q in settings(axis, values=values) for m in PAIR])
+
+    return run
 
-CLASS_QUERIES = {"frequent_related": ("the", "of"), "frequent_apart": ("the", "les"), "rare_related": ("tion", "ther"), "rare_apart": ("tion", "eaux")}
+
+def differences(s: SparkSession, d: str) -> DataFrame:
+    """w, length, other, queries, answers, missing, percent for the three interval rankings, over the queries of each cell."""
+    p = fixtures.attribute_archive(s, d)
+    queries = [(w, n, i, q) for w in GRID["keywords"] for n in (60, 120) for i, q in enumerate(repeated(BASE.but(keywords=ATTRIBUTE_WORDS[:w], qe=BASE.qb + n)))]
+    log = written(tables.query_table(s, [q for *_, q in queries]), "queries")
+    cells = s.createDataFrame([(i, w, n) for i, (w, n, _, _) in enumerate(queries)], "query_id bigint, w int, length int")
+    own = extensions.batch(p, log).select("query_id", "object_id")
+    ranked = extensions.batch_baselines(p, log)
+    rows = own.withColumn("other", F.explode(F.array(*map(F.lit, ("min", "max", "avg"))))).join(ranked.select("query_id", "object_id", "other", F.lit(1).alias("there")), ["query_id", "object_id", "other"], "left")
+    per = rows.join(F.broadcast(cells), "query_id").groupBy("w", "length", "other")  # one row a stated query
+    return per.agg(F.count_distinct("query_id").alias("queries"), F.count("*").alias("answers"), F.count_if(F.col("there").isNull()).alias("missing")).withColumn("percent", F.col("missing") * 100.0 / F.col("answers"))
 
 
 def by_class(s: SparkSession, d: str) -> DataFrame:
-    """One pair of words for each class of volume and correlation."""
-    p = fixtures.text_archive(s, d, keywords=sorted({w for q in CLASS_QUERIES.values() for w in q}))
-    return union([search.trace(p, DurableQuery(q, 120, 180), m).select(F.lit(name).alias("class"), "*") for name, q in CLASS_QUERIES.items() for m in THREE])
+    """Means over the first five queries of each measured class of volume and correlation."""
+    pool = fixtures.query_pool(s, d)
+    p = written(fixtures.text_archive(s, d, keywords=sorted({w for r in pool.collect() for w in r.keywords})), "pool")  # a stated query log
+    classes = measures.query_classes(measures.volume_correlation(p, pool))
+    place = F.row_number().over(Window.partitionBy("class").orderBy("query_id"))
+    chosen = classes.withColumn("place", place).where(F.col("place") <= PER_SETTING).join(pool, "query_id").orderBy("class", "query_id").collect()  # twenty rows
+    return means(p, [((r["class"],), DurableQuery(tuple(r.keywords), 120, 180)) for r in chosen], "class string", (*THREE, "region"), memory=True)
 
 
 def cube(s: SparkSession, d: str) -> DataFrame:
     """Mean share read over all combinations of keywords and lengths, with every margin."""
-    p = fixtures.attribute_archive(s, d)
-    rows = union([search.trace(p, BASE.but(keywords=ATTRIBUTE_WORDS[:w], qe=BASE.qb + n), "band_lattice").select(F.lit(w).alias("w"), F.lit(n).alias("length"), "share_read") for w in (2, 3) for n in (30, 60)])
+    named = [((w, n), BASE.but(keywords=ATTRIBUTE_WORDS[:w], qe=BASE.qb + n)) for w in GRID["keywords"] for n in GRID["length"]]
+    rows = means(fixtures.attribute_archive(s, d), named, "w int, length int", ("band_lattice",))
     return rows.cube("w", "length").agg(F.avg("share_read").alias("share_read"), F.grouping_id().alias("level"))
 
 
+def growth(s: SparkSession, d: str) -> DataFrame:
+    """method, and how insertions, entries and time grow with postings read, as powers fitted over the keywords."""
+    rows = written(vary("keywords", (*THREE, "region"), values=(2, 3, 4))(s, d), "growth")
+    return union([measures.growth_exponent(rows.where(F.col("method") == m), "accesses", y).select(F.lit(m).alias("method"), F.lit(y).alias("cost"), "exponent") for m in (*THREE, "region") for y in ("inserts", "peak_entries", "micros")])
+
+
 ACTIVITY = DurableQuery(EVENT_WORDS[:3], 180, 360)
 WORKLOADS = {
-    "keywords": vary("keywords", values=(2, 3, 4)),
-    "keywords_activity": vary("keywords", ("band_lattice",), fixtures.activity_archive, ACTIVITY.but(qe=240), EVENT_WORDS, (2, 3)),
+    "keywords": vary("keywords"),
+    "keywords_activity": vary("keywords", THREE, fixtures.activity_archive, ACTIVITY.but(qe=240), EVENT_WORDS),
     "length": vary("length"),
+    "length_activity": vary("length", ("adaptive_lattice", "band_lattice"), fixtures.activity_archive, ACTIVITY, EVENT_WORDS),
     "k": vary("k"),
     "begin": vary("begin", growth=True),
     "classes": by_class,
     "share_read": vary("length", ("band_lattice",), values=(60, 120, 240)),
-    "pages_keywords": pages_by("keywords", (2, 3, 4)),
-    "pages_length": pages_by("length", (15, 60, 240)),
+    "pages_keywords": pages_by("keywords"),
+    "pages_length": pages_by("length"),
+    "pages_length_activity": pages_by("length", None, fixtures.activity_archive, ACTIVITY, EVENT_WORDS),
     "region_keywords": vary("keywords", PAIR),
     "region_length": vary("length", PAIR),
+    "region_pages_keywords": tree_regions("keywords"),
+    "region_pages_length": tree_regions("length"),
     "differences": differences,
     "grid_cube": cube,
+    "growth": growth,
 }

@@ -9,8 +9,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from durable_rank.functions.scoring import cosine
-from durable_rank.operators.index import POSTING_COLUMNS, rollup_score, text_postings
+from durable_rank.functions.scoring import cosine_of
+from durable_rank.operators.index import POSTING_COLUMNS, rollup_score, text_postings, tokens
 
 TEXT_DAYS, ATTRIBUTE_DAYS, HOURS, TURNS = 360, 2500, 720, 8
 
@@ -106,6 +106,12 @@ def similarity_archive(spark: SparkSession, sf_dir: str, like: int = 0) -> DataF
     """One keyword whose score is the cosine to vector `like`; objects are labels, time is the order of vec_id within a label."""
     e = table(spark, sf_dir, "embeddings").where("vec_id is not null")
     q = e.where(F.col("vec_id") == like).select(F.col("embedding").alias("q")).limit(1)  # one row
-    s = e.join(F.broadcast(q)).select(F.col("label").cast("bigint").alias("object_id"), F.col("vec_id").alias("version_id"), F.col("vec_id").alias("t_begin"), F.round(F.greatest(cosine("embedding", "q"), F.lit(0.0)) * 1_000_000).cast("bigint").alias("score"))
+    s = e.join(F.broadcast(q)).select(F.col("label").cast("bigint").alias("object_id"), F.col("vec_id").alias("version_id"), F.col("vec_id").alias("t_begin"), F.round(F.greatest(cosine_of(F.col("embedding"), F.col("q")), F.lit(0.0)) * 1_000_000).cast("bigint").alias("score"))
     end = F.coalesce(F.lead("t_begin").over(Window.partitionBy("object_id").orderBy("t_begin")), F.col("t_begin") + 1)
     return s.withColumns({"t_end": end, "keyword": F.lit("similar")}).where("score > 0").select(POSTING_COLUMNS)
+
+
+def query_pool(s: SparkSession, d: str) -> DataFrame:
+    """Pairs of neighbouring words of benchmark items, numbered by item: query_id, keywords."""
+    words = table(s, d, "benchmark").where("item_id is not null").select("item_id", F.array_sort(F.array_distinct(tokens(F.col("text")))).alias("w")).where(F.size("w") >= 2)
+    return words.select(F.col("item_id").alias("query_id"), F.slice("w", 1, 2).alias("keywords"))

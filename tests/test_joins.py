@@ -15,6 +15,6 @@ def test_all_versions_of_all_parts_and_customers(spark, sf):
         shared = shared[(shared > 0) & (a < b)]
         n, units = want.get(part, (0, 0))
         want[part] = (n + len(shared), units + int(shared.sum()))
-    got = {r.part: (r.pairs, r.units) for r in QUERIES["interval_join_all_versions"](spark, sf).collect()}
+    got = {r.part: (r.pairs, r.units) for r in QUERIES["interval_join_versions"](spark, sf).collect()}
     assert got == {k: v for k, v in want.items() if v[0]}
     assert any(p % 50 for p in got)

@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from durable_rank import DurableQuery
 from durable_rank.functions.registry import durable_sql, register_all
-from durable_rank.functions.scoring import cosine
+from durable_rank.functions.scoring import cosine, cosine_of
 from durable_rank.model import POSTING
 from durable_rank.operators import aggregate_rank, extensions, index, layouts, measures, regions, search
 from durable_rank.operators.exact import exact_split, exact_units
@@ -95,7 +95,7 @@ def test_slab_width_does_not_matter(attribute, width):
 def test_pieces_cover_the_interval(attribute):
     rows = show(pieces(version_scores(attribute, Q), Q, 20).select("a", "b"))
     assert rows[0][0] == Q.qb and rows[-1][1] == Q.qe and all(x[1] == y[0] for x, y in zip(rows, rows[1:], strict=False))
-    bounds = slab_bounds(version_scores(attribute, Q), Q, 5)
+    bounds = slab_bounds(version_scores(attribute, Q), Q, 10**9, 5)
     assert bounds[0] == Q.qb and bounds[-1] == Q.qe and len(bounds) <= 6
 
 
@@ -189,6 +189,7 @@ def test_sql_surface(spark, attribute):
     assert spark.sql("SELECT interval_region(1, 9, 4, 8) a, interval_region(8, 9, 4, 8) b, overlap_units(1, 5, 4, 8) c").first() == ("I", None, 1)
     df = spark.createDataFrame([([1.0, 0.0], [1.0, 1.0]), (None, [1.0])], "a array<double>, b array<double>")
     assert [round(r[0], 4) for r in df.select(cosine("a", "b")).collect()] == [0.7071, 0.0]
+    assert [round(r[0], 4) for r in df.select(cosine_of(F.col("a"), F.col("b"))).collect()] == [0.7071, 0.0]
 
 
 def test_query_table_round_trip(spark):
@@ -238,3 +239,55 @@ def test_flagship(spark):
     import __spark_entry__
 
     assert __spark_entry__.entry(spark).count() > 0
+
+
+@pytest.mark.parametrize("method", ["band_lattice", "region", "adaptive_lattice"])
+def test_large_queries_get_slabs(attribute, method):
+    """Beyond the cap a query's postings meet in several tasks, none with many more end points than the others."""
+    want = show(search.durable_topk(attribute, Q, "units"))
+    bounds = search.search_slabs(attribute, Q, 200)
+    assert len(bounds) > 4 and search.search_slabs(attribute, Q) == Q.length
+    assert show(search.search(attribute, Q, method, cap=200)) == want
+    rows = search.slab_postings(attribute, Q, bounds).groupBy("slab").count().collect()
+    assert len(rows) == len(bounds) - 1
+
+
+@pytest.mark.parametrize("method", ["exact", "sweep", "slab_regions"])
+def test_any_bounds_give_the_same_answers(attribute, method):
+    want = show(search.durable_topk(attribute, Q, "units"))
+    width = {"width": [Q.qb, Q.qb + 1, Q.qb + 7, Q.qb + 40, Q.qe]} if method != "slab_regions" else {"width": 7}
+    assert show(search.durable_topk(attribute, Q, method, **width)) == want
+
+
+def test_auto_cuts_long_intervals_at_end_points(spark):
+    rows = [("w", o, v, v * 100_000, (v + 1) * 100_000, 5 + (o * 7 + v * 3) % 11) for o in range(6) for v in range(8)]
+    p = spark.createDataFrame(rows, "keyword string, object_id bigint, version_id bigint, t_begin bigint, t_end bigint, score bigint")
+    q = DurableQuery(("w",), 0, 800_000, k=2, r=0.25)
+    plan = search.durable_topk(p, q)._jdf.queryExecution().optimizedPlan().toString()
+    assert "lead" in plan  # pieces
+    assert show(search.durable_topk(p, q)) == show(search.durable_topk(p, q, "sweep"))
+
+
+def test_mean_scores_keep_the_order(attribute):
+    t = 750
+    total, mean = (search.ranked_now(attribute, t, q).collect() for q in (Q, Q.but(combine="avg")))
+    assert [r.object_id for r in total] == [r.object_id for r in mean]
+    assert all(m.score == pytest.approx(s.score / 3) for s, m in zip(total, mean, strict=True))
+    assert show(search.durable_topk(attribute, Q.but(combine="avg"))) == show(search.durable_topk(attribute, Q))
+
+
+def test_rounds_read_what_is_new_only(attribute):
+    from durable_rank.operators import rounds
+
+    at = rounds.depth_thresholds(attribute, Q, [1 / 64, 1 / 4])
+    one, two = ({w: t[i] for w, t in at.items()} for i in (0, 1))
+    first, second, rest = (rounds._between(attribute, Q, low, high, 4, list(range(15))).count() for low, high in ((one, None), (two, one), (None, two)))
+    assert 0 < first < second < rest and first + second + rest == version_postings(attribute)
+    plan = rounds._ranked(rounds._seen(rounds._between(attribute, Q, one, None, 4, [0, 1]), None, Q), Q, 4, one, [0, 1])._jdf.queryExecution().executedPlan().toString()
+    assert "WindowGroupLimit" in plan
+
+
+def version_postings(attribute):
+    from durable_rank.operators.timeline import overlapping
+
+    return overlapping(attribute, Q).count()
