@@ -64,8 +64,24 @@ class Piece:
         return self.blocker is None
 
 
-def adaptive_search(lists: list[list[tuple]], qb: int, qe: int, k: int, match_all: bool = False, tie: str = "total", freeze: bool = True, aggregator: str = "plain", access: str = "round_robin", start_bound: int | None = None, cursor=None) -> tuple[dict[int, int], Trace]:
-    """Units in the top k of each object, and the trace. Pieces that are frozen are neither split nor fed unless freeze is off."""
+def decided(pieces: list[Piece], needed: int) -> bool:
+    """Whether what isn't frozen yet can't make any object an answer that isn't one already."""
+    left = sum(p.b - p.a for p in pieces if not p.frozen)
+    if left >= needed:
+        return False
+    units: dict[int, int] = {}
+    for p in pieces:
+        if p.frozen:
+            for _, obj, _ in p.top:
+                units[obj] = units.get(obj, 0) + p.b - p.a
+    return not any(n < needed <= n + left for n in units.values())
+
+
+def adaptive_search(lists: list[list[tuple]], qb: int, qe: int, k: int, match_all: bool = False, tie: str = "total", freeze: bool = True, aggregator: str = "plain", access: str = "round_robin", start_bound: int | None = None, cursor=None, needed: int = 0) -> tuple[dict[int, int], Trace]:
+    """Units in the top k of each object, and the trace. Pieces that are frozen are neither split nor fed unless freeze is off.
+
+    needed: units an answer has; the search then ends as soon as frozen pieces decide every object, and units count over those only.
+    """
     cursor, trace = cursor or Cursor(lists, access, start_bound), Trace(overlapping=sum(map(len, lists)))
     full = (1 << len(lists)) - 1 if match_all else 0
     pieces, starts, waiting = [Piece(qb, qe)], [qb], 1
@@ -89,9 +105,15 @@ def adaptive_search(lists: list[list[tuple]], qb: int, qe: int, k: int, match_al
                 if p.a >= a and p.b <= b and not (p.frozen and freeze):
                     p.feed((o, v), 1 << i, s, k, full)
                     trace.inserts += 1
+        froze = False
         for p in pieces:
-            if not p.frozen and p.proven(cursor, k, tie, aggregator == "lattice"):
-                p.frozen, waiting = True, waiting - 1
+            if not p.frozen:
+                trace.tests += 1
+                if p.proven(cursor, k, tie, aggregator == "lattice"):
+                    p.frozen, waiting, froze = True, waiting - 1, True
+        if needed and froze and decided(pieces, needed):
+            pieces = [p for p in pieces if p.frozen]
+            break
         trace.entries(sum(len(p.bounds) for p in pieces) + len(pieces))
         if got is None:
             break

@@ -183,6 +183,7 @@ class BandSearch:
         return self.cursor.psi
 
     def proven(self) -> bool:
+        self.trace.tests += 1
         bound = self.unseen
         if self.weak is not None and self._below(bound, self.last_line.at(self.weak)):
             return False

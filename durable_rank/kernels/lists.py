@@ -9,7 +9,7 @@ from dataclasses import dataclass, fields
 
 @dataclass
 class Trace:
-    """What a search did. entries counts live bookkeeping; pieces are parts of the interval kept apart.
+    """What a search did. entries counts live bookkeeping; pieces are parts of the interval kept apart; tests are looks at a piece's, or the whole interval's, stop condition.
 
     pages, repeated_pages and false_hits count what was read of a tree of boxes: nodes, those of them read before by another source, and postings outside the query.
     """
@@ -20,6 +20,7 @@ class Trace:
     peak_entries: int = 0
     inserts: int = 0
     removals: int = 0
+    tests: int = 0
     pages: int = 0
     repeated_pages: int = 0
     false_hits: int = 0

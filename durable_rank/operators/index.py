@@ -61,10 +61,18 @@ def rollup_score(children: DataFrame, parent: str) -> DataFrame:
     return cut.select("keyword", "object_id", F.col("t").alias("version_id"), F.col("t").alias("t_begin"), F.col("e").alias("t_end"), "score")
 
 
-def with_blocks(postings: DataFrame, size: int = 256) -> DataFrame:
-    """Adds the block (score rank div size) of every posting within its keyword."""
-    w = Window.partitionBy("keyword").orderBy(F.desc("score"), "object_id", "version_id")
-    return postings.withColumn("block", F.floor((F.row_number().over(w) - 1) / size).cast("int"))
+def with_blocks(postings: DataFrame, size: int = 256, ranges: int = 64) -> DataFrame:
+    """Adds the block (score rank div size) of every posting within its keyword.
+
+    Ranks are made of the number of postings in all higher ranges of scores, quantiles of the keyword, and the place within the own one, so that no window spans a
+    whole keyword unless all its scores are equal.
+    """
+    cuts = postings.groupBy("keyword").agg(F.array_distinct(F.percentile_approx("score", [i / ranges for i in range(1, ranges)], 10_000)).alias("cuts"))
+    ranged = postings.join(cuts, "keyword").withColumn("range", F.size(F.filter("cuts", lambda c: c > F.col("score")))).drop("cuts")
+    before = ranged.groupBy("keyword", "range").agg(F.count("*").alias("n")).withColumn("before", F.sum("n").over(Window.partitionBy("keyword").orderBy("range")) - F.col("n")).drop("n")
+    place = F.row_number().over(Window.partitionBy("keyword", "range").orderBy(F.desc("score"), "object_id", "version_id"))
+    rows = ranged.withColumn("place", place).join(before, ["keyword", "range"])
+    return rows.withColumn("block", F.floor((F.col("before") + F.col("place") - 1) / size).cast("int")).drop("range", "place", "before")
 
 
 def block_metadata(blocked: DataFrame) -> DataFrame:

@@ -31,3 +31,10 @@ def as_of(left: DataFrame, right: DataFrame, key: str, at: str, when: str, value
     r_rows = right.select(F.col(key), F.col(when).alias("__t"), F.lit(0).alias("__side"), F.col(value).alias("__v"), *(F.lit(None).cast(left.schema[c].dataType).alias(c) for c in own))
     w = Window.partitionBy(key).orderBy("__t", "__side").rowsBetween(Window.unboundedPreceding, 0)
     return l_rows.unionByName(r_rows).withColumn(value, F.last("__v", ignorenulls=True).over(w)).where("__side = 1").select(key, F.col("__t").alias(at), *own, value)
+
+
+def theta_overlap(left: DataFrame, right: DataFrame, most: int = 2_000) -> DataFrame:
+    """Overlap of (a, b) and (c, d) as a plain condition: the truth that interval_join is held against, for small tables only."""
+    if right.limit(most + 1).count() > most:
+        raise ValueError(f"more than {most} rows: use interval_join")
+    return left.join(F.broadcast(right), (F.col("a") < F.col("d")) & (F.col("c") < F.col("b")))

@@ -31,6 +31,11 @@ def _adaptive(options: dict) -> Kernel:
     return lambda lists, s, e, q: adaptive_search(lists, s, e, q.k, q.match == "all", **options)
 
 
+def _pruned(options: dict) -> Kernel:
+    """Ends as soon as the share r decides all objects; over one slab only, as units of others count too."""
+    return lambda lists, s, e, q: adaptive_search(lists, s, e, q.k, q.match == "all", needed=q.needed if (s, e) == (q.qb, q.qe) else 0, **options)
+
+
 def _bands(options: dict) -> Kernel:
     return lambda lists, s, e, q: BandSearch(lists, s, e, q.k, q.match == "all", **options).run()
 
@@ -42,6 +47,7 @@ def _regions(options: dict) -> Kernel:
 KERNELS: dict[str, tuple[Callable[[dict], Kernel], dict]] = {
     "adaptive": (_adaptive, {}),
     "adaptive_lattice": (_adaptive, {"aggregator": "lattice"}),
+    "adaptive_pruned": (_pruned, {"aggregator": "lattice"}),
     "band": (_bands, {"lattice": False}),
     "band_read_all": (_bands, {"lattice": False, "stop": False}),
     "band_lattice": (_bands, {"lattice": True}),

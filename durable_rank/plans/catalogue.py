@@ -244,6 +244,8 @@ add("continuous_attribute", lambda s, d: extensions.continuous(_attribute(s, d),
 add("continuous_activity", lambda s, d: extensions.continuous(_activity(s, d), ACTIVITY.but(r=0.2), 20), sql.continuous(_activity_sql, ACTIVITY.but(r=0.2)))
 for r in (0.5, 0.9):
     add(f"pruned_by_r_{round(r * 100)}_attribute", lambda s, d, r=r: extensions.pruned_by_r(_attribute(s, d), ATTRIBUTE.but(r=r)), f"WITH {_attribute_sql}, {sql.ranked(q := ATTRIBUTE.but(r=r))} {sql.durable_set(q)}")
+for r in (0.5, 0.9):
+    add(f"adaptive_pruned_{round(r * 100)}_attribute", lambda s, d, r=r: search.search(_attribute(s, d), ATTRIBUTE.but(r=r), "adaptive_pruned").select("object_id"), SQL[f"pruned_by_r_{round(r * 100)}_attribute"])
 BATCH = [ATTRIBUTE, ATTRIBUTE.but(qb=365, qe=395, k=5), DurableQuery(("tax", "line"), 1000, 1030, k=2, r=0.4)]
 add("batch_attribute", lambda s, d: extensions.batch(_attribute(s, d), tables.query_table(s, BATCH)),
     " UNION ALL ".join(f"SELECT CAST({i} AS BIGINT) AS query_id, object_id, durable_units FROM ({sql.durable(_attribute_sql, q)})" for i, q in enumerate(BATCH)))

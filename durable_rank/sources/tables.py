@@ -58,6 +58,18 @@ def write_postings(postings: DataFrame, path: str, buckets: int = 64) -> None:
     p.repartition("kw_bucket", F.floor(F.log2(F.col("score") + 1))).sortWithinPartitions("kw_bucket", "keyword", F.desc("score")).write.partitionBy("kw_bucket").mode("overwrite").parquet(path)
 
 
+def save_bucketed(postings: DataFrame, name: str, buckets: int = 64) -> DataFrame:
+    """The postings as a table of the warehouse, bucketed and sorted by keyword: joins and sums by keyword on it need no shuffle."""
+    postings.write.bucketBy(buckets, "keyword").sortBy("keyword", "score").mode("overwrite").format("parquet").saveAsTable(name)
+    return postings.sparkSession.table(name)
+
+
+def write_results(rows: DataFrame, path: str, kind: str = "parquet") -> None:
+    """Answers or traces as parquet, json, or csv with a header."""
+    writer = rows.write.mode("overwrite")
+    {"parquet": writer.parquet, "json": writer.json, "csv": writer.option("header", True).csv}[kind](path)
+
+
 def keyword_postings(spark: SparkSession, path: str, q: DurableQuery, buckets: int = 64) -> DataFrame:
     """Only the partitions that the query's keywords hash to."""
     marks = [r[0] for r in spark.createDataFrame([(w,) for w in q.keywords], "w string").select(F.pmod(F.xxhash64("w"), F.lit(buckets)).cast("int")).distinct().collect()]

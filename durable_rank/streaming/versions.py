@@ -20,12 +20,15 @@ def replay(spark: SparkSession, folder: str, pattern: str = "events*.parquet", f
 
 
 def keyed(events: DataFrame) -> DataFrame:
-    hour = F.floor((F.unix_timestamp(F.col("ts").cast("timestamp")) - F.unix_timestamp(F.lit("2024-01-01 00:00:00").cast("timestamp"))) / 3600).cast("bigint")
+    hour = F.expr("floor(timestampdiff(SECOND, TIMESTAMP_NTZ '2024-01-01 00:00:00', cast(ts as timestamp_ntz)) / 3600)").cast("bigint")  # whatever the session's time zone
     return events.where("user_id is not null and event_type is not null").select(F.col("event_type").alias("keyword"), F.col("user_id").alias("object_id"), hour.alias("t"), "event_id", F.round(F.col("value") * 100).cast("bigint").alias("score"))
 
 
 def close_versions(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-    """Closed versions in order; an event before the open version comes out marked late instead of splitting history."""
+    """Closed versions in order; an event before the open version comes out marked late instead of splitting history.
+
+    Of several events of an object in one unit of time the one with the greatest id is its version; the others are no versions and come out nowhere.
+    """
     keyword, obj = key
     now = state.get if state.exists else None
     out = []

@@ -18,3 +18,21 @@ def test_all_versions_of_all_parts_and_customers(spark, sf):
     got = {r.part: (r.pairs, r.units) for r in QUERIES["interval_join_versions"](spark, sf).collect()}
     assert got == {k: v for k, v in want.items() if v[0]}
     assert any(p % 50 for p in got)
+
+
+def test_interval_join_is_the_theta_join(spark):
+    import random
+
+    import pytest
+    from pyspark.sql import functions as F
+
+    from durable_rank.operators import joins
+
+    rng = random.Random(4)
+    spans = lambda n: [(i, (a := rng.randint(-50, 300)), a + rng.randint(1, 90)) for i in range(n)]
+    left, right = spark.createDataFrame(spans(120), "part long, a long, b long"), spark.createDataFrame(spans(80), "customer long, c long, d long")
+    want = sorted((r.part, r.customer) for r in joins.theta_overlap(left, right).collect())
+    assert sorted((r.part, r.customer) for r in joins.interval_join(left, right, 40).collect()) == want
+    with pytest.raises(ValueError):
+        joins.theta_overlap(left, right, 10)
+    assert left.agg(F.count("*")).first()[0] == 120

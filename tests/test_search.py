@@ -291,3 +291,30 @@ def version_postings(attribute):
     from durable_rank.operators.timeline import overlapping
 
     return overlapping(attribute, Q).count()
+
+
+def test_bucketed_table_joins_without_shuffle(spark, attribute):
+    from durable_rank.sources import tables
+
+    saved = tables.save_bucketed(attribute, "bucketed_postings", 4)
+    plan = saved.groupBy("keyword").agg(F.sum("score"))._jdf.queryExecution().executedPlan().toString()
+    assert "Exchange" not in plan and saved.count() == attribute.count()
+    spark.sql("DROP TABLE bucketed_postings")
+
+
+@pytest.mark.parametrize("kind", ["parquet", "json", "csv"])
+def test_results_on_disk(spark, attribute, tmp_path, kind):
+    from durable_rank.sources import tables
+
+    rows = search.durable_topk(attribute, Q)
+    tables.write_results(rows, str(tmp_path / kind), kind)
+    back = {"parquet": spark.read.parquet, "json": spark.read.json, "csv": lambda p: spark.read.option("header", True).csv(p)}[kind](str(tmp_path / kind))
+    assert sorted(int(r.object_id) for r in back.collect()) == sorted(r.object_id for r in rows.collect())
+
+
+@pytest.mark.parametrize("r", [0.3, 0.6, 0.9])
+def test_pruning_reads_no_more(attribute, r):
+    q = Q.but(r=r)
+    assert sorted(x.object_id for x in search.search(attribute, q, "adaptive_pruned").collect()) == sorted(x.object_id for x in search.durable_topk(attribute, q, "units").collect())
+    pruned, whole = (search.trace(attribute, q, m).first() for m in ("adaptive_pruned", "adaptive_lattice"))
+    assert pruned.accesses <= whole.accesses and pruned.tests <= whole.tests
