@@ -499,9 +499,10 @@ def remove_repeats(docs: DataFrame, length: int = LENGTH, block_bytes: int = BLO
     blocks = written(make_blocks(docs, block_bytes), "blocks")
     total = blocks.agg(F.sum("n_bytes")).first()[0] or 0
     buckets = max(12, total // bucket_bytes)
-    flags = send_keys(blocks, buckets, length).groupBy("bucket").applyInArrow(flag_keys, "block long, bucket long, flags binary")
+    spread = 3 * int(buckets)  # few partitions then take more than one bucket
+    flags = send_keys(blocks, buckets, length).repartition(spread, "bucket").groupBy("bucket").applyInArrow(flag_keys, "block long, bucket long, flags binary")
     flags = written(flags.groupBy("block").agg(F.collect_list(F.struct("bucket", "flags")).alias("f")).select("block", F.col("f.bucket").alias("buckets"), F.col("f.flags").alias("flags")), "flags")
-    firsts = send_pieces(blocks.join(flags, "block", "left"), buckets, length).groupBy("bucket").applyInArrow(lambda t: settle(t, length), "block long, bucket long, counts binary, starts binary, firsts binary")
+    firsts = send_pieces(blocks.join(flags, "block", "left"), buckets, length).repartition(spread, "bucket").groupBy("bucket").applyInArrow(lambda t: settle(t, length), "block long, bucket long, counts binary, starts binary, firsts binary")
     firsts = firsts.groupBy("block").agg(F.collect_list(F.struct("bucket", "counts", "starts", "firsts")).alias("g")).select("block", F.col("g.bucket").alias("b2"), F.col("g.counts").alias("counts"), F.col("g.starts").alias("starts"), F.col("g.firsts").alias("firsts"))
     both = written(flags.join(firsts, "block", "left"), "firsts")
 
