@@ -4,9 +4,9 @@ Every item window (ten consecutive words, or a shorter item whole) is a set that
 its own size. Words are ordered by rarity, counted over all documents; for full containment the necessary prefix of a window
 is its one rarest word. A document word that is some window's prefix word proposes that window at the position the word has
 in it; the positional bound (the window must start at or after the document's first word) and the length bound (it must
-end within the document) come next, and exact word-by-word containment decides.
+end within the document) come next, and exact containment, of all windows that share the word, its place and their length at once, decides.
 
-The item index is broadcast in blocks of at most block_windows windows; further blocks are further passes of the same scan,
+The item windows are made and merged on the executors; their index is broadcast in blocks of about block_windows windows; further blocks are further passes of the same scan,
 without a shuffle. Documents are read whole.
 
 Cases: null and empty texts have no words and are clean; an item without words is ignored; repeated documents each give a
@@ -16,7 +16,7 @@ row; items that share an id count once; extra columns are ignored; null item ids
 from __future__ import annotations
 
 import hashlib
-from collections import Counter, defaultdict
+from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from durable_rank.llm.common import WORDS, documents, small_batches, text_bytes
+from durable_rank.llm.common import WORDS, documents, small_batches, text_bytes, written
 
 SPAN = 10
 BLOCK_WINDOWS = 1_000_000
@@ -40,16 +40,27 @@ def windows_of(words: list[bytes], span: int) -> set[tuple[bytes, ...]]:
     return {tuple(words[i : i + span]) for i in range(max(1, len(words) - span + 1))}
 
 
+def item_windows(items: DataFrame, span: int) -> DataFrame:
+    """Distinct windows, their words joined by blanks, and the ids of the items that have them; made on the executors."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in small_batches(batches, 64):
+            found = [(item, b" ".join(w)) for item, text in zip(batch.column("item").to_pylist(), text_bytes(batch), strict=True) for w in windows_of(words_of(text), span)]
+            if found:
+                own, windows = zip(*found, strict=True)
+                yield pa.RecordBatch.from_arrays([pa.array(own, pa.string()), pa.array(windows, pa.binary())], ["item", "window"])
+
+    named = items.select(F.coalesce(F.col("item_id").cast("string"), F.lit("null")).alias("item"), F.col("text").cast("string").alias("text"))
+    return named.mapInArrow(run, "item string, window binary").groupBy("window").agg(F.array_sort(F.collect_set("item")).alias("items"))
+
+
 def item_blocks(items: DataFrame, span: int, most: int) -> Iterator[dict[tuple[bytes, ...], list[str]]]:
-    """Distinct windows with their item ids, at most about `most` windows at a time."""
-    block: dict[tuple[bytes, ...], set[str]] = defaultdict(set)
-    for item, text in items.select(F.coalesce(F.col("item_id").cast("string"), F.lit("null")), F.col("text").cast("string")).toLocalIterator():
-        for w in windows_of(words_of((text or "").encode()), span):
-            block[w].add(item)
-        if len(block) >= most:
-            yield {w: sorted(s) for w, s in block.items()}
-            block = defaultdict(set)
-    yield {w: sorted(s) for w, s in block.items()}
+    """The windows with their item ids, about `most` at a time, dealt by hash: what reaches the driver at once is bounded. At least one block."""
+    windows = written(item_windows(items, span), "windows")
+    blocks = max(1, -(-windows.count() // most))
+    for i in range(blocks):
+        own = windows if blocks == 1 else windows.where(F.pmod(F.xxhash64("window"), F.lit(blocks)) == i)
+        yield {tuple(bytes(r.window).split(b" ")): r["items"] for r in own.collect()}
 
 
 def rarity(docs: DataFrame, vocabulary: frozenset[bytes]) -> dict[bytes, int]:
@@ -67,23 +78,23 @@ def rarity(docs: DataFrame, vocabulary: frozenset[bytes]) -> dict[bytes, int]:
     return {bytes(r.word): r.n for r in counted.collect()}  # at most the vocabulary of one block
 
 
-def prefix_index(block: dict[tuple[bytes, ...], list[str]], count: dict[bytes, int]) -> dict[bytes, list[tuple[int, list[bytes], list[str]]]]:
-    """Rarest word -> (its place in the window, window, item ids)."""
-    index = defaultdict(list)
+def prefix_index(block: dict[tuple[bytes, ...], list[str]], count: dict[bytes, int]) -> dict[bytes, dict[tuple[int, int], dict[tuple[bytes, ...], list[str]]]]:
+    """Rarest word -> its place in the window and the window's length -> window -> item ids. However many windows share a word, they are looked up at once."""
+    index: dict = {}
     for window, items in block.items():
         rarest = min(window, key=lambda w: (count.get(w, 0), w))
-        index[rarest].append((window.index(rarest), list(window), items))
-    return dict(index)
+        index.setdefault(rarest, {}).setdefault((window.index(rarest), len(window)), {})[window] = items
+    return index
 
 
 def hits(words: list[bytes], index: dict) -> tuple[list[tuple[int, int]], set[str]]:
     """(start, end) of all occurring windows, and the ids of their items."""
     spans, found, n = [], set(), len(words)
     for at in [i for i, w in enumerate(words) if w in index]:
-        for place, window, items in index[words[at]]:
+        for (place, length), windows in index[words[at]].items():
             start = at - place
-            if start >= 0 and start + len(window) <= n and words[start : start + len(window)] == window:
-                spans.append((start, start + len(window)))
+            if start >= 0 and start + length <= n and (items := windows.get(tuple(words[start : start + length]))) is not None:
+                spans.append((start, start + length))
                 found.update(items)
     return spans, found
 

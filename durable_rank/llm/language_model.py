@@ -10,7 +10,8 @@ and their weighted mean is the network. One task trains the copies' common start
 untrained network equals a class-wise unigram model. A copy learns from the documents in the order of its partition, so scores depend on how a table is cut into partitions.
 
 The most frequent table_words words are broadcast with their counts. Occurrences of all others go, packed by block of documents, to
-buckets by hash of the word, which count them over all training documents and send back sums per document.
+buckets by hash of the word, which count them over all training documents and send back sums per document. Those words are told apart by 64 bits of hash alone: among a billion of
+them, some pair shares its hash with a probability of 3%, and would be counted as one word.
 
 Cases: null and empty texts hold the end token alone; rows without id are held out iff crc32 of the empty text says so; repeated rows are scored each and counted each; extra
 columns are ignored; without training documents all counts are 0.
