@@ -102,8 +102,8 @@ class ByteMerges:
         ids = [self.vocab[a + b] for a, b in made]
         if ids != sorted(ids) or ids and ids[0] < 256 or len(ids) + 256 != len(ranks):
             return lambda piece: self.merged(self.symbols(piece))
-        own = tiktoken.Encoding("own", pat_str=PRE_TOKEN, mergeable_ranks=ranks, special_tokens={})
-        return lambda piece: len(own._encode_single_piece(piece))
+        own = tiktoken.Encoding("own", pat_str="(?s:.+)", mergeable_ranks=ranks, special_tokens={})  # a pre-token stays whole
+        return lambda piece: len(own.encode_ordinary(piece))
 
     def prove_whole(self) -> frozenset[str]:
         """Texts of the vocabulary strings that alone are one pre-token and merge to one token."""
