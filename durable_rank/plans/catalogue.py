@@ -265,4 +265,4 @@ for method in ("adaptive", "band", "band_lattice", "region", "region_three"):
     add(f"trace_{method}_attribute", lambda s, d, method=method: search.trace(_attribute(s, d), ATTRIBUTE, method))
 add("trace_rounds_attribute", lambda s, d: rounds_trace(_attribute(s, d), ATTRIBUTE))
 for name, run in workloads.WORKLOADS.items():
-    add(f"workload_{name}", run)
+    add(f"workload_{name}", run, sql.differences(_attribute_sql, workloads.difference_queries()) if name == "differences" else None)

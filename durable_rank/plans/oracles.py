@@ -140,3 +140,19 @@ def difference(source: str, q: DurableQuery, how: str) -> str:
 
 def tuned(q: DurableQuery, size: int) -> str:
     return f"SELECT object_id, CAST(count(*) AS BIGINT) AS durable_units FROM top GROUP BY 1 ORDER BY 2 DESC, 1 LIMIT {size}"
+
+
+def differences(source: str, queries: list[tuple[int, int, DurableQuery]]) -> str:
+    """Cells of the workload of differences: durable answers that the rankings by least, greatest and mean score lack."""
+    log = ", ".join(f"({i}, {w}, {n}, {q.qb}, {q.qe}, {q.k}, {round(q.r * SHARE)})" for i, (w, n, q) in enumerate(queries))
+    words = ", ".join(f"({i}, '{x}')" for i, (_, _, q) in enumerate(queries) for x in q.keywords)
+    return f"""WITH {source}, q(query_id, w, length, qb, qe, k, r) AS (VALUES {log}), kw(query_id, keyword) AS (VALUES {words}),
+    v AS (SELECT query_id, qb, qe, k, r, object_id, greatest(t_begin, qb) AS a, least(t_end, qe) AS b, sum(score) AS score FROM postings JOIN kw USING (keyword) JOIN q USING (query_id)
+          WHERE t_begin < qe AND t_end > qb AND score > 0 GROUP BY query_id, qb, qe, k, r, object_id, version_id, t_begin, t_end),
+    top AS (SELECT query_id, qe - qb AS len, r, object_id, t FROM (SELECT *, unnest(range(a, b)) AS t FROM v) QUALIFY row_number() OVER (PARTITION BY query_id, t ORDER BY score DESC, object_id) <= k),
+    own AS (SELECT query_id, object_id FROM top GROUP BY query_id, object_id, len, r HAVING count(*) * {SHARE} >= r * len),
+    per AS (SELECT query_id, k, object_id, max(score) AS hi, CASE WHEN sum(b - a) < qe - qb THEN 0 ELSE min(score) END AS lo, floor(sum(score * (b - a)) / (qe - qb)) AS mean FROM v GROUP BY query_id, k, qb, qe, object_id),
+    long AS (SELECT query_id, k, object_id, 'max' AS other, hi AS value FROM per UNION ALL SELECT query_id, k, object_id, 'min', lo FROM per UNION ALL SELECT query_id, k, object_id, 'avg', mean FROM per),
+    best AS (SELECT query_id, object_id, other FROM long WHERE value > 0 QUALIFY row_number() OVER (PARTITION BY query_id, other ORDER BY value DESC, object_id) <= k),
+    each AS (SELECT w, length, query_id, object_id, h.other, best.query_id IS NULL AS lacks FROM own JOIN q USING (query_id) CROSS JOIN (VALUES ('min'), ('max'), ('avg')) h(other) LEFT JOIN best USING (query_id, object_id, other))
+    SELECT w, length, other, count(DISTINCT query_id) AS queries, count(*) AS answers, count(*) FILTER (WHERE lacks) AS missing, count(*) FILTER (WHERE lacks) * 100.0 / count(*) AS percent FROM each GROUP BY 1, 2, 3"""

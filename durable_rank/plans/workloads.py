@@ -116,12 +116,16 @@ def tree_regions(axis: str, values=None):
     return run
 
 
+def difference_queries() -> list[tuple[int, int, DurableQuery]]:
+    return [(w, n, q) for w in GRID["keywords"] for n in (60, 120) for q in repeated(BASE.but(keywords=ATTRIBUTE_WORDS[:w], qe=BASE.qb + n))]
+
+
 def differences(s: SparkSession, d: str) -> DataFrame:
     """w, length, other, queries, answers, missing, percent for the three interval rankings, over the queries of each cell."""
     p = fixtures.attribute_archive(s, d)
-    queries = [(w, n, i, q) for w in GRID["keywords"] for n in (60, 120) for i, q in enumerate(repeated(BASE.but(keywords=ATTRIBUTE_WORDS[:w], qe=BASE.qb + n)))]
+    queries = difference_queries()
     log = written(tables.query_table(s, [q for *_, q in queries]), "queries")
-    cells = s.createDataFrame([(i, w, n) for i, (w, n, _, _) in enumerate(queries)], "query_id bigint, w int, length int")
+    cells = s.createDataFrame([(i, w, n) for i, (w, n, _) in enumerate(queries)], "query_id bigint, w int, length int")
     own = extensions.batch(p, log).select("query_id", "object_id")
     ranked = extensions.batch_baselines(p, log)
     rows = own.withColumn("other", F.explode(F.array(*map(F.lit, ("min", "max", "avg"))))).join(ranked.select("query_id", "object_id", "other", F.lit(1).alias("there")), ["query_id", "object_id", "other"], "left")
