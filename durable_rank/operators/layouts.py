@@ -115,7 +115,7 @@ def slices_for(postings: DataFrame, budget: float | None = None, options: tuple[
 def interval_tree_pages(postings: DataFrame, q: DurableQuery, layout: str = "interval_tree", depth: int = 12) -> DataFrame:
     """Page model of the two layouts left out as they scale poorly: nodes are halvings of the time range.
 
-    interval_tree keeps each posting at the highest node whose middle it covers; segment_tree copies it to the nodes that it covers.
+    interval_tree keeps each posting at the deepest node that holds it whole; segment_tree copies it to the highest nodes that it covers, and at the deepest level to those it meets.
     The query reads every node its interval meets.
     """
     p = postings.where(F.col("keyword").isin(*q.keywords)).where("t_end > t_begin")
@@ -123,14 +123,19 @@ def interval_tree_pages(postings: DataFrame, q: DurableQuery, layout: str = "int
     if lo is None:
         return p.sparkSession.createDataFrame([(layout, 0, 0)], "layout string, pages bigint, read bigint")
     span = float(max(1, hi - lo))
-    level = F.explode(F.sequence(F.lit(0), F.lit(depth)))
-    rows = p.select("keyword", "t_begin", "t_end", level.alias("level")).withColumn("w", F.lit(span) / F.pow(F.lit(2.0), "level"))
+    levels = F.explode(F.sequence(F.lit(0), F.lit(depth)))
+    rows = p.select("keyword", "object_id", "version_id", "t_begin", "t_end", levels.alias("level")).withColumn("w", F.lit(span) / F.pow(F.lit(2.0), "level"))
     first, last = F.floor((F.col("t_begin") - lo) / F.col("w")), F.floor((F.col("t_end") - 1 - lo) / F.col("w"))
     if layout == "interval_tree":
-        rows = rows.withColumn("node", first).where((first == last) | (F.col("level") == 0)).groupBy("keyword", "t_begin", "t_end").agg(F.max(F.struct("level", "node", "w")).alias("x"), F.count("*").alias("c")).select("keyword", "x.*")
+        key = ["keyword", "object_id", "version_id", "t_begin", "t_end"]
+        rows = rows.withColumn("node", first).where((first == last) | (F.col("level") == 0)).groupBy(*key).agg(F.max(F.struct("level", "node", "w")).alias("x")).select("keyword", "x.*")
     else:
-        whole = F.sequence(F.ceil((F.col("t_begin") - lo) / F.col("w")), F.floor((F.col("t_end") - lo) / F.col("w")))
-        rows = rows.withColumn("node", F.explode(F.filter(whole, lambda i: (i + 1) * F.col("w") + lo <= F.col("t_end")))).where("level > 0")
+        # a level has at most two nodes of a posting, next to its ends: covered ones under a parent that isn't, and at the deepest level all that it meets there
+        covers = lambda node, w: (node * w + lo >= F.col("t_begin")) & ((node + 1) * w + lo <= F.col("t_end"))
+        near = F.array_distinct(F.array(first, F.least(first + 1, last), F.greatest(last - 1, first), last))
+        rows = rows.withColumn("node", F.explode(near))
+        parent = covers(F.floor(F.col("node") / 2), 2 * F.col("w")) & (F.col("level") > 0)
+        rows = rows.where(~parent & ((F.col("level") == depth) | covers(F.col("node"), F.col("w"))))
     meets = (F.col("node") * F.col("w") + lo < q.qe) & ((F.col("node") + 1) * F.col("w") + lo > q.qb)
     per = rows.where(meets).groupBy("keyword", "level", "node").agg(F.count("*").alias("n"))
     return per.agg(F.sum(F.ceil(F.col("n") / PAGE)).alias("pages"), F.sum("n").alias("read")).select(F.lit(layout).alias("layout"), F.coalesce("pages", F.lit(0)).cast("bigint").alias("pages"), F.coalesce("read", F.lit(0)).alias("read"))
