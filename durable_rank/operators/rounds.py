@@ -74,7 +74,7 @@ def _ranked(seen: DataFrame, q: DurableQuery, width: int, at: dict[str, int] | N
     return few.select("slab", "t", "object_id", "score", sure.alias("proven"))
 
 
-def round_search(postings: DataFrame, q: DurableQuery, width: int | None = None, first: float = 1 / 64, growth: int = 4, threshold: bool = True) -> DataFrame:
+def round_search(postings: DataFrame, q: DurableQuery, width: int | None = None, first: float = 1 / 16, growth: int = 4, threshold: bool = True) -> DataFrame:
     """Answers; the driver sees one verdict a slab and round, and one threshold a keyword and round."""
     width = width or max(1, -(-q.length // 16))
     depths = []

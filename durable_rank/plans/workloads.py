@@ -133,13 +133,29 @@ def differences(s: SparkSession, d: str) -> DataFrame:
     return per.agg(F.count_distinct("query_id").alias("queries"), F.count("*").alias("answers"), F.count_if(F.col("there").isNull()).alias("missing")).withColumn("percent", F.col("missing") * 100.0 / F.col("answers"))
 
 
-def by_class(s: SparkSession, d: str) -> DataFrame:
-    """Means over the first five queries of each measured class of volume and correlation."""
+def class_queries(s: SparkSession, d: str) -> tuple[DataFrame, list]:
+    """The archive of the query log's words, and the first five queries (class, keywords) of each measured class of volume and correlation."""
     pool = fixtures.query_pool(s, d)
     p = written(fixtures.text_archive(s, d, keywords=sorted({w for r in pool.collect() for w in r.keywords})), "pool")  # a stated query log
     classes = measures.query_classes(measures.volume_correlation(p, pool))
     place = F.row_number().over(Window.partitionBy("class").orderBy("query_id"))
-    chosen = classes.withColumn("place", place).where(F.col("place") <= PER_SETTING).join(pool, "query_id").orderBy("class", "query_id").collect()  # twenty rows
+    return p, classes.withColumn("place", place).where(F.col("place") <= PER_SETTING).join(pool, "query_id").orderBy("class", "query_id").collect()  # twenty rows
+
+
+def panels(s: SparkSession, d: str) -> DataFrame:
+    """Number of keywords in two of the classes: queries of 2 to 5 neighbouring words among those of the class's first five queries."""
+    p, chosen = class_queries(s, d)
+    named = []
+    for name in ("HH", "HL"):
+        words = list(dict.fromkeys(w for r in chosen if r["class"] == name for w in r.keywords))
+        for w in GRID["keywords"]:
+            named += [((name, w), DurableQuery(tuple(words[i : i + w]), 120, 180)) for i in range(min(PER_SETTING, len(words) - w + 1))]
+    return means(p, named, "class string, w int", (*THREE, "region"))
+
+
+def by_class(s: SparkSession, d: str) -> DataFrame:
+    """Means over the first five queries of each measured class of volume and correlation."""
+    p, chosen = class_queries(s, d)
     return means(p, [((r["class"],), DurableQuery(tuple(r.keywords), 120, 180)) for r in chosen], "class string", (*THREE, "region"), memory=True)
 
 
@@ -165,6 +181,7 @@ WORKLOADS = {
     "k": vary("k"),
     "begin": vary("begin", growth=True),
     "classes": by_class,
+    "keywords_classes": panels,
     "share_read": vary("length", ("band_lattice",), values=(60, 120, 240)),
     "pages_keywords": pages_by("keywords"),
     "pages_length": pages_by("length"),

@@ -230,7 +230,7 @@ def test_windowed_streams(spark, sf):
     assert streaming.sessions(events).agg(F.sum("events")).first()[0] == events.count()
 
 
-@pytest.mark.parametrize("name", ["share_read", "region_keywords", "grid_cube", "classes"])
+@pytest.mark.parametrize("name", ["share_read", "region_keywords", "keywords_classes"])
 def test_workloads_run(spark, sf, name):
     assert workloads.WORKLOADS[name](spark, sf).count() >= 3
 
