@@ -8,6 +8,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -73,7 +74,7 @@ def text_buffer(texts: pa.StringArray) -> tuple[np.ndarray, np.ndarray]:
 def numbered_words(texts: pa.StringArray, table: np.ndarray) -> tuple[pa.BinaryArray, np.ndarray, np.ndarray]:
     """Distinct words of the texts' bytes (null: empty), the number of each word in them, and each text's bounds in these numbers.
 
-    table maps bytes, white space to a blank. Distinct words may end in blanks, and one may so be there more than once.
+    table maps bytes, white space to a blank. A word is there once for each run of white space that follows it somewhere.
     """
     bounds, data = text_buffer(texts.fill_null(""))
     data = table[data]
@@ -85,7 +86,8 @@ def numbered_words(texts: pa.StringArray, table: np.ndarray) -> tuple[pa.BinaryA
     at = np.flatnonzero(begin)
     ends = np.append(at, len(data)).astype(np.int32)
     coded = pa.Array.from_buffers(pa.binary(), len(at), [None, pa.py_buffer(ends), pa.py_buffer(np.ascontiguousarray(data))]).dictionary_encode()
-    return coded.dictionary, coded.indices.to_numpy().astype(np.int64), np.searchsorted(at, bounds)
+    words = pc.ascii_rtrim_whitespace(coded.dictionary.view(pa.string())).view(pa.binary())
+    return words, coded.indices.to_numpy().astype(np.int64), np.searchsorted(at, bounds)
 
 
 def byte_batches(batches: Iterator[pa.RecordBatch], name: str = "text", most: int = 8 << 20) -> Iterator[pa.RecordBatch]:

@@ -24,6 +24,8 @@ import zlib
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import lru_cache
+from itertools import repeat
 
 import numpy as np
 import pyarrow as pa
@@ -33,7 +35,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from durable_rank.llm.common import BLANKED, LOWER, byte_batches, documents, fold, numbered_words, written
+from durable_rank.llm.common import BLANKED, LOWER, byte_batches, documents, fold, numbered_words, text_buffer, written
 
 END = b"\n"  # no word holds white space
 TABLE = BLANKED[np.frombuffer(LOWER, np.uint8)]
@@ -70,6 +72,20 @@ def tail_class(word: bytes, tails: int) -> int:
     return zlib.crc32(word[-2:]) % tails
 
 
+@lru_cache(maxsize=4)
+def tail_tables(tails: int) -> tuple[np.ndarray, np.ndarray]:
+    """tail_class by last byte, for words of one byte, and by the last two."""
+    one = np.array([tail_class(bytes([a]), tails) for a in range(256)], np.int32)
+    return one, np.array([tail_class(bytes([a, b]), tails) for a in range(256) for b in range(256)], np.int32)
+
+
+def tail_classes(words: pa.BinaryArray, tails: int) -> np.ndarray:
+    one, two = tail_tables(tails)
+    bounds, data = text_buffer(words)
+    end, last = bounds[1:], data[bounds[1:] - 1].astype(np.int64)
+    return np.where(np.diff(bounds) > 1, two[256 * data[np.maximum(end - 2, 0)].astype(np.int64) + last], one[last])
+
+
 @dataclass
 class Lexicon:
     """Frequent words: number of each, and by number symbol (head words by rank, then tail classes) and log of count + 1/2; sizes of the corpus and tail classes."""
@@ -96,7 +112,7 @@ def count_words(docs: DataFrame) -> DataFrame:
         for batch in byte_batches(batches):
             distinct, number, _ = numbered_words(batch.column("text"), TABLE)
             for w, n in zip(distinct.to_pylist(), np.bincount(number, minlength=len(distinct)).tolist(), strict=True):
-                seen[w.rstrip()] += n
+                seen[w] += n
             seen[END] += batch.num_rows
             if len(seen) > 600_000:
                 yield flush()
@@ -348,13 +364,12 @@ class Words:
 
 
 def read_words(texts: pa.StringArray, lex: Lexicon, shape: Shape) -> Words:
-    distinct, number, bounds = numbered_words(texts, TABLE)
-    distinct = [w.rstrip() for w in distinct.to_pylist()]
-    get, heads, tails, crc = lex.number.get, shape.heads, shape.tails, zlib.crc32
-    known = np.fromiter((get(w, -1) for w in distinct), np.int64, len(distinct))
+    words, number, bounds = numbered_words(texts, TABLE)
+    distinct = words.to_pylist()
+    known = np.fromiter(map(lex.number.get, distinct, repeat(-1)), np.int64, len(distinct))
     symbol = lex.symbol[known] if len(lex.symbol) else np.zeros(len(distinct), np.int32)
-    none = np.flatnonzero(known < 0)
-    symbol[none] = [heads + crc(distinct[i][-2:]) % tails for i in none.tolist()]
+    if len(distinct):
+        symbol = np.where(known < 0, shape.heads + tail_classes(words, shape.tails), symbol)
     return Words(distinct, known, symbol.astype(np.int32), number, bounds)
 
 
@@ -447,7 +462,7 @@ def score_blocks(docs: DataFrame, words, weights, shape: Shape, buckets: int) ->
 
         end = lex.number.get(END)
         end_log = math.log(0.5) if end is None else float(log_count[end])
-        for batch in byte_batches(batches, most=4 << 20):
+        for batch in byte_batches(batches):
             own = read_words(batch.column("text"), lex, shape)
             n, d = np.diff(own.bounds), len(own.bounds) - 1
             doc, sym, known = np.repeat(np.arange(d), n), own.symbol[own.number], own.known[own.number]
