@@ -54,11 +54,11 @@ class Shape:
     hidden: int = 24
     window: int = 24
     lanes: int = 512
-    train_lanes: int = 128
+    train_lanes: int = 256
     train_piece: int = 2048
     start_tokens: int = 1 << 20
     rounds: int = 1
-    rate: float = 1e-2
+    rate: float = 1.2e-2
     table_words: int = 1 << 17
     buffer_tokens: int = 1_500_000
     seed: int = 3
