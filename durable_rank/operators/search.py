@@ -22,7 +22,7 @@ from durable_rank.kernels.lists import TRACE
 from durable_rank.model import DurableQuery, answers
 from durable_rank.operators.exact import exact_split, exact_sweep, exact_units
 from durable_rank.operators.regions import region, slab_regions
-from durable_rank.operators.timeline import clipped, overlapping, query_slabs, to_slabs, version_scores
+from durable_rank.operators.timeline import clipped, overlapping, slab_bounds, to_slabs, version_scores
 
 Kernel = Callable[[list[list[tuple]], int, int, DurableQuery], tuple]
 
@@ -72,7 +72,7 @@ LONG = 2_000  # units of a mean posting from which on it is dear to look at ever
 def search_slabs(postings: DataFrame, q: DurableQuery, cap: int = CAP) -> int | list[int]:
     """One slab for the whole interval, or bounds of slabs where the query has more than `cap` postings."""
     n = overlapping(postings, q).count()
-    return q.length if n <= cap else query_slabs(postings, q, cap, -(-n // cap) + 1)
+    return q.length if n <= cap else slab_bounds(overlapping(postings, q).select(*clipped(q)), q, cap, -(-n // cap) + 1)
 
 
 def slab_postings(postings: DataFrame, q: DurableQuery, width: int | list[int]) -> DataFrame:

@@ -66,9 +66,12 @@ def slab_bounds(rows: DataFrame, q: DurableQuery, per_slab: int = 100_000, least
     return sorted({q.qb, q.qe, *(t for t in cuts if q.qb < t < q.qe)})
 
 
-def query_slabs(postings: DataFrame, q: DurableQuery, per_slab: int = 100_000, least: int = 16) -> list[int]:
-    """slab_bounds by the query's postings, without summing them up."""
-    return slab_bounds(overlapping(postings, q).select(*clipped(q)), q, per_slab, least)
+def query_slabs(postings: DataFrame, q: DurableQuery, per_slab: int = 100_000, least: int = 16) -> int | list[int]:
+    """slab_bounds by the query's postings, without summing them up; equal widths where all of them together are few."""
+    rows = overlapping(postings, q).select(*clipped(q))
+    if rows.count() <= least * per_slab:
+        return max(1, -(-q.length // least))
+    return slab_bounds(rows, q, per_slab, least)
 
 
 def pieces(versions: DataFrame, q: DurableQuery, width: int | list[int]) -> DataFrame:
