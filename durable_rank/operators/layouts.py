@@ -1,26 +1,40 @@
 """Posting layouts and a page model: one flat list, lists by time slice, boxes over (time, score) segments, boxes over end points.
 
 A page holds 256 postings of 16 bytes. A layout is the postings with a tile number per keyword, and a metadata table of boxes with
-their best score. Tiles come from quantiles, so that building needs no ranking of a whole list.
+their best score. Tiles come from counts of values, so that building needs no ranking of a whole list.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from durable_rank.model import DurableQuery
 from durable_rank.operators.timeline import overlapping
+from durable_rank.sources.tables import written
 
 PAGE, FANOUT, POSTING_BYTES, BOX_BYTES = 256, 128, 16, 44
+BROADCAST = 1_000_000  # tiles of a list up to which their bounds go to every task
 
 
-def _cut(rows: DataFrame, by: list[str], x: Column, most: int, name: str) -> DataFrame:
-    """Adds the number of the quantile range of x within the groups `by`: __side ranges, made of `most` finer ones."""
-    if most == 1:
-        return rows.withColumn(name, F.lit(0))
-    bounds = rows.groupBy(*by).agg(F.percentile_approx(x, [i / most for i in range(1, most)], max(1000, 10 * most)).alias("__cuts"))
-    return rows.join(bounds, by).withColumn(name, F.floor(F.size(F.filter("__cuts", lambda c: c < x)) * F.col("__side") / most).cast("int")).drop("__cuts")
+def _starts(values: DataFrame, by: list[str], x: str, name: str) -> DataFrame:
+    """by, __cuts: of each group the first values of its ranges with their numbers, ascending. values: by, x, n (rows of that value) and __side, the ranges wanted.
+
+    A value's range follows from the number of rows before it, so that equal values share one. Counts and not sketches: whoever reads the same rows gets the same tiles.
+    """
+    w, group = Window.partitionBy(*by).orderBy(x), Window.partitionBy(*by)
+    before = F.sum("n").over(w) - F.col("n")
+    per = values.groupBy(*by, x, "__side").agg(F.sum("n").alias("n"))
+    numbered = per.withColumn(name, F.floor(before * F.col("__side") / F.sum("n").over(group)).cast("int"))
+    return numbered.groupBy(*by, name).agg(F.min(x).alias("start")).groupBy(*by).agg(F.sort_array(F.collect_list(F.struct("start", F.col(name).alias("number")))).alias("__cuts"))
+
+
+def _numbered(rows: DataFrame, starts: DataFrame, by: list[str], x: Column, most: int, name: str) -> DataFrame:
+    """Adds the number of the range that x lies in, by a binary search among at most `most` starts."""
+    steps = F.array(*(F.lit(1 << i) for i in reversed(range(max(1, most).bit_length()))))
+    at = F.aggregate(steps, F.lit(0), lambda i, step: F.when(F.get("__cuts", i + step - 1)["start"] <= x, i + step).otherwise(i))
+    starts = F.broadcast(starts) if most * most <= BROADCAST else starts
+    return rows.join(starts, by).withColumn(name, F.get("__cuts", at - 1)["number"]).drop("__cuts")
 
 
 def build(postings: DataFrame, layout: str, slices: int = 8) -> DataFrame:
@@ -36,13 +50,20 @@ def build(postings: DataFrame, layout: str, slices: int = 8) -> DataFrame:
         ranges = cuts.select("keyword", F.posexplode("from").alias("tile", "s"), F.element_at("from", -1).alias("last"), "from", "hi")
         ranges = ranges.select("keyword", "tile", "s", F.when(F.col("tile") + 1 < F.size("from"), F.col("from")[F.col("tile") + 1]).otherwise(F.col("hi")).alias("e"))
         return postings.join(F.broadcast(ranges), "keyword").where("t_begin < e and t_end > s")  # at most `slices` rows a keyword
-    # as many tiles as the list has pages, a square of them
-    sides = postings.groupBy("keyword").agg(F.greatest(F.lit(1), F.round(F.sqrt(F.count("*") / PAGE)).cast("int")).alias("__side"))
+    # as many tiles as the list has pages, a square of them; rows are counted by what decides their tile, and both kinds of bounds are written, a value a page
+    by_ends = layout == "endpoint"
+    x, y = ("t_begin", "t_end") if by_ends else ("middle", "score")
+    ends = postings if by_ends else postings.withColumn("middle", F.col("t_begin") + F.col("t_end"))
+    values = written(ends.groupBy("keyword", x, y).agg(F.count("*").alias("n")), "values")
+    sides = values.groupBy("keyword").agg(F.greatest(F.lit(1), F.round(F.sqrt(F.sum("n") / PAGE)).cast("int")).alias("__side"))
     most = sides.agg(F.max("__side")).first()[0] or 1
-    x, y = (F.col("t_begin"), F.col("t_end")) if layout == "endpoint" else ((F.col("t_begin") + F.col("t_end")) / 2, F.col("score"))
-    rows = _cut(postings.join(sides, "keyword"), ["keyword"], x, most, "__x")
-    rows = _cut(rows, ["keyword", "__x"], y, most, "__y")
-    return rows.withColumn("tile", F.col("__x") * F.col("__side") + F.col("__y")).drop("__x", "__y", "__side")
+    values = values.join(F.broadcast(sides), "keyword")  # one row a keyword
+    columns = written(_starts(values, ["keyword"], x, "__x"), "columns")
+    values = _numbered(values, columns, ["keyword"], F.col(x), most, "__x")
+    cells = written(_starts(values, ["keyword", "__x"], y, "__y"), "cells")
+    rows = _numbered(ends.join(F.broadcast(sides), "keyword"), columns, ["keyword"], F.col(x), most, "__x")
+    rows = _numbered(rows, cells, ["keyword", "__x"], F.col(y), most, "__y")
+    return rows.withColumn("tile", F.col("__x") * F.col("__side") + F.col("__y")).drop("__x", "__y", "__side", "middle")
 
 
 def boxes(built: DataFrame) -> DataFrame:

@@ -147,3 +147,17 @@ def test_slices_within_budget(spark, sf):
         assert k == 1 or layouts.build(p, "sliced", k).count() <= budget * n
     assert layouts.slices_for(p, 100.0) == 64 and layouts.slices_for(p) <= layouts.slices_for(p, 1.5)
     assert layouts.slices_for(p.limit(0)) == 1
+
+
+@pytest.mark.parametrize("layout", ["endpoint", "segment"])
+def test_tiles_do_not_depend_on_the_order_of_rows(spark, layout):
+    """Postings by the thousand, dealt to tasks in other ways: every posting keeps its tile, and tiles hold a page each."""
+    i = F.col("id")
+    rows = spark.range(60_000).select(F.lit("w").alias("keyword"), i.alias("object_id"), i.alias("version_id"), (F.pmod(F.hash(i), F.lit(20_011))).cast("bigint").alias("t_begin"), F.pmod(F.hash(i + 7), F.lit(5_003)).cast("bigint").alias("score"))
+    rows = rows.withColumn("t_end", F.col("t_begin") + 1 + F.pmod(F.hash(F.col("object_id") + 3), F.lit(9_001))).select("keyword", "object_id", "version_id", "t_begin", "t_end", "score")
+    tiles = [{r.object_id: r.tile for r in layouts.build(x, layout).collect()} for x in (rows.repartition(7, "score"), rows.repartition(3, "object_id"))]
+    assert len(tiles[0]) == 60_000 and tiles[0] == tiles[1]
+    import collections
+
+    sizes = collections.Counter(tiles[0].values())
+    assert max(sizes.values()) < 2 * layouts.PAGE and len(sizes) > 200
