@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from durable_rank.sources import tables
+
 
 def interval_join(left: DataFrame, right: DataFrame, width: int, a: str = "a", b: str = "b", c: str = "c", d: str = "d") -> DataFrame:
     """Pairs whose half-open intervals [a, b) of left and [c, d) of right overlap, each once.
@@ -21,6 +23,31 @@ def interval_join(left: DataFrame, right: DataFrame, width: int, a: str = "a", b
     return met.where(F.floor(F.greatest(a, c) / F.lit(width)) == F.col("__slab")).drop("__slab")
 
 
+def overlap_totals(left: DataFrame, right: DataFrame, key: str, a: str = "a", b: str = "b", c: str = "c", d: str = "d") -> DataFrame:
+    """key, pairs, units: of every key of left, how many pairs interval_join has and how much time they share in all, without a row a pair.
+
+    Of the right intervals, those that begin before b, less those that end by a, overlap [a, b). The time they share with it is what all of them cover before b, less
+    what they cover before a; that is a running sum over the moments at which a right interval begins or ends. Left and right meet by moment: only distinct moments
+    are in a window.
+    """
+    r, whole = right.where(F.col(c) < F.col(d)), left.where(F.col(a) < F.col(b))
+    none = F.lit(0).cast("bigint")
+    changes = r.select(F.col(c).cast("bigint").alias("__t"), F.lit(1).cast("bigint").alias("begun"), none.alias("ended")).unionByName(r.select(F.col(d).cast("bigint").alias("__t"), none.alias("begun"), F.lit(1).cast("bigint").alias("ended")))
+    asked = whole.select(F.explode(F.array(F.col(a).cast("bigint"), F.col(b).cast("bigint"))).alias("__t"), none.alias("begun"), none.alias("ended"))
+    at = changes.unionByName(asked.distinct()).groupBy("__t").agg(F.sum("begun").alias("begun"), F.sum("ended").alias("ended"))
+    before = Window.orderBy("__t").rowsBetween(Window.unboundedPreceding, -1)
+    # strictly before a moment t: begun; up to t: ended, as an interval that ends at a doesn't reach into [a, b)
+    held = lambda x, w: F.coalesce(F.sum(x).over(w), F.lit(0))
+    runs = at.select("__t", held("begun", before).alias("begun"), held("ended", before.rowsBetween(Window.unboundedPreceding, 0)).alias("ended"),
+        held(F.col("begun") * F.col("__t"), before).alias("from"), held(F.col("ended") * F.col("__t"), before).alias("to"), held("ended", before).alias("gone"))
+    # covered before t: t for each interval begun before it, its end instead once it has ended, less all begins
+    runs = tables.written(runs.select("__t", "begun", "ended", (F.col("__t") * (F.col("begun") - F.col("gone")) + F.col("to") - F.col("from")).alias("covered")), "moments")
+    first, last = runs.select(F.col("__t").alias(a), F.col("ended").alias("__ended"), F.col("covered").alias("__low")), runs.select(F.col("__t").alias(b), F.col("begun").alias("__begun"), F.col("covered").alias("__high"))
+    per = whole.select(key, F.col(a).cast("bigint").alias(a), F.col(b).cast("bigint").alias(b)).join(first, a).join(last, b)
+    met = per.select(key, (F.col("__begun") - F.col("__ended")).alias("n"), (F.col("__high") - F.col("__low")).alias("u")).where("n > 0")
+    return met.groupBy(key).agg(F.sum("n").alias("pairs"), F.sum("u").alias("units"))
+
+
 def as_of(left: DataFrame, right: DataFrame, key: str, at: str, when: str, value: str) -> DataFrame:
     """left with right's value of the same key, latest at or before left's moment; null where there is none.
 

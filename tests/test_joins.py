@@ -36,3 +36,22 @@ def test_interval_join_is_the_theta_join(spark):
     with pytest.raises(ValueError):
         joins.theta_overlap(left, right, 10)
     assert left.agg(F.count("*")).first()[0] == 120
+
+
+def test_totals_of_overlaps_without_pairs(spark):
+    """Counts and shared time are those of the pairs; no plan of them has a join whose rows are pairs."""
+    import random
+
+    from pyspark.sql import functions as F
+
+    from durable_rank.operators import joins
+
+    rng = random.Random(9)
+    spans = lambda n: [(i % 17, (a := rng.randint(-50, 60)), a + rng.randint(-3, 30)) for i in range(n)]
+    left, right = spark.createDataFrame(spans(200), "part long, a long, b long"), spark.createDataFrame(spans(150), "customer long, c long, d long")
+    pairs = joins.interval_join(left, right, 20).groupBy("part").agg(F.count("*").alias("pairs"), F.sum(F.least("b", "d") - F.greatest("a", "c")).alias("units"))
+    got = joins.overlap_totals(left, right, "part")
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, pairs.collect())) and got.columns == pairs.columns
+    assert joins.overlap_totals(left, right.limit(0), "part").count() == 0
+    plan = QUERIES["interval_join_versions"](spark, "/root/testdata/sf0.001")._jdf.queryExecution().optimizedPlan().toString()
+    assert "customer" not in plan
