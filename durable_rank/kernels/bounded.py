@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import heapq
+from bisect import bisect_left, insort
 from collections.abc import Iterator
 
 from durable_rank.kernels.lists import Cursor, Trace
@@ -19,17 +20,19 @@ class Bounded:
         self.seen: dict[tuple[int, int], list] = {}
         self.trace = Trace(overlapping=sum(map(len, lists)))
 
-    def step(self) -> bool:
+    def step(self) -> tuple[tuple | None, tuple] | None:
+        """Reads a posting: its key's rank before (none, if it is new) and now; None at the end."""
         got = self.cursor.next()
         if got is None:
-            return False
+            return None
         i, (s, o, v, *_) = got
+        old = self.rank((o, v)) if (o, v) in self.seen else None
         state = self.seen.setdefault((o, v), [0, 0])
         state[0] |= 1 << i
         state[1] += s
         self.trace.accesses += 1
         self.trace.entries(len(self.seen))
-        return True
+        return old, self.rank((o, v))
 
     def rank(self, key: tuple[int, int]) -> tuple[int, int, int]:
         return (self.seen[key][1], -key[0], -key[1])
@@ -51,20 +54,38 @@ class Bounded:
         return best
 
     def topk(self, k: int) -> list[tuple[int, int, int, int]]:
-        """(object, version, lower, upper) of the k best, known as a set."""
+        """(object, version, lower, upper) of the k best, known as a set. The k best are kept in order; a key outside them that may still come in is looked at until it can't."""
+        top: list[tuple] = []  # ranks, ascending
+        blocker: tuple | None = None
         while True:
-            if len(self.seen) >= k:
-                top = heapq.nlargest(k, self.seen, key=self.rank)
-                kth = self.rank(top[-1])
+            if len(top) == k:
+                kth = top[0]
                 psi = self.cursor.psi
                 if psi < kth[0] or self.tie == "loose" and psi <= kth[0]:
-                    other = self.others_best(set(top))
-                    if other is None or (other < kth if self.tie == "total" else other[0] <= kth[0]):
-                        break
-            if not self.step():
-                top = heapq.nlargest(k, self.seen, key=self.rank)
+                    if blocker is None or not self.may_pass(blocker, kth, top):
+                        other = self.others_best({(-o, -v) for _, o, v in top})
+                        blocker = (-other[1], -other[2]) if other is not None else None
+                        if other is None or (other < kth if self.tie == "total" else other[0] <= kth[0]):
+                            break
+            before = self.step()
+            if before is None:
                 break
-        return [(*key, self.seen[key][1], self.seen[key][1] + self.cursor.missing(self.seen[key][0])) for key in top]
+            old, new = before
+            if old is not None and (at := bisect_left(top, old)) < len(top) and top[at] == old:
+                del top[at]
+            if len(top) < k or new > top[0]:
+                insort(top, new)
+                del top[:-k]
+        keys = [(-o, -v) for _, o, v in reversed(top)]
+        return [(*key, self.seen[key][1], self.seen[key][1] + self.cursor.missing(self.seen[key][0])) for key in keys]
+
+    def may_pass(self, key: tuple[int, int], kth: tuple, top: list[tuple]) -> bool:
+        mask, lb = self.seen[key]
+        now = (lb, -key[0], -key[1])
+        if now >= kth:  # among the k best by now
+            return False
+        bound = (lb + self.cursor.missing(mask), *now[1:])
+        return bound >= kth if self.tie == "total" else bound[0] > kth[0]
 
 
 class Stream:

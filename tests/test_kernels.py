@@ -187,3 +187,24 @@ def test_line_take_and_gaps():
     line.put(3, 6, item(9, 2, 0))
     assert line.take(0, 10, (1, 0)) == [(0, 3), (6, 10)]
     assert [(a, b, it and it[2]) for a, b, it in line.over(0, 10)] == [(0, 3, None), (3, 6, 2), (6, 10, None)]
+
+
+@pytest.mark.parametrize("lattice", [False, True])
+def test_bounded_search_ranks_a_key_when_it_is_read_only(lattice):
+    """The k best are kept, not picked anew from all keys at each posting."""
+    from durable_rank.kernels.bounded import Bounded
+
+    n = 3000
+    lists = [[(n + 9 - i, i, i, 0, 1) for i in range(n)], [(n + 9 - i, n - i, n - i, 0, 1) for i in range(n)]]
+    found, looks = Bounded(lists, lattice), [0]
+    rank = found.rank
+
+    def counted(key):
+        looks[0] += 1
+        return rank(key)
+
+    found.rank = counted
+    got = found.topk(5)
+    total = {i: (n + 9 - i) * (i < n) + (9 + i) * (i > 0) for i in range(n + 1)}
+    assert [x[0] for x in got] == sorted(total, key=lambda i: (-total[i], i))[:5]
+    assert looks[0] <= 3 * found.trace.accesses
