@@ -3,9 +3,11 @@
 from __future__ import annotations
 
 from bisect import bisect_right
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass, fields
 
+import numpy as np
+
 
 @dataclass
 class Trace:
@@ -32,13 +34,53 @@ class Trace:
 TRACE = [f.name for f in fields(Trace)]
 
 
+class Unread(Exception):
+    """A search came to a posting that its lists' prefixes don't hold."""
+
+
+class Prefix:
+    """The best postings of a list in columns, in the order of a cursor. It is as long as the whole list, whose counts by region are known; what lies beyond the prefix raises Unread."""
+
+    def __init__(self, columns: list, counts: dict[str, int]):
+        self.columns, self.counts = columns, counts
+        self.n = sum(counts.values())
+
+    @classmethod
+    def of(cls, score, obj, version, a, b, counts: dict[str, int]) -> Prefix:
+        order = np.lexsort((a, version, obj, -score))
+        return cls([np.asarray(x, dtype="int64")[order] for x in (score, obj, version, a, b)], counts)
+
+    def __len__(self) -> int:
+        return self.n
+
+    def __getitem__(self, i: int) -> tuple:
+        if i >= len(self.columns[0]):
+            raise Unread if i < self.n else IndexError
+        return tuple(int(x[i]) for x in self.columns)
+
+    def by_region(self, qb: int, qe: int) -> Callable[..., Prefix]:
+        """Makes the list of some regions only."""
+        early, late = self.columns[3] <= qb, self.columns[4] >= qe
+        number = np.where(early, np.where(late, 0, 1), np.where(late, 2, 3))
+
+        def part(*names: str) -> Prefix:
+            held = np.isin(number, [("I", "II", "III", "IV").index(x) for x in names])
+            return Prefix([x[held] for x in self.columns], {x: self.counts[x] for x in names})
+
+        return part
+
+
+def best_of(postings: list[tuple] | Prefix) -> int:
+    return postings[0][0] if isinstance(postings, Prefix) else max(p[0] for p in postings)
+
+
 class Cursor:
     """Sorted access to lists of (score, object, version, a, b): one posting a turn, in rotation or from the list with the highest next score."""
 
     def __init__(self, lists: list[list[tuple]], access: str = "round_robin", start_bound: int | None = None):
-        self.lists, self.access = [sorted(x, key=lambda p: (-p[0], p[1], p[2], p[3])) for x in lists], access
+        self.lists, self.access = [x if isinstance(x, Prefix) else sorted(x, key=lambda p: (-p[0], p[1], p[2], p[3])) for x in lists], access
         self.at = [0] * len(lists)
-        self.last = [(start_bound if start_bound is not None else x[0][0]) if x else 0 for x in self.lists]
+        self.last = [(start_bound if start_bound is not None else x[0][0]) if len(x) else 0 for x in self.lists]
         self.turn = 0
 
     @property

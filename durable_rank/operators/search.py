@@ -9,6 +9,7 @@ from __future__ import annotations
 import time
 import tracemalloc
 from collections.abc import Callable
+from functools import reduce
 
 import pandas as pd
 from pyspark.sql import DataFrame, Window
@@ -18,11 +19,13 @@ from durable_rank.kernels.adaptive import adaptive_search
 from durable_rank.kernels.band_search import BandSearch, RegionSearch
 from durable_rank.kernels.bands import Bands, item
 from durable_rank.kernels.bounded import Bounded, Stream
-from durable_rank.kernels.lists import TRACE
+from durable_rank.kernels.boxes import REGIONS
+from durable_rank.kernels.lists import TRACE, Prefix, Unread
 from durable_rank.model import DurableQuery, answers
 from durable_rank.operators.exact import exact_split, exact_sweep, exact_units
 from durable_rank.operators.regions import region, slab_regions
 from durable_rank.operators.timeline import clipped, overlapping, slab_bounds, to_slabs, version_scores
+from durable_rank.sources.tables import written
 
 Kernel = Callable[[list[list[tuple]], int, int, DurableQuery], tuple]
 
@@ -65,6 +68,17 @@ def lists_of(rows: pd.DataFrame, n: int) -> list[list[tuple]]:
     return lists
 
 
+def columns_of(rows: pd.DataFrame, n: int, s: int, e: int) -> list[Prefix]:
+    """As lists_of, but sorted and in columns: postings become tuples as they are read."""
+    by, empty, out = {i: x for i, x in rows.groupby("list")}, rows.iloc[:0], []
+    for i in range(n):
+        own = by.get(i, empty)
+        early, late = own.a <= s, own.b >= e
+        counts = {"I": int((early & late).sum()), "II": int((early & ~late).sum()), "III": int((~early & late).sum()), "IV": int((~early & ~late).sum())}
+        out.append(Prefix.of(*(own[c].to_numpy("int64") for c in ("score", "object_id", "version_id", "a", "b")), counts))
+    return out
+
+
 CAP = 2_000_000  # postings of a slab
 LONG = 2_000  # units of a mean posting from which on it is dear to look at every unit
 
@@ -91,7 +105,8 @@ def searched(postings: DataFrame, q: DurableQuery, method: str, width: int | lis
     schema = "slab bigint, object_id bigint, units bigint, " + ", ".join(f"{c} bigint" for c in TRACE)
 
     def run(rows: pd.DataFrame) -> pd.DataFrame:
-        units, trace = kernel(lists_of(rows, n), int(rows.s.iloc[0]), int(rows.e.iloc[0]), q)
+        s, e = int(rows.s.iloc[0]), int(rows.e.iloc[0])
+        units, trace = kernel(columns_of(rows, n, s, e), s, e, q)
         slab = int(rows.slab.iloc[0])
         out = [(slab, o, u, *[None] * len(TRACE)) for o, u in sorted(units.items())] + [(slab, None, None, *(getattr(trace, c) for c in TRACE))]
         return pd.DataFrame(out, columns=["slab", "object_id", "units", *TRACE]).astype("Int64")
@@ -110,38 +125,76 @@ def trace(postings: DataFrame, q: DurableQuery, method: str, width: int | None =
     return summed.select(F.lit(method).alias("method"), *TRACE, F.when(F.col("overlapping") > 0, F.col("accesses") / F.col("overlapping")).alias("share_read"))
 
 
-def measured(postings: DataFrame, queries: list[tuple[int, DurableQuery]], methods: tuple[str, ...], memory: bool = True) -> DataFrame:
+DEPTHS = (1 / 8, 1)  # shares of each list that the rounds of a measured search hold
+
+
+def measured(postings: DataFrame, queries: list[tuple[int, DurableQuery]], methods: tuple[str, ...], memory: bool = True, depths: tuple[float, ...] = DEPTHS) -> DataFrame:
     """query_id, method, the trace, share_read, micros (time of the kernel) and peak_bytes (of a second run that counts allocations) for a stated list of queries.
 
-    One plan for all: postings meet the queries by keyword, and a query's lists are one group.
+    One plan for all: postings meet the queries by keyword, and a query's lists are one group. A group holds the best postings of its lists, with counts of the rest; a search
+    that comes to their end is done again, whole, over a deeper share in the next round. The last round holds whole lists. Queries over the same lists share a group.
     """
     spark, known = postings.sparkSession, dict(queries)
-    words = [(i, j, w, q.qb, q.qe) for i, q in queries for j, w in enumerate(q.keywords)]
-    asked = spark.createDataFrame(words, "query_id bigint, list int, keyword string, qb bigint, qe bigint")
-    rows = postings.join(F.broadcast(asked), "keyword").where("t_begin < qe and t_end > qb and score > 0")  # as many rows as the stated queries have keywords
-    rows = rows.select("query_id", "list", "object_id", "version_id", F.greatest("t_begin", "qb").alias("a"), F.least("t_end", "qe").alias("b"), "score")
+    groups: dict[tuple, list[int]] = {}
+    for i, q in queries:
+        groups.setdefault((q.keywords, q.qb, q.qe), []).append(i)
+    lists = list(enumerate(groups.items()))
+    words = [(g, j, w, qb, qe) for g, ((keywords, qb, qe), _) in lists for j, w in enumerate(keywords)]
+    asked = spark.createDataFrame(words, "group_id int, list int, keyword string, qb bigint, qe bigint")
+    own = {w for _, _, w, _, _ in words}
+    # once, as an index would be: the lists of the queries' keywords over the time they are about
+    base = postings.where(F.col("keyword").isin(*own) & (F.col("t_begin") < max(x[4] for x in words)) & (F.col("t_end") > min(x[3] for x in words)) & (F.col("score") > 0))
+    base = written(base.select("keyword", "object_id", "version_id", "t_begin", "t_end", "score"), "lists")
+    rows = base.join(F.broadcast(asked), "keyword").where("t_begin < qe and t_end > qb")  # as many rows as the stated queries have keywords
+    early, late = F.col("t_begin") <= F.col("qb"), F.col("t_end") >= F.col("qe")
+    counts = {"I": early & late, "II": early & ~late, "III": ~early & late, "IV": ~early & ~late}
+    heads = rows.groupBy("group_id", "list").agg(*(F.count_if(c).alias(x) for x, c in counts.items())).collect()  # a row a list
+    size = {(r.group_id, r["list"]): {x: r[x] for x in counts} for r in heads}
+    # where a round stops may be any score, as a search that needs more says so
+    cuts = {r.keyword: r.cuts for r in base.groupBy("keyword").agg(F.percentile_approx("score", [1 - d for d in depths[:-1]], 1000).alias("cuts")).collect()} if len(depths) > 1 else {}
     schema = "query_id bigint, method string, " + ", ".join(f"{c} bigint" for c in TRACE) + ", micros bigint, peak_bytes bigint"
-
-    def run(own: pd.DataFrame) -> pd.DataFrame:
-        i = int(own.query_id.iloc[0])
-        q, lists, out = known[i], None, []
-        lists = lists_of(own, len(q.keywords))
-        for method in methods:
+    names = [c.split()[0] for c in schema.split(", ")]
+    done: list[DataFrame] = []
+    left = [(g, i, m) for g, (_, ids) in lists for i in ids for m in methods]
+    for depth in range(len(depths)):
+        last = depth == len(depths) - 1
+        open_ = {g for g, _, _ in left}
+        bounds = spark.createDataFrame([(g, j, w, qb, qe, 0 if last or w not in cuts else int(cuts[w][depth])) for g, j, w, qb, qe in words if g in open_], "group_id int, list int, keyword string, qb bigint, qe bigint, least bigint")
+        part = base.join(F.broadcast(bounds), "keyword").where("t_begin < qe and t_end > qb and score >= least")
+        part = part.select("group_id", "list", "object_id", "version_id", F.greatest("t_begin", "qb").alias("a"), F.least("t_end", "qe").alias("b"), "score")
+        # a task for each search: they are few, and each holds its lists once
+        todo = spark.createDataFrame(left, "group_id int, query_id bigint, method string")
+        part = part.join(F.broadcast(todo), "group_id")
+
+        def run(own: pd.DataFrame) -> pd.DataFrame:
+            g, i, method = int(own.group_id.iloc[0]), int(own.query_id.iloc[0]), own.method.iloc[0]
+            q = known[i]
+            by = {j: x for j, x in own.groupby("list")}
+            empty = own.iloc[:0]
+            lists = [Prefix.of(*(by.get(j, empty)[c].to_numpy("int64") for c in ("score", "object_id", "version_id", "a", "b")), size.get((g, j), dict.fromkeys(REGIONS, 0))) for j in range(len(q.keywords))]
             make, options = KERNELS[method]
             kernel = make(options)
-            began = time.perf_counter()
-            trace = kernel(lists, q.qb, q.qe, q)[1]
-            took, peak = round((time.perf_counter() - began) * 1e6), None
+            try:
+                began = time.perf_counter()
+                trace = kernel(lists, q.qb, q.qe, q)[1]
+                took, peak = round((time.perf_counter() - began) * 1e6), None
+            except Unread:
+                return pd.DataFrame([(i, method, *[None] * (len(TRACE) + 2))], columns=names).astype({c: "Int64" for c in names if c != "method"})
             if memory:
                 tracemalloc.start()
                 kernel(lists, q.qb, q.qe, q)
                 peak = tracemalloc.get_traced_memory()[1]
                 tracemalloc.stop()
-            out.append((i, method, *(getattr(trace, c) for c in TRACE), took, peak))
-        return pd.DataFrame(out, columns=[c.split()[0] for c in schema.split(", ")]).astype({"peak_bytes": "Int64"})
+            return pd.DataFrame([(i, method, *(getattr(trace, c) for c in TRACE), took, peak)], columns=names).astype({c: "Int64" for c in names if c != "method"})
 
-    found = rows.groupBy("query_id").applyInPandas(run, schema)
-    return found.withColumn("share_read", F.when(F.col("overlapping") > 0, F.col("accesses") / F.col("overlapping")))
+        found = written(part.groupBy("group_id", "query_id", "method").applyInPandas(run, schema), "measured")
+        done.append(found.where("micros is not null"))
+        short = {(r.query_id, r.method) for r in found.where("micros is null").select("query_id", "method").collect()}  # of the stated searches
+        left = [x for x in left if x[1:] in short]
+        if not left:
+            break
+    out = reduce(DataFrame.unionByName, done)
+    return out.withColumn("share_read", F.when(F.col("overlapping") > 0, F.col("accesses") / F.col("overlapping")))
 
 
 def bounded_topk(postings: DataFrame, q: DurableQuery, lattice: bool = False, only: str | None = None, incremental: bool = False) -> DataFrame:
@@ -155,7 +208,7 @@ def bounded_topk(postings: DataFrame, q: DurableQuery, lattice: bool = False, on
     k, n = q.k, len(q.keywords)
 
     def run(rows: pd.DataFrame) -> pd.DataFrame:
-        lists = lists_of(rows, n)
+        lists = columns_of(rows, n, q.qb, q.qe)
         found = [(o, v, s, s) for s, (o, v), _ in Stream(lists, limit=k, lattice=lattice)] if incremental else Bounded(lists, lattice).topk(k)
         return pd.DataFrame(found, columns=["object_id", "version_id", "lower", "upper"])
 

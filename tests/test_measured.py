@@ -3,6 +3,7 @@
 import collections
 import math
 
+import numpy as np
 import pytest
 
 from durable_rank.kernels.adaptive import adaptive_search
@@ -150,3 +151,38 @@ def test_classes_are_the_measured_ones(spark, sf):
     rows = workloads.by_class(spark, sf).collect()
     assert {r["class"] for r in rows} <= {"HH", "HL", "LH", "LL"} and all(1 <= r.queries <= 5 for r in rows)
     assert all(sum(x["class"] == r["class"] for x in rows) == 4 for r in rows)
+
+
+@pytest.mark.parametrize("method", sorted(RUNS))
+def test_a_search_over_prefixes_is_the_search_over_whole_lists(postings, rows, method):
+    """Rounds over ever deeper shares of the lists: the same counters, and a share that is too small says so."""
+    from durable_rank.kernels.lists import Prefix, Unread
+
+    whole, counts = lists_of(rows), []
+    for x in whole:
+        at = [("I" if p[4] >= Q.qe else "II") if p[3] <= Q.qb else ("III" if p[4] >= Q.qe else "IV") for p in x]
+        counts.append({r: at.count(r) for r in REGIONS})
+    few = [Prefix.of(*(np.array(v) for v in zip(*sorted(x, key=lambda p: -p[0])[:3], strict=True)), c) for x, c in zip(whole, counts, strict=True)]
+    with pytest.raises(Unread):
+        RUNS[method](few)
+    want = RUNS[method](whole)
+    for depths in ((1,), (1 / 256, 1 / 2, 1)):
+        got = search.measured(postings, [(7, Q), (8, Q.but(k=3))], (method,), False, depths).where("query_id = 7").collect()
+        assert len(got) == 1 and all(got[0][c] == getattr(want, c) for c in TRACE)
+
+
+def test_plain_containers_look_at_a_key_again_only_with_a_new_segment():
+    """Postings by the thousand on one moment each: the looks at upper bounds grow as the accesses, not as their square."""
+    n = 4000
+    lists = [[(n + 50 - i, i, i, 0, 10) for i in range(n)], [(n + 50 - i // 2, n - i, n - i, 0, 10) for i in range(n)]]
+    search_ = BandSearch(lists, 0, 10, 3, lattice=False)
+    looks, beats = [0], search_.beats
+
+    def counted(*x):
+        looks[0] += 1
+        return beats(*x)
+
+    search_.beats = counted
+    units, trace = search_.run()
+    assert units == BandSearch(lists, 0, 10, 3).run()[0] and len(search_.rest) == sum(map(len, search_.rest.parts.values()))
+    assert looks[0] < 6 * trace.inserts
