@@ -208,3 +208,20 @@ def test_bounded_search_ranks_a_key_when_it_is_read_only(lattice):
     total = {i: (n + 9 - i) * (i < n) + (9 + i) * (i > 0) for i in range(n + 1)}
     assert [x[0] for x in got] == sorted(total, key=lambda i: (-total[i], i))[:5]
     assert looks[0] <= 3 * found.trace.accesses
+
+
+def test_reading_all_does_not_count_containers_anew():
+    """A search without stop asks its container for its size at every posting: that mustn't go through the container."""
+    from durable_rank.kernels.band_search import BandSearch
+
+    lists = [[(500 - i, i, i, i % 7, i % 7 + 3) for i in range(400)], [(500 - i, 399 - i, 399 - i, (399 - i) % 7, (399 - i) % 7 + 3) for i in range(400)]]
+    found = BandSearch(lists, 0, 10, 3, lattice=False, stop=False)
+
+    class Parts(dict):
+        def values(self):
+            raise AssertionError("walked through")
+
+    found.rest.parts = Parts()
+    units, trace = found.run()
+    assert trace.accesses == 800 and len(found.rest) == sum(len(found.rest.parts[key]) for key in found.rest.parts)
+    assert units == BandSearch(lists, 0, 10, 3).run()[0]
