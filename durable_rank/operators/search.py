@@ -197,22 +197,36 @@ def measured(postings: DataFrame, queries: list[tuple[int, DurableQuery]], metho
     return out.withColumn("share_read", F.when(F.col("overlapping") > 0, F.col("accesses") / F.col("overlapping")))
 
 
-def bounded_topk(postings: DataFrame, q: DurableQuery, lattice: bool = False, only: str | None = None, incremental: bool = False) -> DataFrame:
+def bounded_topk(postings: DataFrame, q: DurableQuery, lattice: bool = False, only: str | None = None, incremental: bool = False, depths: tuple[float, ...] = DEPTHS) -> DataFrame:
     """object_id, version_id, lower, upper of the k best versions over the interval, time ignored. only: a region to restrict to.
 
-    The versions' lists meet in one task per query, which stops early; keep that for lists of bounded length.
+    The versions' lists meet in one task per query, which stops early. It gets a share of each list's best postings first, and whole lists if it comes to a share's end.
     """
     p = overlapping(postings, q)
     p = p.where(region(q) == only) if only else p
-    rows = slab_postings(p, q, q.length)
-    k, n = q.k, len(q.keywords)
+    rows = written(slab_postings(p, q, q.length), "lists")
+    heads = {r["list"]: r for r in rows.groupBy("list").agg(F.count("*").alias("n"), F.percentile_approx("score", [1 - d for d in depths[:-1]] or [0.0], 1000).alias("cuts")).collect()}  # a row a list
+    k, n, size = q.k, len(q.keywords), {i: r.n for i, r in heads.items()}
 
     def run(rows: pd.DataFrame) -> pd.DataFrame:
-        lists = columns_of(rows, n, q.qb, q.qe)
-        found = [(o, v, s, s) for s, (o, v), _ in Stream(lists, limit=k, lattice=lattice)] if incremental else Bounded(lists, lattice).topk(k)
-        return pd.DataFrame(found, columns=["object_id", "version_id", "lower", "upper"])
+        lists = [Prefix(x.columns, {"all": size.get(i, 0)}) for i, x in enumerate(columns_of(rows, n, q.qb, q.qe))]
+        try:
+            found = [(o, v, s, s) for s, (o, v), _ in Stream(lists, limit=k, lattice=lattice)] if incremental else Bounded(lists, lattice).topk(k)
+        except Unread:
+            found = [(None, None, None, None)]
+        return pd.DataFrame(found, columns=["object_id", "version_id", "lower", "upper"]).astype("Int64")
 
-    return rows.groupBy("slab").applyInPandas(run, "object_id bigint, version_id bigint, lower bigint, upper bigint")
+    for depth in range(len(depths)):
+        last = depth == len(depths) - 1
+        enough = F.lit(last)
+        for i, r in heads.items():
+            enough = enough | ((F.col("list") == i) & (F.col("score") >= (0 if last else int(r.cuts[depth]))))
+        found = rows.where(enough).groupBy("slab").applyInPandas(run, "object_id bigint, version_id bigint, lower bigint, upper bigint")
+        if last:
+            return found
+        found = written(found, "bounded")
+        if not found.where("object_id is null").limit(1).count():
+            return found
 
 
 BAND = "slab bigint, rank int, a bigint, b bigint, object_id bigint, version_id bigint, score bigint"

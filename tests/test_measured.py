@@ -186,3 +186,10 @@ def test_plain_containers_look_at_a_key_again_only_with_a_new_segment():
     units, trace = search_.run()
     assert units == BandSearch(lists, 0, 10, 3).run()[0] and len(search_.rest) == sum(map(len, search_.rest.parts.values()))
     assert looks[0] < 6 * trace.inserts
+
+
+@pytest.mark.parametrize("options", [{}, {"lattice": True}, {"incremental": True}, {"only": "I"}])
+def test_bounded_search_over_shares_of_lists(postings, options):
+    """Shares that are too small are followed by whole lists: the same rows, bounds included where whole lists are read."""
+    whole = sorted(map(tuple, search.bounded_topk(postings, Q, depths=(1,), **options).collect()))
+    assert whole and whole == sorted(map(tuple, search.bounded_topk(postings, Q, depths=(1 / 512, 1 / 2, 1), **options).collect()))
