@@ -10,6 +10,10 @@ import heapq
 from collections.abc import Callable
 from dataclasses import dataclass
 
+import numpy as np
+
+from durable_rank.kernels.lists import Prefix
+
 FANOUT = 128
 #: Which postings belong to which of the four regions of a query, and which boxes may hold some, by the bounds (tb_lo, tb_hi, te_lo, te_hi).
 REGIONS = ("I", "II", "III", "IV")
@@ -137,3 +141,71 @@ class BoxCursor:
 
 def tree_cursors(trees: list[BoxTree], qb: int, qe: int) -> Callable[[tuple[str, ...]], BoxCursor]:
     return lambda regions, access="round_robin": BoxCursor([BoxScan(t, qb, qe, regions) for t in trees], access)
+
+
+class Nodes:
+    """All nodes of a tree but no postings, in columns: level, number, bounds (tb_lo, tb_hi, te_lo, te_hi), best score, and of leaves the postings in each region and in all."""
+
+    def __init__(self, tile, bounds: list, best, counts: dict[str, list], n, fanout: int = FANOUT):
+        order = np.argsort(np.asarray(tile, dtype="int64"))
+        level = [np.asarray(x, dtype="int64")[order] for x in (tile, *bounds, best)]
+        levels = [level]
+        while len(level[0]) > 1:
+            up = level[0] // fanout
+            first = np.flatnonzero(np.r_[True, up[1:] != up[:-1]])
+            level = [up[first], *(f.reduceat(x, first) for f, x in zip((np.minimum, np.maximum, np.minimum, np.maximum, np.maximum), level[1:], strict=True))]
+            levels.append(level)
+        self.level = np.concatenate([np.full(len(x[0]), i) for i, x in enumerate(levels)])
+        self.number, *self.bounds, self.best = (np.concatenate(x) for x in zip(*levels, strict=True))
+        inner = np.zeros(len(self.level) - len(order), dtype="int64")
+        self.counts = {r: np.concatenate([np.asarray(x, dtype="int64")[order], inner]) for r, x in counts.items()}
+        self.n = np.concatenate([np.asarray(n, dtype="int64")[order], inner])
+
+
+class NodeScan:
+    """What a BoxScan gives, from nodes and the postings sorted apart: before a posting all nodes of at least its score come out, and they come out once, best first."""
+
+    def __init__(self, nodes: Nodes, postings: Prefix, qb: int, qe: int, regions: tuple[str, ...] = REGIONS):
+        self.postings, self.qb, self.qe, self.at, self.read = postings, qb, qe, 0, 0
+        tb_lo, tb_hi, te_lo, te_hi = nodes.bounds
+        starts = {"I": tb_lo <= qb, "II": tb_lo <= qb, "III": tb_hi > qb, "IV": tb_hi > qb}
+        ends = {"I": te_hi >= qe, "III": te_hi >= qe, "II": te_lo < qe, "IV": te_lo < qe}
+        held = np.zeros(len(tb_lo), dtype=bool)
+        for r in regions:
+            held |= starts[r] & ends[r]
+        own = np.flatnonzero(held & (tb_lo < qe) & (te_hi > qb))
+        own = own[np.lexsort((nodes.number[own], -nodes.level[own], -nodes.best[own]))]
+        self.level, self.number, self.best = nodes.level[own], nodes.number[own], nodes.best[own].tolist()
+        self.false = np.r_[0, np.cumsum(nodes.n[own] - sum(nodes.counts[r][own] for r in regions))]
+
+    @property
+    def heap(self) -> bool:
+        return self.read < len(self.best) or self.at < len(self.postings)
+
+    @property
+    def bound(self) -> int:
+        score = self.postings[self.at][0] if self.at < len(self.postings) else 0
+        return max(score, self.best[self.read]) if self.read < len(self.best) else score
+
+    @property
+    def pages(self) -> list[tuple[int, int]]:
+        return list(zip(self.level[: self.read].tolist(), self.number[: self.read].tolist(), strict=True))
+
+    @property
+    def false_hits(self) -> int:
+        return int(self.false[self.read])
+
+    def next(self) -> tuple | None:
+        if self.at >= len(self.postings):
+            self.read = len(self.best)
+            return None
+        p = self.postings[self.at]
+        while self.read < len(self.best) and self.best[self.read] >= p[0]:
+            self.read += 1
+        self.at += 1
+        return p
+
+
+def node_cursors(trees: list[Nodes], lists: list[Prefix], qb: int, qe: int) -> Callable[[tuple[str, ...]], BoxCursor]:
+    parts = [x.by_region(qb, qe) for x in lists]
+    return lambda regions, access="round_robin": BoxCursor([NodeScan(t, part(*regions), qb, qe, regions) for t, part in zip(trees, parts, strict=True)], access)

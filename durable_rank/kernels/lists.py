@@ -38,12 +38,16 @@ class Unread(Exception):
     """A search came to a posting that its lists' prefixes don't hold."""
 
 
+BLOCK = 1024  # postings of a prefix that become tuples at a time
+
+
 class Prefix:
     """The best postings of a list in columns, in the order of a cursor. It is as long as the whole list, whose counts by region are known; what lies beyond the prefix raises Unread."""
 
     def __init__(self, columns: list, counts: dict[str, int]):
         self.columns, self.counts = columns, counts
         self.n = sum(counts.values())
+        self.first, self.rows = 0, []
 
     @classmethod
     def of(cls, score, obj, version, a, b, counts: dict[str, int]) -> Prefix:
@@ -54,9 +58,12 @@ class Prefix:
         return self.n
 
     def __getitem__(self, i: int) -> tuple:
+        if 0 <= (at := i - self.first) < len(self.rows):
+            return self.rows[at]
         if i >= len(self.columns[0]):
             raise Unread if i < self.n else IndexError
-        return tuple(int(x[i]) for x in self.columns)
+        self.first, self.rows = i, list(zip(*(x[i : i + BLOCK].tolist() for x in self.columns), strict=True))
+        return self.rows[0]
 
     def by_region(self, qb: int, qe: int) -> Callable[..., Prefix]:
         """Makes the list of some regions only."""

@@ -6,6 +6,8 @@ their best score. Tiles come from counts of values, so that building needs no ra
 
 from __future__ import annotations
 
+from fractions import Fraction
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -17,6 +19,29 @@ PAGE, FANOUT, POSTING_BYTES, BOX_BYTES = 256, 128, 16, 44
 BROADCAST = 1_000_000  # tiles of a list up to which their bounds go to every task
 
 
+POINT = ["keyword", "t_begin", "t_end", "score"]
+
+
+def profile(postings: DataFrame) -> DataFrame:
+    """keyword, t_begin, t_end, score, n: how many postings are alike but for their object. Tiles and boxes depend on these alone, so a layout can be made of them in place of postings."""
+    return written(postings.groupBy(*POINT).agg(F.count("*").alias("n")), "profile")
+
+
+def number_of(rows: DataFrame, where: Column | None = None) -> Column:
+    """The number of postings that rows stand for, each one or as many as its n."""
+    n = F.col("n") if "n" in rows.columns else F.lit(1)
+    return F.sum(n if where is None else F.when(where, n).otherwise(0)).cast("bigint")
+
+
+def _quantiles(rows: DataFrame, shares: list[Fraction]) -> DataFrame:
+    """keyword, cuts (of each share the first t_begin that so many postings don't lie beyond), lo and hi, the bounds of both ends. From counts of values, so that no sketch is off."""
+    per = rows.groupBy("keyword", "t_begin").agg(number_of(rows).alias("n"), F.max("t_end").alias("hi"))
+    group = Window.partitionBy("keyword")
+    per = per.withColumns({"through": F.sum("n").over(group.orderBy("t_begin")), "total": F.sum("n").over(group)})
+    cut = lambda x: F.min(F.when(F.col("through") * x.denominator >= F.col("total") * x.numerator, F.col("t_begin")))
+    return per.groupBy("keyword").agg(F.array(*map(cut, shares)).alias("cuts"), F.min("t_begin").alias("lo"), F.max("hi").alias("hi"))
+
+
 def _starts(values: DataFrame, by: list[str], x: str, name: str) -> DataFrame:
     """by, __cuts: of each group the first values of its ranges with their numbers, ascending. values: by, x, n (rows of that value) and __side, the ranges wanted.
 
@@ -38,14 +63,14 @@ def _numbered(rows: DataFrame, starts: DataFrame, by: list[str], x: Column, most
 
 
 def build(postings: DataFrame, layout: str, slices: int = 8) -> DataFrame:
-    """Postings with `tile`; layout: flat, sliced (postings that span slices are copied), segment or endpoint."""
+    """Postings, or a profile of them, with `tile`; layout: flat, sliced (postings that span slices are copied), segment or endpoint."""
     if layout == "flat":
         return postings.withColumn("tile", F.lit(0))
     if layout == "sliced" and slices == 1:
         ends = postings.groupBy("keyword").agg(F.min("t_begin").alias("s"), F.max("t_end").alias("e"))
         return postings.join(ends, "keyword").withColumn("tile", F.lit(0))
     if layout == "sliced":
-        cuts = postings.groupBy("keyword").agg(F.percentile_approx("t_begin", [i / slices for i in range(1, slices)], 1000).alias("cuts"), F.min("t_begin").alias("lo"), F.max("t_end").alias("hi"))
+        cuts = _quantiles(postings, [Fraction(i, slices) for i in range(1, slices)])
         cuts = cuts.select("keyword", F.array_distinct(F.concat(F.array("lo"), "cuts")).alias("from"), "hi")
         ranges = cuts.select("keyword", F.posexplode("from").alias("tile", "s"), F.element_at("from", -1).alias("last"), "from", "hi")
         ranges = ranges.select("keyword", "tile", "s", F.when(F.col("tile") + 1 < F.size("from"), F.col("from")[F.col("tile") + 1]).otherwise(F.col("hi")).alias("e"))
@@ -54,7 +79,7 @@ def build(postings: DataFrame, layout: str, slices: int = 8) -> DataFrame:
     by_ends = layout == "endpoint"
     x, y = ("t_begin", "t_end") if by_ends else ("middle", "score")
     ends = postings if by_ends else postings.withColumn("middle", F.col("t_begin") + F.col("t_end"))
-    values = written(ends.groupBy("keyword", x, y).agg(F.count("*").alias("n")), "values")
+    values = written(ends.groupBy("keyword", x, y).agg(number_of(ends).alias("n")), "values")
     sides = values.groupBy("keyword").agg(F.greatest(F.lit(1), F.round(F.sqrt(F.sum("n") / PAGE)).cast("int")).alias("__side"))
     most = sides.agg(F.max("__side")).first()[0] or 1
     values = values.join(F.broadcast(sides), "keyword")  # one row a keyword
@@ -69,7 +94,7 @@ def build(postings: DataFrame, layout: str, slices: int = 8) -> DataFrame:
 def boxes(built: DataFrame) -> DataFrame:
     """keyword, tile, n, bounds of both ends, s_max, s_min."""
     own = [c for c in ("s", "e") if c in built.columns]
-    return built.groupBy("keyword", "tile", *own).agg(F.count("*").alias("n"), F.min("t_begin").alias("tb_lo"), F.max("t_begin").alias("tb_hi"), F.min("t_end").alias("te_lo"), F.max("t_end").alias("te_hi"), F.max("score").alias("s_max"), F.min("score").alias("s_min"))
+    return built.groupBy("keyword", "tile", *own).agg(number_of(built).alias("n"), F.min("t_begin").alias("tb_lo"), F.max("t_begin").alias("tb_hi"), F.min("t_end").alias("te_lo"), F.max("t_end").alias("te_hi"), F.max("score").alias("s_max"), F.min("score").alias("s_min"))
 
 
 def touched(meta: DataFrame, q: DurableQuery) -> DataFrame:
@@ -78,11 +103,13 @@ def touched(meta: DataFrame, q: DurableQuery) -> DataFrame:
     return hit.where((F.col("s") < q.qe) & (F.col("e") > q.qb)) if "s" in meta.columns else hit
 
 
-def scan(built: DataFrame, meta: DataFrame, q: DurableQuery) -> DataFrame:
-    """The postings of q's keywords that overlap it, read from touched tiles only; copies of sliced lists count once."""
+def scan(built: DataFrame, meta: DataFrame, q: DurableQuery, postings: DataFrame | None = None) -> DataFrame:
+    """The postings of q's keywords that overlap it, read from touched tiles only; copies of sliced lists count once. postings: those of which built is the profile."""
     tiles = touched(meta, q).select("keyword", "tile").distinct()
     rows = overlapping(built.join(tiles, ["keyword", "tile"], "left_semi"), q)
     columns = ["keyword", "object_id", "version_id", "t_begin", "t_end", "score"]
+    if postings is not None:
+        return overlapping(postings, q).join(rows.select(POINT), POINT, "left_semi").select(columns)
     return rows.select(columns).distinct() if "s" in built.columns else rows.select(columns)
 
 
@@ -101,31 +128,34 @@ def pages(built: DataFrame, meta: DataFrame, q: DurableQuery, stops: DataFrame,
     good = (F.col("t_begin") < q.qe) & (F.col("t_end") > q.qb)
     if layout in ("flat", "sliced"):
         own = own.where((F.col("s") < q.qe) & (F.col("e") > q.qb)) if layout == "sliced" else own
-        per = own.where(F.col("score") >= F.col("stop")).groupBy("keyword", "tile").agg(F.count("*").alias("n"), F.count_if(~good).alias("false"))
+        per = own.where(F.col("score") >= F.col("stop")).groupBy("keyword", "tile").agg(number_of(own).alias("n"), number_of(own, ~good).alias("false"))
         out = per.agg(F.sum(F.ceil(F.col("n") / PAGE)).alias("pages"), F.sum("n").alias("read"), F.sum("false").alias("false_hits"))
     else:
         tiles = prioritised(meta, q, stops).groupBy("keyword").agg(F.sum(F.ceil(F.col("n") / PAGE)).alias("leaf"), F.count("*").alias("popped"), F.sum("n").alias("n"))
         hit = prioritised(meta, q, stops).select("keyword", "tile").distinct()
-        false = built.join(hit, ["keyword", "tile"], "left_semi").agg(F.count_if(~good).alias("false_hits"))
+        false = built.join(hit, ["keyword", "tile"], "left_semi").agg(number_of(built, ~good).alias("false_hits"))
         out = tiles.agg(F.sum(F.col("leaf") + F.ceil(F.col("popped") / FANOUT)).alias("pages"), F.sum("n").alias("read")).join(false)  # one row each
     return out.select(F.lit(layout).alias("layout"), *(F.coalesce(F.col(c), F.lit(0)).cast("bigint").alias(c) for c in ("pages", "read", "false_hits")))
 
 
-def index_size(built: DataFrame, meta: DataFrame, layout: str) -> DataFrame:
+def index_size(meta: DataFrame, layout: str) -> DataFrame:
     """layout, postings, boxes, bytes."""
-    n = built.agg(F.count("*").alias("postings"))
-    m = meta.agg(F.count("*").alias("boxes"))
-    return n.join(m).select(F.lit(layout).alias("layout"), "postings", "boxes", (F.col("postings") * POSTING_BYTES + F.col("boxes") * BOX_BYTES).alias("bytes"))
+    m = meta.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("postings"), F.count("*").alias("boxes"))
+    return m.select(F.lit(layout).alias("layout"), "postings", "boxes", (F.col("postings") * POSTING_BYTES + F.col("boxes") * BOX_BYTES).alias("bytes"))
 
 
 def slices_for(postings: DataFrame, budget: float | None = None, options: tuple[int, ...] = (64, 32, 16, 8, 4, 2)) -> int:
     """The most slices whose copies stay within the budget, times the postings; one where none does. By default the budget is the size of the tree of boxes.
 
-    Copies are counted from quantiles: a posting is in one slice more for each bound that lies inside it. One pass and one row, whatever the options.
+    Copies are counted from quantiles: a posting is in one slice more for each bound that lies inside it. One row reaches the driver, whatever the options.
     """
-    cuts = postings.groupBy("keyword").agg(*(F.percentile_approx("t_begin", [i / n for i in range(1, n)], 1000).alias(f"cuts{n}") for n in options), F.min("t_begin").alias("lo"))
-    inside = lambda n: 1 + F.size(F.filter(F.array_distinct(F.concat(F.array("lo"), f"cuts{n}")), lambda c: (c > F.col("t_begin")) & (c < F.col("t_end"))))
-    row = postings.join(cuts, "keyword").agg(F.count("*").alias("n"), *(F.sum(inside(n)).alias(f"n{n}") for n in options)).first()
+    shares = sorted({Fraction(i, n) for n in options for i in range(1, n)})
+    cuts = _quantiles(postings, shares)  # one row a keyword
+    own = lambda n: F.array("lo", *(F.col("cuts")[shares.index(Fraction(i, n))] for i in range(1, n)))
+    cuts = cuts.select("keyword", *(F.array_distinct(own(n)).alias(f"cuts{n}") for n in options))
+    spans = postings.groupBy("keyword", "t_begin", "t_end").agg(number_of(postings).alias("n"))
+    inside = lambda n: 1 + F.size(F.filter(f"cuts{n}", lambda c: (c > F.col("t_begin")) & (c < F.col("t_end"))))
+    row = spans.join(F.broadcast(cuts), "keyword").agg(F.sum("n").alias("n"), *(F.sum(F.col("n") * inside(n)).alias(f"n{n}") for n in options)).first()
     if not row.n:
         return 1
     if budget is None:

@@ -197,6 +197,47 @@ def measured(postings: DataFrame, queries: list[tuple[int, DurableQuery]], metho
     return out.withColumn("share_read", F.when(F.col("overlapping") > 0, F.col("accesses") / F.col("overlapping")))
 
 
+def in_rounds(rows: DataFrame, n: int, run: Callable[..., pd.DataFrame], schema: str, beside: DataFrame | None = None, depths: tuple[float, ...] = DEPTHS) -> DataFrame:
+    """The rows of schema that run(lists, s, e, slab, own rows of beside) makes of every slab of slab_postings, or of beside if it has slabs of its own.
+
+    A round holds a share of each list's best postings, with counts of the rest. Slabs that come to a share's end are done again over a deeper one; the last holds whole lists.
+    """
+    rows = written(rows, "lists")
+    early, late = F.col("a") <= F.col("s"), F.col("b") >= F.col("e")
+    counts = {"I": early & late, "II": early & ~late, "III": ~early & late, "IV": ~early & ~late}
+    cuts = F.percentile_approx("score", [1 - d for d in depths[:-1]] or [0.0], 1000)
+    heads = rows.groupBy("slab", "s", "e", "list").agg(*(F.count_if(c).alias(x) for x, c in counts.items()), cuts.alias("cuts")).collect()  # a row a list and slab
+    size = {(r.slab, r["list"]): {x: r[x] for x in counts} for r in heads}
+    slabs = rows.select("slab", "s", "e") if beside is None else beside.select("slab", "s", "e").unionByName(rows.select("slab", "s", "e"))
+    span = {r.slab: (r.s, r.e) for r in slabs.distinct().collect()}  # a row a slab
+    names, todo, done = [c.split()[0] for c in schema.split(", ")], sorted(span), []
+    beside = rows.sparkSession.createDataFrame([], "slab bigint") if beside is None else beside
+
+    def kernel(own: pd.DataFrame, other: pd.DataFrame) -> pd.DataFrame:
+        slab = int((own if len(own) else other).slab.iloc[0])
+        by, empty = {i: x for i, x in own.groupby("list")}, own.iloc[:0]
+        lists = [Prefix.of(*(by.get(i, empty)[c].to_numpy("int64") for c in ("score", "object_id", "version_id", "a", "b")), size.get((slab, i), dict.fromkeys(REGIONS, 0))) for i in range(n)]
+        try:
+            return run(lists, *span[slab], slab, other).assign(unread=None)
+        except Unread:
+            return pd.DataFrame([(*[None] * len(names), slab)], columns=[*names, "unread"])
+
+    for depth in range(len(depths)):
+        last = depth == len(depths) - 1
+        part = rows
+        if not last:
+            least = rows.sparkSession.createDataFrame([(r.slab, r["list"], int(r.cuts[depth])) for r in heads if r.slab in todo], "slab bigint, list int, least bigint")
+            part = rows.join(F.broadcast(least), ["slab", "list"]).where("score >= least")
+        own = part.where(F.col("slab").isin(*todo)).select("slab", "list", "object_id", "version_id", "a", "b", "score").groupBy("slab")
+        found = own.cogroup(beside.where(F.col("slab").isin(*todo)).groupBy("slab")).applyInPandas(kernel, f"{schema}, unread bigint")
+        found = found if last else written(found, "searched")
+        done.append(found.where("unread is null").drop("unread"))
+        todo = [] if last else [r.unread for r in found.where("unread is not null").select("unread").collect()]
+        if not todo:
+            break
+    return reduce(DataFrame.unionByName, done)
+
+
 def bounded_topk(postings: DataFrame, q: DurableQuery, lattice: bool = False, only: str | None = None, incremental: bool = False, depths: tuple[float, ...] = DEPTHS) -> DataFrame:
     """object_id, version_id, lower, upper of the k best versions over the interval, time ignored. only: a region to restrict to.
 

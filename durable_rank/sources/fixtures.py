@@ -42,7 +42,9 @@ def attribute_archive(spark: SparkSession, sf_dir: str, growth: bool = False) ->
     items = table(spark, sf_dir, "lineitem").withColumn("t_begin", F.datediff(F.col("l_shipdate").cast("date"), F.lit("1995-01-01").cast("date")).cast("bigint")).where(F.col("t_begin") < ATTRIBUTE_DAYS)
     if growth:  # early years thinned, as an archive that grows
         items = items.where("l_orderkey % 4 <= greatest(year(l_shipdate) - 1996, 0)")
-    v = items.groupBy(F.col("l_partkey").alias("object_id"), "t_begin").agg(*(F.max(c).alias(c) for c in ("l_quantity", "l_extendedprice", "l_discount", "l_tax", "l_linenumber")))
+    # dealt out by object once: days of an object and their successors then meet without another shuffle
+    items = items.withColumnRenamed("l_partkey", "object_id").select("object_id", "t_begin", "l_quantity", "l_extendedprice", "l_discount", "l_tax", "l_linenumber").repartition("object_id")
+    v = items.groupBy("object_id", "t_begin").agg(*(F.max(c).alias(c) for c in ("l_quantity", "l_extendedprice", "l_discount", "l_tax", "l_linenumber")))
     end = F.coalesce(F.lead("t_begin").over(Window.partitionBy("object_id").orderBy("t_begin")), F.lit(ATTRIBUTE_DAYS)).cast("bigint")
     v = v.withColumns({"version_id": F.col("object_id") * 10000 + F.col("t_begin"), "t_end": end})
     return unpivot_scores(v, {
