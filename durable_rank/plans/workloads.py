@@ -9,8 +9,10 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from durable_rank.kernels.band_search import BandSearch
+from durable_rank.kernels.lists import Prefix
 from durable_rank.model import DurableQuery
 from durable_rank.operators import box_tree, extensions, layouts, measures, search
+from durable_rank.operators.timeline import overlapping
 from durable_rank.sources import fixtures, tables
 from durable_rank.sources.tables import written
 
@@ -63,12 +65,12 @@ def stop_scores(postings: DataFrame, q: DurableQuery) -> DataFrame:
     """keyword, stop: the last score each list has come down to when the lattice search ends."""
     n, words = len(q.keywords), q.keywords
 
-    def run(rows: pd.DataFrame) -> pd.DataFrame:
-        found = BandSearch(search.lists_of(rows, n), q.qb, q.qe, q.k, q.match == "all")
+    def run(lists: list[Prefix], s: int, e: int, *_) -> pd.DataFrame:
+        found = BandSearch(lists, s, e, q.k, q.match == "all")
         found.run()
         return pd.DataFrame({"keyword": list(words), "stop": [x[i - 1][0] if i else 0 for i, x in zip(found.cursor.at, found.cursor.lists, strict=True)]})
 
-    return search.slab_postings(postings, q, q.length).groupBy("slab").applyInPandas(run, "keyword string, stop bigint")
+    return search.in_rounds(search.slab_postings(postings, q, q.length), n, run, "keyword string, stop bigint")
 
 
 LAYOUTS = ("flat", "sliced", "segment", "endpoint")
@@ -80,27 +82,38 @@ def layout_table(postings: DataFrame, layout: str) -> DataFrame:
 
 
 def layout_pages(postings: DataFrame, queries: list[DurableQuery], tables: dict[str, DataFrame] | None = None) -> DataFrame:
-    """layout, queries, and means of pages, postings read and false hits of the lattice search: lists down to its stop scores, trees by the nodes it reads."""
-    tables = tables or {x: layout_table(postings, x) for x in LAYOUTS}
+    """layout, queries, and means of pages, postings read and false hits of the lattice search: lists down to its stop scores, trees by the nodes it reads.
+
+    tables: each layout's tiled profile.
+    """
+    tables = tables or layout_tables(postings)
     parts = []
     for q in queries:
-        stops = stop_scores(postings, q)
+        own = written(overlapping(postings, q), "asked")
+        stops = written(stop_scores(own, q), "stops")
         for layout, built in tables.items():
             if layout in ("flat", "sliced"):
                 parts.append(layouts.pages(built, layouts.boxes(built), q, stops, layout))
             else:
-                parts.append(box_tree.tree_trace(built, q).select(F.lit(layout).alias("layout"), "pages", (F.col("accesses") + F.col("false_hits")).alias("read"), "false_hits"))
+                parts.append(box_tree.tree_trace(built, q, postings=own).select(F.lit(layout).alias("layout"), "pages", (F.col("accesses") + F.col("false_hits")).alias("read"), "false_hits"))
     return union(parts).groupBy("layout").agg(F.count("*").alias("queries"), *(F.avg(c).alias(c) for c in ("pages", "read", "false_hits")))
 
 
+def layout_tables(postings: DataFrame) -> dict[str, DataFrame]:
+    """Each layout's tiles, as an index would hold them, with the number of postings alike in place of postings."""
+    alike = layouts.profile(postings)
+    return {x: written(layout_table(alike, x), x) for x in LAYOUTS}
+
+
 def layout_sizes(postings: DataFrame) -> DataFrame:
-    return union([layouts.index_size(built := layout_table(postings, x), layouts.boxes(built), x) for x in LAYOUTS])
+    alike = layouts.profile(postings)
+    return union([layouts.index_size(layouts.boxes(layout_table(alike, x)), x) for x in LAYOUTS])
 
 
 def pages_by(axis: str, values=None, archive=fixtures.attribute_archive, base: DurableQuery = BASE, words=ATTRIBUTE_WORDS):
     def run(s: SparkSession, d: str) -> DataFrame:
         p = written(archive(s, d), "archive")
-        tables = {x: written(layout_table(p, x), x) for x in LAYOUTS}  # as an index would be
+        tables = layout_tables(p)
         return union([layout_pages(p, [q], tables).select(F.lit(axis).alias("axis"), F.lit(float(v)).alias("value"), "*") for v, q in settings(axis, base, words, values)])
 
     return run
@@ -110,8 +123,12 @@ def tree_regions(axis: str, values=None):
     """Region search against the lattice search, both over the tree of boxes: pages, repeated pages and insertions."""
 
     def run(s: SparkSession, d: str) -> DataFrame:
-        built = written(layouts.build(fixtures.attribute_archive(s, d), "endpoint"), "endpoint")
-        return union([box_tree.tree_trace(built, q, m).select(F.lit(axis).alias("axis"), F.lit(float(v)).alias("value"), "*") for v, q in settings(axis, values=values) for m in PAIR])
+        named = settings(axis, values=values)
+        p = fixtures.attribute_archive(s, d)
+        built = written(layouts.build(layouts.profile(p), "endpoint"), "endpoint")
+        # once, as an index would be: the lists of the queries' keywords over the time they are about
+        own = written(p.where(F.col("keyword").isin(*{w for _, q in named for w in q.keywords}) & (F.col("t_begin") < max(q.qe for _, q in named)) & (F.col("t_end") > min(q.qb for _, q in named))), "lists")
+        return union([box_tree.tree_trace(built, q, m, postings=own).select(F.lit(axis).alias("axis"), F.lit(float(v)).alias("value"), "*") for v, q in named for m in PAIR])
 
     return run
 
