@@ -143,8 +143,9 @@ def differences(s: SparkSession, d: str) -> DataFrame:
     queries = difference_queries()
     log = written(tables.query_table(s, [q for *_, q in queries]), "queries")
     cells = s.createDataFrame([(i, w, n) for i, (w, n, _) in enumerate(queries)], "query_id bigint, w int, length int")
-    own = extensions.batch(p, log).select("query_id", "object_id")
-    ranked = extensions.batch_baselines(p, log)
+    lists = extensions.batch_lists(p, log)
+    own = extensions.batch(p, log, lists).select("query_id", "object_id")
+    ranked = extensions.batch_baselines(p, log, lists)
     rows = own.withColumn("other", F.explode(F.array(*map(F.lit, ("min", "max", "avg"))))).join(ranked.select("query_id", "object_id", "other", F.lit(1).alias("there")), ["query_id", "object_id", "other"], "left")
     per = rows.join(F.broadcast(cells), "query_id").groupBy("w", "length", "other")  # one row a stated query
     return per.agg(F.count_distinct("query_id").alias("queries"), F.count("*").alias("answers"), F.count_if(F.col("there").isNull()).alias("missing")).withColumn("percent", F.col("missing") * 100.0 / F.col("answers"))
