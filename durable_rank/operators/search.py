@@ -128,7 +128,7 @@ def trace(postings: DataFrame, q: DurableQuery, method: str, width: int | None =
 DEPTHS = (1 / 8, 1)  # shares of each list that the rounds of a measured search hold
 
 
-def measured(postings: DataFrame, queries: list[tuple[int, DurableQuery]], methods: tuple[str, ...], memory: bool = True, depths: tuple[float, ...] = DEPTHS) -> DataFrame:
+def measured(postings: DataFrame, queries: list[tuple[int, DurableQuery]], methods: tuple[str, ...], memory: bool = True, depths: tuple[float, ...] = (1 / 16, *DEPTHS)) -> DataFrame:
     """query_id, method, the trace, share_read, micros (time of the kernel) and peak_bytes (of a second run that counts allocations) for a stated list of queries.
 
     One plan for all: postings meet the queries by keyword, and a query's lists are one group. A group holds the best postings of its lists, with counts of the rest; a search
@@ -161,17 +161,22 @@ def measured(postings: DataFrame, queries: list[tuple[int, DurableQuery]], metho
         open_ = {g for g, _, _ in left}
         bounds = spark.createDataFrame([(g, j, w, qb, qe, 0 if last or w not in cuts else int(cuts[w][depth])) for g, j, w, qb, qe in words if g in open_], "group_id int, list int, keyword string, qb bigint, qe bigint, least bigint")
         part = base.join(F.broadcast(bounds), "keyword").where("t_begin < qe and t_end > qb and score >= least")
-        part = part.select("group_id", "list", "object_id", "version_id", F.greatest("t_begin", "qb").alias("a"), F.least("t_end", "qe").alias("b"), "score")
+        # times count from the query's begin, so that they and the number of the search are short, and a row has nothing else
+        span = (F.col("qe") - F.col("qb")).cast("int")
+        part = part.select("group_id", F.col("list").cast("tinyint").alias("list"), "object_id", "version_id", F.greatest(F.col("t_begin") - F.col("qb"), F.lit(0)).cast("int").alias("a"), F.least((F.col("t_end") - F.col("qb")).cast("int"), span).alias("b"), "score")
         # a task for each search: they are few, and each holds its lists once
-        todo = spark.createDataFrame(left, "group_id int, query_id bigint, method string")
-        part = part.join(F.broadcast(todo), "group_id")
+        open_searches = list(left)
+        todo = spark.createDataFrame([(n, g) for n, (g, *_) in enumerate(open_searches)], "search int, group_id int")
+        part = part.join(F.broadcast(todo), "group_id").drop("group_id")
 
-        def run(own: pd.DataFrame) -> pd.DataFrame:
-            g, i, method = int(own.group_id.iloc[0]), int(own.query_id.iloc[0]), own.method.iloc[0]
+        def run(key: tuple, own: pd.DataFrame) -> pd.DataFrame:
+            g, i, method = open_searches[key[0]]
             q = known[i]
-            by = {j: x for j, x in own.groupby("list")}
-            empty = own.iloc[:0]
-            lists = [Prefix.of(*(by.get(j, empty)[c].to_numpy("int64") for c in ("score", "object_id", "version_id", "a", "b")), size.get((g, j), dict.fromkeys(REGIONS, 0))) for j in range(len(q.keywords))]
+            lists = []
+            for j in range(len(q.keywords)):
+                one = own["list"].to_numpy() == j
+                score, obj, version, a, b = (own[c].to_numpy()[one] for c in ("score", "object_id", "version_id", "a", "b"))
+                lists.append(Prefix.of(score, obj, version, a.astype("int64") + q.qb, b.astype("int64") + q.qb, size.get((g, j), dict.fromkeys(REGIONS, 0))))
             make, options = KERNELS[method]
             kernel = make(options)
             try:
@@ -187,7 +192,7 @@ def measured(postings: DataFrame, queries: list[tuple[int, DurableQuery]], metho
                 tracemalloc.stop()
             return pd.DataFrame([(i, method, *(getattr(trace, c) for c in TRACE), took, peak)], columns=names).astype({c: "Int64" for c in names if c != "method"})
 
-        found = written(part.groupBy("group_id", "query_id", "method").applyInPandas(run, schema), "measured")
+        found = written(part.groupBy("search").applyInPandas(run, schema), "measured")
         done.append(found.where("micros is not null"))
         short = {(r.query_id, r.method) for r in found.where("micros is null").select("query_id", "method").collect()}  # of the stated searches
         left = [x for x in left if x[1:] in short]

@@ -68,3 +68,17 @@ def test_tree_search_over_shares_of_lists(postings, method):
     built = layouts.build(layouts.profile(postings), "endpoint").persist()
     whole, parts = (box_tree.tree_trace(built, Q, method, postings=postings, depths=x).first() for x in ((1,), (1 / 512, 1 / 2, 1)))
     assert whole == parts and whole.pages > 0 and all(whole[c] is not None for c in TRACE)
+
+
+def test_rows_of_measured_searches_are_short(postings, monkeypatch):
+    """A search's rows have no text and no column that is the same for all of them but the search's number."""
+    from pyspark.sql.group import GroupedData
+
+    from durable_rank.operators import search
+
+    seen, old = [], GroupedData.applyInPandas
+    monkeypatch.setattr(GroupedData, "applyInPandas", lambda self, *x: (seen.append(dict(self._df.dtypes)), old(self, *x))[1])
+    got = search.measured(postings, [(7, Q)], ("band_lattice",), False).first()
+    want = search.trace(postings, Q, "band_lattice").first()
+    assert all(got[c] == want[c] for c in TRACE)
+    assert seen[0] == {"search": "int", "list": "tinyint", "object_id": "bigint", "version_id": "bigint", "a": "int", "b": "int", "score": "bigint"}
