@@ -103,6 +103,7 @@ class Stream:
         self.given: set = set()
         self.served, self.need, self.lattice = 0, need, lattice
         self.limit, self.accesses = limit, 0
+        self.settled: tuple | None = None  # what _settle found, until a posting is read or a key given; (None,): nothing
 
     def _upper(self, key) -> int:
         mask, lb = self.seen[key]
@@ -110,6 +111,11 @@ class Stream:
 
     def _settle(self) -> tuple[int, tuple] | None:
         """Brings the heaps' tops up to date: (upper bound, key). Plain: one heap by upper bound. Lattice: a heap by lower bound for each set of lists."""
+        if self.settled is None:
+            self.settled = (self._settled(),)
+        return self.settled[0]
+
+    def _settled(self) -> tuple[int, tuple] | None:
         best = None
         for mask, heap in self.heaps.items():
             while heap:
@@ -148,11 +154,12 @@ class Stream:
                 ties = [key for key, (_, lb) in self.seen.items() if key not in self.given and key != top[1] and self._upper(key) == top[0] and lb < top[0] and key < top[1]] if not self.cursor.done else []
                 if not ties:
                     self.given.add(top[1])
+                    self.settled = None
                     if self.seen[top[1]][0] & self.need != self.need:
                         continue
                     self.served += 1
                     return top[0], top[1], self.spans[top[1]]
-            got = self.cursor.next()
+            got, self.settled = self.cursor.next(), None
             if got is None:
                 if top is None:
                     return None

@@ -89,6 +89,7 @@ class Cursor:
         self.at = [0] * len(lists)
         self.last = [(start_bound if start_bound is not None else x[0][0]) if len(x) else 0 for x in self.lists]
         self.turn = 0
+        self.sums: dict[int, int] = {}  # what is missing, by mask, until a last score changes
 
     @property
     def psi(self) -> int:
@@ -100,21 +101,31 @@ class Cursor:
         return all(i >= len(x) for i, x in zip(self.at, self.lists, strict=True))
 
     def missing(self, mask: int) -> int:
-        return sum(s for i, s in enumerate(self.last) if not mask >> i & 1)
+        known = self.sums.get(mask)
+        if known is None:
+            known = self.sums[mask] = sum(s for i, s in enumerate(self.last) if not mask >> i & 1)
+        return known
 
     def next(self) -> tuple[int, tuple] | None:
         n = len(self.lists)
-        open_ = [i for i in range(n) if self.at[i] < len(self.lists[i])]
-        if not open_:
-            return None
         if self.access == "best_list":
+            open_ = [i for i in range(n) if self.at[i] < len(self.lists[i])]
+            if not open_:
+                return None
             i = max(open_, key=lambda i: (self.lists[i][self.at[i]][0], -i))
         else:
-            i = min(open_, key=lambda i: (i - self.turn) % n)
+            for i in (*range(self.turn, n), *range(self.turn)):
+                if self.at[i] < len(self.lists[i]):
+                    break
+            else:
+                return None
             self.turn = (i + 1) % n
         p = self.lists[i][self.at[i]]
         self.at[i] += 1
-        self.last[i] = p[0] if self.at[i] < len(self.lists[i]) else 0
+        last = p[0] if self.at[i] < len(self.lists[i]) else 0
+        if last != self.last[i]:
+            self.last[i] = last
+            self.sums.clear()
         return i, p
 
 

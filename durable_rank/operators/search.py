@@ -128,11 +128,12 @@ def trace(postings: DataFrame, q: DurableQuery, method: str, width: int | None =
 DEPTHS = (1 / 8, 1)  # shares of each list that the rounds of a measured search hold
 
 
-def measured(postings: DataFrame, queries: list[tuple[int, DurableQuery]], methods: tuple[str, ...], memory: bool = True, depths: tuple[float, ...] = (1 / 16, *DEPTHS)) -> DataFrame:
+def measured(postings: DataFrame, queries: list[tuple[int, DurableQuery]], methods: tuple[str, ...], memory: bool = True, depths: tuple[float, ...] | None = None) -> DataFrame:
     """query_id, method, the trace, share_read, micros (time of the kernel) and peak_bytes (of a second run that counts allocations) for a stated list of queries.
 
     One plan for all: postings meet the queries by keyword, and a query's lists are one group. A group holds the best postings of its lists, with counts of the rest; a search
     that comes to their end is done again, whole, over a deeper share in the next round. The last round holds whole lists. Queries over the same lists share a group.
+    depths: the rounds' shares; if not given, whole lists at once where no search has more than a slab's postings.
     """
     spark, known = postings.sparkSession, dict(queries)
     groups: dict[tuple, list[int]] = {}
@@ -150,6 +151,9 @@ def measured(postings: DataFrame, queries: list[tuple[int, DurableQuery]], metho
     counts = {"I": early & late, "II": early & ~late, "III": ~early & late, "IV": ~early & ~late}
     heads = rows.groupBy("group_id", "list").agg(*(F.count_if(c).alias(x) for x, c in counts.items())).collect()  # a row a list
     size = {(r.group_id, r["list"]): {x: r[x] for x in counts} for r in heads}
+    if depths is None:
+        most = max((sum(sum(size.get((g, j), {}).values()) for j in range(len(words))) for g, ((words, *_), _) in lists), default=0)
+        depths = (1,) if most <= CAP else (1 / 16, *DEPTHS)
     # where a round stops may be any score, as a search that needs more says so
     cuts = {r.keyword: r.cuts for r in base.groupBy("keyword").agg(F.percentile_approx("score", [1 - d for d in depths[:-1]], 1000).alias("cuts")).collect()} if len(depths) > 1 else {}
     schema = "query_id bigint, method string, " + ", ".join(f"{c} bigint" for c in TRACE) + ", micros bigint, peak_bytes bigint"
@@ -164,33 +168,39 @@ def measured(postings: DataFrame, queries: list[tuple[int, DurableQuery]], metho
         # times count from the query's begin, so that they and the number of the search are short, and a row has nothing else
         span = (F.col("qe") - F.col("qb")).cast("int")
         part = part.select("group_id", F.col("list").cast("tinyint").alias("list"), "object_id", "version_id", F.greatest(F.col("t_begin") - F.col("qb"), F.lit(0)).cast("int").alias("a"), F.least((F.col("t_end") - F.col("qb")).cast("int"), span).alias("b"), "score")
-        # a task for each search: they are few, and each holds its lists once
-        open_searches = list(left)
-        todo = spark.createDataFrame([(n, g) for n, (g, *_) in enumerate(open_searches)], "search int, group_id int")
-        part = part.join(F.broadcast(todo), "group_id").drop("group_id")
+        # a task for each group, which holds its lists once; for each search where a second run counts allocations, as that takes far longer than to send the lists
+        tasks: dict[tuple, list[tuple]] = {}
+        for x in left:
+            tasks.setdefault(x if memory else x[:1], []).append(x)
+        searches = list(tasks.values())
+        todo = spark.createDataFrame([(n, own[0][0]) for n, own in enumerate(searches)], "search int, group_id int")
+        part = part.join(F.broadcast(todo), "group_id").drop("group_id").repartition(4 * len(searches), "search")  # so many that few tasks share a partition
 
         def run(key: tuple, own: pd.DataFrame) -> pd.DataFrame:
-            g, i, method = open_searches[key[0]]
-            q = known[i]
-            lists = []
-            for j in range(len(q.keywords)):
+            out, lists = [], []
+            g, i, _ = searches[key[0]][0]
+            for j in range(len(known[i].keywords)):
                 one = own["list"].to_numpy() == j
                 score, obj, version, a, b = (own[c].to_numpy()[one] for c in ("score", "object_id", "version_id", "a", "b"))
-                lists.append(Prefix.of(score, obj, version, a.astype("int64") + q.qb, b.astype("int64") + q.qb, size.get((g, j), dict.fromkeys(REGIONS, 0))))
-            make, options = KERNELS[method]
-            kernel = make(options)
-            try:
-                began = time.perf_counter()
-                trace = kernel(lists, q.qb, q.qe, q)[1]
-                took, peak = round((time.perf_counter() - began) * 1e6), None
-            except Unread:
-                return pd.DataFrame([(i, method, *[None] * (len(TRACE) + 2))], columns=names).astype({c: "Int64" for c in names if c != "method"})
-            if memory:
-                tracemalloc.start()
-                kernel(lists, q.qb, q.qe, q)
-                peak = tracemalloc.get_traced_memory()[1]
-                tracemalloc.stop()
-            return pd.DataFrame([(i, method, *(getattr(trace, c) for c in TRACE), took, peak)], columns=names).astype({c: "Int64" for c in names if c != "method"})
+                lists.append(Prefix.of(score, obj, version, a.astype("int64") + known[i].qb, b.astype("int64") + known[i].qb, size.get((g, j), dict.fromkeys(REGIONS, 0))))
+            for _, i, method in searches[key[0]]:
+                q = known[i]
+                make, options = KERNELS[method]
+                kernel = make(options)
+                try:
+                    began = time.perf_counter()
+                    trace = kernel(lists, q.qb, q.qe, q)[1]
+                    took, peak = round((time.perf_counter() - began) * 1e6), None
+                except Unread:
+                    out.append((i, method, *[None] * (len(TRACE) + 2)))
+                    continue
+                if memory:
+                    tracemalloc.start()
+                    kernel(lists, q.qb, q.qe, q)
+                    peak = tracemalloc.get_traced_memory()[1]
+                    tracemalloc.stop()
+                out.append((i, method, *(getattr(trace, c) for c in TRACE), took, peak))
+            return pd.DataFrame(out, columns=names).astype({c: "Int64" for c in names if c != "method"})
 
         found = written(part.groupBy("search").applyInPandas(run, schema), "measured")
         done.append(found.where("micros is not null"))

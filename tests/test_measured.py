@@ -193,3 +193,36 @@ def test_bounded_search_over_shares_of_lists(postings, options):
     """Shares that are too small are followed by whole lists: the same rows, bounds included where whole lists are read."""
     whole = sorted(map(tuple, search.bounded_topk(postings, Q, depths=(1,), **options).collect()))
     assert whole and whole == sorted(map(tuple, search.bounded_topk(postings, Q, depths=(1 / 512, 1 / 2, 1), **options).collect()))
+
+
+def test_a_lattice_search_looks_at_versions_not_at_pieces(monkeypatch):
+    """A version's bounds are kept once for all pieces: the same units and counters as piece by piece, with a few looks at upper bounds a posting."""
+    from durable_rank.kernels.lists import Cursor
+
+    def made(mixed):
+        own = [(i, 10 * i + j, a, b) for i in range(300) for j, (a, b) in enumerate(((0, 3 + i % 50), (3 + i % 50, 60)))]
+        return [[(1 + (i * f) % 997, i, v, a, b - (mixed and v % 7 == 0 and f > 400)) for i, v, a, b in own if (i + v) % f] for f in (389, 401, 419)]
+
+    looks, missing = [0], Cursor.missing
+
+    def counted(self, mask):
+        looks[0] += 1
+        return missing(self, mask)
+
+    for mixed in (False, True):
+        for options in ({}, {"tie": "loose"}, {"match_all": True}, {"freeze": False}, {"needed": 30}):
+            want = adaptive_search(made(mixed), 0, 60, 5, aggregator="plain", **options)
+            monkeypatch.setattr(Cursor, "missing", counted)
+            looks[0] = 0
+            got = adaptive_search(made(mixed), 0, 60, 5, aggregator="lattice", **options)
+            monkeypatch.undo()
+            assert got == want
+            assert mixed or looks[0] < 12 * got[1].accesses
+
+
+def test_few_lists_are_searched_whole_at_once(postings, monkeypatch):
+    """Where whole lists fit a task no round over a share of them comes first, and its searches are not done twice."""
+    steps, written = [], search.written
+    monkeypatch.setattr(search, "written", lambda df, name: steps.append(name) or written(df, name))
+    got = search.measured(postings, [(1, Q), (2, Q.but(k=40))], ("band", "band_lattice"), False)
+    assert got.count() == 4 and steps == ["lists", "measured"]
