@@ -18,9 +18,13 @@ class Bands:
 
     def __init__(self, k: int):
         self.lines = [Line() for _ in range(k)]
+        self.came: set[tuple] = set()  # keys that a line ever took; no other is there to be removed
+        self.size: int | None = 0  # None: to be counted
 
     def __len__(self) -> int:
-        return sum(map(len, self.lines))
+        if self.size is None:
+            self.size = sum(map(len, self.lines))
+        return self.size
 
     def insert(self, segments: list[tuple[int, int, tuple]]) -> list[tuple[int, int, tuple]]:
         """Each line keeps the better of what it holds and what comes; the rest goes down a line, and out at the end.
@@ -31,6 +35,9 @@ class Bands:
         for a, b, new in segments:
             for s, e, kth in self.lines[-1].over(a, b):
                 joined(out if kth is not None and kth > new else rest, s, e, new)
+        if rest:
+            self.size = None
+            self.came.update(x[2][2:4] for x in rest)
         for line in self.lines:
             if not rest:
                 break
@@ -42,6 +49,9 @@ class Bands:
         return out + rest
 
     def remove(self, a: int, b: int, key: tuple[int, int]) -> int:
+        if key not in self.came:
+            return 0
+        self.size = None
         return sum(len(line.take(a, b, key)) for line in self.lines)
 
     def raise_score(self, a: int, b: int, key: tuple[int, int], item: tuple) -> list[tuple[int, int, tuple]]:

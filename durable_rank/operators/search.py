@@ -111,7 +111,10 @@ def searched(postings: DataFrame, q: DurableQuery, method: str, width: int | lis
         out = [(slab, o, u, *[None] * len(TRACE)) for o, u in sorted(units.items())] + [(slab, None, None, *(getattr(trace, c) for c in TRACE))]
         return pd.DataFrame(out, columns=["slab", "object_id", "units", *TRACE]).astype("Int64")
 
-    return slab_postings(postings, q, width or search_slabs(postings, q, cap)).groupBy("slab").applyInPandas(run, schema)
+    if width is None:  # counted first, so written once
+        postings = written(overlapping(postings, q).select("keyword", "object_id", "version_id", "t_begin", "t_end", "score"), "own")
+        width = search_slabs(postings, q, cap)
+    return slab_postings(postings, q, width).groupBy("slab").applyInPandas(run, schema)
 
 
 def search(postings: DataFrame, q: DurableQuery, method: str, width: int | None = None, threshold: bool = True, **options) -> DataFrame:

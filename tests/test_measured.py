@@ -226,3 +226,28 @@ def test_few_lists_are_searched_whole_at_once(postings, monkeypatch):
     monkeypatch.setattr(search, "written", lambda df, name: steps.append(name) or written(df, name))
     got = search.measured(postings, [(1, Q), (2, Q.but(k=40))], ("band", "band_lattice"), False)
     assert got.count() == 4 and steps == ["lists", "measured"]
+
+
+def test_bands_take_out_only_keys_they_took_in(monkeypatch):
+    """A posting whose version never ranked isn't looked for in each of the k lines; lengths are as counted."""
+    from durable_rank.kernels.lists import Line
+
+    lists = [[(1000 - i, i, i, i % 5, 10) for i in range(500)], [(500 - i // 2, i, i, i % 5, 10) for i in range(500)]]
+    takes, take = [0], Line.take
+
+    def counted(self, a, b, key):
+        takes[0] += 1
+        return take(self, a, b, key)
+
+    monkeypatch.setattr(Line, "take", counted)
+    made = BandSearch(lists, 0, 10, 10, lattice=False, stop=False)
+    units, trace = made.run()
+    assert trace.accesses == 1000 and takes[0] < 2 * 10 * 60 and len(made.bands) == sum(map(len, made.bands.lines))
+    assert units == BandSearch(lists, 0, 10, 10).run()[0]
+
+
+def test_a_search_of_unstated_width_makes_its_postings_once(postings, monkeypatch):
+    steps, written = [], search.written
+    monkeypatch.setattr(search, "written", lambda df, name: steps.append(name) or written(df, name))
+    want = sorted(map(tuple, search.search(postings, Q, "band_read_all", Q.length).collect()))
+    assert not steps and want == sorted(map(tuple, search.search(postings, Q, "band_read_all").collect())) and steps == ["own"]
