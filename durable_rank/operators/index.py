@@ -14,13 +14,20 @@ def tokens(text: Column, pattern: str = "[a-z]+") -> Column:
     return F.regexp_extract_all(F.lower(text), F.lit(pattern), F.lit(0))
 
 
+def counted_words(text: Column, keywords: list[str]) -> Column:
+    """dl, the number of a text's words, and words, those of the keywords, in place of the text; the text is taken apart once."""
+    both = F.transform(F.array(tokens(text)), lambda all_: F.struct(F.size(all_).alias("dl"), F.filter(all_, lambda w: w.isin(*keywords)).alias("words")))
+    return both[0]
+
+
 def text_postings(versions: DataFrame, model: str = "bm25", text: str = "text", keywords: list[str] | None = None, **options) -> DataFrame:
-    """versions (object_id, version_id, t_begin, t_end, text) -> postings.
+    """versions (object_id, version_id, t_begin, t_end, text, or dl and words as counted) -> postings.
 
     Lengths and frequencies are counted in one pass; document frequencies join back on the keyword. With keywords, only those get
     postings, while lengths and the number of versions still cover all text.
     """
-    v = versions.select("object_id", "version_id", "t_begin", "t_end", tokens(F.col(text)).alias("words")).withColumn("dl", F.size("words")).where("dl > 0")
+    v = versions.select("object_id", "version_id", "t_begin", "t_end", "dl", "words") if "words" in versions.columns else versions.select("object_id", "version_id", "t_begin", "t_end", tokens(F.col(text)).alias("words")).withColumn("dl", F.size("words"))
+    v = v.where("dl > 0")
     totals = v.agg(F.count("*").alias("n"), F.sum("dl").alias("total"))
     words = F.col("words") if keywords is None else F.filter("words", lambda w: w.isin(*keywords))
     tf = v.select("object_id", "version_id", "t_begin", "t_end", "dl", F.explode(words).alias("keyword")).groupBy("object_id", "version_id", "t_begin", "t_end", "dl", "keyword").agg(F.count("*").alias("tf"))

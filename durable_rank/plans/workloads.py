@@ -154,7 +154,7 @@ def differences(s: SparkSession, d: str) -> DataFrame:
 def class_queries(s: SparkSession, d: str) -> tuple[DataFrame, list]:
     """The archive of the query log's words, and the first five queries (class, keywords) of each measured class of volume and correlation."""
     pool = fixtures.query_pool(s, d)
-    p = written(fixtures.text_archive(s, d, keywords=sorted({w for r in pool.collect() for w in r.keywords})), "pool")  # a stated query log
+    p = written(fixtures.counted_archive(s, d, sorted({w for r in pool.collect() for w in r.keywords})), "pool")  # a stated query log
     classes = measures.query_classes(measures.volume_correlation(p, pool))
     place = F.row_number().over(Window.partitionBy("class").orderBy("query_id"))
     return p, classes.withColumn("place", place).where(F.col("place") <= PER_SETTING).join(pool, "query_id").orderBy("class", "query_id").collect()  # twenty rows

@@ -10,7 +10,8 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from durable_rank.functions.scoring import cosine_of
-from durable_rank.operators.index import POSTING_COLUMNS, rollup_score, text_postings, tokens
+from durable_rank.operators.index import POSTING_COLUMNS, counted_words, rollup_score, text_postings, tokens
+from durable_rank.sources.tables import written
 
 TEXT_DAYS, ATTRIBUTE_DAYS, HOURS, TURNS = 360, 2500, 720, 8
 
@@ -22,7 +23,11 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 def text_versions(spark: SparkSession, sf_dir: str, lang: str | None = None) -> DataFrame:
     docs = table(spark, sf_dir, "documents").where("doc_id is not null")
     docs = docs.where(F.col("lang") == lang) if lang else docs
-    v = docs.select(F.expr("doc_id div 8").alias("object_id"), F.col("doc_id").alias("version_id"), F.expr("(doc_id % 8) * 45 + (doc_id * 17) % 45").alias("t_begin"), "text", "source")
+    return timeline(docs, "text", "source")
+
+
+def timeline(docs: DataFrame, *kept: str) -> DataFrame:
+    v = docs.select(F.expr("doc_id div 8").alias("object_id"), F.col("doc_id").alias("version_id"), F.expr("(doc_id % 8) * 45 + (doc_id * 17) % 45").alias("t_begin"), *kept)
     after = F.coalesce(F.lead("t_begin").over(Window.partitionBy("object_id").orderBy("t_begin")), F.lit(TEXT_DAYS))
     end = F.when(F.col("version_id") % 11 == 0, F.least(after, F.col("t_begin") + 20)).otherwise(after)
     return v.withColumn("t_end", end.cast("bigint"))
@@ -32,6 +37,13 @@ def text_archive(spark: SparkSession, sf_dir: str, model: str = "bm25", keywords
     return text_postings(text_versions(spark, sf_dir), model, keywords=keywords, **options)
 
 
+def counted_archive(spark: SparkSession, sf_dir: str, keywords: list[str]) -> DataFrame:
+    """text_archive where the text is read once and its words are counted before anything moves; for archives of many keywords over much text."""
+    docs = table(spark, sf_dir, "documents").where("doc_id is not null")
+    bags = written(docs.select("doc_id", counted_words(F.col("text"), keywords).alias("bag")), "bags").select("doc_id", "bag.*")
+    return text_postings(timeline(bags, "dl", "words"), keywords=keywords)
+
+
 def unpivot_scores(rows: DataFrame, scores: dict) -> DataFrame:
     """Postings of rows (object_id, version_id, t_begin, t_end) for keyword -> score column."""
     made = F.array(*(F.struct(F.lit(w).alias("keyword"), s.cast("bigint").alias("score")) for w, s in scores.items()))

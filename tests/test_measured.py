@@ -251,3 +251,12 @@ def test_a_search_of_unstated_width_makes_its_postings_once(postings, monkeypatc
     monkeypatch.setattr(search, "written", lambda df, name: steps.append(name) or written(df, name))
     want = sorted(map(tuple, search.search(postings, Q, "band_read_all", Q.length).collect()))
     assert not steps and want == sorted(map(tuple, search.search(postings, Q, "band_read_all").collect())) and steps == ["own"]
+
+
+def test_counted_texts_give_the_archive_of_the_texts(spark, sf):
+    """Words are counted where the texts are read: what follows neither reads the texts nor moves them."""
+    words = ["the", "of", "and", "des", "et", "nosuchword"]
+    made = fixtures.counted_archive(spark, sf, words)
+    want = sorted(map(tuple, fixtures.text_archive(spark, sf, keywords=words).select(made.columns).collect()))
+    assert want and want == sorted(map(tuple, made.collect()))
+    assert not any("documents.parquet" in f for f in made.inputFiles())
