@@ -260,3 +260,13 @@ def test_counted_texts_give_the_archive_of_the_texts(spark, sf):
     want = sorted(map(tuple, fixtures.text_archive(spark, sf, keywords=words).select(made.columns).collect()))
     assert want and want == sorted(map(tuple, made.collect()))
     assert not any("documents.parquet" in f for f in made.inputFiles())
+
+
+def test_panels_read_texts_once_and_search_whole_lists_once(spark, sf, monkeypatch):
+    """The searches of neighbouring words of two classes: one round, over an archive of counted words."""
+    steps, written = [], search.written
+    for m in (search, workloads, fixtures):
+        monkeypatch.setattr(m, "written", lambda df, name: steps.append(name) or written(df, name))
+    rows = workloads.panels(spark, sf).collect()
+    assert steps == ["bags", "pool", "lists", "measured"] and {r["class"] for r in rows} <= {"HH", "HL"}
+    assert all({r.method for r in rows if (r["class"], r.w) == (x["class"], x.w)} == {*workloads.THREE, "region"} for x in rows)
