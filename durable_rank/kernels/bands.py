@@ -33,6 +33,9 @@ class Bands:
         """
         out, rest = [], []
         for a, b, new in segments:
+            if self.lines[-1].better(a, b, new):
+                joined(out, a, b, new)
+                continue
             for s, e, kth in self.lines[-1].over(a, b):
                 joined(out if kth is not None and kth > new else rest, s, e, new)
         if rest:

@@ -103,6 +103,7 @@ class Stream:
         self.given: set = set()
         self.served, self.need, self.lattice = 0, need, lattice
         self.limit, self.accesses = limit, 0
+        self.best: int | None = None  # bound, until a posting is read or a key given
         self.settled: tuple | None = None  # what _settle found, until a posting is read or a key given; (None,): nothing
 
     def _upper(self, key) -> int:
@@ -139,15 +140,16 @@ class Stream:
 
     @property
     def bound(self) -> int:
-        if self.limit is not None and self.served >= self.limit:
-            return 0
-        top = self._settle()
-        return max(self.cursor.psi, top[0] if top else 0)
+        if self.best is None:
+            top = None if (over := self.limit is not None and self.served >= self.limit) else self._settle()
+            self.best = 0 if over else max(self.cursor.psi, top[0] if top else 0)
+        return self.best
 
     def advance(self) -> tuple[int, tuple[int, int], tuple[int, int]] | None:
         """Reads until the next key is certain: (score, key, span); None at the end."""
         if self.limit is not None and self.served >= self.limit:
             return None
+        self.best = None
         while True:
             top = self._settle()
             if top and top[0] == self.seen[top[1]][1] and (self.cursor.psi < top[0] or self.cursor.done):

@@ -5,6 +5,8 @@ from __future__ import annotations
 from bisect import bisect_right
 from collections.abc import Callable, Iterator
 from dataclasses import dataclass, fields
+from itertools import pairwise
+from operator import itemgetter
 
 import numpy as np
 
@@ -85,20 +87,25 @@ class Cursor:
     """Sorted access to lists of (score, object, version, a, b): one posting a turn, in rotation or from the list with the highest next score."""
 
     def __init__(self, lists: list[list[tuple]], access: str = "round_robin", start_bound: int | None = None):
-        self.lists, self.access = [x if isinstance(x, Prefix) else sorted(x, key=lambda p: (-p[0], p[1], p[2], p[3])) for x in lists], access
-        self.at = [0] * len(lists)
+        self.at, self.access = [0] * len(lists), access
+        self.lists = [x if isinstance(x, Prefix) else sorted(x, key=lambda p: (-p[0], p[1], p[2], p[3])) for x in lists]
         self.last = [(start_bound if start_bound is not None else x[0][0]) if len(x) else 0 for x in self.lists]
         self.turn = 0
+        self.psi = sum(self.last)  # no unseen posting's version can score more
         self.sums: dict[int, int] = {}  # what is missing, by mask, until a last score changes
 
     @property
-    def psi(self) -> int:
-        """No unseen posting's version can score more."""
-        return sum(self.last)
+    def lists(self) -> list[list[tuple] | Prefix]:
+        return self._lists
+
+    @lists.setter
+    def lists(self, lists: list[list[tuple] | Prefix]) -> None:
+        self._lists, self.sizes = lists, [len(x) for x in lists]
+        self.left = sum(self.sizes) - sum(self.at)
 
     @property
     def done(self) -> bool:
-        return all(i >= len(x) for i, x in zip(self.at, self.lists, strict=True))
+        return not self.left
 
     def missing(self, mask: int) -> int:
         known = self.sums.get(mask)
@@ -107,23 +114,22 @@ class Cursor:
         return known
 
     def next(self) -> tuple[int, tuple] | None:
-        n = len(self.lists)
+        if not self.left:
+            return None
+        n, at, sizes = len(self._lists), self.at, self.sizes
         if self.access == "best_list":
-            open_ = [i for i in range(n) if self.at[i] < len(self.lists[i])]
-            if not open_:
-                return None
-            i = max(open_, key=lambda i: (self.lists[i][self.at[i]][0], -i))
+            i = max((i for i in range(n) if at[i] < sizes[i]), key=lambda i: (self._lists[i][at[i]][0], -i))
         else:
-            for i in (*range(self.turn, n), *range(self.turn)):
-                if self.at[i] < len(self.lists[i]):
-                    break
-            else:
-                return None
+            i = self.turn
+            while at[i] >= sizes[i]:
+                i = (i + 1) % n
             self.turn = (i + 1) % n
-        p = self.lists[i][self.at[i]]
-        self.at[i] += 1
-        last = p[0] if self.at[i] < len(self.lists[i]) else 0
+        p = self._lists[i][at[i]]
+        at[i] += 1
+        self.left -= 1
+        last = p[0] if at[i] < sizes[i] else 0
         if last != self.last[i]:
+            self.psi += last - self.last[i]
             self.last[i] = last
             self.sums.clear()
         return i, p
@@ -135,10 +141,39 @@ class Line:
     def __init__(self):
         self.starts: list[int] = []
         self.rows: list[tuple[int, int, tuple]] = []
+        self.worst: tuple | None = None  # what least found; changes undo it
 
     def __len__(self) -> int:
         return len(self.rows)
 
+    def least(self) -> tuple[int, int, int, tuple | None]:
+        """Begin and end of the line, and a moment with its worst item; no item if the line is empty or has gaps."""
+        if self.worst is None:
+            rows = self.rows
+            if not rows or any(x[1] != y[0] for x, y in pairwise(rows)):
+                self.worst = (0, 0, 0, None)
+            else:
+                t, _, item = min(rows, key=itemgetter(2))
+                self.worst = (rows[0][0], rows[-1][1], t, item)
+        return self.worst
+
+    def better(self, a: int, b: int, item: tuple) -> bool:
+        """Whether better items hold all of [a, b)."""
+        if (w := self.worst) is not None and w[3] is not None and w[0] <= a and b <= w[1] and w[3] > item:
+            return True
+        rows, i = self.rows, bisect_right(self.starts, a) - 1
+        if i < 0:
+            return False
+        n = len(rows)
+        while a < b:
+            if i >= n:
+                return False
+            s, e, held = rows[i]
+            if s > a or e <= a or held <= item:
+                return False
+            a, i = e, i + 1
+        return True
+
     def _first(self, a: int) -> int:
         """Number of the first segment that ends after a."""
         i = bisect_right(self.starts, a) - 1
@@ -165,6 +200,7 @@ class Line:
 
     def _replace(self, lo: int, hi: int, rows: list[tuple[int, int, tuple]]) -> None:
         """Rows take the place of segments lo to hi; touching segments of one item become one, neighbours included."""
+        self.worst = None
         if lo > 0 and rows and self.rows[lo - 1][1] == rows[0][0] and self.rows[lo - 1][2] == rows[0][2]:
             lo -= 1
             rows.insert(0, self.rows[lo])
@@ -209,6 +245,14 @@ class Line:
     def take(self, a: int, b: int, key: tuple) -> list[tuple[int, int]]:
         """Removes the parts of [a, b) whose item has that key (its part from the third on)."""
         lo = hi = self._first(a)
+        for at in range(lo, len(self.rows)):
+            s, _, item = self.rows[at]
+            if s >= b:
+                return []
+            if item[2:4] == key:
+                break
+        else:
+            return []
         kept, gone = [], []
         while hi < len(self.rows) and self.rows[hi][0] < b:
             s, e, item = self.rows[hi]

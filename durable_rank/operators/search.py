@@ -6,13 +6,15 @@ are read once in every slab they reach. A slab's postings must fit a Python work
 
 from __future__ import annotations
 
+import gc
 import time
 import tracemalloc
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
+from contextlib import contextmanager
 from functools import reduce
 
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from durable_rank.kernels.adaptive import adaptive_search
@@ -128,6 +130,24 @@ def trace(postings: DataFrame, q: DurableQuery, method: str, width: int | None =
     return summed.select(F.lit(method).alias("method"), *TRACE, F.when(F.col("overlapping") > 0, F.col("accesses") / F.col("overlapping")).alias("share_read"))
 
 
+@contextmanager
+def uncollected() -> Iterator[None]:
+    """What a kernel keeps has no cycles until it ends, so looking for them while it grows is for nothing."""
+    gc.disable()
+    try:
+        yield
+    finally:
+        gc.enable()
+
+
+def numbers_in_order(spark: SparkSession, n: int) -> list[int]:
+    """n numbers (int) of which repartition(n) deals each to a partition of its own, the first to the first: tasks start in that order."""
+    place = F.pmod(F.hash(F.col("id").cast("int")), F.lit(n))
+    first = {r.place: r.number for r in spark.range(64 * n).groupBy(place.alias("place")).agg(F.min("id").alias("number")).collect()}  # n rows
+    spare = iter(sorted(set(range(2 * n)) - set(first.values())))
+    return [first[i] if i in first else next(spare) for i in range(n)]
+
+
 DEPTHS = (1 / 8, 1)  # shares of each list that the rounds of a measured search hold
 
 
@@ -175,9 +195,11 @@ def measured(postings: DataFrame, queries: list[tuple[int, DurableQuery]], metho
         tasks: dict[tuple, list[tuple]] = {}
         for x in left:
             tasks.setdefault(x if memory else x[:1], []).append(x)
-        searches = list(tasks.values())
-        todo = spark.createDataFrame([(n, own[0][0]) for n, own in enumerate(searches)], "search int, group_id int")
-        part = part.join(F.broadcast(todo), "group_id").drop("group_id").repartition(4 * len(searches), "search")  # so many that few tasks share a partition
+        # the largest start first, so that none of them is left alone at the end
+        ranked = sorted(tasks.values(), key=lambda own: -len(own) * sum(sum(c.values()) for (g, _), c in size.items() if g == own[0][0]))
+        searches = dict(zip(numbers_in_order(spark, len(ranked)), ranked, strict=True))
+        todo = spark.createDataFrame([(n, own[0][0]) for n, own in searches.items()], "search int, group_id int")
+        part = part.join(F.broadcast(todo), "group_id").drop("group_id").repartition(len(searches), "search")
 
         def run(key: tuple, own: pd.DataFrame) -> pd.DataFrame:
             out, lists = [], []
@@ -190,18 +212,22 @@ def measured(postings: DataFrame, queries: list[tuple[int, DurableQuery]], metho
                 q = known[i]
                 make, options = KERNELS[method]
                 kernel = make(options)
+                gc.collect()  # of the search before
                 try:
-                    began = time.perf_counter()
-                    trace = kernel(lists, q.qb, q.qe, q)[1]
-                    took, peak = round((time.perf_counter() - began) * 1e6), None
+                    with uncollected():
+                        began = time.perf_counter()
+                        trace = kernel(lists, q.qb, q.qe, q)[1]
+                        took, peak = round((time.perf_counter() - began) * 1e6), None
                 except Unread:
                     out.append((i, method, *[None] * (len(TRACE) + 2)))
                     continue
                 if memory:
-                    tracemalloc.start()
-                    kernel(lists, q.qb, q.qe, q)
-                    peak = tracemalloc.get_traced_memory()[1]
-                    tracemalloc.stop()
+                    gc.collect()
+                    with uncollected():
+                        tracemalloc.start()
+                        kernel(lists, q.qb, q.qe, q)
+                        peak = tracemalloc.get_traced_memory()[1]
+                        tracemalloc.stop()
                 out.append((i, method, *(getattr(trace, c) for c in TRACE), took, peak))
             return pd.DataFrame(out, columns=names).astype({c: "Int64" for c in names if c != "method"})
 

@@ -270,3 +270,38 @@ def test_panels_read_texts_once_and_search_whole_lists_once(spark, sf, monkeypat
     rows = workloads.panels(spark, sf).collect()
     assert steps == ["bags", "pool", "lists", "measured"] and {r["class"] for r in rows} <= {"HH", "HL"}
     assert all({r.method for r in rows if (r["class"], r.w) == (x["class"], x.w)} == {*workloads.THREE, "region"} for x in rows)
+
+
+@pytest.mark.parametrize(("made", "most"), [(lambda x: BandSearch(x, 0, 60, 5, lattice=False), 0.5), (lambda x: BandSearch(x, 0, 60, 5), 2), (lambda x: BandSearch(x, 0, 60, 5, grid="cells"), 2), (lambda x: RegionSearch(x, 0, 60, 5), 2)])
+def test_postings_that_rank_nowhere_dont_walk_lines(made, most, monkeypatch):
+    """Most postings lose everywhere and the last line seldom changes: lines aren't walked to place them, nor for each look at the stop."""
+    from durable_rank.kernels.lists import Line
+
+    n = 3000
+    lists = [[(9000 - i * f % n, i, i, i % 50, i % 50 + 10) for i in range(n)] for f in (1, 7, 11)]
+    lists[0] += [(5, n, n, 0, 60)]
+    walks, over = [0], Line.over
+
+    def counted(self, a, b):
+        walks[0] += 1
+        return over(self, a, b)
+
+    want = adaptive_search(lists, 0, 60, 5, aggregator="lattice")[0]
+    search_ = made(lists)
+    monkeypatch.setattr(Line, "over", counted)
+    units, trace = search_.run()
+    assert units == want and trace.accesses > 2 * n and walks[0] < most * trace.accesses
+
+
+def test_tasks_start_with_the_largest(spark):
+    """Numbers go to partitions of their own, in order; a kernel runs without searches for cycles, which go on after it."""
+    import gc
+
+    for n in (1, 2, 27):
+        numbers = search.numbers_in_order(spark, n)
+        rows = spark.createDataFrame([(i, x) for i, x in enumerate(numbers)], "i int, search int").repartition(n, "search")
+        assert len(set(numbers)) == n and all(r.i == r.at for r in rows.selectExpr("i", "spark_partition_id() AS at").collect())
+    with pytest.raises(ZeroDivisionError), search.uncollected():
+        assert not gc.isenabled()
+        raise ZeroDivisionError
+    assert gc.isenabled()
