@@ -2,6 +2,10 @@
 
 from __future__ import annotations
 
+from collections import Counter
+from collections.abc import Iterator
+
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -14,10 +18,26 @@ def tokens(text: Column, pattern: str = "[a-z]+") -> Column:
     return F.regexp_extract_all(F.lower(text), F.lit(pattern), F.lit(0))
 
 
-def counted_words(text: Column, keywords: list[str]) -> Column:
-    """dl, the number of a text's words, and words, those of the keywords, in place of the text; the text is taken apart once."""
-    both = F.transform(F.array(tokens(text)), lambda all_: F.struct(F.size(all_).alias("dl"), F.filter(all_, lambda w: w.isin(*keywords)).alias("words")))
-    return both[0]
+def counted_words(texts: DataFrame, key: str, text: str, keywords: list[str]) -> DataFrame:
+    """key; dl, the number of a text's words; and words, those of the keywords with how often they occur (tf), in place of the text. As tokens finds them, but counted in the pass that does."""
+    wanted = frozenset(w.encode() for w in keywords)
+    letters = bytes(c if 97 <= c <= 122 else 32 for c in range(256))
+
+    def counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            lengths, ends, found, tf = [], [0], [], []
+            for x in batch.column(1):
+                all_ = (x.as_py() or b"").translate(letters).split()
+                own = Counter(all_)
+                for w in sorted(own.keys() & wanted):
+                    found.append(w)
+                    tf.append(own[w])
+                lengths.append(len(all_))
+                ends.append(len(found))
+            pairs = pa.StructArray.from_arrays([pa.array(found, pa.binary()).cast(pa.string()), pa.array(tf, pa.int64())], ["keyword", "tf"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(lengths, pa.int32()), pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pairs)], [key, "dl", "words"])
+
+    return texts.select(key, F.lower(text).cast("binary").alias("text")).mapInArrow(counted, f"{key} {texts.schema[key].dataType.simpleString()}, dl int, words array<struct<keyword: string, tf: bigint>>")
 
 
 def text_postings(versions: DataFrame, model: str = "bm25", text: str = "text", keywords: list[str] | None = None, **options) -> DataFrame:
@@ -26,11 +46,17 @@ def text_postings(versions: DataFrame, model: str = "bm25", text: str = "text",
     Lengths and frequencies are counted in one pass; document frequencies join back on the keyword. With keywords, only those get
     postings, while lengths and the number of versions still cover all text.
     """
-    v = versions.select("object_id", "version_id", "t_begin", "t_end", "dl", "words") if "words" in versions.columns else versions.select("object_id", "version_id", "t_begin", "t_end", tokens(F.col(text)).alias("words")).withColumn("dl", F.size("words"))
-    v = v.where("dl > 0")
+    own = ["object_id", "version_id", "t_begin", "t_end"]
+    if counted := "words" in versions.columns:
+        v = versions.select(*own, "dl", "words").where("dl > 0")
+    else:
+        v = versions.select(*own, tokens(F.col(text)).alias("words")).withColumn("dl", F.size("words")).where("dl > 0")
     totals = v.agg(F.count("*").alias("n"), F.sum("dl").alias("total"))
-    words = F.col("words") if keywords is None else F.filter("words", lambda w: w.isin(*keywords))
-    tf = v.select("object_id", "version_id", "t_begin", "t_end", "dl", F.explode(words).alias("keyword")).groupBy("object_id", "version_id", "t_begin", "t_end", "dl", "keyword").agg(F.count("*").alias("tf"))
+    if counted:
+        tf = v.select(*own, "dl", F.inline("words")).groupBy(*own, "dl", "keyword").agg(F.sum("tf").alias("tf"))
+    else:
+        words = F.col("words") if keywords is None else F.filter("words", lambda w: w.isin(*keywords))
+        tf = v.select(*own, "dl", F.explode(words).alias("keyword")).groupBy(*own, "dl", "keyword").agg(F.count("*").alias("tf"))
     df = tf.groupBy("keyword").agg(F.count("*").alias("df"), F.sum("tf").alias("cf"))
     rows = tf.join(df, "keyword").join(F.broadcast(totals))  # totals is one row
     c = F.col

@@ -40,7 +40,7 @@ def text_archive(spark: SparkSession, sf_dir: str, model: str = "bm25", keywords
 def counted_archive(spark: SparkSession, sf_dir: str, keywords: list[str]) -> DataFrame:
     """text_archive where the text is read once and its words are counted before anything moves; for archives of many keywords over much text."""
     docs = table(spark, sf_dir, "documents").where("doc_id is not null")
-    bags = written(docs.select("doc_id", counted_words(F.col("text"), keywords).alias("bag")), "bags").select("doc_id", "bag.*")
+    bags = written(counted_words(docs, "doc_id", "text", keywords), "bags")
     return text_postings(timeline(bags, "dl", "words"), keywords=keywords)
 
 

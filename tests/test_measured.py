@@ -5,12 +5,13 @@ import math
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from durable_rank.kernels.adaptive import adaptive_search
 from durable_rank.kernels.band_search import BandSearch, RegionSearch
 from durable_rank.kernels.boxes import REGIONS, BoxTree, tree_cursors
 from durable_rank.kernels.lists import TRACE
-from durable_rank.operators import box_tree, layouts, rounds, search
+from durable_rank.operators import box_tree, index, layouts, rounds, search
 from durable_rank.plans import workloads
 from durable_rank.plans.workloads import BASE as Q
 from durable_rank.sources import fixtures
@@ -262,6 +263,17 @@ def test_counted_texts_give_the_archive_of_the_texts(spark, sf):
     assert not any("documents.parquet" in f for f in made.inputFiles())
 
 
+def test_words_are_counted_where_texts_are_taken_apart(spark):
+    """A keyword is one entry with its number, as tokens finds it; odd letters, empty and missing texts included."""
+    texts = ["The the THE end", "\u212aing\u0130stan the\u00e9the", "", None, "1a2a_a-A\n\ta\x00a", "x" * 70000 + " the"]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    want = {r.doc_id: collections.Counter(r.w or []) for r in docs.select("doc_id", index.tokens(F.col("text")).alias("w")).collect()}
+    keywords = ["the", "a", "king", "i", "stan", "istan", "nosuchword"]
+    got = index.counted_words(docs, "doc_id", "text", keywords).collect()
+    assert {r.doc_id: (r.dl, {x.keyword: x.tf for x in r.words}) for r in got} == {i: (sum(w.values()), {x: w[x] for x in keywords if x in w}) for i, w in want.items()}
+    assert all(len({x.keyword for x in r.words}) == len(r.words) for r in got) and got[0].words[0].tf == 3
+
+
 def test_panels_read_texts_once_and_search_whole_lists_once(spark, sf, monkeypatch):
     """The searches of neighbouring words of two classes: one round, over an archive of counted words."""
     steps, written = [], search.written
