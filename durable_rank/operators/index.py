@@ -2,15 +2,17 @@
 
 from __future__ import annotations
 
-from collections import Counter
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from durable_rank.functions import scoring
 
+STRIP = 256  # texts whose words are held at once
 POSTING_COLUMNS = ["keyword", "object_id", "version_id", "t_begin", "t_end", "score"]
 
 
@@ -20,22 +22,24 @@ def tokens(text: Column, pattern: str = "[a-z]+") -> Column:
 
 def counted_words(texts: DataFrame, key: str, text: str, keywords: list[str]) -> DataFrame:
     """key; dl, the number of a text's words; and words, those of the keywords with how often they occur (tf), in place of the text. As tokens finds them, but counted in the pass that does."""
-    wanted = frozenset(w.encode() for w in keywords)
+    wanted = sorted(set(keywords))
     letters = bytes(c if 97 <= c <= 122 else 32 for c in range(256))
 
     def counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            lengths, ends, found, tf = [], [0], [], []
-            for x in batch.column(1):
-                all_ = (x.as_py() or b"").translate(letters).split()
-                own = Counter(all_)
-                for w in sorted(own.keys() & wanted):
-                    found.append(w)
-                    tf.append(own[w])
-                lengths.append(len(all_))
-                ends.append(len(found))
-            pairs = pa.StructArray.from_arrays([pa.array(found, pa.binary()).cast(pa.string()), pa.array(tf, pa.int64())], ["keyword", "tf"])
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(lengths, pa.int32()), pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pairs)], [key, "dl", "words"])
+            for at in range(0, batch.num_rows, STRIP):
+                rows = batch.slice(at, STRIP)
+                texts = pa.array([(x or b"").translate(letters) for x in rows.column(1).to_pylist()], pa.large_binary()).cast(pa.large_string())
+                lists = pc.ascii_split_whitespace(texts)
+                words, row = lists.flatten(), pc.list_parent_indices(lists).to_numpy()
+                real = pc.binary_length(words).to_numpy() > 0  # a text's ends leave empty ones
+                code = pc.fill_null(pc.index_in(words, pa.array(wanted, pa.large_string())), -1).to_numpy()
+                held = code >= 0
+                pairs, tf = np.unique(row[held] * len(wanted) + code[held], return_counts=True)
+                ends = np.searchsorted(pairs, np.arange(rows.num_rows + 1) * len(wanted))
+                found = pa.StructArray.from_arrays([pa.array(wanted, pa.string()).take(pa.array(pairs % max(1, len(wanted)))), pa.array(tf, pa.int64())], ["keyword", "tf"])
+                dl = np.bincount(row[real], minlength=rows.num_rows)
+                yield pa.RecordBatch.from_arrays([rows.column(0), pa.array(dl, pa.int32()), pa.ListArray.from_arrays(pa.array(ends, pa.int32()), found)], [key, "dl", "words"])
 
     return texts.select(key, F.lower(text).cast("binary").alias("text")).mapInArrow(counted, f"{key} {texts.schema[key].dataType.simpleString()}, dl int, words array<struct<keyword: string, tf: bigint>>")
 
