@@ -3,10 +3,11 @@
 from __future__ import annotations
 
 import heapq
+from array import array
 from bisect import bisect_left, insort
 from collections.abc import Iterator
 
-from durable_rank.kernels.lists import Cursor, Trace
+from durable_rank.kernels.lists import Cursor, Fed, Trace
 
 
 class Bounded:
@@ -105,6 +106,9 @@ class Stream:
         self.limit, self.accesses = limit, 0
         self.best: int | None = None  # bound, until a posting is read or a key given
         self.settled: tuple | None = None  # what _settle found, until a posting is read or a key given; (None,): nothing
+        # of a feed, keys are numbered and what is known of them is in columns
+        self.numbers = lists[0].feed.numbers if lattice and cursor is None and lists and all(isinstance(x, Fed) for x in lists) else None
+        self.mask, self.lower, self.begin, self.end = (array("q") for _ in range(4))
 
     def _upper(self, key) -> int:
         mask, lb = self.seen[key]
@@ -116,7 +120,23 @@ class Stream:
             self.settled = (self._settled(),)
         return self.settled[0]
 
+    def _settled_numbers(self) -> tuple[int, tuple] | None:
+        best = None
+        for mask, heap in self.heaps.items():
+            while heap:
+                low, o, v, n = heap[0]
+                if self.mask[n] != mask or self.lower[n] != -low or (o, v) in self.given:
+                    heapq.heappop(heap)
+                    continue
+                upper = self.cursor.missing(mask) - low
+                if best is None or (-upper, (o, v)) < best[:2]:
+                    best = (-upper, (o, v), n)
+                break
+        return (-best[0], best[1], best[2]) if best else None
+
     def _settled(self) -> tuple[int, tuple] | None:
+        if self.numbers is not None:
+            return self._settled_numbers()
         best = None
         for mask, heap in self.heaps.items():
             while heap:
@@ -150,6 +170,8 @@ class Stream:
         if self.limit is not None and self.served >= self.limit:
             return None
         self.best = None
+        if self.numbers is not None:
+            return self._advance_numbers()
         while True:
             top = self._settle()
             if top and top[0] == self.seen[top[1]][1] and (self.cursor.psi < top[0] or self.cursor.done):
@@ -174,6 +196,33 @@ class Stream:
             state[1] += s
             self._keep((o, v))
 
+    def _advance_numbers(self) -> tuple[int, tuple[int, int], tuple[int, int]] | None:
+        """As advance. Of keys with the best upper bound the settled one is the smallest, so no other may come first."""
+        while True:
+            top = self._settle()
+            if top and top[0] == self.lower[top[2]] and (self.cursor.psi < top[0] or self.cursor.done):
+                self.given.add(top[1])
+                self.settled = None
+                if self.mask[top[2]] & self.need != self.need:
+                    continue
+                self.served += 1
+                return top[0], top[1], (self.begin[top[2]], self.end[top[2]])
+            got, self.settled = self.cursor.next(), None
+            if got is None:
+                if top is None:
+                    return None
+                continue
+            self.accesses += 1
+            i, (s, o, v, a, b) = got
+            n = self.cursor.lists[i].number(self.cursor.at[i] - 1)
+            if n >= len(self.mask):
+                for x in (self.mask, self.lower, self.begin, self.end):
+                    x.frombytes(bytes(8 * (len(self.numbers) - len(x))))
+            self.mask[n] |= 1 << i
+            self.lower[n] += s
+            self.begin[n], self.end[n] = a, b
+            heapq.heappush(self.heaps.setdefault(self.mask[n], []), (-self.lower[n], o, v, n))
+
     def __iter__(self) -> Iterator:
         while (got := self.advance()) is not None:
             yield got

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import time
+from array import array
 from bisect import bisect_right
 from collections.abc import Callable, Iterator
 from dataclasses import dataclass, fields
@@ -41,6 +43,7 @@ class Unread(Exception):
 
 
 BLOCK = 1024  # postings of a prefix that become tuples at a time
+STEP = 1 << 17  # postings of a feed that come in at a time
 
 
 class Prefix:
@@ -79,6 +82,131 @@ class Prefix:
         return part
 
 
+class Numbers:
+    """Numbers of versions (object, version), given as they come in: sorted columns in place of a dictionary of tuples."""
+
+    def __init__(self):
+        # of objects, versions and pairs of their numbers: what is known, ascending, and its numbers
+        self.known = [(np.empty(0, "int64"), np.empty(0, "int32")) for _ in range(3)]
+        self.obj, self.version = array("q"), array("q")  # by number
+
+    def __len__(self) -> int:
+        return len(self.obj)
+
+    def _of(self, place: int, values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The numbers of values, and where in them those are that weren't known, in the order of their numbers."""
+        keys, numbers = self.known[place]
+        own, first, back = np.unique(values, return_index=True, return_inverse=True)
+        at = np.searchsorted(keys, own)
+        new = np.ones(len(own), bool)
+        new[at < len(keys)] = keys[at[at < len(keys)]] != own[at < len(keys)]
+        found = np.empty(len(own), "int32")
+        found[~new] = numbers[at[~new]]
+        found[new] = np.arange(len(keys), len(keys) + int(new.sum()))
+        self.known[place] = (np.insert(keys, at[new], own[new]), np.insert(numbers, at[new], found[new]))
+        return found[back], first[new]
+
+    def of(self, obj: np.ndarray, version: np.ndarray) -> np.ndarray:
+        o, v = self._of(0, obj)[0].astype("int64"), self._of(1, version)[0]
+        found, first = self._of(2, o << 32 | v)
+        self.obj.frombytes(obj[first].astype("int64").tobytes())
+        self.version.frombytes(version[first].astype("int64").tobytes())
+        return found
+
+    def find(self, obj: int, version: int) -> int:
+        """The number of a version that came in."""
+        o, v = (int(numbers[np.searchsorted(keys, x)]) for (keys, numbers), x in zip(self.known, (obj, version), strict=False))
+        keys, numbers = self.known[2]
+        return int(numbers[np.searchsorted(keys, o << 32 | v)])
+
+
+class Feed:
+    """Lists that come in while they are read: batches of postings, each list's in the order of a cursor. A search takes no more of them than it reads, and a step ahead."""
+
+    def __init__(self, batches: Iterator[tuple[np.ndarray, ...]], counts: list[dict[str, int]], times: str = "int64"):
+        """batches: list, score, object, version, a, b. times: the type that a and b are kept in."""
+        self.batches, self.numbers, self.times, self.took = batches, Numbers(), times, 0.0
+        self.lists = [Fed(self, c) for c in counts]
+
+    def more(self) -> bool:
+        """Takes a step's postings in; False at the end."""
+        began, own, n = time.perf_counter(), [], 0
+        for x in self.batches:
+            own.append(x)
+            n += len(x[0])
+            if n >= STEP:
+                break
+        if own:
+            which, score, obj, version, a, b = (np.concatenate(x) for x in zip(*own, strict=True))
+            number = self.numbers.of(obj, version)
+            for i, x in enumerate(self.lists):
+                if (at := np.flatnonzero(which == i)).size:
+                    x.take_in([c[at] for c in (score, a, b, number)])
+        self.took += time.perf_counter() - began
+        return bool(own)
+
+
+class Fed(Prefix):
+    """A list of a feed, as far as it has come in. What the feed ends without raises Unread."""
+
+    def __init__(self, feed: Feed, counts: dict[str, int]):
+        # score, a, b and the version's number; memory is taken where it is written
+        super().__init__([np.empty(sum(counts.values()), x) for x in ("int64", feed.times, feed.times, "int32")], counts)
+        self.feed, self.filled = feed, 0
+
+    def take_in(self, columns: list[np.ndarray]) -> None:
+        end = self.filled + len(columns[0])
+        for held, x in zip(self.columns, columns, strict=True):
+            held[self.filled : end] = x
+        self.filled = end
+
+    def __getitem__(self, i: int) -> tuple:
+        if 0 <= (at := i - self.first) < len(self.rows):
+            return self.rows[at]
+        if i >= self.n:
+            raise IndexError
+        at = self.places(i)
+        score, a, b, number = (x[at] for x in self.columns)
+        obj, version = (np.frombuffer(x, "int64")[number] for x in (self.feed.numbers.obj, self.feed.numbers.version))
+        self.first, self.rows, self.window = i, list(zip(*(x.tolist() for x in (score, obj, version, a, b)), strict=True)), number.tolist()
+        return self.rows[0]
+
+    def places(self, i: int) -> slice | np.ndarray:
+        """Where the postings from i on are, up to a block of them."""
+        while i >= self.filled:
+            if not self.feed.more():
+                raise Unread
+        return slice(i, min(i + BLOCK, self.filled))
+
+    def number(self, i: int) -> int:
+        """The number of the version of the posting read last."""
+        return self.window[i - self.first]
+
+    def by_region(self, qb: int, qe: int) -> Callable[..., Prefix]:
+        return lambda *names: FedPart(self, names, qb, qe)
+
+
+class FedPart(Fed):
+    """A fed list's postings of some regions."""
+
+    def __init__(self, whole: Fed, names: tuple[str, ...], qb: int, qe: int):
+        Prefix.__init__(self, whole.columns, {x: whole.counts[x] for x in names})
+        self.whole, self.feed, self.names, self.qb, self.qe = whole, whole.feed, names, qb, qe
+        self.looked, self.at = 0, array("q")  # postings of the whole list looked at, and the places of those of the regions
+
+    def places(self, i: int) -> np.ndarray:
+        while i >= len(self.at):
+            if self.looked >= self.whole.filled and not self.feed.more():
+                raise Unread
+            a, b = (x[self.looked : self.whole.filled] for x in self.columns[1:3])
+            early, late = a <= self.qb, b >= self.qe
+            number = np.where(early, np.where(late, 0, 1), np.where(late, 2, 3))
+            held = np.flatnonzero(np.isin(number, [("I", "II", "III", "IV").index(x) for x in self.names])) + self.looked
+            self.at.frombytes(held.astype("int64").tobytes())
+            self.looked = self.whole.filled
+        return np.array(self.at[i : i + BLOCK])
+
+
 def best_of(postings: list[tuple] | Prefix) -> int:
     return postings[0][0] if isinstance(postings, Prefix) else max(p[0] for p in postings)
 

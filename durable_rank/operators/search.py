@@ -12,9 +12,10 @@ import tracemalloc
 from collections.abc import Callable, Iterator
 from contextlib import contextmanager
 from functools import reduce
+from typing import Any
 
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from durable_rank.kernels.adaptive import adaptive_search
@@ -22,7 +23,7 @@ from durable_rank.kernels.band_search import BandSearch, RegionSearch
 from durable_rank.kernels.bands import Bands, item
 from durable_rank.kernels.bounded import Bounded, Stream
 from durable_rank.kernels.boxes import REGIONS
-from durable_rank.kernels.lists import TRACE, Prefix, Unread
+from durable_rank.kernels.lists import TRACE, Feed, Prefix, Unread
 from durable_rank.model import DurableQuery, answers
 from durable_rank.operators.exact import exact_split, exact_sweep, exact_units
 from durable_rank.operators.regions import region, slab_regions
@@ -148,14 +149,16 @@ def numbers_in_order(spark: SparkSession, n: int) -> list[int]:
     return [first[i] if i in first else next(spare) for i in range(n)]
 
 
-DEPTHS = (1 / 8, 1)  # shares of each list that the rounds of a measured search hold
+DEPTHS = (1 / 8, 1)  # shares of each list that the rounds of a search hold
+MEASURED, STEPS = (1 / 16, 1 / 2, 1), 16  # those of measured ones, and the shares of whole lists in which they come to a search
 
 
 def measured(postings: DataFrame, queries: list[tuple[int, DurableQuery]], methods: tuple[str, ...], memory: bool = True, depths: tuple[float, ...] | None = None) -> DataFrame:
     """query_id, method, the trace, share_read, micros (time of the kernel) and peak_bytes (of a second run that counts allocations) for a stated list of queries.
 
-    One plan for all: postings meet the queries by keyword, and a query's lists are one group. A group holds the best postings of its lists, with counts of the rest; a search
-    that comes to their end is done again, whole, over a deeper share in the next round. The last round holds whole lists. Queries over the same lists share a group.
+    One plan for all: postings meet the queries by keyword, and a query's lists are one group. A group has the best postings of its lists, with counts of the rest; a search
+    that comes to their end is done again, whole, over a deeper share in the next round. The last round has whole lists. Queries over the same lists share a group.
+    Spark orders a group's postings, step by step down its lists; its task takes them in as they are read, so it holds what the deepest search reads and not the lists.
     depths: the rounds' shares; if not given, whole lists at once where no search has more than a slab's postings.
     """
     spark, known = postings.sparkSession, dict(queries)
@@ -176,9 +179,11 @@ def measured(postings: DataFrame, queries: list[tuple[int, DurableQuery]], metho
     size = {(r.group_id, r["list"]): {x: r[x] for x in counts} for r in heads}
     if depths is None:
         most = max((sum(sum(size.get((g, j), {}).values()) for j in range(len(words))) for g, ((words, *_), _) in lists), default=0)
-        depths = (1,) if most <= CAP else (1 / 16, *DEPTHS)
-    # where a round stops may be any score, as a search that needs more says so
-    cuts = {r.keyword: r.cuts for r in base.groupBy("keyword").agg(F.percentile_approx("score", [1 - d for d in depths[:-1]], 1000).alias("cuts")).collect()} if len(depths) > 1 else {}
+        depths = (1,) if most <= CAP else MEASURED
+    # where a round or a step stops may be any score, as a search that needs more says so or takes more in
+    rounds, steps = len(depths) - 1, [f"step{i}" for i in range(1, STEPS)] if len(depths) > 1 else []
+    shares = [*(1 - d for d in depths[:-1]), *(1 - i / STEPS for i in range(1, len(steps) + 1))]
+    cuts = {r.keyword: r.cuts for r in base.groupBy("keyword").agg(F.percentile_approx("score", shares, 1000).alias("cuts")).collect()} if shares else {}
     schema = "query_id bigint, method string, " + ", ".join(f"{c} bigint" for c in TRACE) + ", micros bigint, peak_bytes bigint"
     names = [c.split()[0] for c in schema.split(", ")]
     done: list[DataFrame] = []
@@ -186,11 +191,13 @@ def measured(postings: DataFrame, queries: list[tuple[int, DurableQuery]], metho
     for depth in range(len(depths)):
         last = depth == len(depths) - 1
         open_ = {g for g, _, _ in left}
-        bounds = spark.createDataFrame([(g, j, w, qb, qe, 0 if last or w not in cuts else int(cuts[w][depth])) for g, j, w, qb, qe in words if g in open_], "group_id int, list int, keyword string, qb bigint, qe bigint, least bigint")
+        places = [(g, j, w, qb, qe, 0 if last or w not in cuts else int(cuts[w][depth]), *(map(int, cuts[w][rounds:]) if w in cuts else [0] * len(steps))) for g, j, w, qb, qe in words if g in open_]
+        bounds = spark.createDataFrame(places, ", ".join(["group_id int, list int, keyword string, qb bigint, qe bigint, least bigint", *(f"{x} bigint" for x in steps)]))
         part = base.join(F.broadcast(bounds), "keyword").where("t_begin < qe and t_end > qb and score >= least")
         # times count from the query's begin, so that they and the number of the search are short, and a row has nothing else
         span = (F.col("qe") - F.col("qb")).cast("int")
-        part = part.select("group_id", F.col("list").cast("tinyint").alias("list"), "object_id", "version_id", F.greatest(F.col("t_begin") - F.col("qb"), F.lit(0)).cast("int").alias("a"), F.least((F.col("t_end") - F.col("qb")).cast("int"), span).alias("b"), "score")
+        down = reduce(Column.__add__, [(F.col("score") < F.col(x)).cast("int") for x in steps], F.lit(0)).cast("tinyint").alias("step")
+        part = part.select("group_id", down, F.col("list").cast("tinyint").alias("list"), "object_id", "version_id", F.greatest(F.col("t_begin") - F.col("qb"), F.lit(0)).cast("int").alias("a"), F.least((F.col("t_end") - F.col("qb")).cast("int"), span).alias("b"), "score")
         # a task for each group, which holds its lists once; for each search where a second run counts allocations, as that takes far longer than to send the lists
         tasks: dict[tuple, list[tuple]] = {}
         for x in left:
@@ -199,15 +206,18 @@ def measured(postings: DataFrame, queries: list[tuple[int, DurableQuery]], metho
         ranked = sorted(tasks.values(), key=lambda own: -len(own) * sum(sum(c.values()) for (g, _), c in size.items() if g == own[0][0]))
         searches = dict(zip(numbers_in_order(spark, len(ranked)), ranked, strict=True))
         todo = spark.createDataFrame([(n, own[0][0]) for n, own in searches.items()], "search int, group_id int")
-        part = part.join(F.broadcast(todo), "group_id").drop("group_id").repartition(len(searches), "search")
+        # few and short columns, as whole lists are ordered: the list with its step, and a version's times as one number
+        place, span = (F.col("step").cast("int") * 128 + F.col("list")).alias("place"), (F.col("a").cast("bigint") * 2**32 + F.col("b")).alias("span")
+        part = part.join(F.broadcast(todo), "group_id").select("search", place, "score", "object_id", "version_id", span)
+        part = part.repartition(len(searches), "search").sortWithinPartitions("search", "place", F.desc("score"), "object_id", "version_id", "span")
 
-        def run(key: tuple, own: pd.DataFrame) -> pd.DataFrame:
-            out, lists = [], []
+        def run(key: tuple[Any, ...], batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+            out = []
             g, i, _ = searches[key[0]][0]
-            for j in range(len(known[i].keywords)):
-                one = own["list"].to_numpy() == j
-                score, obj, version, a, b = (own[c].to_numpy()[one] for c in ("score", "object_id", "version_id", "a", "b"))
-                lists.append(Prefix.of(score, obj, version, a.astype("int64") + known[i].qb, b.astype("int64") + known[i].qb, size.get((g, j), dict.fromkeys(REGIONS, 0))))
+            begin, times = known[i].qb, "int32" if -(2**31) <= known[i].qb <= known[i].qe < 2**31 else "int64"
+            taken = ((x.place.to_numpy() % 128, *(x[c].to_numpy() for c in ("score", "object_id", "version_id")), (x.span.to_numpy() >> 32) + begin, (x.span.to_numpy() & (2**32 - 1)) + begin) for x in batches)
+            feed = Feed(taken, [size.get((g, j), dict.fromkeys(REGIONS, 0)) for j in range(len(known[i].keywords))], times)
+            lists = feed.lists
             for _, i, method in searches[key[0]]:
                 q = known[i]
                 make, options = KERNELS[method]
@@ -215,9 +225,9 @@ def measured(postings: DataFrame, queries: list[tuple[int, DurableQuery]], metho
                 gc.collect()  # of the search before
                 try:
                     with uncollected():
-                        began = time.perf_counter()
+                        began, waited = time.perf_counter(), feed.took
                         trace = kernel(lists, q.qb, q.qe, q)[1]
-                        took, peak = round((time.perf_counter() - began) * 1e6), None
+                        took, peak = round((time.perf_counter() - began - feed.took + waited) * 1e6), None
                 except Unread:
                     out.append((i, method, *[None] * (len(TRACE) + 2)))
                     continue
@@ -229,7 +239,10 @@ def measured(postings: DataFrame, queries: list[tuple[int, DurableQuery]], metho
                         peak = tracemalloc.get_traced_memory()[1]
                         tracemalloc.stop()
                 out.append((i, method, *(getattr(trace, c) for c in TRACE), took, peak))
-            return pd.DataFrame(out, columns=names).astype({c: "Int64" for c in names if c != "method"})
+            del lists, kernel
+            feed.lists.clear()
+            gc.collect()  # else the worker keeps all of it while it waits
+            yield pd.DataFrame(out, columns=names).astype({c: "Int64" for c in names if c != "method"})
 
         found = written(part.groupBy("search").applyInPandas(run, schema), "measured")
         done.append(found.where("micros is not null"))

@@ -317,3 +317,49 @@ def test_tasks_start_with_the_largest(spark):
         assert not gc.isenabled()
         raise ZeroDivisionError
     assert gc.isenabled()
+
+
+def fed(lists, steps=(0.5, 0), batch=7):
+    """Lists of tuples as a feed gives them, and what it has given."""
+    from durable_rank.kernels.lists import Feed
+
+    at = lambda p: REGIONS[2 * (p[3] > Q.qb) + (p[4] < Q.qe)]
+    rows, given = [], [0]
+    for j, x in enumerate(lists):
+        cuts = [sorted((p[0] for p in x), reverse=True)[int(len(x) * s)] for s in steps]
+        rows += [(sum(p[0] < c for c in cuts), j, -p[0], *p[1:]) for p in x]
+    rows.sort()
+
+    def batches():
+        for i in range(0, len(rows), batch):
+            given[0] += len(rows[i : i + batch])
+            _, which, score, *rest = (np.array(c) for c in zip(*rows[i : i + batch], strict=True))
+            yield which, -score, *rest
+
+    return Feed(batches(), [{r: sum(at(p) == r for p in x) for r in REGIONS} for x in lists]), given
+
+
+@pytest.mark.parametrize("method", sorted(RUNS))
+def test_a_search_of_a_feed_is_the_search_of_lists(rows, method, monkeypatch):
+    """The same counters over lists that come in as they are read, and again over what has come in."""
+    from durable_rank.kernels import lists
+
+    monkeypatch.setattr(lists, "STEP", 20)
+    whole = lists_of(rows)
+    feed, _ = fed(whole)
+    want = RUNS[method](whole)
+    assert RUNS[method](feed.lists) == want and RUNS[method](feed.lists) == want
+
+
+def test_a_feed_is_taken_in_as_far_as_it_is_read(monkeypatch):
+    """Lists whose best postings decide: what lies below stays where it is."""
+    from durable_rank.kernels import lists
+
+    monkeypatch.setattr(lists, "STEP", 50)
+    n = 4000
+    long = [[(2 * n - i, (i * f) % n, (i * f) % n, Q.qb, Q.qe) for i in range(n)] for f in (1, 3, 7)]
+    feed, given = fed(long, tuple(i / 16 for i in range(1, 16)), 50)
+    search_ = BandSearch(feed.lists, Q.qb, Q.qe, Q.k)
+    trace = search_.run()[1]
+    assert given[0] < trace.accesses + 2 * 3 * n / 16 and sum(x.filled for x in feed.lists) == given[0] and trace.overlapping == 3 * n
+    assert trace.accesses == RUNS["band"](long).accesses
