@@ -6,6 +6,7 @@ import heapq
 from array import array
 from bisect import bisect_left, insort
 from collections.abc import Iterator
+from struct import Struct
 
 from durable_rank.kernels.lists import Cursor, Fed, Trace
 
@@ -89,6 +90,9 @@ class Bounded:
         return bound >= kth if self.tie == "total" else bound[0] > kth[0]
 
 
+ENTRY, SHIFT = Struct(">QQQI"), 1 << 63  # of a stream's heaps, in the order of (-lower, object, version): a third of the room of a tuple
+
+
 class Stream:
     """Keys with their full scores, best first, on demand; bound is what no key still to come exceeds.
 
@@ -108,7 +112,9 @@ class Stream:
         self.settled: tuple | None = None  # what _settle found, until a posting is read or a key given; (None,): nothing
         # of a feed, keys are numbered and what is known of them is in columns
         self.numbers = lists[0].feed.numbers if lattice and cursor is None and lists and all(isinstance(x, Fed) for x in lists) else None
-        self.mask, self.lower, self.begin, self.end = (array("q") for _ in range(4))
+        small = "i" if self.numbers is not None and lists[0].feed.times == "int32" and len(lists) < 31 else "q"
+        self.mask, self.lower, self.begin, self.end = (array(x) for x in (small, "q", small, small))
+        self.tops: dict[int, tuple] = {}  # of each heap, its first entry and what it says
 
     def _upper(self, key) -> int:
         mask, lb = self.seen[key]
@@ -124,7 +130,11 @@ class Stream:
         best = None
         for mask, heap in self.heaps.items():
             while heap:
-                low, o, v, n = heap[0]
+                held = self.tops.get(mask)
+                if held is None or held[0] is not heap[0]:
+                    low, o, v, n = ENTRY.unpack(heap[0])
+                    held = self.tops[mask] = (heap[0], low - SHIFT, o - SHIFT, v - SHIFT, n)
+                _, low, o, v, n = held
                 if self.mask[n] != mask or self.lower[n] != -low or (o, v) in self.given:
                     heapq.heappop(heap)
                     continue
@@ -217,11 +227,11 @@ class Stream:
             n = self.cursor.lists[i].number(self.cursor.at[i] - 1)
             if n >= len(self.mask):
                 for x in (self.mask, self.lower, self.begin, self.end):
-                    x.frombytes(bytes(8 * (len(self.numbers) - len(x))))
+                    x.frombytes(bytes(x.itemsize * (len(self.numbers) - len(x))))
             self.mask[n] |= 1 << i
             self.lower[n] += s
             self.begin[n], self.end[n] = a, b
-            heapq.heappush(self.heaps.setdefault(self.mask[n], []), (-self.lower[n], o, v, n))
+            heapq.heappush(self.heaps.setdefault(self.mask[n], []), ENTRY.pack(SHIFT - self.lower[n], o + SHIFT, v + SHIFT, n))
 
     def __iter__(self) -> Iterator:
         while (got := self.advance()) is not None:
